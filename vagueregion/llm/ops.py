@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from vagueregion import _tokenizer_assets
 
-from . import token_count
+from . import packing, token_count, token_file
 
 WORD_VOCABULARY = _tokenizer_assets.path("word_bpe_49k.json")
 BYTE_VOCABULARY = _tokenizer_assets.path("byte_bpe_50k.json")
@@ -22,8 +22,16 @@ def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_count.count_tokens(_documents(spark, sf_dir), WORD_VOCABULARY)
 
 
+def op3_token_file(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_file.read(spark, token_file.write(_documents(spark, sf_dir), WORD_VOCABULARY))
+
+
+def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_documents(spark, sf_dir), WORD_VOCABULARY)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_token_counts,)}
+    return {f.__name__: f for f in (op2_token_counts, op3_token_file, op4_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
