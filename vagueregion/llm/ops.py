@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from vagueregion import _tokenizer_assets
 
-from . import chunk_codec, packing, quality, token_count, token_file
+from . import chunk_codec, language, packing, quality, token_count, token_file
 
 WORD_VOCABULARY = _tokenizer_assets.path("word_bpe_49k.json")
 BYTE_VOCABULARY = _tokenizer_assets.path("byte_bpe_50k.json")
@@ -30,6 +30,10 @@ def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_documents(spark, sf_dir), WORD_VOCABULARY)
 
 
+def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language.identify(_documents(spark, sf_dir))
+
+
 def op7_chunk_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chunk_codec.encode_decode(_documents(spark, sf_dir), BYTE_VOCABULARY)
 
@@ -39,7 +43,7 @@ def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_token_counts, op3_token_file, op4_packing, op7_chunk_codec, op8_quality_rules)}
+    return {f.__name__: f for f in (op2_token_counts, op3_token_file, op4_packing, op6_language_id, op7_chunk_codec, op8_quality_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
