@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from vagueregion import _tokenizer_assets
 
-from . import chunk_codec, language, packing, quality, token_count, token_file
+from . import bottom_k, chunk_codec, language, line_spread, packing, quality, token_count, token_file
 
 WORD_VOCABULARY = _tokenizer_assets.path("word_bpe_49k.json")
 BYTE_VOCABULARY = _tokenizer_assets.path("byte_bpe_50k.json")
@@ -42,9 +42,17 @@ def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(_documents(spark, sf_dir))
 
 
+def op9_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bottom_k.fingerprint_edits(_documents(spark, sf_dir))
+
+
+def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_spread.clean(_documents(spark, sf_dir))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_token_counts, op3_token_file, op4_packing, op6_language_id, op7_chunk_codec, op8_quality_rules)}
+    return {f.__name__: f for f in (op2_token_counts, op3_token_file, op4_packing, op6_language_id, op7_chunk_codec, op8_quality_rules, op9_fingerprints, op10_line_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op10_line_dedup": line_spread.SQL}
