@@ -44,3 +44,32 @@ def binaries(flat: np.ndarray, bounds: np.ndarray) -> pa.Array:
     """One binary value a row from a flat array and its row bounds (in items)."""
     flat = np.ascontiguousarray(flat)
     return pa.Array.from_buffers(pa.binary(), len(bounds) - 1, [None, pa.py_buffer((bounds * flat.itemsize).astype(np.int32).tobytes()), pa.py_buffer(flat)])
+
+
+def grouped(rows: DataFrame, keys: list[str], handle: Callable[[pa.Table], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
+    """``handle`` on each group's rows, streamed in key order: one group in memory at a time."""
+    importable(rows.sparkSession)
+    width = len(keys)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        last = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            cols = [np.asarray(batch.column(k)) for k in range(width)]
+            edge = np.zeros(batch.num_rows, bool)
+            for c in cols:
+                edge[1:] |= c[1:] != c[:-1]
+            cuts = [0, *np.flatnonzero(edge).tolist(), batch.num_rows]
+            for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+                key = tuple(c[lo] for c in cols)
+                if held and key != last:
+                    yield from handle(pa.Table.from_batches(held))
+                    held = []
+                last = key
+                held.append(batch.slice(lo, hi - lo))
+        if held:
+            yield from handle(pa.Table.from_batches(held))
+
+    return rows.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, schema)

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from vagueregion import _tokenizer_assets
 
-from . import bottom_k, chunk_codec, language, line_spread, packing, quality, token_count, token_file
+from . import bottom_k, chunk_codec, interpolation, language, line_spread, near, packing, quality, token_count, token_file
 
 WORD_VOCABULARY = _tokenizer_assets.path("word_bpe_49k.json")
 BYTE_VOCABULARY = _tokenizer_assets.path("byte_bpe_50k.json")
@@ -18,6 +18,10 @@ def _documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def op1_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return interpolation.score_all(_documents(spark, sf_dir))
+
+
 def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_count.count_tokens(_documents(spark, sf_dir), WORD_VOCABULARY)
 
@@ -30,6 +34,10 @@ def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_documents(spark, sf_dir), WORD_VOCABULARY)
 
 
+def op5_near_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near.join(_documents(spark, sf_dir))
+
+
 def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.identify(_documents(spark, sf_dir))
 
@@ -51,7 +59,7 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_token_counts, op3_token_file, op4_packing, op6_language_id, op7_chunk_codec, op8_quality_rules, op9_fingerprints, op10_line_dedup)}
+    return {f.__name__: f for f in (op1_lm_scoring, op2_token_counts, op3_token_file, op4_packing, op5_near_join, op6_language_id, op7_chunk_codec, op8_quality_rules, op9_fingerprints, op10_line_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
