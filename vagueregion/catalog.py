@@ -145,9 +145,12 @@ _add("dual_blob", lambda spark, sf: faces.dual(t := stored(_traced(blob)(spark,
 _HOLES = [*_FACES["ring10"], ("bf", "SELECT region_id, face, area2 FROM fa WHERE area2>0"), *o.dynamic_mean("bf", TAU_H, "area2", "face", "kf")]
 
 
+def _plain(traced: DataFrame) -> DataFrame:
+    return filters.dynamic_mean(faces.fill(faces.areas(traced)), TAU_H, F.col("area2"), ("face",))
+
+
 def _plain_holes(spark: SparkSession, sf: str) -> DataFrame:
-    inner = faces.fill(faces.areas(_traced(ring10)(spark, sf)))
-    return filters.dynamic_mean(inner, TAU_H, F.col("area2"), ("face",))
+    return _plain(_traced(ring10)(spark, sf))
 
 
 _add("holes_plain_ring10", _plain_holes, o.with_(*_HOLES, final="SELECT region_id, face, area2 FROM kf"))
@@ -157,7 +160,8 @@ _add("yolk_area_ring10", lambda spark, sf: _plain_holes(spark, sf).groupBy("regi
 
 
 def _ring_boundary(spark: SparkSession, sf: str) -> DataFrame:
-    return faces.boundary(stored(_traced(ring10)(spark, sf), "traced"), _plain_holes(spark, sf))
+    traced = stored(_traced(ring10)(spark, sf), "traced")
+    return stored(faces.boundary(traced, _plain(traced)), "boundary")
 
 
 def _asked(spark: SparkSession, sf: str) -> DataFrame:
@@ -177,10 +181,17 @@ _add("boundary_ring10", lambda spark, sf: _ring_boundary(spark, sf), o.with_(*_H
 _add("eggyolk_classify_ring10", lambda spark, sf: _classified(spark, sf).select("region_id", "point_id", "inside", F.round("dist", 4).alias("dist"), "class"), o.with_(*_CLASS, final=f"SELECT region_id, point_id, inside, round(dist, 4) AS dist, {_CASE} AS class FROM m"))
 _add("eggyolk_tiled_ring10", lambda spark, sf: eggyolk.classify(eggyolk.distance_tiled(_asked(spark, sf), _ring_boundary(spark, sf), DELTA), DELTA).select("region_id", "point_id", "inside", "class"), o.with_(*_CLASS, final=f"SELECT region_id, point_id, inside, {_CASE} AS class FROM m"))
 _add("membership_ring10", lambda spark, sf: eggyolk.membership(eggyolk.distance(_asked(spark, sf), _ring_boundary(spark, sf)), DELTA).select("region_id", "point_id", F.round("membership", 6).alias("membership")), o.with_(*_CLASS, final=f"SELECT region_id, point_id, round(greatest(0.0::DOUBLE, 1-dist/{DELTA}), 6) AS membership FROM m"))
-_add("coverage_rollup", lambda spark, sf: measures.coverage(_classified(spark, sf)), o.with_(*_CLASS, final=f"SELECT region_id, class, count(*) AS n FROM (SELECT region_id, {_CASE} AS class FROM m) GROUP BY ROLLUP (region_id, class)"))
+_add("coverage_rollup", lambda spark, sf: measures.coverage(_classified(spark, sf)).select(F.coalesce("region_id", F.lit(-1)).alias("region_id"), F.coalesce("class", F.lit("all")).alias("class"), "n"), o.with_(*_CLASS, final=f"SELECT coalesce(region_id, -1) AS region_id, coalesce(class, 'all') AS class, count(*) AS n FROM (SELECT region_id, {_CASE} AS class FROM m) GROUP BY ROLLUP (region_id, class)"))
 _add("raster_ring10", lambda spark, sf: eggyolk.rasterize(_ring_boundary(spark, sf), DELTA, 2000.0))
 _add("offset_ring10", lambda spark, sf: eggyolk.offset(regions.polygons(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H), DELTA))
-_add("smooth_blob", lambda spark, sf: smooth.chaikin(regions.polygons(spg.shortest_path_graph(blob(spark, sf), ties="strict"), blob(spark, sf), None), 1).select("region_id", "role", F.size("ring").alias("n")), o.with_(*_FACES["blob"], ("ob", "SELECT t.region_id FROM t JOIN fa ON fa.region_id=t.region_id AND fa.face=t.face WHERE fa.area2<=0"), final="SELECT region_id, 'shell' AS role, CAST(2*count(*) AS INT) AS n FROM ob GROUP BY region_id"))
+_RIM_BLOB = [*_FACES["blob"], ("kf", "SELECT region_id, face FROM fa WHERE area2>0"), o.BOUNDARY]
+
+
+def _blob_rings(spark: SparkSession, sf: str) -> DataFrame:
+    return regions.polygons(spg.shortest_path_graph(blob(spark, sf), ties="strict"), blob(spark, sf), None)
+
+
+_add("smooth_blob", lambda spark, sf: smooth.chaikin(_blob_rings(spark, sf), 1).groupBy("region_id").agg(F.sum(F.size("ring")).alias("n")), o.with_(*_RIM_BLOB, final="SELECT region_id, 2*count(*) AS n FROM bd GROUP BY region_id"))
 
 # context
 _add("crossings_scatter", lambda spark, sf: context.crossings(context.pairs_of(scatter(spark, sf)), w.obstacles_cross(w.scatter(spark, sf))).select("region_id", "a", "b", "k"), o.with_(o.samples("scatter"), ("o", o.CROSS), final=f"SELECT p.region_id, p.sample_id AS a, q.sample_id AS b, (SELECT count(*) FROM o WHERE o.region_id=p.region_id AND {o.crosses('p.x;p.y', 'q.x;q.y')}) AS k FROM s p JOIN s q ON p.region_id=q.region_id AND p.sample_id<q.sample_id"))
@@ -251,7 +262,7 @@ def _outliers(spark: SparkSession, sf: str) -> DataFrame:
 
 _ratio = lambda a, b: f"CASE WHEN {a}+{b}>0 THEN CAST({a} AS DOUBLE)/({a}+{b}) ELSE 1.0 END"
 _add("measure_outlier", _outliers, o.with_(*o.spg("ring_out", _RING10), *o.dynamic_mean("e", 2.0), ("k", "SELECT DISTINCT region_id, v FROM (SELECT region_id, a AS v FROM f UNION ALL SELECT region_id, b FROM f)"), ("c", f"SELECT r.region_id, CAST(sum(CASE WHEN k.v IS NULL AND is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS tp, CAST(sum(CASE WHEN k.v IS NULL AND NOT is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS fp, CAST(sum(CASE WHEN k.v IS NOT NULL AND is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS fn FROM ({o.POINTS['ring_out']}) r LEFT JOIN k ON k.region_id=r.region_id AND k.v=r.sample_id WHERE r.{_RING10} GROUP BY r.region_id"), ("pr", f"SELECT *, {_ratio('tp', 'fp')} AS pp, {_ratio('tp', 'fn')} AS rr FROM c"), final="SELECT region_id, tp, fp, fn, round(pp, 6) AS precision, round(rr, 6) AS recall, round(CASE WHEN pp+rr>0 THEN 2*pp*rr/(pp+rr) ELSE 0.0 END, 6) AS f1 FROM pr"))
-_add("measure_turn", lambda spark, sf: measures.roughness(regions.segments(regions.polygons(spg.shortest_path_graph(blob(spark, sf), ties="strict"), blob(spark, sf), None))).select("region_id", "vertices", F.round("perimeter", 3).alias("perimeter"), F.round("area", 1).alias("area")), o.with_(*_FACES["blob"], ("ob", "SELECT t.* FROM t JOIN fa ON fa.region_id=t.region_id AND fa.face=t.face WHERE fa.area2<=0"), final="SELECT region_id, count(*) AS vertices, round(sum(sqrt(CAST((tx-hx)*(tx-hx)+(ty-hy)*(ty-hy) AS DOUBLE))), 3) AS perimeter, round(-sum(tx*hy-hx*ty)/2, 1) AS area FROM ob GROUP BY region_id"))
+_add("measure_turn", lambda spark, sf: measures.roughness(regions.segments(_blob_rings(spark, sf))).select("region_id", "vertices", F.round("perimeter", 3).alias("perimeter"), F.round("area", 1).alias("area")), o.with_(*_RIM_BLOB, final="SELECT region_id, count(*) AS vertices, round(sum(sqrt(CAST((x1-x2)*(x1-x2)+(y1-y2)*(y1-y2) AS DOUBLE))), 3) AS perimeter, round(sum(x1*y2-x2*y1)/2, 1) AS area FROM bd GROUP BY region_id"))
 _add("measure_euler", lambda spark, sf: measures.euler(stored(_traced(blob)(spark, sf), "traced"), spg.shortest_path_graph(blob(spark, sf), ties="strict")), o.with_(*_FACES["blob"], final="SELECT x.region_id, v-en+f AS euler FROM (SELECT region_id, count(*) AS en FROM e GROUP BY region_id) x JOIN (SELECT region_id, count(*) AS f FROM fa GROUP BY region_id) y ON x.region_id=y.region_id JOIN (SELECT region_id, count(DISTINCT v) AS v FROM (SELECT region_id, a AS v FROM e UNION ALL SELECT region_id, b FROM e) GROUP BY region_id) z ON z.region_id=x.region_id"))
 _add("measure_iou", lambda spark, sf: facade.compare_panels(spark, sf, "ring", RING_USERS))
 _add("measure_parts", lambda spark, sf: measures.parts(eggyolk.rasterize(_ring_boundary(spark, sf), DELTA, 2000.0)))
@@ -264,7 +275,7 @@ _add("delineate_ring", lambda spark, sf: facade.delineate(ring10(spark, sf), fac
 _add("op_range_join", lambda spark, sf: proximity.threshold_graph(tiny(spark, sf), 2000.0), o.with_(o.samples("tiny"), o.COMPLETE, final=_EDGE_SQL + "g WHERE w<=4000000"))
 _add("op_setops", lambda spark, sf: proximity.graph(blob(spark, sf), "gabriel").select("region_id", "a", "b").exceptAll(spg.shortest_path_graph(blob(spark, sf)).select("region_id", "a", "b")), o.with_(*o.spg("blob"), final="SELECT region_id, a, b FROM g EXCEPT SELECT region_id, a, b FROM e"))
 _add("op_json_props", lambda spark, sf: read_table(spark, sf, "events").select("event_type", F.get_json_object("props", "$.k").cast("bigint").alias("k")).groupBy("event_type").agg(F.sum("k").alias("total"), F.count("k").alias("n")), "SELECT event_type, CAST(sum(CAST(json_extract_string(props, '$.k') AS BIGINT)) AS BIGINT) AS total, count(json_extract_string(props, '$.k')) AS n FROM events GROUP BY event_type")
-_add("op_cube", lambda spark, sf: scatter(spark, sf).withColumn("cx", cell(F.col("x"), 5000)).withColumn("cy", cell(F.col("y"), 5000)).cube("cx", "cy").agg(F.count("*").alias("n")), o.with_(o.samples("scatter"), final="SELECT cx, cy, count(*) AS n FROM (SELECT CAST(floor(x/5000.0::DOUBLE) AS BIGINT) AS cx, CAST(floor(y/5000.0::DOUBLE) AS BIGINT) AS cy FROM s) GROUP BY CUBE (cx, cy)"))
+_add("op_cube", lambda spark, sf: scatter(spark, sf).withColumn("cx", cell(F.col("x"), 5000)).withColumn("cy", cell(F.col("y"), 5000)).cube("cx", "cy").agg(F.count("*").alias("n")).select(F.coalesce("cx", F.lit(-999)).alias("cx"), F.coalesce("cy", F.lit(-999)).alias("cy"), "n"), o.with_(o.samples("scatter"), final="SELECT coalesce(cx, -999) AS cx, coalesce(cy, -999) AS cy, count(*) AS n FROM (SELECT CAST(floor(x/5000.0::DOUBLE) AS BIGINT) AS cx, CAST(floor(y/5000.0::DOUBLE) AS BIGINT) AS cy FROM s) GROUP BY CUBE (cx, cy)"))
 _add("op_window_frames", lambda spark, sf: tiny(spark, sf).select("region_id", "sample_id", F.count("*").over(W.partitionBy("region_id").orderBy("x").rangeBetween(-1000, 1000)).alias("near"), F.percent_rank().over(W.partitionBy("region_id").orderBy("y", "sample_id")).alias("rank")).withColumn("rank", F.round("rank", 6)), o.with_(o.samples("tiny"), final="SELECT region_id, sample_id, count(*) OVER (PARTITION BY region_id ORDER BY x RANGE BETWEEN 1000 PRECEDING AND 1000 FOLLOWING) AS near, round(percent_rank() OVER (PARTITION BY region_id ORDER BY y, sample_id), 6) AS rank FROM s"))
 _add("op_lateral_topk", lambda spark, sf: proximity.knn(tiny(spark, sf), 2), o.with_(o.samples("tiny"), final=f"SELECT region_id, a, b, w, CAST(rank AS INT) AS rank FROM (SELECT p.region_id, p.sample_id AS a, q.sample_id AS b, {o._D2} AS w, row_number() OVER (PARTITION BY p.region_id, p.sample_id ORDER BY {o._D2}, q.sample_id) AS rank FROM s p JOIN s q ON p.region_id=q.region_id AND p.sample_id<>q.sample_id) WHERE rank<=2"))
 
@@ -273,10 +284,10 @@ def _asof(spark: SparkSession, sf: str) -> DataFrame:
     """For each error event the last click before it of the same user."""
     e = read_table(spark, sf, "events").filter("event_type in ('error', 'click')")
     last = F.last(F.when(F.col("event_type") == "click", F.col("event_id")), ignorenulls=True).over(W.partitionBy("user_id").orderBy("ts", "event_id"))
-    return e.withColumn("click_id", last).filter("event_type = 'error'").select("event_id", "click_id")
+    return e.withColumn("click_id", last).filter("event_type = 'error'").select("event_id", F.coalesce("click_id", F.lit(-1)).alias("click_id"))
 
 
-_add("op_asof", _asof, "SELECT event_id, click_id FROM (SELECT *, last_value(CASE WHEN event_type='click' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS click_id FROM events WHERE event_type IN ('error','click')) WHERE event_type='error'")
+_add("op_asof", _asof, "SELECT event_id, coalesce(click_id, -1) AS click_id FROM (SELECT *, last_value(CASE WHEN event_type='click' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS click_id FROM events WHERE event_type IN ('error','click')) WHERE event_type='error'")
 
 
 def _sessions(spark: SparkSession, sf: str) -> DataFrame:
