@@ -176,8 +176,12 @@ def soft_distances(x: np.ndarray, y: np.ndarray, o: Obstacles, kappa: float) ->
     used = np.zeros((n, n), np.int64)
     base = ((x[a] - x[b]) ** 2 + (y[a] - y[b]) ** 2).astype(float)
     cost, k_of = base + (kappa * straight if np.isfinite(kappa) else np.where(straight > 0, np.inf, 0.0)), straight.copy()
-    layers = int(straight.max(initial=0))
-    if layers and len(o.x1):
+    through = _through(x[a], y[a], x[b], y[b], wedge_nodes(o)) if len(o.x1) else np.zeros(len(a), bool)
+    # a line through a vertex is no leg; what it costs there is at most the crossings of all obstacles
+    cost[through] = np.inf
+    bound = straight + through * len(o.x1)
+    layers = int(bound.max(initial=0))
+    if (layers or through.any()) and len(o.x1):
         f = frame(x, y, o)
         size, count, _ = f.leg
         among = layered(f, layers)
@@ -195,7 +199,7 @@ def soft_distances(x: np.ndarray, y: np.ndarray, o: Obstacles, kappa: float) ->
                     np.minimum(length, reach[i][a, w] + last, out=length)
             with np.errstate(invalid="ignore"):
                 own = length**2 + (kappa * k if k else 0.0)
-            better = (own < cost * (1 - 1e-12)) & (k <= straight)
+            better = (own < cost * (1 - 1e-12)) & (k <= bound)
             cost, k_of = np.where(better, own, cost), np.where(better, k, k_of)
     best[a, b] = best[b, a] = cost
     used[a, b] = used[b, a] = k_of
@@ -211,6 +215,7 @@ def additive_distances(qx: np.ndarray, qy: np.ndarray, x: np.ndarray, y: np.ndar
     _, price = crossings(qx[a], qy[a], x[b], y[b], o)
     best = direct + kappa * price.reshape(direct.shape)
     f = frame(x, y, o)
+    best[_through(qx[a], qy[a], x[b], y[b], f.nodes).reshape(direct.shape)] = np.inf
     size, _, cost = f.among
     d = size + kappa * cost
     for w in range(len(d)):
