@@ -70,16 +70,18 @@ def test_odd_inputs(spark):
     assert facade.delineate(none).status.count() == 0
 
 
-def test_ring_has_a_hole_and_lake_follows_the_shore(spark):
+def test_holes_of_ring_and_coast(spark):
     ring = points.dedupe(points.clean(w.ring(spark, "/root/testdata/sf0.01").filter("region_id < 3")))
-    result = facade.delineate(ring, register="ring")
-    assert {r.holes for r in result.status.collect()} <= {0, 1, 2} and result.status.agg(F.max("holes")).first()[0] >= 1
+    result = facade.delineate(ring, facade.RegionParams(adjacency="plain"), register="ring")
+    assert all(r.holes >= 1 for r in result.status.collect())
+    coast = points.dedupe(points.clean(w.coast(spark, "/root/testdata/sf0.01").filter("region_id = 1")))
+    thick = facade.delineate(coast)
+    assert thick.status.first().holes >= 1
     centre = spark.createDataFrame([(r, 0, 0, 0) for r in range(3)], "region_id long, point_id long, x long, y long")
-    found = eggyolk.distance(centre, result.boundary)
-    assert not any(r.inside for r in found.collect())
+    for found in (eggyolk.distance(centre, result.boundary), eggyolk.distance(centre, thick.boundary)):
+        assert found.count() and not any(r.inside for r in found.collect())
     assert spark.sql("select count(*) from ring_edges").first()[0] > 0
-    text = regions.as_wkt(result.polygons).first().wkt
-    assert text.startswith("MULTIPOLYGON (((")
+    assert regions.as_wkt(result.polygons).first().wkt.startswith("MULTIPOLYGON (((")
 
 
 def test_egg_yolk_readings(spark):
@@ -135,7 +137,7 @@ def test_smoothing(spark):
     ring = spark.createDataFrame([(1, 0, [(0, 0), (8, 0), (8, 8), (0, 8)])], "region_id long, ring_id long, ring array<struct<x:long,y:long>>")
     cut = smooth.chaikin(ring).first().ring
     assert [(p.x, p.y) for p in cut[:3]] == [(2.0, 0.0), (6.0, 0.0), (8.0, 2.0)] and len(cut) == 8
-    block = spark.createDataFrame([(1, 0, -1, 3, 3, -1)], "region_id long, obs_id long, x1 long, y1 long, x2 long, y2 long")
+    block = spark.createDataFrame([(1, 0, -1, -1, 3, 3)], "region_id long, obs_id long, x1 long, y1 long, x2 long, y2 long")
     held = smooth.context_safe(ring, block)
     assert (0.0, 0.0) in {(r.x, r.y) for r in held.collect()} and held.count() == 7
 

@@ -155,7 +155,8 @@ def _plain_holes(spark: SparkSession, sf: str) -> DataFrame:
 
 _add("holes_plain_ring10", _plain_holes, o.with_(*_HOLES, final="SELECT region_id, face, area2 FROM kf"))
 _add("holes_full_ring10", lambda spark, sf: regions.face_status(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H))
-_add("polygons_ring10", lambda spark, sf: regions.as_wkt(regions.polygons(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H)))
+_add("holes_vertex_ring10", lambda spark, sf: regions.face_status(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="vertex"))
+_add("polygons_ring10", lambda spark, sf: regions.as_wkt(regions.polygons(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="vertex")))
 _add("yolk_area_ring10", lambda spark, sf: _plain_holes(spark, sf).groupBy("region_id").agg(F.sum("area2").alias("area2")), o.with_(*_HOLES, final="SELECT region_id, CAST(sum(area2) AS BIGINT) AS area2 FROM kf GROUP BY region_id"))
 
 

@@ -72,12 +72,23 @@ def _parts(faces: np.ndarray, links: dict[int, set[int]]) -> list[set[int]]:
     return out
 
 
-def dual(f: Faces) -> dict[int, set[int]]:
-    """Bounded faces that share an edge."""
+def dual(f: Faces, adjacency: str = "edge") -> dict[int, set[int]]:
+    """Bounded faces that share an edge, or a vertex."""
     ok, links = f.bounded(), {}
-    for a, b in zip(f.face.tolist(), f.twin_face().tolist(), strict=True):
-        if a != b and ok[a] and ok[b]:
-            links.setdefault(a, set()).add(b)
+    if adjacency == "edge":
+        for a, b in zip(f.face.tolist(), f.twin_face().tolist(), strict=True):
+            if a != b and ok[a] and ok[b]:
+                links.setdefault(a, set()).add(b)
+        return links
+    if adjacency != "vertex":
+        raise ValueError(f"unknown adjacency {adjacency}")
+    around: dict[int, set[int]] = {}
+    for v, a in zip(f.tail.tolist(), f.face.tolist(), strict=True):
+        if ok[a]:
+            around.setdefault(v, set()).add(a)
+    for own in around.values():
+        for a in own:
+            links.setdefault(a, set()).update(own - {a})
     return links
 
 
@@ -89,7 +100,7 @@ def plain_holes(f: Faces, tau_h: float) -> np.ndarray:
     return status
 
 
-def holes(f: Faces, tau_h: float, min_faces: int) -> np.ndarray:
+def holes(f: Faces, tau_h: float, min_faces: int, adjacency: str = "edge") -> np.ndarray:
     """Status of each face: kept, hole, small_part, rejoined, dropped_part or outer.
 
     The largest face goes while it exceeds tau_h times the mean; parts that this splits off with fewer than ``min_faces``
@@ -97,7 +108,7 @@ def holes(f: Faces, tau_h: float, min_faces: int) -> np.ndarray:
     large parts, and those that turn out needless go again; of parts that can't be joined the largest stays.
     """
     status = np.where(f.bounded(), "kept", "outer").astype(object)
-    links, area = dual(f), f.area2
+    links, area = dual(f, adjacency), f.area2
     live = set(np.flatnonzero(f.bounded()).tolist())
     if not live:
         return status

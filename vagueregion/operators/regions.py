@@ -28,29 +28,35 @@ def _cogrouped(edges: DataFrame, samples: DataFrame, kernel, schema: str) -> Dat
     return edges.select("region_id", "a", "b").groupBy("region_id").cogroup(samples.select("region_id", "sample_id", "x", "y").groupBy("region_id")).applyInPandas(run, schema)
 
 
-def _status(f: subdivision.Faces, tau_h: float | None, min_faces: int) -> np.ndarray:
-    return subdivision.holes(f, tau_h, min_faces) if tau_h else np.where(f.bounded(), "kept", "outer").astype(object)
+def _status(f: subdivision.Faces, tau_h: float | None, min_faces: int, adjacency: str) -> np.ndarray:
+    if tau_h and adjacency == "plain":
+        return subdivision.plain_holes(f, tau_h)
+    return subdivision.holes(f, tau_h, min_faces, adjacency) if tau_h else np.where(f.bounded(), "kept", "outer").astype(object)
 
 
-def face_status(edges: DataFrame, samples: DataFrame, tau_h: float | None, min_faces: int = 3) -> DataFrame:
-    """region_id, face (lowest tail*KEY+head of its half-edges), size, area2, status; without tau_h all bounded faces stay."""
+def face_status(edges: DataFrame, samples: DataFrame, tau_h: float | None, min_faces: int = 3, adjacency: str = "edge") -> DataFrame:
+    """region_id, face (lowest tail*KEY+head of its half-edges), size, area2, status; without tau_h all bounded faces stay.
+
+    ``adjacency`` says when faces hang together: by a shared edge, or already by a vertex (then a ring that is one sample
+    thin at places stays in one part); ``plain`` is the area rule alone, which lets parts fall asunder.
+    """
     from .faces import KEY
 
     def kernel(ids: np.ndarray, x: np.ndarray, y: np.ndarray, e: np.ndarray) -> pd.DataFrame:
         f = subdivision.trace(x, y, e)
         name = np.full(f.count, np.iinfo(np.int64).max)
         np.minimum.at(name, f.face, ids[f.tail] * KEY + ids[f.head])
-        return pd.DataFrame({"face": name, "size": np.bincount(f.face, minlength=f.count), "area2": f.area2, "status": _status(f, tau_h, min_faces)})
+        return pd.DataFrame({"face": name, "size": np.bincount(f.face, minlength=f.count), "area2": f.area2, "status": _status(f, tau_h, min_faces, adjacency)})
 
     return _cogrouped(edges, samples, kernel, "region_id bigint, face bigint, size bigint, area2 bigint, status string")
 
 
-def polygons(edges: DataFrame, samples: DataFrame, tau_h: float | None, min_faces: int = 3) -> DataFrame:
+def polygons(edges: DataFrame, samples: DataFrame, tau_h: float | None, min_faces: int = 3, adjacency: str = "edge") -> DataFrame:
     """region_id, ring_id, role (shell or hole), part (ring of the shell it belongs to), area2, ring (points in order)."""
 
     def kernel(ids: np.ndarray, x: np.ndarray, y: np.ndarray, e: np.ndarray) -> pd.DataFrame:
         f = subdivision.trace(x, y, e)
-        found = subdivision.rings(f, np.isin(_status(f, tau_h, min_faces), ["kept", "rejoined"]))
+        found = subdivision.rings(f, np.isin(_status(f, tau_h, min_faces, adjacency), ["kept", "rejoined"]))
         area = [subdivision.ring_area2(x, y, r) for r in found]
         shells = sorted((k for k in range(len(found)) if area[k] > 0), key=lambda k: area[k])
         part = []

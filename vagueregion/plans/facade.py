@@ -14,12 +14,16 @@ from . import workloads as w
 
 @dataclass(frozen=True)
 class RegionParams:
-    """Parameters of the graph pipeline; None for tau_h or delta means no hole step, or the median kept edge length."""
+    """Parameters of the graph pipeline; None for tau_h or delta means no hole step, or the median kept edge length.
+
+    ``adjacency`` is how faces hang together in the hole step: edge, vertex, or plain (the area rule alone).
+    """
 
     tau: float = 3.0
     min_samples: int = 3
     tau_h: float | None = 6.0
     min_faces: int = 3
+    adjacency: str = "vertex"
     delta: float | None = None
     t: float = 2.0
     kappa_sq: float = 0.0
@@ -52,7 +56,7 @@ def plan_text(params: RegionParams, has_obstacles: bool) -> str:
     steps.append("graph: soft distances over obstacles, then shortest-path edges" if has_obstacles else f"graph: {'Gabriel' if params.t >= 2 else 'complete'} candidates, then shortest-path edges, t={params.t:g}, strict ties")
     steps.append(f"filter: dynamic mean, tau={params.tau:g}" + (f", connected (parts under {params.min_samples} go)" if params.keep_connected else ""))
     steps += ["strip: 2-core"] * params.strip
-    steps.append(f"holes: area rule, tau_h={params.tau_h:g}, parts under {params.min_faces} faces" if params.allow_holes and params.tau_h else "holes: none, all bounded faces are filled")
+    steps.append(f"holes: area rule, tau_h={params.tau_h:g}, parts under {params.min_faces} faces, joined by {params.adjacency}" if params.allow_holes and params.tau_h else "holes: none, all bounded faces are filled")
     return "\n".join([*steps, "boundary: rings, shells and holes"])
 
 
@@ -77,8 +81,8 @@ def delineate(samples: DataFrame, params: RegionParams = RegionParams(), obstacl
         kept = filters.dynamic_mean(edges, params.tau)
     kept = stored(filters.two_core(kept) if params.strip else kept, "kept-edges")
     tau_h = params.tau_h if params.allow_holes else None
-    face = stored(regions.face_status(kept, own, tau_h, params.min_faces), "faces")
-    rings = regions.polygons(kept, own, tau_h, params.min_faces)
+    face = stored(regions.face_status(kept, own, tau_h, params.min_faces, params.adjacency), "faces")
+    rings = regions.polygons(kept, own, tau_h, params.min_faces, params.adjacency)
     delta = kept.groupBy("region_id").agg(F.percentile(F.sqrt(F.col("w").cast("double")), 0.5).alias("delta"))
     if params.delta is not None:
         delta = own.select("region_id").distinct().withColumn("delta", F.lit(float(params.delta)))
@@ -164,7 +168,7 @@ def panels(spark: SparkSession, sf: str, most_regions: int = 4) -> DataFrame:
         obstacles = stored(context_of(own), "panel-obstacles")
         for has in (False, True):
             o = obstacles if has else None
-            graph = delineate(own, RegionParams(kappa_sq=4e6, tau_h=None if has and name == "coast" else 6.0), o)
+            graph = delineate(own, RegionParams(kappa_sq=4e6, tau_h=None if has and name == "coast" else 6.0, adjacency="plain"), o)
             at = own.select("region_id", F.col("sample_id").alias("point_id"), "x", "y")
             covered = _classes(graph, at).withColumn("method", F.lit("graph"))
             density = delineate_kde(own, r, obstacles=o, kappa_len=2000.0, nx=24, ny=24)
