@@ -95,16 +95,17 @@ def fingerprint_edits(docs: DataFrame, key: str = "doc_id", text: str = "text")
     The edit replaces the last quarter (rounded down) of the code points by the first as many of the next document's.
     Next is by ascending id (null first), then text hash; repeated rows count once as neighbours and all get results.
     """
-    own = docs.select(F.col(key), F.coalesce(F.col(key).cast("long"), F.lit(-(2**63))).alias("d"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("x"))
-    own = own.withColumn("t", F.xxhash64("x"))
+    nothing = F.lit(-(2**63))  # stands for a null id
+    own = docs.select(F.coalesce(F.col(key).cast("long"), nothing).alias("d"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("x")).select("d", F.xxhash64("x").alias("t"), "x")
     keys = own.select("d", "t", F.char_length("x").cast("long").alias("n"))
     order = next_keys(keys, ["d", "t"])
     # a document sends to the one before it: the head that is needed, and its sketch
-    heads = own.select("d", "t", "x").join(order.select(F.col("n_d").alias("d"), F.col("n_t").alias("t"), F.col("d").alias("to_d"), F.col("t").alias("to_t"), F.col("n").alias("to_n")), ["d", "t"])
+    # both joins read the texts by (d, t), so one exchange of them serves both
+    heads = own.join(order.select(F.col("n_d").alias("d"), F.col("n_t").alias("t"), F.col("d").alias("to_d"), F.col("t").alias("to_t"), F.col("n").alias("to_n")), ["d", "t"])
     heads = heads.select("to_d", "to_t", F.substring("x", F.lit(1), F.floor(F.col("to_n") / 4).cast("int")).alias("head"), word_hashes(F.col("x")).alias("w"))
     heads = heads.select("to_d", "to_t", "head", sketch(shingle_hashes(F.col("w"))).alias("next_sketch")).dropDuplicates(["to_d", "to_t"])
     both = own.join(heads, (own.d == heads.to_d) & (own.t == heads.to_t)).withColumn("n", F.char_length("x"))
-    both = both.select(key, F.col("n").cast("long").alias("n_chars"), "x", F.concat(F.substring("x", F.lit(1), F.col("n") - F.floor(F.col("n") / 4).cast("int")), F.col("head")).alias("y"), "next_sketch")
+    both = both.select(F.nullif(F.col("d"), nothing).alias(key), F.col("n").cast("long").alias("n_chars"), "x", F.concat(F.substring("x", F.lit(1), F.col("n") - F.floor(F.col("n") / 4).cast("int")), F.col("head")).alias("y"), "next_sketch")
     hashed = both.select(key, "n_chars", F.sha2("y", 256).alias("edited_sha256"), word_hashes(F.col("x")).alias("wx"), word_hashes(F.col("y")).alias("wy"), "next_sketch")
     made = hashed.select(key, "n_chars", "edited_sha256", sketch(shingle_hashes(F.col("wx"))).alias("a"), sketch(shingle_hashes(F.col("wy"))).alias("b"), "next_sketch")
     return made.select(key, "n_chars", "edited_sha256", as_string(F.col("a")).alias("fingerprint"), as_string(F.col("b")).alias("edited_fingerprint"), resemblance(F.col("a"), F.col("b")).alias("near_edited"), resemblance(F.col("a"), F.col("next_sketch")).alias("near_next"))
