@@ -39,7 +39,7 @@ from .batches import PORTION, grouped
 #: Share of the training tokens above which a word stands for itself.
 FREQUENT_BITS = 20
 #: Bytes of text whose n-grams make one shard, about.
-SHARD_BYTES = 32 << 20
+SHARD_BYTES = 8 << 20
 #: Training fold whose counts are held out for the weights.
 TUNE_FOLD = 9
 BUCKETS = 50
@@ -106,7 +106,7 @@ def _frames(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch,
 class _Tally:
     """Counts of keys in a task, sent on by shard whenever they grow large."""
 
-    def __init__(self, shards: int, limit: int = 3_000_000):
+    def __init__(self, shards: int, limit: int = 1_500_000):
         self.shards, self.limit, self.parts, self.held = shards, limit, [], 0
 
     def add(self, keys: np.ndarray, counts: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
