@@ -4,9 +4,9 @@ For each language a bounded sample of labelled text is turned into a suffix
 automaton (one, over all sampled texts).  A text is parsed greedily into
 phrases: a phrase is the longest run of characters from its start that occurs
 somewhere in the sample; the next begins behind it.  Few phrases a character
-mean that the text repeats what the language has.  The language with the
-fewest phrases, divided by what is usual for its own sample size and length,
-wins.  Texts are cut into blocks of ``BLOCK`` characters that are parsed side
+mean that the text repeats what the language has.  A phrase costs as many bits
+as it takes to point into the sample, so phrases a character times log2 of the
+sample's length estimate the cross-entropy; the language with the lowest wins.  Texts are cut into blocks of ``BLOCK`` characters that are parsed side
 by side, so that long texts neither stall the others nor are cut short: all
 blocks of a text count.
 
@@ -42,11 +42,11 @@ LETTERS = 95
 
 @dataclass(frozen=True)
 class Automaton:
-    """go[state * width + symbol]: next state, or -1; state 0 is the start.  usual: phrases a character in held-back sample text."""
+    """go[state * width + symbol]: next state, or -1; state 0 is the start.  bits: log2 of the sample's length, what one phrase costs."""
 
     go: np.ndarray
     width: int
-    usual: float
+    bits: float
 
 
 @dataclass(frozen=True)
@@ -194,15 +194,7 @@ def learn(docs: DataFrame, lang: str = "lang", text: str = "text", key: str = "d
     automata = []
     for name in names:
         parts = [symbol[x].astype(np.int64) for x in lowered[name]]
-        # a tenth of the sample, held back first, tells how many phrases a character are usual for this language and size
-        held = max(1, len(parts) // 10) if len(parts) > 1 else 0
-        usual = 1.0
-        if held:
-            first = Automaton(suffix_automaton(_joined(parts[held:]), width), width, 1.0)
-            flat = np.concatenate(parts[:held])
-            starts = np.arange(0, len(flat), BLOCK)
-            usual = max(1e-6, phrases(first, flat, starts, np.minimum(BLOCK, len(flat) - starts)).sum() / len(flat))
-        automata.append(Automaton(suffix_automaton(_joined(parts), width), width, float(usual)))
+        automata.append(Automaton(suffix_automaton(_joined(parts), width), width, float(np.log2(2 + sum(map(len, parts))))))
     return LanguageModel(names, automata, symbol)
 
 
@@ -226,7 +218,7 @@ def classify(model: LanguageModel, data: np.ndarray, bounds: np.ndarray) -> tupl
     lengths = np.minimum(BLOCK, own[row + 1] - starts)
     rates = np.zeros((len(model.names), n))
     for k, automaton in enumerate(model.automata):
-        rates[k] = np.bincount(row, phrases(automaton, symbols, starts, lengths), minlength=n) / np.maximum(size, 1) / automaton.usual
+        rates[k] = np.bincount(row, phrases(automaton, symbols, starts, lengths), minlength=n) / np.maximum(size, 1) * automaton.bits
     best = np.argmin(rates, axis=0)
     low = rates.min(axis=0)
     # confidence: the best language's weight against all others, each weighed by its excess of phrases
