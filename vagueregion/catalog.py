@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
 
 from vagueregion import graph, oracles as o
 from vagueregion.functions import cell
+from vagueregion.functions.tables import register_tables
 from vagueregion.operators import autoparam, context, eggyolk, faces, filters, kde, measures, outline, points, proximity, regions, smooth, spg
 from vagueregion.plans import facade, workloads as w
 from vagueregion.session import stored
@@ -269,6 +270,33 @@ _add("measure_iou", lambda spark, sf: facade.compare_panels(spark, sf, "ring", R
 _add("measure_parts", lambda spark, sf: measures.parts(eggyolk.rasterize(_ring_boundary(spark, sf), DELTA, 2000.0)))
 _TAUS = (1.2, 1.5, 2.0, 2.5, 3.0)
 _add("sweep_tau", lambda spark, sf: autoparam.sweep_tau(spg.shortest_path_graph(blob(spark, sf)), blob(spark, sf), _TAUS).select("region_id", "tau", "edges", F.round("kept_share", 6).alias("kept_share")), "\nUNION ALL\n".join(f"SELECT * FROM ({o.with_(*o.spg('blob'), *o.dynamic_mean('e', t), ('n', 'SELECT region_id, count(*) AS n FROM s GROUP BY region_id'), final=f'SELECT f.region_id, CAST({t} AS DOUBLE) AS tau, count(*)//2 AS edges, round(CAST(count(DISTINCT v) AS DOUBLE)/any_value(n), 6) AS kept_share FROM (SELECT region_id, a AS v FROM f UNION ALL SELECT region_id, b FROM f) f JOIN n ON n.region_id=f.region_id GROUP BY f.region_id')})" for t in _TAUS))
+_add("measure_kept", lambda spark, sf: measures.kept_share(blob(spark, sf), filters.dynamic_mean(spg.shortest_path_graph(blob(spark, sf)), 2.0)).select("region_id", F.round("kept_share", 6).alias("kept_share"), "collapsed"), o.with_(*o.spg("blob"), *o.dynamic_mean("e", 2.0), ("n", "SELECT region_id, count(*) AS n FROM s GROUP BY region_id"), ("m", "SELECT region_id, count(DISTINCT v) AS m FROM (SELECT region_id, a AS v FROM f UNION ALL SELECT region_id, b FROM f) GROUP BY region_id"), final="SELECT n.region_id, round(CAST(coalesce(m, 0) AS DOUBLE)/n, 6) AS kept_share, CAST(coalesce(m, 0) AS DOUBLE)/n<0.01 AS collapsed FROM n LEFT JOIN m ON m.region_id=n.region_id"))
+_add("measure_outline_ratio", lambda spark, sf: measures.outline_ratio(regions.segments(_blob_rings(spark, sf)), blob(spark, sf), w.obstacles_cross(w.blob(spark, sf))).select("region_id", F.round("ratio", 6).alias("ratio")), o.with_(*_RIM_BLOB, final="SELECT x.region_id, round(CAST(x.n AS DOUBLE)/(y.n+2), 6) AS ratio FROM (SELECT region_id, count(*) AS n FROM bd GROUP BY region_id) x JOIN (SELECT region_id, count(*) AS n FROM s GROUP BY region_id) y ON x.region_id=y.region_id"))
+_add("measure_areas_ring10", lambda spark, sf: measures.areas(regions.face_status(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="plain")), o.with_(*_HOLES, final="SELECT bf.region_id, CAST(sum(CASE WHEN kf.face IS NOT NULL THEN bf.area2 ELSE 0 END) AS DOUBLE)/2 AS yolk_area, CAST(sum(CASE WHEN kf.face IS NULL THEN bf.area2 ELSE 0 END) AS DOUBLE)/2 AS hole_area, CAST(sum(CASE WHEN kf.face IS NULL THEN 1 ELSE 0 END) AS BIGINT) AS holes FROM bf LEFT JOIN kf ON kf.region_id=bf.region_id AND kf.face=bf.face GROUP BY bf.region_id"))
+_add("measure_stretch_tiny", lambda spark, sf: measures.stretch(spg.closure_joined(spg.shortest_path_graph(tiny(spark, sf)).withColumn("w", F.sqrt(F.col("w").cast("double")))), tiny(spark, sf)).select("region_id", F.round("stretch", 6).alias("stretch")), o.with_(*o.spg("tiny", rounds=6), *o.closure("e", weight="sqrt(CAST(w AS DOUBLE))", rounds=6, name="z"), final="SELECT z.region_id, round(avg(z.d/sqrt(CAST((p.x-q.x)*(p.x-q.x)+(p.y-q.y)*(p.y-q.y) AS DOUBLE))), 6) AS stretch FROM z JOIN s p ON p.region_id=z.region_id AND p.sample_id=z.u JOIN s q ON q.region_id=z.region_id AND q.sample_id=z.v WHERE z.u<z.v GROUP BY z.region_id"))
+_add("measure_crisp_ring10", lambda spark, sf: measures.crispness(regions.segments(regions.polygons(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="plain")), w.obstacles_ring(ring10(spark, sf)), 2000.0))
+_add("eggyolk_context_tiny", lambda spark, sf: context.soft_region_distance(tiny(spark, sf).select("region_id", F.col("sample_id").alias("point_id"), (F.col("x") + 3000).alias("x"), "y"), regions.segments(regions.polygons(spg.shortest_path_graph(tiny(spark, sf), ties="strict"), tiny(spark, sf), None)), w.obstacles_cross(w.tiny(spark, sf)), KAPPA_LEN))
+
+
+def _by_setting(spark: SparkSession, sf: str, settings: tuple[float, ...], run: Callable[[float], DataFrame]) -> DataFrame:
+    out = None
+    for value in settings:
+        part = run(value).groupBy("region_id").agg(F.count("*").alias("edges")).withColumn("setting", F.lit(float(value)))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+_add("sweep_kappa_tiny", lambda spark, sf: _by_setting(spark, sf, (0.0, 1e5, 1e6, 1e7), lambda k: context.shortest_path_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), k)))
+_add("sweep_power_blob", lambda spark, sf: _by_setting(spark, sf, (2.0, 3.0, 4.0, 8.0, float("inf")), lambda t: spg.shortest_path_graph(blob(spark, sf), t=t).select("region_id", "a", "b")))
+
+
+def _spg_in_sql(spark: SparkSession, sf: str) -> DataFrame:
+    register_tables(spark)
+    blob(spark, sf).createOrReplaceTempView("vr_samples")
+    return spark.sql("SELECT region_id, a, b, w FROM vr_spg(TABLE(vr_samples) PARTITION BY region_id)")
+
+
+_add("sql_spg_blob", _spg_in_sql, _SQL["spg_blob"])
 _add("experiment_panels", facade.panels)
 _add("delineate_ring", lambda spark, sf: facade.delineate(ring10(spark, sf), facade.RegionParams(tau_h=TAU_H)).status)
 
