@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
+import ctypes.util
 from collections.abc import Callable, Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -13,7 +16,29 @@ from vagueregion.session import importable
 from . import textscan as ts
 
 #: Bytes of text that a kernel holds at once; its working memory is some tens of bytes for each.
-PORTION = 4 << 20
+PORTION = 2 << 20
+
+Batches = Iterator[pa.RecordBatch]
+
+
+@lru_cache(maxsize=1)
+def _trim() -> Callable[[int], int]:
+    """The C library's call that gives freed memory back to the system, where it has one."""
+    found = getattr(ctypes.CDLL(ctypes.util.find_library("c") or None), "malloc_trim", None)
+    return found or (lambda _: 0)
+
+
+def returning(run: Callable[[Batches], Batches]) -> Callable[[Batches], Batches]:
+    """A kernel that hands its freed memory back when a task ends: workers live on and share an executor's memory."""
+
+    def inner(batches: Batches) -> Batches:
+        try:
+            yield from run(batches)
+        finally:
+            _trim()(0)
+
+    return inner
+
 
 #: Gets the bytes and bounds of some rows; returns a column of values (one a row) for each output name.
 Kernel = Callable[[np.ndarray, np.ndarray], dict[str, object]]
@@ -37,7 +62,7 @@ def scan_texts(docs: DataFrame, kernel_of: Callable[[], Kernel], schema: str, ke
                 made = kernel(*ts.cut(data, bounds, lo, hi))
                 yield pa.RecordBatch.from_pydict({n: batch.column(i).slice(lo, hi - lo) for i, n in enumerate(keep)} | {n: v if isinstance(v, pa.Array) else pa.array(v) for n, v in made.items()})
 
-    return kept.mapInArrow(run, full)
+    return kept.mapInArrow(returning(run), full)
 
 
 def binaries(flat: np.ndarray, bounds: np.ndarray) -> pa.Array:
@@ -72,4 +97,4 @@ def grouped(rows: DataFrame, keys: list[str], handle: Callable[[pa.Table], Itera
         if held:
             yield from handle(pa.Table.from_batches(held))
 
-    return rows.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, schema)
+    return rows.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(returning(run), schema)

@@ -33,7 +33,7 @@ from .subwords import _byte_letters
 #: Bytes that the rolling hash sees, and the mean length of a chunk.
 SPAN, MEAN_CHUNK = 16, 256
 #: Ids kept in the cache of a worker process.
-CACHE_IDS = 6_000_000
+CACHE_IDS = 3_000_000
 
 _VISIBLE = np.zeros(256, bool)
 _VISIBLE[33:127] = True

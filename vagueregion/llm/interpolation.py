@@ -34,7 +34,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 from vagueregion.session import importable, stored
 
 from . import textscan as ts
-from .batches import PORTION, grouped
+from .batches import PORTION, grouped, returning
 
 #: Share of the training tokens above which a word stands for itself.
 FREQUENT_BITS = 20
@@ -228,7 +228,7 @@ def train(docs: DataFrame, key: str = "doc_id", text: str = "text", shards: int
         keys, a, b = _merged(table)
         yield pa.RecordBatch.from_pydict({"n": [len(keys)], "sa": [int(a.sum())], "sb": [int(b.sum())], "keys": [keys.tobytes()], "a": [a.astype("<u8").tobytes()], "b": [b.astype("<u8").tobytes()]})
 
-    counted = stored(grouped(source.mapInArrow(words, _COUNTS), ["shard"], whole, "n long, sa long, sb long, keys binary, a binary, b binary"), "word-counts")
+    counted = stored(grouped(source.mapInArrow(returning(words), _COUNTS), ["shard"], whole, "n long, sa long, sb long, keys binary, a binary, b binary"), "word-counts")
     total = counted.agg(F.sum("n").alias("n"), F.sum("sa").alias("a"), F.sum("sb").alias("b")).first()
     tokens, tuned, types = total.a or 0, total.b or 0, total.n or 0
     least = (tokens >> FREQUENT_BITS) + 1
@@ -240,7 +240,7 @@ def train(docs: DataFrame, key: str = "doc_id", text: str = "text", shards: int
                 at = np.flatnonzero(c >= least)
                 yield pa.RecordBatch.from_pydict({"keys": [np.frombuffer(batch.column(0)[k].as_py(), "<u8")[at].tobytes()], "a": [c[at].tobytes()], "b": [np.frombuffer(batch.column(2)[k].as_py(), "<u8")[at].tobytes()]})
 
-    kept = counted.select("keys", "a", "b").mapInArrow(frequent, "keys binary, a binary, b binary").toArrow()  # 2**20 words at most
+    kept = counted.select("keys", "a", "b").mapInArrow(returning(frequent), "keys binary, a binary, b binary").toArrow()  # 2**20 words at most
     keys, a, b = (_blob(kept.column(c), "<u8") for c in ("keys", "a", "b"))
     order = np.argsort(keys)
     model = Words(keys[order], a[order].astype(np.int64), b[order].astype(np.int64), tokens, tuned, types)
@@ -269,7 +269,7 @@ def train(docs: DataFrame, key: str = "doc_id", text: str = "text", shards: int
         code, (weight,) = _count(code, held[at])
         yield pa.RecordBatch.from_pydict({"code": code, "n": weight})
 
-    seen = grouped(source.mapInArrow(bigrams, _COUNTS), ["shard"], statistics, "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).toArrow()  # BUCKETS x bins x bins at most
+    seen = grouped(source.mapInArrow(returning(bigrams), _COUNTS), ["shard"], statistics, "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).toArrow()  # BUCKETS x bins x bins at most
     code, n = np.asarray(seen.column(0).combine_chunks()), np.asarray(seen.column(1).combine_chunks())
     rest, word = np.divmod(code, _ZERO + 1)
     bucket, pair = np.divmod(rest, _ZERO + 1)
@@ -366,7 +366,7 @@ def score(docs: DataFrame, model: Words, shards: int, key: str = "doc_id", text:
             {"d": table.column("d")[h].values, "held_out": fold == 0, "n_tokens": total[:, 3].astype(np.int64), "n_known": np.rint(total[:, 2]).astype(np.int64), "train_tokens": np.full(len(total), shared.value.tokens), "base_score": total[:, 0], "score": total[:, 1]}
         )
 
-    sent = source.mapInArrow(send, "shard int, kind int, block long, keys binary, sizes binary, marks binary, d array<long>, fold binary, head binary")
+    sent = source.mapInArrow(returning(send), "shard int, kind int, block long, keys binary, sizes binary, marks binary, d array<long>, fold binary, head binary")
     # heads take the same way as what the shards add, so that both come from one evaluation: blocks are numbered by task
     back = grouped(sent, ["shard", "kind"], add, "block long, docs binary, sums binary, d array<long>, fold binary, head binary")
     out = grouped(back, ["block"], finish, "d long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")

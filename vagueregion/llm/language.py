@@ -31,7 +31,7 @@ from pyspark.sql import Column, DataFrame, Window as W, functions as F
 from vagueregion.session import importable
 
 from . import textscan as ts
-from .batches import PORTION
+from .batches import PORTION, returning
 
 BLOCK = 512
 #: Bound on all automata together: characters of samples, shared by the languages.
@@ -159,7 +159,7 @@ def _lower(points: np.ndarray) -> np.ndarray:
 _LOWER = np.array([ord(chr(i).lower()) if len(chr(i).lower()) == 1 else i for i in range(65536)], np.uint16)
 
 
-def learn(docs: DataFrame, lang: str = "lang", text: str = "text", key: str = "doc_id", trained: Column | None = None, sample_chars: int = 48_000, rows: int = 64) -> LanguageModel:
+def learn(docs: DataFrame, lang: str = "lang", text: str = "text", key: str = "doc_id", trained: Column | None = None, sample_chars: int = 32_000, rows: int = 64) -> LanguageModel:
     """Automata from the labelled rows that ``trained`` selects (all by default).
 
     At most ``rows`` rows a language, those with the lowest hashes of text, give at most ``sample_chars`` characters
@@ -245,7 +245,7 @@ def predict(docs: DataFrame, model: LanguageModel, text: str = "text", keep: tup
                 cols = {f"__k{i}": batch.column(i).slice(lo, hi - lo) for i in range(held)}
                 yield pa.RecordBatch.from_pydict(cols | {"lang_pred": pa.array(names[best], pa.string()), "score": pa.array(score)})
 
-    return source.mapInArrow(run, schema).withColumnsRenamed({f"__k{i}": c for i, c in enumerate(keep)})
+    return source.mapInArrow(returning(run), schema).withColumnsRenamed({f"__k{i}": c for i, c in enumerate(keep)})
 
 
 def fold(key: str = "doc_id") -> Column:

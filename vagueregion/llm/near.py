@@ -36,7 +36,7 @@ from vagueregion.graph import components
 from vagueregion.session import importable, stored
 
 from . import textscan as ts
-from .batches import PORTION, binaries, grouped
+from .batches import PORTION, binaries, grouped, returning
 
 WIDTH = 5
 BANDS, ROWS = 28, 5
@@ -184,7 +184,7 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFra
                 sig = signatures(made, own).astype("<u4").reshape(-1)
                 yield pa.RecordBatch.from_pydict({"d": batch.column(0).slice(lo, hi - lo), "t": batch.column(1).slice(lo, hi - lo), "c1": c1, "c2": c2, "n": np.diff(own), "sig": binaries(sig, np.arange(hi - lo + 1) * BANDS * ROWS)})
 
-    return source.mapInArrow(run, "d long, t long, c1 long, c2 long, n long, sig binary")
+    return source.mapInArrow(returning(run), "d long, t long, c1 long, c2 long, n long, sig binary")
 
 
 def _buckets(reps: DataFrame) -> DataFrame:
@@ -200,7 +200,7 @@ def _buckets(reps: DataFrame) -> DataFrame:
                 h = ts.chain([np.full(len(sig), band, np.uint64), *sig[:, band * ROWS : (band + 1) * ROWS].T])
                 yield pa.RecordBatch.from_pydict({"bucket": h.view(np.int64), "c1": batch.column(0)})
 
-    rows = reps.select("c1", "sig").mapInArrow(run, "bucket long, c1 long")
+    rows = reps.select("c1", "sig").mapInArrow(returning(run), "bucket long, c1 long")
     return rows
 
 

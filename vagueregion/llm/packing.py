@@ -31,6 +31,7 @@ from pyspark.sql import Column, DataFrame, Window as W, functions as F
 from vagueregion.session import importable, stored
 
 from . import textscan as ts
+from .batches import returning
 from .subwords import column_encoder
 from .token_rows import read_ids, token_rows
 
@@ -216,4 +217,4 @@ def pack(docs: DataFrame, vocabulary: str, window: int = 2048, end_id: int = 1,
                     {"doc_id": batch.column(0).slice(lo, hi - lo).take(pa.array(doc)), "start": start, "length": length, "ids_crc32": pa.array(crc, pa.int64()), "doc_tokens": n[doc], "sequence_id": seq, "offset": offset, "source_queue": pa.array(q[doc], pa.int32())}
                 )
 
-    return placed.mapInArrow(run, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, source_queue int")
+    return placed.mapInArrow(returning(run), "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, source_queue int")

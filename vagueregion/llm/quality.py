@@ -28,7 +28,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 from vagueregion.session import importable
 
 from . import textscan as ts
-from .batches import PORTION
+from .batches import PORTION, returning
 
 ORDER, BITS = 4, 5
 MAX_MODELS = 64
@@ -197,7 +197,7 @@ def fit(docs: DataFrame, lang: str = "lang", text: str = "text", spread: float =
                 own = seen[part : part + 100_000]
                 yield pa.RecordBatch.from_pydict({"model": pa.array(np.full(len(own), m, np.int32)), "gram": pa.array(own.astype(np.int32)), "n": table[own]})
 
-    counted = _column(docs, lang, text, names).mapInArrow(count, "model int, gram int, n long").groupBy("model", "gram").agg(F.sum("n").alias("n"))
+    counted = _column(docs, lang, text, names).mapInArrow(returning(count), "model int, gram int, n long").groupBy("model", "gram").agg(F.sum("n").alias("n"))
     models: dict[int, Model] = {}
     got = counted.toArrow()  # bounded: MAX_MODELS x 32**ORDER at most
     which, gram, n = (np.asarray(got.column(i).combine_chunks()) for i in range(3))
@@ -253,7 +253,7 @@ def score(docs: DataFrame, model: QualityModel, lang: str = "lang", text: str =
                 cols = {f"__k{i}": batch.column(i).slice(lo, hi - lo) for i in range(held)}
                 yield pa.RecordBatch.from_pydict(cols | {"__model": pa.array(own.astype(np.int32))} | {k: pa.array(v) for k, v in rules.items()} | {"log_ppl": pa.array(ppl, mask=~known), "kept": pa.array(kept)})
 
-    return source.mapInArrow(run, schema).withColumnsRenamed({f"__k{i}": c for i, c in enumerate(keep)})
+    return source.mapInArrow(returning(run), schema).withColumnsRenamed({f"__k{i}": c for i, c in enumerate(keep)})
 
 
 def judge(docs: DataFrame, lang: str = "lang", text: str = "text", key: str = "doc_id") -> DataFrame:

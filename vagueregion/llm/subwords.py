@@ -132,7 +132,7 @@ class WordVocabulary:
 class UnitCache:
     """Values of units by hash, kept sorted; emptied when it would hold more than ``limit`` units."""
 
-    def __init__(self, limit: int = 1_500_000):
+    def __init__(self, limit: int = 500_000):
         self.limit = limit
         self.clear()
 

@@ -24,7 +24,7 @@ class UnitCounter:
 
     def __init__(self, vocabulary: WordVocabulary, whole: frozenset[str]):
         self.vocabulary, self.whole = vocabulary, whole
-        self.cache = UnitCache(1_500_000)
+        self.cache = UnitCache()
 
     def count_units(self, units: list[bytes]) -> np.ndarray:
         texts, odd = self.vocabulary._split_plain(units)

@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
 from vagueregion.session import importable, shared_path, stored
 
 from . import rans
+from .batches import returning
 from .subwords import column_encoder
 from .token_rows import read_ids, token_rows
 
@@ -87,7 +88,7 @@ def write(docs: DataFrame, vocabulary: str, end_id: int = 1, path: str | None =
     path = path or shared_path(spark, "token-file")
     ordered = rows.filter(F.col("hist").isNull()).select("doc_id", "ids")
     order = [F.col("doc_id").asc_nulls_first(), F.col("ids")]
-    ordered.repartitionByRange(parts, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(*order).mapInArrow(code, _SCHEMA).write.parquet(path)
+    ordered.repartitionByRange(parts, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(*order).mapInArrow(returning(code), _SCHEMA).write.parquet(path)
     return TokenFile(path, freq)
 
 
@@ -114,7 +115,7 @@ def read(spark: SparkSession, file: TokenFile) -> DataFrame:
                 yield pa.RecordBatch.from_pydict({"doc_id": batch.column(1)[k].values, "start": begins + batch.column(0)[k].as_py(), "n_tokens": lengths, "ids_crc32": pa.array(crc, pa.int64())})
 
     placed = rows.join(starts, "part").select((F.col("before") + F.col("origin")).alias("origin"), "docs", "lengths", "blocks")
-    return placed.mapInArrow(decode, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return placed.mapInArrow(returning(decode), "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def read_ids_of(spark: SparkSession, file: TokenFile) -> DataFrame:
@@ -130,4 +131,4 @@ def read_ids_of(spark: SparkSession, file: TokenFile) -> DataFrame:
                 bounds = np.concatenate([[0], np.cumsum(np.asarray(batch.column(1)[k].values))]).astype(np.int32)
                 yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0)[k].values, "ids": pa.ListArray.from_arrays(pa.array(bounds), pa.array(ids))})
 
-    return spark.read.schema(_SCHEMA).parquet(file.path).select("docs", "lengths", "blocks").mapInArrow(decode, "doc_id long, ids array<int>")
+    return spark.read.schema(_SCHEMA).parquet(file.path).select("docs", "lengths", "blocks").mapInArrow(returning(decode), "doc_id long, ids array<int>")

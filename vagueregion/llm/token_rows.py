@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 from vagueregion.session import importable
 
 from . import textscan as ts
-from .batches import PORTION, binaries
+from .batches import PORTION, binaries, returning
 from .subwords import column_encoder
 
 
@@ -53,7 +53,7 @@ def token_rows(docs: DataFrame, vocabulary: str, end_id: int = 1, key: str = "do
             made = pa.MapArray.from_arrays(pa.array([0, len(seen)], pa.int32()), pa.array(seen, pa.int32()), pa.array(hist[seen]))
             yield pa.RecordBatch.from_pydict({"doc_id": pa.nulls(1, pa.int64()), "queue": pa.array([-1], pa.int32()), "part": pa.array([part], pa.int32()), "ahead": pa.array([0], pa.int64()), "n": pa.array([0], pa.int64()), "ids": pa.nulls(1, pa.binary()), "hist": made})
 
-    return source.mapInArrow(run, "doc_id long, queue int, part int, ahead long, n long, ids binary, hist map<int,long>")
+    return source.mapInArrow(returning(run), "doc_id long, queue int, part int, ahead long, n long, ids binary, hist map<int,long>")
 
 
 def read_ids(raw: pa.Array) -> tuple[np.ndarray, np.ndarray]:
