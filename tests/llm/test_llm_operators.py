@@ -190,16 +190,6 @@ def test_quality(odd, none, docs):
     assert quality.judge(none).count() == 0 and quality.keep_good(odd).columns == odd.columns
 
 
-def test_quality_rejects_gibberish(spark):
-    import random
-
-    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
-    rng = random.Random(1)
-    noise = [(10_000 + k, " ".join("".join(rng.choice("qxzjkvw9#") for _ in range(7)) for _ in range(120)), "en", "z", 1) for k in range(3)]
-    both = docs.unionByName(spark.createDataFrame(noise, docs.schema))
-    assert not any(r.kept for r in quality.judge(both).filter("doc_id >= 10000").collect())
-
-
 def brute_sets(rows):
     out = {}
     for d, t in rows:

@@ -226,14 +226,14 @@ def classify(model: LanguageModel, data: np.ndarray, bounds: np.ndarray) -> tupl
     return np.where(known, best, -1), np.where(known, 1.0 / weight.sum(axis=0), 0.0)
 
 
-def predict(docs: DataFrame, model: LanguageModel, text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """Kept columns with lang_pred and score; reads the text alone."""
+def predict(docs: DataFrame, model: LanguageModel, text: str = "text", keep: tuple[str, ...] = ("doc_id",), made: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """Kept columns with the language and its score, named by ``made``; reads the text alone."""
     spark = docs.sparkSession
     importable(spark)
     shared = spark.sparkContext.broadcast(model)
     held = len(keep)
     source = docs.select(*[F.col(c).alias(f"__k{i}") for i, c in enumerate(keep)], F.col(text).cast("string").alias("__text"))
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema[:held]), "lang_pred string, score double"])
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema[:held]), f"`{made[0]}` string, `{made[1]}` double"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fitted = shared.value
@@ -243,7 +243,7 @@ def predict(docs: DataFrame, model: LanguageModel, text: str = "text", keep: tup
             for lo, hi in ts.portions(bounds, PORTION):
                 best, score = classify(fitted, *ts.cut(data, bounds, lo, hi))
                 cols = {f"__k{i}": batch.column(i).slice(lo, hi - lo) for i in range(held)}
-                yield pa.RecordBatch.from_pydict(cols | {"lang_pred": pa.array(names[best], pa.string()), "score": pa.array(score)})
+                yield pa.RecordBatch.from_pydict(cols | {made[0]: pa.array(names[best], pa.string()), made[1]: pa.array(score)})
 
     return source.mapInArrow(returning(run), schema).withColumnsRenamed({f"__k{i}": c for i, c in enumerate(keep)})
 
@@ -262,6 +262,6 @@ def identify(docs: DataFrame, key: str = "doc_id", lang: str = "lang", text: str
 def keep_identified(docs: DataFrame, key: str = "doc_id", lang: str = "lang", text: str = "text") -> DataFrame:
     """The documents whose language is told, with all their columns; a null language is filled in."""
     model = learn(docs, lang, text, key, fold(key) != 2)
-    extra = "lang_pred"
-    out = predict(docs, model, text, tuple(docs.columns)).filter(F.col(extra) != "und")
+    extra = "__lang_pred"
+    out = predict(docs, model, text, tuple(docs.columns), (extra, "__lang_score")).filter(F.col(extra) != "und")
     return out.withColumn(lang, F.coalesce(F.col(lang), F.col(extra))).select(*docs.columns)

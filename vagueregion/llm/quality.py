@@ -263,5 +263,8 @@ def judge(docs: DataFrame, lang: str = "lang", text: str = "text", key: str = "d
 
 def keep_good(docs: DataFrame, lang: str = "lang", text: str = "text") -> DataFrame:
     """The documents that are kept, with all their columns."""
-    judged = score(docs, fit(docs, lang, text), lang, text, tuple(docs.columns))
-    return judged.filter("kept").select(*docs.columns)
+    own = [f"__in{i}" for i in range(len(docs.columns))]  # names of the input may be those of the counts
+    renamed = docs.toDF(*own)
+    at = dict(zip(docs.columns, own, strict=True))
+    judged = score(renamed, fit(docs, lang, text), at[lang], at[text], tuple(own))
+    return judged.filter("kept").select(*own).toDF(*docs.columns)
