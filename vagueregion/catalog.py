@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
 
@@ -21,10 +23,18 @@ RING_USERS, LAKE_REGIONS, GRID_BOX = 10, 3, 8
 KAPPA, KAPPA_LEN, RADIUS, TAU_H, DELTA = 2_000_000.0, 1500.0, 3000.0, 6.0, 4000.0
 
 
+#: Set while a whole-table query is built: the id ranges that keep the SQL quick are off.
+_WHOLE: ContextVar[bool] = ContextVar("whole", default=False)
+
+
+def _part(df: DataFrame, where: str) -> DataFrame:
+    return df.filter(where) if where and not _WHOLE.get() else df
+
+
 def _set(kind: str, where: str = "") -> Query:
     def run(spark: SparkSession, sf: str) -> DataFrame:
         df = w.ring(spark, sf, outliers=True).drop("is_outlier") if kind == "ring_out" else w.SAMPLES[kind](spark, sf)
-        return points.dedupe(points.clean(df.filter(where) if where else df))
+        return points.dedupe(points.clean(_part(df, where)))
 
     return run
 
@@ -167,7 +177,7 @@ def _ring_boundary(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def _asked(spark: SparkSession, sf: str) -> DataFrame:
-    return w.ring(spark, sf, outliers=True).filter(_RING10).select("region_id", F.col("sample_id").alias("point_id"), (F.col("x") + 7).alias("x"), (F.col("y") - 5).alias("y"))
+    return _part(w.ring(spark, sf, outliers=True), _RING10).select("region_id", F.col("sample_id").alias("point_id"), (F.col("x") + 7).alias("x"), (F.col("y") - 5).alias("y"))
 
 
 _ASKED = ("pt", f"SELECT region_id, sample_id AS point_id, x+7 AS x, y-5 AS y FROM ({o.POINTS['ring_out']}) WHERE {_RING10}")
@@ -201,7 +211,7 @@ _add("crossings_tiled_tiny", lambda spark, sf: context.crossings_tiled(context.p
 _SOFT = [o.samples("tiny"), ("o", o.CROSS), *o.soft(KAPPA)]
 _add("soft_distance_tiny", lambda spark, sf: context.soft_distance(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA).select("region_id", "a", "b", F.round("cost", 2).alias("cost")), o.with_(*_SOFT, final="SELECT region_id, a, b, round(cost, 2) AS cost FROM sd"))
 _add("additive_distance_tiny", lambda spark, sf: context.additive_distance(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA_LEN).select("region_id", "a", "b", F.round("d", 4).alias("d")), o.with_(o.samples("tiny"), ("o", o.CROSS), *o.soft(KAPPA_LEN), final="SELECT region_id, a, b, round(add_, 4) AS d FROM sd"))
-_add("soft_distance_scatter3", lambda spark, sf: context.soft_distance(scatter(spark, sf).filter("region_id < 3"), w.obstacles_chain(w.tiny(spark, sf)).filter("region_id < 3"), KAPPA))
+_add("soft_distance_scatter3", lambda spark, sf: context.soft_distance(_part(scatter(spark, sf), "region_id < 3"), _part(w.obstacles_chain(w.tiny(spark, sf)), "region_id < 3"), KAPPA))
 _add("context_spg_tiny", lambda spark, sf: context.shortest_path_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA).select("region_id", "a", "b", F.round("cost", 2).alias("cost")), o.with_(*_SOFT, ("g", "SELECT region_id, a, b, cost AS w FROM sd"), *o.closure(rounds=5), final="SELECT g.region_id, g.a, g.b, round(g.w, 2) AS cost FROM g JOIN d ON g.region_id=d.region_id AND g.a=d.u AND g.b=d.v WHERE g.w*(1-1e-9)<=d.d"))
 _add("context_faces_tiny", lambda spark, sf: context.planar_faces(context.shortest_path_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA), tiny(spark, sf)))
 _add("context_outline_tiny", lambda spark, sf: context.arrangement_outline(context.shortest_path_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA), tiny(spark, sf)))
@@ -256,7 +266,7 @@ for _n, _fn, _e in (("spg", lambda s: spg.shortest_path_graph(s), "e"), ("gabrie
 
 
 def _outliers(spark: SparkSession, sf: str) -> DataFrame:
-    truth = w.ring(spark, sf, outliers=True).filter(_RING10)
+    truth = _part(w.ring(spark, sf, outliers=True), _RING10)
     kept = filters.dynamic_mean(spg.shortest_path_graph(ring_out10(spark, sf)), 2.0)
     ends = kept.select("region_id", F.explode(F.array("a", "b")).alias("sample_id"))
     return measures.outlier_quality(truth, ends).select("region_id", "tp", "fp", "fn", *[F.round(c, 6).alias(c) for c in ("precision", "recall", "f1")])
@@ -320,13 +330,34 @@ _add("op_asof", _asof, "SELECT event_id, coalesce(click_id, -1) AS click_id FROM
 
 
 def _sessions(spark: SparkSession, sf: str) -> DataFrame:
-    e = read_table(spark, sf, "events").filter("user_id < 20").select("user_id", F.col("ts").cast("timestamp").alias("ts"))
+    e = _part(read_table(spark, sf, "events"), "user_id < 20").select("user_id", F.col("ts").cast("timestamp").alias("ts"))
     return e.groupBy("user_id", F.session_window("ts", "6 hours").alias("s")).agg(F.count("*").alias("n")).groupBy("user_id").agg(F.count("*").alias("sessions"), F.max("n").alias("longest"))
 
 
 _add("op_session", _sessions, "SELECT user_id, count(*) AS sessions, max(n) AS longest FROM (SELECT user_id, g, count(*) AS n FROM (SELECT user_id, ts, sum(CASE WHEN prev IS NULL OR ts>=prev+INTERVAL 6 HOURS THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS g FROM (SELECT user_id, ts, lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS prev FROM events WHERE user_id<20)) GROUP BY user_id, g) GROUP BY user_id")
 
 
+# whole tables: what the SQL above can only do for an id range is done for every region
+def _whole(query: Query) -> Query:
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        was = _WHOLE.set(True)
+        try:
+            return query(spark, sf)
+        finally:
+            _WHOLE.reset(was)
+
+    return run
+
+
+_RANGED = ("components_filtered", "coverage_rollup", "measure_outlier", "measure_parts", "delineate_ring", "op_session")
+#: Query over an id range -> the same over the whole table; without SQL the range has no use and only the latter stays.
+WHOLE = {n: n if n in _RANGED and n not in _SQL else x if (x := re.sub(r"(ring|lake|grid|scatter)(10|3|8)(?=_|$)", r"\1", n)) != n else f"{n}_all" for n in _Q if n in _RANGED or re.search(r"(ring10|lake3|grid8|scatter3)(_|$)", n)}
+for _n, _name in WHOLE.items():
+    _run = _whole(_Q[_n] if _n in _SQL else _Q.pop(_n))
+    # all pairs of the larger lakes and of the lattice are too many for the SQL; every ring is small
+    _add(_name, _run, re.sub(rf"(r\.)?{_RING10}|user_id<20", "TRUE", _SQL[_n]) if _n in _SQL and not re.search("lake3|grid8", _n) else None)
+
+
 def queries() -> dict[str, Query]:
     return dict(_Q)
 
