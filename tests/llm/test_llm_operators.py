@@ -190,6 +190,30 @@ def test_quality(odd, none, docs):
     assert quality.judge(none).count() == 0 and quality.keep_good(odd).columns == odd.columns
 
 
+def test_quality_rejects_gibberish(spark):
+    import random
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rng = random.Random(1)
+    noise = [(10_000 + k, " ".join("".join(rng.choice("qxzjkvw9#") for _ in range(7)) for _ in range(120)), "en", "z", 1) for k in range(3)]
+    both = docs.unionByName(spark.createDataFrame(noise, docs.schema))
+    assert not any(r.kept for r in quality.judge(both).filter("doc_id >= 10000").collect())
+
+
+def test_quality_is_not_taught_by_copies_or_by_one_long_text(spark):
+    import random
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rng = random.Random(2)
+    junk = lambda n: " ".join("".join(rng.choice("qxzjkvw9#") for _ in range(7)) for _ in range(n))
+    copy = junk(120)
+    noise = [(20_000 + k, copy, "en", "z", 1) for k in range(300)] + [(30_000, junk(20_000), "de", "z", 1), (30_001, junk(120), "zz", "z", 1)]
+    judged = quality.judge(docs.unionByName(spark.createDataFrame(noise, docs.schema))).filter("not base_failed").collect()
+    clean = [r for r in judged if r.doc_id < 10_000]
+    assert len(judged) - len(clean) == 302 and not any(r.kept for r in judged if r.doc_id >= 10_000)
+    assert sum(r.kept for r in clean) > 0.97 * len(clean)
+
+
 def brute_sets(rows):
     out = {}
     for d, t in rows:

@@ -1,19 +1,24 @@
 """Quality rules with n-gram perplexity: modified Kneser-Ney models, one a language, and perplexity bands.
 
 Texts become symbols of a 32-letter alphabet (``CODE``).  Spark counts all
-n-grams of all texts that pass the plain rules; each language's model is kept
-as one sorted array of n-gram hashes (the 20-bit packing of four symbols, a
-perfect hash) with log probabilities beside it.  There are at most 32**4
-n-grams a language and ``MAX_MODELS`` languages, whatever the size of the
-corpus, so the model may be broadcast.  A text's perplexity is per symbol, so
+n-grams of all texts that pass the plain rules, by language and by ``FOLDS``
+parts of the texts (by text hash, so equal texts share a part).  A text is
+judged by the model of its language from the other parts: it never vouches for
+itself or its copies.  Each model is kept as
+a sorted array of n-gram hashes (the 20-bit packing of four symbols, a perfect
+hash) with log probabilities beside it, of 32**4 n-grams at most, and tasks
+spread it out into a table; there are at most ``MAX_MODELS`` x ``FOLDS``
+models, whatever the size of the corpus, so they may be broadcast.  A text's perplexity is per symbol, so
 it doesn't depend on length; the band of a language is its median log
-perplexity plus and minus a multiple of its spread, counted over all texts
-that pass the plain rules.
+perplexity plus and minus a multiple of its spread, counted over all distinct
+texts that pass the plain rules.
 
 Defined results: a null or empty text has no words and fails the plain rules;
 a null language is one of its own; over ``MAX_MODELS`` languages share models
-by hash; a language with fewer than ``least_docs`` judged texts takes the
-bands of all languages together; an empty table gives an empty result.
+by hash; texts of a language with fewer than ``least_docs`` of them are judged
+by the models and the band of all languages together; texts that no other part
+can judge keep the verdict of the plain rules; an empty table gives an empty
+result.
 """
 
 from __future__ import annotations
@@ -23,6 +28,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, functions as F
 
 from vagueregion.session import importable
@@ -32,6 +38,8 @@ from .batches import PORTION, returning
 
 ORDER, BITS = 4, 5
 MAX_MODELS = 64
+#: Parts of the texts; each is judged by models of the other parts.
+FOLDS = 4
 #: Log-perplexity histogram: bins of this width, this many (the last holds all above).
 BIN, BINS = 0.002, 4000
 
@@ -108,15 +116,16 @@ def grams(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]
 
 @dataclass(frozen=True)
 class Model:
-    """Sorted n-gram hashes and their log10 probability; ``rest`` has it for every context and symbol not seen together."""
+    """Sorted n-gram hashes and their log10 probability; that of n-grams not seen is ``back`` of the context plus ``lower`` of the shorter n-gram."""
 
     hashes: np.ndarray
     logs: np.ndarray
-    rest: np.ndarray
+    back: np.ndarray
+    lower: np.ndarray
 
     def dense(self) -> np.ndarray:
-        """Log probability of every n-gram, by hash: a table of 32**ORDER floats at most."""
-        out = self.rest.copy()
+        """Log probability of every n-gram, by hash: a table of 32**ORDER floats."""
+        out = (self.back.reshape(1 << BITS, -1, 1) + self.lower.reshape(1, -1, 1 << BITS)).reshape(-1)
         out[self.hashes] = self.logs
         return out
 
@@ -141,9 +150,9 @@ def kneser_ney(hashes: np.ndarray, counts: np.ndarray) -> Model:
         total = c2.sum(axis=1, keepdims=True)
         lower = np.tile(p.reshape(-1, size), (len(c2) // (len(p) // size), 1))
         with np.errstate(invalid="ignore", divide="ignore"):
-            p = np.where(total > 0, (c2 - cut) / total + cut.sum(axis=1, keepdims=True) / total * lower, lower).reshape(-1)
-    logs = np.log10(p).astype(np.float32)
-    return Model(hashes, logs[hashes], logs)
+            back, shorter = np.where(total > 0, cut.sum(axis=1, keepdims=True) / total, 1.0), p
+            p = (np.where(total > 0, (c2 - cut) / total, 0.0) + back * lower).reshape(-1)
+    return Model(hashes.astype(np.int32), np.log10(p[hashes]).astype(np.float32), np.log10(back.reshape(-1)).astype(np.float32), np.log10(shorter).astype(np.float32))
 
 
 def model_key(lang: Column, names: list[str | None]) -> Column:
@@ -158,14 +167,35 @@ def model_key(lang: Column, names: list[str | None]) -> Column:
 
 @dataclass(frozen=True)
 class QualityModel:
+    """Models, shared once; ``slots`` says which of them judges a language and fold, ``bands`` the limits of a language."""
+
     names: list[str | None]
-    models: dict[int, Model]
+    models: Broadcast[list[Model]]
+    slots: dict[tuple[int, int], int]
     bands: dict[int, tuple[float, float]]
     everyone: tuple[float, float]
 
+    def rows(self) -> np.ndarray:
+        """Number of the model by language * FOLDS + fold; -1 where no other text can judge."""
+        out = np.full((MAX_MODELS + 1) * FOLDS, -1, np.int64)
+        for (m, fold), k in self.slots.items():
+            out[m * FOLDS + fold] = k
+        return out
+
 
 def _column(docs: DataFrame, lang: str, text: str, names: list[str | None], *more: Column) -> DataFrame:
-    return docs.select(*more, model_key(F.col(lang).cast("string"), names).alias("__model"), F.col(text).cast("string").alias("__text"))
+    """More columns, the language's number, the fold (equal texts share one) and the text."""
+    x = F.col(text).cast("string")
+    return docs.select(*more, model_key(F.col(lang).cast("string"), names).alias("__model"), F.pmod(F.xxhash64(x), F.lit(FOLDS)).cast("int").alias("__fold"), x.alias("__text"))
+
+
+def _without_fold(counts: dict[int, np.ndarray]) -> Iterator[tuple[int, Model]]:
+    """For each fold the model of the counts of the other folds, where these have any."""
+    for fold in range(FOLDS):
+        others = [c for k, c in counts.items() if k != fold]
+        if others:
+            seen = np.flatnonzero(total := sum(others))
+            yield fold, kneser_ney(seen, total[seen])
 
 
 def fit(docs: DataFrame, lang: str = "lang", text: str = "text", spread: float = 12.0, floor: float = 0.10, least_docs: int = 50) -> QualityModel:
@@ -176,39 +206,79 @@ def fit(docs: DataFrame, lang: str = "lang", text: str = "text", spread: float =
     spark = docs.sparkSession
     importable(spark)
     names = [r[0] for r in docs.select(F.col(lang).cast("string").alias("x")).distinct().limit(MAX_MODELS + 1).collect()]
+    cells = 1 << (BITS * ORDER)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Counts of n-grams by language and fold; n-gram -1 counts the texts."""
         held: dict[int, np.ndarray] = {}
+        texts: dict[int, int] = {}
+        since = 0
+
+        def send() -> Iterator[pa.RecordBatch]:
+            for pair, table in held.items():
+                seen = np.flatnonzero(table)
+                gram, n = np.append(seen, -1), np.append(table[seen].astype(np.int64), texts[pair])
+                for part in range(0, len(gram), 100_000):
+                    own = slice(part, part + 100_000)
+                    yield pa.RecordBatch.from_pydict({"pair": pa.array(np.full(len(gram[own]), pair, np.int32)), "gram": pa.array(gram[own].astype(np.int32)), "n": n[own]})
+            held.clear()
+            texts.clear()
+
         for batch in batches:
-            data, bounds = ts.text_bytes(batch.column(1))
-            models = np.asarray(batch.column(0))
+            data, bounds = ts.text_bytes(batch.column(2))
+            pairs = np.asarray(batch.column(0)) * FOLDS + np.asarray(batch.column(1))
             for lo, hi in ts.portions(bounds, PORTION):
                 d, b = ts.cut(data, bounds, lo, hi)
-                good = ~plain_rules(d, b)["base_failed"]
+                if since + len(d) >= 1 << 32:  # the tables hold 32 bits
+                    yield from send()
+                    since = 0
+                since += len(d)
+                own = np.where(plain_rules(d, b)["base_failed"], -1, pairs[lo:hi]).astype(np.int16)
                 g, row = grams(d, b)
-                for m in np.unique(models[lo:hi][good]):
-                    at = (good & (models[lo:hi] == m))[row]
-                    if m not in held:
-                        held[m] = np.zeros(1 << (BITS * ORDER), np.int64)
-                    held[m] += np.bincount(g[at], minlength=1 << (BITS * ORDER))
-        for m, table in held.items():
-            seen = np.flatnonzero(table)
-            for part in range(0, len(seen), 100_000):
-                own = seen[part : part + 100_000]
-                yield pa.RecordBatch.from_pydict({"model": pa.array(np.full(len(own), m, np.int32)), "gram": pa.array(own.astype(np.int32)), "n": table[own]})
-
-    counted = _column(docs, lang, text, names).mapInArrow(returning(count), "model int, gram int, n long").groupBy("model", "gram").agg(F.sum("n").alias("n"))
-    models: dict[int, Model] = {}
-    got = counted.toArrow()  # bounded: MAX_MODELS x 32**ORDER at most
+                of = own[row]
+                g = g[np.argsort(of, kind="stable")]
+                cuts = np.concatenate([[0], np.cumsum(np.bincount(of + 1, minlength=int(own.max(initial=-1)) + 2))])
+                for pair in np.unique(own[own >= 0]).tolist():
+                    if pair not in held:
+                        held[pair], texts[pair] = np.zeros(cells, np.uint32), 0
+                    held[pair] += np.bincount(g[cuts[pair + 1] : cuts[pair + 2]], minlength=cells).astype(np.uint32)
+                    texts[pair] += int((own == pair).sum())
+        yield from send()
+
+    counted = _column(docs, lang, text, names).mapInArrow(returning(count), "pair int, gram int, n long").groupBy("pair", "gram").agg(F.sum("n").alias("n"))
+    got = counted.toArrow()  # bounded: MAX_MODELS x FOLDS x 32**ORDER at most
     which, gram, n = (np.asarray(got.column(i).combine_chunks()) for i in range(3))
-    for m in np.unique(which):
-        models[int(m)] = kneser_ney(gram[which == m], n[which == m])
-    draft = QualityModel(names, models, {}, (-np.inf, np.inf))
-    scored = score(docs, draft, lang, text, ())
-    bins = scored.filter(~F.col("base_failed")).groupBy("__model", F.least(F.floor(F.col("log_ppl") / BIN), F.lit(BINS)).cast("int").alias("bin")).count().collect()  # MAX_MODELS x BINS at most
-    table: dict[int, np.ndarray] = {}
-    for r in bins:
-        table.setdefault(r["__model"], np.zeros(BINS + 1))[r["bin"]] += r["count"]
+    made: list[Model] = []
+    slots: dict[tuple[int, int], int] = {}
+
+    def dense(at: np.ndarray) -> dict[int, np.ndarray]:
+        """Counts by fold of the chosen n-grams."""
+        return {int(f): np.bincount(gram[own], n[own], cells) for f in np.unique(which[at] % FOLDS) if len(own := at[which[at] % FOLDS == f])}
+
+    numbers, thin = which // FOLDS, []
+    for m in np.unique(numbers).tolist():
+        if n[(numbers == m) & (gram < 0)].sum() < least_docs:
+            thin.append(m)
+            continue
+        for fold, model in _without_fold(dense(np.flatnonzero((numbers == m) & (gram >= 0)))):
+            slots[m, fold] = len(made)
+            made.append(model)
+    common: dict[int, int] = {}  # models of all languages, by fold
+    for fold, model in _without_fold(dense(np.flatnonzero(gram >= 0))) if thin else ():
+        common[fold] = len(made)
+        made.append(model)
+    slots |= {(m, fold): k for m in thin for fold, k in common.items()}
+    models = spark.sparkContext.broadcast(made)
+
+    def histograms(by: dict[tuple[int, int], int]) -> dict[int, np.ndarray]:
+        """Texts by language and perplexity; equal texts count once, so a crowd of copies widens no band."""
+        judged = docs.select(F.xxhash64(F.col(text).cast("string")).alias("__same"), F.col(lang).alias("__lang"), F.col(text).alias("__body"))
+        scored = score(judged, QualityModel(names, models, by, {}, (-np.inf, np.inf)), "__lang", "__body", ("__same",))
+        once = scored.filter(~F.col("base_failed") & F.col("log_ppl").isNotNull()).select("__same", "__model", "log_ppl").dropDuplicates(["__same", "__model"])
+        out: dict[int, np.ndarray] = {}
+        for r in once.groupBy("__model", F.least(F.floor(F.col("log_ppl") / BIN), F.lit(BINS)).cast("int").alias("bin")).count().collect():  # MAX_MODELS x BINS at most
+            out.setdefault(r["__model"], np.zeros(BINS + 1))[r["bin"]] += r["count"]
+        return out
 
     def band(h: np.ndarray) -> tuple[float, float]:
         c = np.cumsum(h) / h.sum()
@@ -216,39 +286,36 @@ def fit(docs: DataFrame, lang: str = "lang", text: str = "text", spread: float =
         half = max(spread * (high - low) / 2, floor)
         return mid - half, mid + half + BIN
 
-    everyone = band(sum(table.values())) if table else (-np.inf, np.inf)
-    return QualityModel(names, models, {m: band(h) for m, h in table.items() if h.sum() >= least_docs}, everyone)
+    own = {m: band(h) for m, h in histograms(slots).items() if m not in thin}
+    every = histograms({(m, f): k for m in np.unique(numbers).tolist() for f, k in common.items()}) if common else {}
+    return QualityModel(names, models, slots, own, band(sum(every.values())) if every else (-np.inf, np.inf))
 
 
 def score(docs: DataFrame, model: QualityModel, lang: str = "lang", text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """Kept columns, the plain counts, log_ppl (log10 perplexity a symbol; null without symbols or model), kept, __model."""
     spark = docs.sparkSession
     importable(spark)
-    shared = spark.sparkContext.broadcast(model)
-    source = docs.select(*[F.col(c).alias(f"__k{i}") for i, c in enumerate(keep)], model_key(F.col(lang).cast("string"), model.names).alias("__model"), F.col(text).cast("string").alias("__text"))
+    source = _column(docs, lang, text, model.names, *[F.col(c).alias(f"__k{i}") for i, c in enumerate(keep)])
     held = len(keep)
     made = "__model int, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, log_ppl double, kept boolean"
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema[:held]), made])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        fitted = shared.value
-        dense = {m: x.dense() for m, x in fitted.models.items()}
+        logs, rows = np.concatenate([m.dense() for m in model.models.value] or [np.zeros(0, np.float32)]), model.rows()
         for batch in batches:
-            data, bounds = ts.text_bytes(batch.column(held + 1))
-            models = np.asarray(batch.column(held))
+            data, bounds = ts.text_bytes(batch.column(held + 2))
+            models, folds = np.asarray(batch.column(held)), np.asarray(batch.column(held + 1))
             for lo, hi in ts.portions(bounds, PORTION):
                 d, b = ts.cut(data, bounds, lo, hi)
                 rules, own = plain_rules(d, b), models[lo:hi]
+                table = rows[own * FOLDS + folds[lo:hi]]
                 g, row = grams(d, b)
-                of, log_p = ts.per_row(row, hi - lo), np.zeros(len(g), np.float64)
-                for m in np.unique(own):
-                    if int(m) in dense:
-                        at = np.flatnonzero((own == m)[row])
-                        log_p[at] = dense[int(m)][g[at]]
-                sums, n = np.diff(np.concatenate([[0.0], np.cumsum(log_p)])[of]), np.diff(of)
-                known = (n > 0) & np.isin(own, list(dense))
+                log_p = logs[(np.maximum(table, 0) << (BITS * ORDER))[row] + g] if len(logs) else np.zeros(len(g))
+                of = ts.per_row(row, hi - lo)
+                sums, n = np.diff(np.concatenate([[0.0], np.cumsum(log_p, dtype=np.float64)])[of]), np.diff(of)
+                known = (n > 0) & (table >= 0)
                 ppl = np.where(known, -sums / np.maximum(n, 1), 0.0)
-                band = np.array([fitted.bands.get(int(m), fitted.everyone) for m in own]).reshape(-1, 2)
+                band = np.array([model.bands.get(int(m), model.everyone) for m in own]).reshape(-1, 2)
                 kept = ~rules["base_failed"] & (~known | ((ppl >= band[:, 0]) & (ppl <= band[:, 1])))
                 cols = {f"__k{i}": batch.column(i).slice(lo, hi - lo) for i in range(held)}
                 yield pa.RecordBatch.from_pydict(cols | {"__model": pa.array(own.astype(np.int32))} | {k: pa.array(v) for k, v in rules.items()} | {"log_ppl": pa.array(ppl, mask=~known), "kept": pa.array(kept)})
