@@ -108,6 +108,18 @@ def test_packing_to_a_target(docs):
     assert abs(by[0][0] - 1536) <= 2 and abs(by[1][1] - 512) <= 2
 
 
+def test_packing_to_a_target_among_many_sources(docs, monkeypatch):
+    monkeypatch.setattr(packing, "MAX_QUEUES", 4)
+    names = [r[0] for r in docs.groupBy("source").count().orderBy(F.desc("count"), "source").limit(2).collect()]
+    rows = packing.pack(docs, WORDS, window=64, target={names[0]: 3.0, names[1]: 1.0}).collect()
+    of = {r.doc_id: r.source for r in docs.collect()}
+    first = Counter()
+    for r in rows:
+        if r.sequence_id < 64:
+            first[of[r.doc_id]] += r.length
+    assert first == {names[0]: 48 * 64, names[1]: 16 * 64}
+
+
 def test_chunk_codec(odd, none):
     for r in chunk_codec.encode_decode(odd.filter("doc_id is not null").dropDuplicates(["doc_id"]), BYTES).collect():
         text = next(t for d, t, *_ in ODD if d == r.doc_id) or ""

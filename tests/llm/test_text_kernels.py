@@ -211,3 +211,15 @@ def test_forest():
     pairs = np.array([(1, 2), (2, 3), (5, 4), (3, 1)])
     assert sorted(map(tuple, near.forest(6, pairs).tolist())) == [(1, 2), (1, 3), (4, 5)]
     assert not len(near.forest(3, np.zeros((0, 2), int)))
+
+
+def test_mixture_lasts_until_no_window_can_be_filled():
+    totals = np.arange(1, 61) * 3000
+    plan = packing.schedule(totals, 64, np.ones(60))  # sources run dry one by one
+    assert len(plan.phases) > 24 and (totals - plan.tail_base).sum() < 64 * len(totals)
+    q = np.arange(60)
+    doc, start, length, seq, offset = packing.pieces(plan, q, np.zeros(60, np.int64), totals)
+    assert (np.bincount(doc, length) == totals).all()
+    assert (np.bincount(seq, length)[:-1] == 64).all()
+    order = np.lexsort((offset, seq))
+    assert (np.diff(seq[order] * 64 + offset[order]) == length[order][:-1]).all()

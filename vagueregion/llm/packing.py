@@ -14,8 +14,8 @@ next shares out what is left.  What no mixture can fill comes last, queue
 after queue, so that all windows but the last are full.
 
 Defined results: a null text is empty (the end id alone); a null source is a
-queue of its own; over ``MAX_QUEUES`` sources share queues by hash; an empty
-table gives no pieces; repeated rows are packed as often as they occur.
+queue of its own; over ``MAX_QUEUES`` sources share queues by hash, except those
+that a target names, which keep their own; an empty table gives no pieces; repeated rows are packed as often as they occur.
 """
 
 from __future__ import annotations
@@ -39,8 +39,6 @@ from .token_rows import read_ids, token_rows
 MAX_QUEUES = 1024
 #: Windows after which all deficits are zero again.
 PERIOD = 64
-#: Mixture phases before the rest is laid out queue after queue.
-MAX_PHASES = 24
 #: Rows of (task, queue) totals up to which they are broadcast: 24 MB.
 BROADCAST_ROWS = 1_000_000
 
@@ -93,7 +91,7 @@ def schedule(totals: np.ndarray, window: int, target: np.ndarray | None = None)
     totals = np.asarray(totals, np.int64)
     left, base, first = totals.copy(), np.zeros(len(totals), np.int64), 0
     active, phases = left > 0, []
-    while len(phases) < MAX_PHASES and left[active].sum() >= window:
+    while left[active].sum() >= window:
         weight = np.where(active, left if target is None else np.asarray(target, float), 0).astype(float)
         if weight.sum() <= 0:
             break
@@ -110,7 +108,7 @@ def schedule(totals: np.ndarray, window: int, target: np.ndarray | None = None)
             active &= ~short
             continue
         taken = whole * cum[-1] + cum[windows - whole * PERIOD]
-        phases.append(Phase(first, windows, base.copy(), cum))
+        phases.append(Phase(first, windows, base.copy(), cum.astype(np.int32)))
         base, left, first = base + taken, left - taken, first + windows
         active &= left > 0
     return Schedule(window, tuple(phases), first, base, np.concatenate([[0], np.cumsum(left)[:-1]]))
@@ -120,13 +118,14 @@ def pieces(plan: Schedule, queue: np.ndarray, place: np.ndarray, length: np.ndar
     """Pieces of documents that lie at ``place`` in their queues: document number, start, length, window, offset."""
     out: list[tuple[np.ndarray, ...]] = []
     end, doc = place + length, np.arange(len(queue))
-    ahead = [(p, np.cumsum(np.diff(p.cum, axis=0), axis=1) - np.diff(p.cum, axis=0)) for p in plan.phases]
-    for k, (phase, before) in enumerate(ahead):
+    for k, phase in enumerate(plan.phases):
         stop = plan.phases[k + 1].base if k + 1 < len(plan.phases) else plan.tail_base
         lo, hi = np.maximum(place, phase.base[queue]), np.minimum(end, stop[queue])
         at = np.flatnonzero(lo < hi)
         if not len(at):
             continue
+        given = np.diff(phase.cum, axis=0)
+        before = np.cumsum(given, axis=1) - given
         q, a, b = queue[at], lo[at] - phase.base[queue[at]], hi[at] - phase.base[queue[at]]
         first, last = _windows(phase.cum, q, a), _windows(phase.cum, q, b - 1)
         count = last - first + 1
@@ -164,17 +163,23 @@ def _windows(cum: np.ndarray, queue: np.ndarray, place: np.ndarray) -> np.ndarra
     return turn * (len(cum) - 1) + slot
 
 
-def _queues(docs: DataFrame, source: str) -> tuple[Column, dict[str | None, int]]:
-    """The queue number of a row, and the sources that have one of their own (none: by hash)."""
+def _numbered(name: Column, own: set[str | None], other: Column | None) -> tuple[Column, dict[str | None, int]]:
+    """The number of a row among these sources (``other`` for the rest), and the numbers."""
+    named = sorted(x for x in own if x is not None)
+    numbers: dict[str | None, int] = {x: k for k, x in enumerate(named)} | ({None: len(named)} if None in own else {})
+    rest = F.lit(len(named)) if other is None else F.when(name.isNull(), F.lit(numbers[None])).otherwise(other) if None in own else other
+    if not named:
+        return rest, numbers
+    return F.coalesce(F.element_at(F.create_map(*[F.lit(x) for s in named for x in (s, numbers[s])]), name), rest), numbers
+
+
+def _queues(docs: DataFrame, source: str, wanted: set[str | None]) -> tuple[Column, dict[str | None, int]]:
+    """The queue number of a row, and the sources that have one of their own (if too many: those wanted; the rest by hash)."""
     found = [r[0] for r in docs.select(F.col(source).cast("string").alias("s")).distinct().limit(MAX_QUEUES + 1).collect()]
     name = F.col(source).cast("string")
     if len(found) > MAX_QUEUES:
-        return F.pmod(F.xxhash64(name), F.lit(MAX_QUEUES)).cast("int"), {}
-    named = sorted(x for x in found if x is not None)
-    numbers: dict[str | None, int] = {x: k for k, x in enumerate(named)} | ({None: len(named)} if None in found else {})
-    if not named:
-        return F.lit(0), numbers
-    return F.coalesce(F.element_at(F.create_map(*[F.lit(x) for s in named for x in (s, numbers[s])]), name), F.lit(len(named))), numbers
+        return _numbered(name, wanted, (F.pmod(F.xxhash64(name), F.lit(MAX_QUEUES)) + F.lit(len(wanted))).cast("int"))
+    return _numbered(name, set(found), None)
 
 
 def pack(docs: DataFrame, vocabulary: str, window: int = 2048, end_id: int = 1, target: Mapping[str | None, float] | None = None, key: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
@@ -184,10 +189,10 @@ def pack(docs: DataFrame, vocabulary: str, window: int = 2048, end_id: int = 1,
     """
     importable(docs.sparkSession)
     narrow = column_encoder(vocabulary).vocabulary.size <= 65536
-    queue, numbers = _queues(docs, source)
+    queue, numbers = _queues(docs, source, set(target or ()))
     rows = stored(token_rows(docs, vocabulary, end_id, key, text, queue), "pack-rows").filter(F.col("hist").isNull())
     by_part = stored(rows.groupBy("queue", "part").agg(F.sum("n").alias("n")), "pack-totals")
-    totals = np.zeros(MAX_QUEUES + 1, np.int64)
+    totals = np.zeros(MAX_QUEUES + 1 + len(target or ()), np.int64)
     for r in by_part.groupBy("queue").agg(F.sum("n").alias("n")).collect():  # one row a queue
         totals[r.queue] = r.n
     totals = totals[: max(1, int(np.flatnonzero(totals).max(initial=0)) + 1)]
