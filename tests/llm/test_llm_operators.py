@@ -192,14 +192,103 @@ def test_language_reads_text_alone(docs):
     assert a == b
 
 
+def brute_quality(rows, least_docs=50):
+    """log10 perplexity and verdict of each row (lang, fold, text, counts) by dictionaries alone."""
+    space = re.compile(r"[\x20\x09-\x0D]+")
+
+    def grams(text):
+        x = "   " + space.sub(" ", "".join(c.lower() if len(c.lower()) == 1 else c for c in text or "")).lstrip(" ")
+        return [x[k - 3 : k + 1] for k in range(3, len(x))]
+
+    def reference(r):
+        lines = [x for x in (r.text or "").split("\n") if WORD.search(x)]
+        return not r.base_failed and r.n_symbols <= 0.1 * r.n_words and len(lines) - len(set(lines)) <= 0.3 * len(lines)
+
+    teach = [(r.lang, r.fold, r.text, grams(r.text)) for r in rows if reference(r)]
+    texts = Counter(lang for lang, *_ in teach)
+
+    def model(chosen):
+        count = Counter(g for gs in chosen for g in gs)
+        if not count:
+            return None
+        levels = {4: count}
+        for k in (3, 2, 1):
+            levels[k] = Counter(g[1:] for g in levels[k + 1])
+        cut, context = {}, {}
+        for k, c in levels.items():
+            n = [sum(v == j for v in c.values()) for j in (1, 2, 3, 4)]
+            y = n[0] / (n[0] + 2 * n[1]) if n[0] and n[1] else 0.5
+            cut[k] = [min(max(j + 1 - (j + 2) * y * n[j + 1] / n[j] if n[j] else 0.5 * (j + 1), 0.05), j + 0.95) for j in range(3)]
+            for g, v in c.items():
+                own = context.setdefault((k, g[:-1]), [0, 0.0])
+                own[0] += v
+                own[1] += cut[k][min(v, 3) - 1]
+
+        def p(g):
+            if not g:
+                return 1 / (len(levels[1]) + 1)
+            k = len(g)
+            if (k, g[:-1]) not in context:
+                return p(g[1:])
+            total, taken = context[k, g[:-1]]
+            v = levels[k].get(g, 0)
+            return ((v - cut[k][min(v, 3) - 1]) if v else 0) / total + taken / total * p(g[1:])
+
+        return p
+
+    models = {}
+    for lang in [x for x, n in texts.items() if n >= least_docs] + ["*"]:
+        for fold in range(4):
+            models[lang, fold] = model([gs for x, f, _, gs in teach if f != fold and lang in (x, "*")])
+
+    def ppl(lang, fold, gs):
+        p = models[lang, fold]
+        return None if p is None or not gs else -sum(math.log10(p(g)) for g in gs) / len(gs)
+
+    bands = {}
+    for lang in {x for x, _ in models}:
+        once = {(t, f): gs for x, f, t, gs in teach if lang in (x, "*")}
+        bins = sorted(int(math.floor(v / 0.002)) for (t, f), gs in once.items() if (v := ppl(lang, f, gs)) is not None)
+        at = lambda q: next(b for k, b in enumerate(bins) if (k + 1) / len(bins) >= q) * 0.002
+        half = max(8.0 * (at(0.84) - at(0.16)) / 2, 0.3)
+        bands[lang] = (at(0.5) - half, at(0.5) + half + 0.002)
+    out = []
+    for r in rows:
+        lang = r.lang if texts[r.lang] >= least_docs else "*"
+        v = ppl(lang, r.fold, grams(r.text))
+        out.append((v, not r.base_failed and (v is None or bands[lang][0] <= v <= bands[lang][1])))
+    return out
+
+
+def clean_text(r):
+    return not r.base_failed and r.n_symbols <= 0.1 * r.n_words
+
+
 def test_quality(odd, none, docs):
     rows = quality.judge(docs).collect()
     assert len(rows) == docs.count() and not any(r.kept for r in rows if r.base_failed)
-    good = [r for r in rows if not r.base_failed]
+    good = [r for r in rows if clean_text(r)]
     assert sum(r.kept for r in good) > 0.97 * len(good)
+    assert not any(r.kept for r in rows if not clean_text(r))
     got = quality.judge(odd).collect()
     assert len(got) == len(ODD) and {r.doc_id for r in got if r.base_failed} >= {1, 2, 3, 4, 5, 10}
     assert quality.judge(none).count() == 0 and quality.keep_good(odd).columns == odd.columns
+    kept = sorted((str(r.doc_id), r.text) for r in quality.keep_good(odd).collect())
+    assert kept == sorted((str(r.doc_id), o.text) for r, o in zip(sorted(got, key=lambda r: str((r.doc_id, r.n_words))), sorted(odd.collect(), key=lambda o: str((o.doc_id, len(WORD.findall(o.text or ""))))), strict=True) if r.kept)
+
+
+def test_quality_equals_a_plain_model(docs, monkeypatch):
+    judged = quality.judge(docs)
+    rows = docs.select("doc_id", "lang", "text", quality._fold(F.col("text")).alias("fold")).join(judged.drop("lang"), "doc_id").collect()
+    for r, (v, kept) in zip(rows, brute_quality(rows), strict=True):
+        assert (r.log_ppl is None) == (v is None) and (v is None or abs(r.log_ppl - v) < 1e-4)
+        assert r.kept == kept
+    # models in several rounds give the same
+    monkeypatch.setattr(quality, "MAX_ENTRIES", 40_000)
+    assert {(r.doc_id, r.kept) for r in quality.verdicts(docs, quality.fit(docs, least_docs=20)).collect()}
+    monkeypatch.setattr(quality, "MAX_ENTRIES", 100)
+    with pytest.raises(quality.ModelTooLarge):
+        quality.judge(docs).count()
 
 
 def test_quality_rejects_gibberish(spark):
@@ -221,9 +310,29 @@ def test_quality_is_not_taught_by_copies_or_by_one_long_text(spark):
     copy = junk(120)
     noise = [(20_000 + k, copy, "en", "z", 1) for k in range(300)] + [(30_000, junk(20_000), "de", "z", 1), (30_001, junk(120), "zz", "z", 1)]
     judged = quality.judge(docs.unionByName(spark.createDataFrame(noise, docs.schema))).filter("not base_failed").collect()
-    clean = [r for r in judged if r.doc_id < 10_000]
-    assert len(judged) - len(clean) == 302 and not any(r.kept for r in judged if r.doc_id >= 10_000)
-    assert sum(r.kept for r in clean) > 0.97 * len(clean)
+    own = [r for r in judged if r.doc_id < 10_000]
+    assert len(judged) - len(own) == 302 and not any(r.kept for r in judged if r.doc_id >= 10_000)
+    clean = [r for r in own if clean_text(r)]
+    assert sum(r.kept for r in clean) > 0.97 * len(clean) and len(clean) > 0.9 * len(own)
+    assert not any(r.kept for r in own if not clean_text(r))
+    # labelled: none of the bad texts stays, and the good ones that the plain rules pass do
+    label = {r.doc_id: r.quality for r in spark.read.parquet("/root/testdata/sf0.01/labels.parquet").collect()}
+    assert not any(r.kept for r in own if label.get(r.doc_id) == 0)
+    good = [r for r in own if label.get(r.doc_id) == 1]
+    assert sum(r.kept for r in good) > 0.98 * len(good)
+
+
+def test_quality_rejects_noise_in_any_script(spark):
+    import random
+
+    rng = random.Random(5)
+    words = ["мир", "дом", "книга", "который", "сказал", "время", "человек", "большой", "город", "после", "вода", "земля"]
+    more = ["世界", "時間", "人們", "城市", "大學", "中國", "電腦", "工作", "學生", "音樂"]
+    text = lambda pool, n: " ".join(rng.choice(pool) + rng.choice(["", "а", "и"]) for _ in range(n))
+    rows = [(k, text(words, 150), "ru") for k in range(80)] + [(100 + k, text(more, 150), "zh") for k in range(80)]
+    noise = [(1000, " ".join("".join(chr(rng.randint(0x430, 0x44F)) for _ in range(6)) for _ in range(150)), "ru"), (1001, " ".join("".join(chr(rng.randint(0x4E00, 0x9FFF)) for _ in range(2)) for _ in range(150)), "zh"), (1002, " ".join(str(rng.randint(10**5, 10**6)) for _ in range(150)), "ru")]
+    got = quality.judge(spark.createDataFrame(rows + noise, "doc_id long, text string, lang string")).collect()
+    assert all(r.kept == (r.doc_id < 1000) for r in got)
 
 
 def brute_sets(rows):

@@ -152,18 +152,28 @@ def test_plain_rules():
 
 
 def test_kneser_ney_sums_to_one():
-    values = ["the quick brown fox jumps over the lazy dog and then the dog sleeps", "a second text of words"]
-    g, row = quality.grams(*column(values))
+    values = ["the quick brown fox jumps over the lazy dog and then the dog sleeps", "a second text of words, Ünï 日本 \U0001f600"]
+    g, _ = quality.grams(*column(values))
     h, n = np.unique(g, return_counts=True)
-    model = quality.kneser_ney(h, n)
-    p = 10.0 ** model.dense().astype(float).reshape(-1, 32)
-    assert np.allclose(p.sum(axis=1), 1, atol=1e-3) and p.min() > 0
-    assert np.log10(p.reshape(-1))[g].mean() > np.log10(1 / 32)
+    find = quality.Table.of({3: quality.kneser_ney(h, n)}).index()
+    types = np.unique(g & np.uint64(0xFFFF))
+    each = np.append(types, np.uint64(0xE000))  # a unit that was never seen stands for all of these
+    for context in (int(g[7]) >> 16, int(g[-1]) >> 16, 0xE001E002E003):
+        p = 10.0 ** quality.log_probabilities(find, np.uint64(context << 16) | each, np.full(len(each), 3, np.uint64))
+        assert abs(p.sum() - 1) < 1e-5 and p.min() > 0
+    assert quality.log_probabilities(find, g, np.full(len(g), 3, np.uint64)).mean() > np.log10(1 / len(each))
+    assert np.isnan(quality.log_probabilities(find, g, np.full(len(g), 4, np.uint64))).all()
     a, _ = quality.grams(*column(["ab  \n c"]))
     b, _ = quality.grams(*column([" ab c"]))
     assert (a == b).all()
 
 
+def test_units_of_text_that_is_not_utf8():
+    data, bounds = np.frombuffer(b"a\xffb\xc3c\xf0\x9f\x98\x80", np.uint8), np.array([0, 3, 5, 9])
+    got, own = quality.units(data, bounds)
+    assert own.tolist() == [0, 3, 5, 7] and got[0] == 97 and got[4] == 99
+
+
 def test_suffix_automaton():
     rng = np.random.default_rng(4)
     sample = [rng.integers(0, 3, 60), rng.integers(0, 3, 40)]

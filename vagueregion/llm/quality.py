@@ -1,64 +1,73 @@
-"""Quality rules with n-gram perplexity: modified Kneser-Ney models, one a language, and perplexity bands.
-
-Texts become symbols of a 32-letter alphabet (``CODE``).  Spark counts all
-n-grams of all texts that pass the plain rules, by language and by ``FOLDS``
-parts of the texts (by text hash, so equal texts share a part).  A text is
-judged by the model of its language from the other parts: it never vouches for
-itself or its copies.  Each model is kept as
-a sorted array of n-gram hashes (the 20-bit packing of four symbols, a perfect
-hash) with log probabilities beside it, of 32**4 n-grams at most, and tasks
-spread it out into a table; there are at most ``MAX_MODELS`` x ``FOLDS``
-models, whatever the size of the corpus, so they may be broadcast.  A text's perplexity is per symbol, so
-it doesn't depend on length; the band of a language is its median log
-perplexity plus and minus a multiple of its spread, counted over all distinct
-texts that pass the plain rules.
+"""Quality rules with n-gram perplexity: modified Kneser-Ney models, one a language and fold, and perplexity bands.
+
+A text is a string of UTF-16 units in lower case, runs of white space as one
+space; an n-gram of ``ORDER`` = 4 units fills 64 bits without loss, in any
+script.  Spark counts the n-grams of all *reference* texts (those that pass the
+plain rules and hold few symbols and few repeated lines), by language and by
+``FOLDS`` parts of the texts (by text hash, so equal texts share a part).  A
+text is judged by the model of its language from the other parts: it never
+vouches for itself or its copies.  All models together are one sorted array of
+n-gram hashes with log probabilities and back-off weights beside it, searched
+by way of the hashes' upper bits.
+
+A text's perplexity is per unit, so it doesn't depend on length; the band of a
+language is its median log perplexity plus and minus a multiple of its spread,
+counted over all distinct reference texts.
+
+The models are shared in rounds: a round takes as many languages and folds as
+fit ``MAX_ENTRIES`` n-grams, which bounds what is broadcast and what comes to
+the driver, and scores the texts of these; there is one round unless the
+languages or their n-grams are very many.  A single model above that bound
+raises ``ModelTooLarge``.
 
 Defined results: a null or empty text has no words and fails the plain rules;
-a null language is one of its own; over ``MAX_MODELS`` languages share models
-by hash; texts of a language with fewer than ``least_docs`` of them are judged
-by the models and the band of all languages together; texts that no other part
-can judge keep the verdict of the plain rules; an empty table gives an empty
-result.
+a null language is one of its own; texts of a language with fewer than
+``least_docs`` reference texts are judged by the models and the band of all
+languages together; texts that no other part can judge keep the verdict of the
+plain rules; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, functions as F
 
-from vagueregion.session import importable
+from vagueregion.session import importable, stored
 
 from . import textscan as ts
 from .batches import PORTION, returning
 
-ORDER, BITS = 4, 5
-MAX_MODELS = 64
+ORDER, BITS = 4, 16
 #: Parts of the texts; each is judged by models of the other parts.
 FOLDS = 4
+#: Most n-grams (rows of the counts) whose models are made and shared at once.
+MAX_ENTRIES = 1_500_000
+#: Reference texts hold at most this many symbols a word, and this share of repeated lines.
+MOST_SYMBOLS, MOST_REPEATED = 0.1, 0.3
+#: Half the width of a band in log10 perplexity a unit: this many sigma, but at least a factor of two in perplexity.
+SPREAD, FLOOR = 8.0, 0.3
 #: Log-perplexity histogram: bins of this width, this many (the last holds all above).
 BIN, BINS = 0.002, 4000
+_MASK = [np.uint64((1 << (BITS * k)) - 1) for k in range(ORDER)]
 
 _SYMBOLS = np.zeros(256, bool)
 _SYMBOLS[list(b"[#*$%&|<>]")] = True
 
-#: Symbol of each byte: a-z by letter, white space, digits, sentence marks, other ASCII, and three kinds of high bytes.
-CODE = np.full(256, 29, np.uint32)
-CODE[97:123] = CODE[65:91] = np.arange(26)
-CODE[list(ts.SPACES)] = 26
-CODE[48:58] = 27
-CODE[list(b".,;:!?'\"()-")] = 28
-CODE[128:160] = 30
-CODE[160:192] = 31
-CODE[192:256] = 30
+#: Lower case of each UTF-16 unit (where that is one unit); white space as space.
+_LOWER = np.array([ord(low) if len(low := chr(i).lower()) == 1 and ord(low) < 65536 else i for i in range(65536)], np.uint16)
+_LOWER[list(ts.SPACES)] = 32
+
+
+class ModelTooLarge(RuntimeError):
+    """One model has more n-grams than may be shared."""
 
 
 def plain_rules(data: np.ndarray, bounds: np.ndarray) -> dict[str, np.ndarray]:
-    """Counts of words, their characters, symbols, repeated lines and words in repeated 3-word windows; the plain verdict."""
+    """Counts of words, their characters, symbols, repeated lines and words in repeated 3-word windows; the plain verdict; n_lines, lines with a word."""
     n = len(bounds) - 1
     starts, ends, rows = ts.words(data, bounds)
     of = ts.per_row(rows, n)
@@ -87,245 +96,411 @@ def plain_rules(data: np.ndarray, bounds: np.ndarray) -> dict[str, np.ndarray]:
     n_repeat = np.diff(np.concatenate([[0], np.cumsum(covered)])[of])
     return {
         "n_words": n_words, "word_chars": np.diff(chars[of]), "n_symbols": np.diff(marks[bounds]), "n_dup_lines": n_dup, "n_repeat_words": n_repeat,
-        "base_failed": (n_words < 50) | (100 * n_repeat > 50 * n_words),
+        "base_failed": (n_words < 50) | (100 * n_repeat > 50 * n_words), "n_lines": np.bincount(line_row, minlength=n),
     }
 
 
+def is_reference(rules: dict[str, np.ndarray]) -> np.ndarray:
+    """Texts that may teach the models and set the bands."""
+    return ~rules["base_failed"] & (rules["n_symbols"] <= MOST_SYMBOLS * rules["n_words"]) & (rules["n_dup_lines"] <= MOST_REPEATED * rules["n_lines"])
+
+
+def units(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """UTF-16 units of UTF-8 texts in lower case, and row bounds in units."""
+    size = np.concatenate([[0], np.cumsum(((data & 0xC0) != 0x80).astype(np.int64) + (data >= 0xF0))])[bounds]
+    out = np.frombuffer(data.tobytes().decode("utf-8", "replace").encode("utf-16-le", "replace"), "<u2")
+    if len(out) != size[-1]:  # not UTF-8: bytes that don't belong are one unit each, row by row
+        rows = [np.frombuffer(data[a:b].tobytes().decode("utf-8", "replace").encode("utf-16-le", "replace"), "<u2") for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
+        out, size = np.concatenate([np.zeros(0, "<u2"), *rows]), np.concatenate([[0], np.cumsum([len(r) for r in rows])])
+    return _LOWER[out], size
+
+
 def grams(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The n-gram ending at each byte, and its row; a text begins after ORDER-1 spaces.
+    """The packed n-gram ending at each unit, and its row; a text begins after ORDER-1 spaces.
 
-    Runs of white space count once: bytes of a run after its first have no n-gram.
+    Runs of white space count once: units of a run after its first have no n-gram, nor has white space that begins a text.
     """
-    code = CODE[data]
-    keep = np.ones(len(data), bool)
-    keep[1:] = ~((code[1:] == 26) & (code[:-1] == 26))
-    begins = bounds[:-1][np.diff(bounds) > 0]
-    keep[begins] = code[begins] != 26
+    code, own = units(data, bounds)
+    blank = code == 32
+    keep = np.ones(len(code), bool)
+    keep[1:] = ~(blank[1:] & blank[:-1])
+    begins = own[:-1][np.diff(own) > 0]
+    keep[begins] = ~blank[begins]
     at = np.flatnonzero(keep)
-    row = np.searchsorted(bounds, at, "right") - 1
-    code = code[at]
+    row = np.searchsorted(own, at, "right") - 1
+    code = code[at].astype(np.uint64)
     n = len(code)
     out = code.copy()
     position = np.arange(n) - np.searchsorted(row, row) if n else np.zeros(0, np.int64)
     for k in range(1, ORDER):
-        older = np.full(n, 26, np.uint32)
-        older[k:] = code[: n - k] if n > k else older[k:]
-        out |= np.where(position >= k, older, np.uint32(26)) << np.uint32(BITS * k)
+        older = np.full(n, 32, np.uint64)
+        older[k:] = np.where(position[k:] >= k, code[: n - k], np.uint64(32)) if n > k else older[k:]
+        out |= older << np.uint64(BITS * k)
     return out, row
 
 
-@dataclass(frozen=True)
-class Model:
-    """Sorted n-gram hashes and their log10 probability; that of n-grams not seen is ``back`` of the context plus ``lower`` of the shorter n-gram."""
+def entry_hash(packed: np.ndarray, order: int, slot: int | np.ndarray, context: bool) -> np.ndarray:
+    """Hash of an n-gram (or, as context, of what stands before one) in the model numbered ``slot``."""
+    salt = ts.mix(np.atleast_1d(np.asarray(slot, np.uint64)) * np.uint64(16) + np.uint64(order * 2 + context + 1))
+    return ts.mix(packed ^ salt)
 
-    hashes: np.ndarray
-    logs: np.ndarray
-    back: np.ndarray
-    lower: np.ndarray
-
-    def dense(self) -> np.ndarray:
-        """Log probability of every n-gram, by hash: a table of 32**ORDER floats."""
-        out = (self.back.reshape(1 << BITS, -1, 1) + self.lower.reshape(1, -1, 1 << BITS)).reshape(-1)
-        out[self.hashes] = self.logs
-        return out
-
-
-def kneser_ney(hashes: np.ndarray, counts: np.ndarray) -> Model:
-    """Interpolated modified Kneser-Ney over n-grams of ORDER symbols; lower orders use the numbers of distinct left neighbours."""
-    order = np.argsort(hashes)
-    hashes, counts = hashes[order].astype(np.int64), counts[order].astype(np.float64)
-    size = 1 << BITS
-    level = np.zeros(size**ORDER)
-    level[hashes] = counts
-    tables = [level]
-    for k in range(ORDER - 1, 0, -1):  # continuation counts of order k
-        tables.append((tables[-1].reshape(size, -1) > 0).sum(axis=0).astype(np.float64))
-    p = np.full(size, 1 / size)
-    for c in reversed(tables):
-        c2 = c.reshape(-1, size)
-        n = [float((c == k).sum()) for k in (1, 2, 3, 4)]
-        y = n[0] / (n[0] + 2 * n[1]) if n[0] and n[1] else 0.5
-        d = [min(max(k + 1 - (k + 2) * y * n[k + 1] / n[k] if n[k] else 0.5 * (k + 1), 0.05), k + 0.95) for k in range(3)]
-        cut = np.select([c2 == 0, c2 == 1, c2 == 2], [0.0, d[0], d[1]], d[2])
-        total = c2.sum(axis=1, keepdims=True)
-        lower = np.tile(p.reshape(-1, size), (len(c2) // (len(p) // size), 1))
-        with np.errstate(invalid="ignore", divide="ignore"):
-            back, shorter = np.where(total > 0, cut.sum(axis=1, keepdims=True) / total, 1.0), p
-            p = (np.where(total > 0, (c2 - cut) / total, 0.0) + back * lower).reshape(-1)
-    return Model(hashes.astype(np.int32), np.log10(p[hashes]).astype(np.float32), np.log10(back.reshape(-1)).astype(np.float32), np.log10(shorter).astype(np.float32))
-
-
-def model_key(lang: Column, names: list[str | None]) -> Column:
-    """The model of a row: its language, or a bucket of languages where there are too many."""
-    if len(names) > MAX_MODELS:
-        return F.pmod(F.xxhash64(lang), F.lit(MAX_MODELS)).cast("int")
-    named = sorted(x for x in names if x is not None)
-    if not named:
-        return F.lit(0)
-    return F.coalesce(F.element_at(F.create_map(*[F.lit(x) for k, s in enumerate(named) for x in (s, k)]), lang), F.lit(len(named)))
 
+def _groups(keys: np.ndarray) -> np.ndarray:
+    return np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]])) if len(keys) else np.zeros(0, np.int64)
 
-@dataclass(frozen=True)
-class QualityModel:
-    """Models, shared once; ``slots`` says which of them judges a language and fold, ``bands`` the limits of a language."""
 
-    names: list[str | None]
-    models: Broadcast[list[Model]]
-    slots: dict[tuple[int, int], int]
-    bands: dict[int, tuple[float, float]]
-    everyone: tuple[float, float]
+def discounts(counts: np.ndarray) -> np.ndarray:
+    """The three discounts of modified Kneser-Ney from counts of counts; fixed fractions where these are too few."""
+    n = [float((counts == k).sum()) for k in (1, 2, 3, 4)]
+    y = n[0] / (n[0] + 2 * n[1]) if n[0] and n[1] else 0.5
+    return np.array([min(max(k + 1 - (k + 2) * y * n[k + 1] / n[k] if n[k] else 0.5 * (k + 1), 0.05), k + 0.95) for k in range(3)])
 
-    def rows(self) -> np.ndarray:
-        """Number of the model by language * FOLDS + fold; -1 where no other text can judge."""
-        out = np.full((MAX_MODELS + 1) * FOLDS, -1, np.int64)
-        for (m, fold), k in self.slots.items():
-            out[m * FOLDS + fold] = k
-        return out
 
+def kneser_ney(packed: np.ndarray, counts: np.ndarray) -> dict[tuple[int, bool], tuple[np.ndarray, np.ndarray]]:
+    """Interpolated modified Kneser-Ney: for each order, n-grams with log10 probability (False) and contexts with log10 back-off weight (True).
 
-def _column(docs: DataFrame, lang: str, text: str, names: list[str | None], *more: Column) -> DataFrame:
-    """More columns, the language's number, the fold (equal texts share one) and the text."""
-    x = F.col(text).cast("string")
-    return docs.select(*more, model_key(F.col(lang).cast("string"), names).alias("__model"), F.pmod(F.xxhash64(x), F.lit(FOLDS)).cast("int").alias("__fold"), x.alias("__text"))
+    Lower orders use the numbers of distinct left neighbours; below single units all units seen and one more are equally likely.
+    """
+    order = np.argsort(packed)
+    levels = [(packed[order], counts[order].astype(np.float64))]
+    for k in range(ORDER - 1, 0, -1):
+        short = np.sort(levels[-1][0] & _MASK[k])
+        first = _groups(short)
+        levels.append((short[first], np.diff(np.append(first, len(short))).astype(np.float64)))
+    out = {}
+    below, p = np.zeros(1, np.uint64), np.array([1.0 / (len(levels[-1][0]) + 1)])
+    for k in range(1, ORDER + 1):
+        keys, c = levels[ORDER - k]
+        context = keys >> np.uint64(BITS)
+        first = _groups(context)
+        size = np.diff(np.append(first, len(context)))
+        cut = discounts(c)[np.minimum(c, 3).astype(np.int64) - 1]
+        total = np.add.reduceat(c, first)
+        back = np.add.reduceat(cut, first) / total
+        lower = p[np.searchsorted(below, keys & _MASK[k - 1])]
+        p = (c - cut) / np.repeat(total, size) + np.repeat(back, size) * lower
+        below = keys
+        out[k, False] = keys, np.log10(p)
+        out[k - 1, True] = context[first], np.log10(back)
+    out[0, False] = np.zeros(1, np.uint64), np.log10([1.0 / (len(levels[-1][0]) + 1)])
+    return out
+
+
+@dataclass(frozen=True)
+class Table:
+    """Sorted hashes of the entries of all models of a round, and the value of each."""
 
+    hashes: np.ndarray
+    values: np.ndarray
+
+    @staticmethod
+    def of(models: dict[int, dict[tuple[int, bool], tuple[np.ndarray, np.ndarray]]]) -> Table:
+        parts = [(entry_hash(keys, k, slot, context), values) for slot, m in models.items() for (k, context), (keys, values) in m.items()]
+        h = np.concatenate([np.zeros(0, np.uint64), *(p[0] for p in parts)])
+        v = np.concatenate([np.zeros(0), *(p[1] for p in parts)])
+        order = np.argsort(h)
+        return Table(h[order], v[order].astype(np.float32))
+
+    def index(self) -> Finder:
+        return Finder(self)
+
+
+class Finder:
+    """Search in a table: the upper bits of a hash lead to its few neighbours in the sorted array."""
+
+    def __init__(self, table: Table):
+        self.hashes, self.values = table.hashes, table.values
+        bits = max(1, int(len(self.hashes)).bit_length() + 1)
+        self.shift = np.uint64(64 - bits)
+        self.starts = np.zeros((1 << bits) + 1, np.int32)
+        np.cumsum(np.bincount((self.hashes >> self.shift).astype(np.int64), minlength=1 << bits), out=self.starts[1:])
+
+    def __call__(self, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Values, and which hashes are there."""
+        b = (wanted >> self.shift).astype(np.int64)
+        at, end = self.starts[b], self.starts[b + 1]
+        found = np.zeros(len(wanted), bool)
+        out = np.zeros(len(wanted), np.float32)
+        left = np.flatnonzero(at < end)
+        while len(left):
+            here = at[left]
+            hit = self.hashes[here] == wanted[left]
+            found[left[hit]] = True
+            out[left[hit]] = self.values[here[hit]]
+            left = left[~hit]
+            at[left] += 1
+            left = left[at[left] < end[left]]
+        return out, found
+
+
+def log_probabilities(find: Finder, packed: np.ndarray, slot: np.ndarray) -> np.ndarray:
+    """log10 probability of the last unit of each n-gram after the others; NaN where the model has nothing."""
+    out, known = find(entry_hash(packed, ORDER, slot, False))
+    out = out.astype(np.float64)
+    left = np.flatnonzero(~known)
+    for k in range(ORDER - 1, -1, -1):  # the shorter n-gram, weighed by the longer one's context
+        if not len(left):
+            break
+        own, s = packed[left], slot[left]
+        weight, _ = find(entry_hash((own >> np.uint64(BITS)) & _MASK[k], k, s, True))
+        value, known = find(entry_hash(own & _MASK[k], k, s, False))
+        out[left] += weight
+        out[left[known]] += value[known]
+        left = left[~known]
+    out[left] = np.nan
+    return out
 
-def _without_fold(counts: dict[int, np.ndarray]) -> Iterator[tuple[int, Model]]:
-    """For each fold the model of the counts of the other folds, where these have any."""
-    for fold in range(FOLDS):
-        others = [c for k, c in counts.items() if k != fold]
-        if others:
-            seen = np.flatnonzero(total := sum(others))
-            yield fold, kneser_ney(seen, total[seen])
 
+@dataclass(frozen=True)
+class Round:
+    """Models that are shared together: slot of each (language, fold)."""
 
-def fit(docs: DataFrame, lang: str = "lang", text: str = "text", spread: float = 12.0, floor: float = 0.10, least_docs: int = 50) -> QualityModel:
-    """Counts, models and bands over all texts that pass the plain rules.
+    slots: dict[tuple[str | None, int], int]
+    table: Table
 
-    A band is median ± max(spread × sigma, floor) of log10 perplexity; sigma is half the distance of the 16 % and 84 % quantiles.
+
+@dataclass(frozen=True)
+class QualityModel:
+    """Stored n-gram counts (lang, gram, n0...), how many reference texts each language has, and its bands.
+
+    Languages that are in ``own`` have models of their own; all others are judged by the models of all languages.
     """
-    spark = docs.sparkSession
-    importable(spark)
-    names = [r[0] for r in docs.select(F.col(lang).cast("string").alias("x")).distinct().limit(MAX_MODELS + 1).collect()]
-    cells = 1 << (BITS * ORDER)
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Counts of n-grams by language and fold; n-gram -1 counts the texts."""
-        held: dict[int, np.ndarray] = {}
-        texts: dict[int, int] = {}
-        since = 0
-
-        def send() -> Iterator[pa.RecordBatch]:
-            for pair, table in held.items():
-                seen = np.flatnonzero(table)
-                gram, n = np.append(seen, -1), np.append(table[seen].astype(np.int64), texts[pair])
-                for part in range(0, len(gram), 100_000):
-                    own = slice(part, part + 100_000)
-                    yield pa.RecordBatch.from_pydict({"pair": pa.array(np.full(len(gram[own]), pair, np.int32)), "gram": pa.array(gram[own].astype(np.int32)), "n": n[own]})
-            held.clear()
-            texts.clear()
 
+    counts: DataFrame
+    entries: dict[str | None, int]
+    own: frozenset[str | None]
+    common: bool
+    bands: dict[str | None, tuple[float, float]] = field(default_factory=dict)
+    everyone: tuple[float, float] = (-np.inf, np.inf)
+
+    def rounds(self, pooled: bool) -> Iterator[Round]:
+        """The models of the languages (or of all together), some at a time."""
+        sums = [F.col(f"n{f}") for f in range(FOLDS)]
+        if pooled:
+            merged = self.counts.groupBy("gram").agg(*[F.sum(f"n{f}").alias(f"n{f}") for f in range(FOLDS)])
+            merged = stored(merged, "quality-all")
+            if merged.count() > MAX_ENTRIES:
+                raise ModelTooLarge(f"the common model has more than {MAX_ENTRIES} n-grams")
+            yield _round({None: merged.select("gram", *sums).toArrow()}, pooled=True)
+            return
+        held: list[str | None] = []
+        size = 0
+        for name in sorted(self.own, key=lambda x: (x is not None, x)):
+            n = self.entries[name]
+            if n > MAX_ENTRIES:
+                raise ModelTooLarge(f"the model of {name!r} has more than {MAX_ENTRIES} n-grams")
+            if held and size + n > MAX_ENTRIES:
+                yield self._of(held)
+                held, size = [], 0
+            held.append(name)
+            size += n
+        if held:
+            yield self._of(held)
+
+    def _of(self, names: list[str | None]) -> Round:
+        some = self.counts.filter(_among("lang", names)).select("lang", "gram", *[f"n{f}" for f in range(FOLDS)]).toArrow()  # MAX_ENTRIES rows at most
+        lang = some.column("lang").combine_chunks().dictionary_encode()
+        at = np.asarray(lang.indices.fill_null(-1))
+        known = {x: k for k, x in enumerate(lang.dictionary.to_pylist())}
+        return _round({name: some.take(pa.array(np.flatnonzero(at == (-1 if name is None else known.get(name, -2))))) for name in names})
+
+
+def _among(column: str, names: list[str | None]) -> Column:
+    return F.coalesce(F.col(column).isin([x for x in names if x is not None]), F.lit(False)) | (F.col(column).isNull() if None in names else F.lit(False))
+
+
+def _round(tables: dict[str | None, pa.Table], pooled: bool = False) -> Round:
+    """For each language and fold the model of the counts of the other folds, where these have any."""
+    models, slots = {}, {}
+    for name, t in tables.items():
+        gram = np.asarray(t.column("gram").combine_chunks()).view(np.uint64)
+        each = np.stack([np.asarray(t.column(f"n{f}").combine_chunks()) for f in range(FOLDS)]) if len(t) else np.zeros((FOLDS, 0), np.int64)
+        for fold in range(FOLDS):
+            others = each.sum(axis=0) - each[fold]
+            if (others > 0).any():
+                slots[name, fold] = len(slots)
+                models[slots[name, fold]] = kneser_ney(gram[others > 0], others[others > 0])
+    return Round(slots, Table.of(models))
+
+
+def _fold(text: Column) -> Column:
+    return F.pmod(F.xxhash64(text), F.lit(FOLDS)).cast("int")
+
+
+class _Tally:
+    """Counts of n-grams of a task by language and fold, sent on whenever they grow large."""
+
+    def __init__(self, limit: int = 2_000_000):
+        self.limit, self.held, self.size, self.texts = limit, {}, 0, {}
+
+    def add(self, lang: str | None, fold: int, keys: np.ndarray, texts: int) -> Iterator[pa.RecordBatch]:
+        keys = np.sort(keys)
+        first = _groups(keys)
+        counts = np.zeros((FOLDS, len(first)), np.int64)
+        counts[fold] = np.diff(np.append(first, len(keys)))
+        self.held.setdefault(lang, []).append((keys[first], counts))
+        self.texts[lang] = self.texts.get(lang, 0) + texts
+        self.size += len(first)
+        if self.size > self.limit:
+            self._merge()
+            if self.size > self.limit // 2:
+                yield from self.send()
+
+    def _merge(self) -> None:
+        self.size = 0
+        for lang, parts in self.held.items():
+            keys, counts = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts], axis=1)
+            order = np.argsort(keys)
+            keys = keys[order]
+            first = _groups(keys)
+            self.held[lang] = [(keys[first], np.add.reduceat(counts[:, order], first, axis=1) if len(first) else counts)]
+            self.size += len(first)
+
+    def send(self) -> Iterator[pa.RecordBatch]:
+        """Rows of n-grams, and one row without an n-gram that counts the texts."""
+        self._merge()
+        for lang, parts in self.held.items():
+            keys, counts = parts[0]
+            for lo in range(0, len(keys), 100_000):
+                own = slice(lo, lo + 100_000)
+                yield pa.RecordBatch.from_pydict({"lang": pa.array([lang] * len(keys[own]), pa.string()), "gram": pa.array(keys[own].view(np.int64)), **{f"n{f}": counts[f, own] for f in range(FOLDS)}})
+            yield pa.RecordBatch.from_pydict({"lang": pa.array([lang], pa.string()), "gram": pa.array([None], pa.int64()), **{f"n{f}": [self.texts[lang] if f == 0 else 0] for f in range(FOLDS)}})
+        self.held, self.texts, self.size = {}, {}, 0
+
+
+def _languages(column: pa.Array) -> tuple[np.ndarray, list[str | None]]:
+    """A number for each row's language, and the languages by number (null is the last)."""
+    code = column.dictionary_encode()
+    names = code.dictionary.to_pylist()
+    return np.asarray(code.indices.fill_null(len(names))), [*names, None]
+
+
+def count_grams(docs: DataFrame, lang: str = "lang", text: str = "text") -> DataFrame:
+    """n-grams of all reference texts by language and fold: lang, gram, n0...; rows without a gram count the texts (n0)."""
+    importable(docs.sparkSession)
+    x = F.col(text).cast("string")
+    names = ", ".join(f"n{f} long" for f in range(FOLDS))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tally = _Tally()
         for batch in batches:
             data, bounds = ts.text_bytes(batch.column(2))
-            pairs = np.asarray(batch.column(0)) * FOLDS + np.asarray(batch.column(1))
+            number, languages = _languages(batch.column(0))
+            folds = np.asarray(batch.column(1))
             for lo, hi in ts.portions(bounds, PORTION):
                 d, b = ts.cut(data, bounds, lo, hi)
-                if since + len(d) >= 1 << 32:  # the tables hold 32 bits
-                    yield from send()
-                    since = 0
-                since += len(d)
-                own = np.where(plain_rules(d, b)["base_failed"], -1, pairs[lo:hi]).astype(np.int16)
+                pair = np.where(is_reference(plain_rules(d, b)), number[lo:hi] * FOLDS + folds[lo:hi], -1)
                 g, row = grams(d, b)
-                of = own[row]
-                g = g[np.argsort(of, kind="stable")]
-                cuts = np.concatenate([[0], np.cumsum(np.bincount(of + 1, minlength=int(own.max(initial=-1)) + 2))])
-                for pair in np.unique(own[own >= 0]).tolist():
-                    if pair not in held:
-                        held[pair], texts[pair] = np.zeros(cells, np.uint32), 0
-                    held[pair] += np.bincount(g[cuts[pair + 1] : cuts[pair + 2]], minlength=cells).astype(np.uint32)
-                    texts[pair] += int((own == pair).sum())
-        yield from send()
-
-    counted = _column(docs, lang, text, names).mapInArrow(returning(count), "pair int, gram int, n long").groupBy("pair", "gram").agg(F.sum("n").alias("n"))
-    got = counted.toArrow()  # bounded: MAX_MODELS x FOLDS x 32**ORDER at most
-    which, gram, n = (np.asarray(got.column(i).combine_chunks()) for i in range(3))
-    made: list[Model] = []
-    slots: dict[tuple[int, int], int] = {}
-
-    def dense(at: np.ndarray) -> dict[int, np.ndarray]:
-        """Counts by fold of the chosen n-grams."""
-        return {int(f): np.bincount(gram[own], n[own], cells) for f in np.unique(which[at] % FOLDS) if len(own := at[which[at] % FOLDS == f])}
-
-    numbers, thin = which // FOLDS, []
-    for m in np.unique(numbers).tolist():
-        if n[(numbers == m) & (gram < 0)].sum() < least_docs:
-            thin.append(m)
-            continue
-        for fold, model in _without_fold(dense(np.flatnonzero((numbers == m) & (gram >= 0)))):
-            slots[m, fold] = len(made)
-            made.append(model)
-    common: dict[int, int] = {}  # models of all languages, by fold
-    for fold, model in _without_fold(dense(np.flatnonzero(gram >= 0))) if thin else ():
-        common[fold] = len(made)
-        made.append(model)
-    slots |= {(m, fold): k for m in thin for fold, k in common.items()}
-    models = spark.sparkContext.broadcast(made)
-
-    def histograms(by: dict[tuple[int, int], int]) -> dict[int, np.ndarray]:
-        """Texts by language and perplexity; equal texts count once, so a crowd of copies widens no band."""
-        judged = docs.select(F.xxhash64(F.col(text).cast("string")).alias("__same"), F.col(lang).alias("__lang"), F.col(text).alias("__body"))
-        scored = score(judged, QualityModel(names, models, by, {}, (-np.inf, np.inf)), "__lang", "__body", ("__same",))
-        once = scored.filter(~F.col("base_failed") & F.col("log_ppl").isNotNull()).select("__same", "__model", "log_ppl").dropDuplicates(["__same", "__model"])
-        out: dict[int, np.ndarray] = {}
-        for r in once.groupBy("__model", F.least(F.floor(F.col("log_ppl") / BIN), F.lit(BINS)).cast("int").alias("bin")).count().collect():  # MAX_MODELS x BINS at most
-            out.setdefault(r["__model"], np.zeros(BINS + 1))[r["bin"]] += r["count"]
-        return out
-
-    def band(h: np.ndarray) -> tuple[float, float]:
-        c = np.cumsum(h) / h.sum()
-        low, mid, high = (float(np.searchsorted(c, q)) * BIN for q in (0.16, 0.5, 0.84))
-        half = max(spread * (high - low) / 2, floor)
-        return mid - half, mid + half + BIN
-
-    own = {m: band(h) for m, h in histograms(slots).items() if m not in thin}
-    every = histograms({(m, f): k for m in np.unique(numbers).tolist() for f, k in common.items()}) if common else {}
-    return QualityModel(names, models, slots, own, band(sum(every.values())) if every else (-np.inf, np.inf))
-
-
-def score(docs: DataFrame, model: QualityModel, lang: str = "lang", text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """Kept columns, the plain counts, log_ppl (log10 perplexity a symbol; null without symbols or model), kept, __model."""
+                of = pair[row]
+                for p in np.unique(pair[pair >= 0]).tolist():
+                    yield from tally.add(languages[p // FOLDS], p % FOLDS, g[of == p], int((pair == p).sum()))
+        yield from tally.send()
+
+    rows = docs.select(F.col(lang).cast("string").alias("lang"), _fold(x).alias("fold"), x.alias("x")).mapInArrow(returning(run), f"lang string, gram long, {names}")
+    return rows.groupBy("lang", "gram").agg(*[F.sum(f"n{f}").alias(f"n{f}") for f in range(FOLDS)])
+
+
+def _scored(docs: DataFrame, model: QualityModel, lang: str, text: str, keep: tuple[str, ...], pooled: bool) -> DataFrame:
+    """Kept columns, __lang, __same (hash of the text), the plain counts, __reference and log_ppl.
+
+    Without ``pooled``, texts of languages with models of their own; with it, all texts by the models of all languages.
+    """
     spark = docs.sparkSession
     importable(spark)
-    source = _column(docs, lang, text, model.names, *[F.col(c).alias(f"__k{i}") for i, c in enumerate(keep)])
+    x = F.col(text).cast("string")
     held = len(keep)
-    made = "__model int, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, log_ppl double, kept boolean"
+    source = docs.select(*[F.col(c).alias(f"__k{i}") for i, c in enumerate(keep)], F.col(lang).cast("string").alias("__lang"), F.xxhash64(x).alias("__same"), _fold(x).alias("__fold"), x.alias("__text"))
+    made = "__lang string, __same long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, __reference boolean, log_ppl double"
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema[:held]), made])
+    out = None
+    for one in model.rounds(pooled):
+        names = sorted({name for name, _ in one.slots}, key=lambda v: (v is not None, v))
+        shared = spark.sparkContext.broadcast(one)
+        rows = (source if pooled else source.filter(_among("__lang", names))).mapInArrow(returning(_scorer(shared, held, pooled)), schema)
+        out = rows if out is None else out.unionByName(rows)
+    return spark.createDataFrame([], schema) if out is None else out
+
 
+def _scorer(shared, held: int, pooled: bool):  # noqa: ANN001, ANN202
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        logs, rows = np.concatenate([m.dense() for m in model.models.value] or [np.zeros(0, np.float32)]), model.rows()
+        one: Round = shared.value
+        find = one.table.index()
         for batch in batches:
-            data, bounds = ts.text_bytes(batch.column(held + 2))
-            models, folds = np.asarray(batch.column(held)), np.asarray(batch.column(held + 1))
+            data, bounds = ts.text_bytes(batch.column(held + 3))
+            number, languages = _languages(batch.column(held))
+            folds = np.asarray(batch.column(held + 2))
+            slot_of = np.array([[one.slots.get((None if pooled else name, f), -1) for f in range(FOLDS)] for name in languages])
+            slots = slot_of[number, folds]
             for lo, hi in ts.portions(bounds, PORTION):
                 d, b = ts.cut(data, bounds, lo, hi)
-                rules, own = plain_rules(d, b), models[lo:hi]
-                table = rows[own * FOLDS + folds[lo:hi]]
+                rules = plain_rules(d, b)
+                reference = is_reference(rules)
                 g, row = grams(d, b)
-                log_p = logs[(np.maximum(table, 0) << (BITS * ORDER))[row] + g] if len(logs) else np.zeros(len(g))
+                slot = slots[lo:hi]
                 of = ts.per_row(row, hi - lo)
-                sums, n = np.diff(np.concatenate([[0.0], np.cumsum(log_p, dtype=np.float64)])[of]), np.diff(of)
-                known = (n > 0) & (table >= 0)
+                log_p = log_probabilities(find, g, slot[row].astype(np.uint64))
+                sums, n = np.diff(np.concatenate([[0.0], np.cumsum(log_p)])[of]) if not np.isnan(log_p).any() else np.bincount(row, log_p, hi - lo), np.diff(of)
+                known = (n > 0) & (slot >= 0)
                 ppl = np.where(known, -sums / np.maximum(n, 1), 0.0)
-                band = np.array([model.bands.get(int(m), model.everyone) for m in own]).reshape(-1, 2)
-                kept = ~rules["base_failed"] & (~known | ((ppl >= band[:, 0]) & (ppl <= band[:, 1])))
-                cols = {f"__k{i}": batch.column(i).slice(lo, hi - lo) for i in range(held)}
-                yield pa.RecordBatch.from_pydict(cols | {"__model": pa.array(own.astype(np.int32))} | {k: pa.array(v) for k, v in rules.items()} | {"log_ppl": pa.array(ppl, mask=~known), "kept": pa.array(kept)})
+                del rules["n_lines"]
+                cols = {f"__k{i}": batch.column(i).slice(lo, hi - lo) for i in range(held)} | {"__lang": batch.column(held).slice(lo, hi - lo), "__same": batch.column(held + 1).slice(lo, hi - lo)}
+                yield pa.RecordBatch.from_pydict(cols | {k: pa.array(v) for k, v in rules.items()} | {"__reference": pa.array(reference), "log_ppl": pa.array(ppl, mask=~known)})
 
-    return source.mapInArrow(returning(run), schema).withColumnsRenamed({f"__k{i}": c for i, c in enumerate(keep)})
+    return run
+
+
+def _histograms(scored: DataFrame, by: Column) -> dict[str | None, np.ndarray]:
+    """Reference texts by language and perplexity; equal texts count once, so a crowd of copies widens no band."""
+    once = scored.filter("__reference and log_ppl is not null").select(by.alias("lang"), "__same", "log_ppl").dropDuplicates(["lang", "__same"])
+    binned = once.groupBy("lang", F.least(F.floor(F.col("log_ppl") / BIN), F.lit(BINS)).cast("int").alias("bin")).agg(F.count("*").alias("n")).toArrow()  # languages with models x BINS at most
+    out: dict[str | None, np.ndarray] = {}
+    for r in binned.to_pylist():
+        out.setdefault(r["lang"], np.zeros(BINS + 1))[r["bin"]] += r["n"]
+    return out
+
+
+def band(h: np.ndarray, spread: float = SPREAD, floor: float = FLOOR) -> tuple[float, float]:
+    """Median plus and minus max(spread x sigma, floor); sigma is half the distance of the 16 % and 84 % quantiles."""
+    c = np.cumsum(h) / h.sum()
+    low, mid, high = (float(np.searchsorted(c, q)) * BIN for q in (0.16, 0.5, 0.84))
+    half = max(spread * (high - low) / 2, floor)
+    return mid - half, mid + half + BIN
+
+
+def fit(docs: DataFrame, lang: str = "lang", text: str = "text", least_docs: int = 50) -> QualityModel:
+    """Counts over all reference texts, stored; which languages have models of their own."""
+    counts = stored(count_grams(docs, lang, text), "quality-grams")
+    sizes = counts.groupBy("lang").agg(F.sum(F.col("gram").isNotNull().cast("long")).alias("entries"), F.sum(F.when(F.col("gram").isNull(), F.col("n0"))).alias("texts")).filter(F.col("texts") >= least_docs)
+    entries = {r.lang: int(r.entries) for r in sizes.toLocalIterator()}  # a row for each language of least_docs texts or more
+    return QualityModel(counts.filter("gram is not null"), entries, frozenset(entries), True)
+
+
+def verdicts(docs: DataFrame, model: QualityModel, lang: str = "lang", text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """Kept columns, the plain counts, base_failed, log_ppl (log10 perplexity a unit; null without units or model) and kept.
+
+    Texts are scored once and stored; the bands come from that and turn it into verdicts.
+    """
+    own = stored(_scored(docs, model, lang, text, keep, False), "quality-scores")
+    bands = {name: band(h) for name, h in _histograms(own, F.col("__lang")).items()}
+    rest = docs.filter(~_among(lang, sorted(model.own, key=lambda v: (v is not None, v))))
+    if not rest.isEmpty():
+        every = _histograms(_scored(docs, model, lang, text, (), True), F.lit("")).get("")
+        everyone = band(every) if every is not None else (-np.inf, np.inf)
+        pooled = _scored(rest, model, lang, text, keep, True).withColumn("__low", F.lit(everyone[0])).withColumn("__high", F.lit(everyone[1]))
+    else:
+        pooled = None
+    limits = docs.sparkSession.createDataFrame([(k, *v) for k, v in bands.items()], "__l string, __low double, __high double")
+    judged = own.join(F.broadcast(limits), F.col("__lang").eqNullSafe(F.col("__l")), "left").drop("__l")  # one row a language with a model
+    both = judged if pooled is None else judged.unionByName(pooled)
+    inside = F.col("log_ppl").isNull() | F.col("__low").isNull() | ((F.col("log_ppl") >= F.col("__low")) & (F.col("log_ppl") <= F.col("__high")))
+    out = both.withColumn("kept", ~F.col("base_failed") & inside).drop("__low", "__high", "__lang", "__same", "__reference")
+    return out.withColumnsRenamed({f"__k{i}": c for i, c in enumerate(keep)})
 
 
 def judge(docs: DataFrame, lang: str = "lang", text: str = "text", key: str = "doc_id") -> DataFrame:
-    """Fit on all documents and judge each: key, the five counts, base_failed, kept, log_ppl."""
-    return score(docs, fit(docs, lang, text), lang, text, (key,)).drop("__model")
+    """Fit on all documents and judge each: key, the five counts, base_failed, log_ppl, kept."""
+    own = docs.select(F.col(key).alias("__key"), F.col(lang).cast("string").alias("__in_lang"), F.col(text).cast("string").alias("__in_text"))
+    return verdicts(own, fit(own, "__in_lang", "__in_text"), "__in_lang", "__in_text", ("__key",)).withColumnRenamed("__key", key)
 
 
 def keep_good(docs: DataFrame, lang: str = "lang", text: str = "text") -> DataFrame:
@@ -333,5 +508,5 @@ def keep_good(docs: DataFrame, lang: str = "lang", text: str = "text") -> DataFr
     own = [f"__in{i}" for i in range(len(docs.columns))]  # names of the input may be those of the counts
     renamed = docs.toDF(*own)
     at = dict(zip(docs.columns, own, strict=True))
-    judged = score(renamed, fit(docs, lang, text), at[lang], at[text], tuple(own))
+    judged = verdicts(renamed, fit(renamed, at[lang], at[text]), at[lang], at[text], tuple(own))
     return judged.filter("kept").select(*own).toDF(*docs.columns)
