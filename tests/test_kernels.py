@@ -215,3 +215,87 @@ def test_soft_distance_properties():
 def test_planarise():
     x, y, e = soft.planarise(np.array([0, 0]), np.array([0, 2]), np.array([2, 2]), np.array([2, 0]), 1)
     assert len(x) == 5 and len(e) == 4
+
+
+def brute_paths(x, y, o, kappa):
+    """Least length**2 + kappa * price over all simple chains of obstacle ends (free ends only), and the price-free crossings."""
+    from itertools import permutations
+
+    ends = [(int(a), int(b)) for k in range(len(o.x1)) for a, b in ((o.x1[k], o.y1[k]), (o.x2[k], o.y2[k]))]
+    n = len(x)
+    out = np.zeros((n, n))
+    for i in range(n):
+        for j in range(i + 1, n):
+            best = np.inf
+            for size in range(3):
+                for way in permutations(ends, size):
+                    p = np.array([(x[i], y[i]), *way, (x[j], y[j])])
+                    _, price = soft.crossings(p[:-1, 0], p[:-1, 1], p[1:, 0], p[1:, 1], o)
+                    best = min(best, np.hypot(*(p[1:] - p[:-1]).T.astype(float)).sum() ** 2 + kappa * price.sum())
+            out[i, j] = out[j, i] = best
+    return out
+
+
+def test_obstacles_have_costs_of_their_own():
+    x, y = cloud(7, 100)
+    o = soft.Obstacles(np.array([50, 20, 10]), np.array([3, 60, 31]), np.array([52, 81, 47]), np.array([95, 67, 33]), np.array([1.0, 50.0, 4.0]))
+    for kappa in (10.0, 200.0):
+        cost, _ = soft.soft_distances(x, y, o, kappa)
+        assert np.allclose(cost, brute_paths(x, y, o, kappa))
+    two = soft.Obstacles(np.array([1, 1]), np.array([-900, 900]), np.array([1, 1]), np.array([890, 905]))
+    price = [soft.soft_distances(np.array([0, 2]), np.array([0, 0]), soft.Obstacles(two.x1, two.y1, two.x2, two.y2, np.array([p, 7.0])), 10.0)[0][0, 1] for p in (1.0, 50.0)]
+    assert price == pytest.approx([4 + 10.0, 4 + 500.0])
+
+
+def test_paths_agree_with_layers_and_bend_at_ends():
+    x, y = cloud(12, 200)
+    o = soft.Obstacles(np.array([20, 150, 90]), np.array([100, 20, 5]), np.array([180, 110, 95]), np.array([90, 190, 60]))
+    a, b = np.triu_indices(12, 1)
+    for kappa in (300.0, 8000.0):
+        cost, k = soft.soft_distances(x, y, o, kappa)
+        own, used, bends = soft.best_paths(x, y, o, kappa, a, b)
+        assert np.allclose(own, cost[a, b]) and (used == k[a, b]).all()
+        for i, j, c, way in zip(a, b, own, bends, strict=True):
+            p = np.array([(x[i], y[i]), *way, (x[j], y[j])])
+            count, _ = soft.crossings(p[:-1, 0], p[:-1, 1], p[1:, 0], p[1:, 1], o)
+            assert np.hypot(*(p[1:] - p[:-1]).T.astype(float)).sum() ** 2 + kappa * count.sum() == pytest.approx(c)
+
+
+def test_an_infinite_cost_crosses_as_little_as_it_can():
+    box = [(0, 0, 100, 0), (100, 0, 100, 100), (100, 100, 0, 100), (0, 100, 0, 0)]
+    o = soft.Obstacles(*[np.array([s[c] for s in box]) for c in range(4)])
+    x, y = np.array([50, 150, 170, 50]), np.array([50, 50, 60, 55])
+    cost, k = soft.soft_distances(x, y, o, np.inf)
+    assert k[0, 1] == 1 and k[1, 2] == 0 and k[0, 3] == 0 and cost[0, 3] == 25
+    e = planar.complete(4)
+    keep = planar.shortest_path_edges(4, e, cost[e[:, 0], e[:, 1]], "keep", 1e-9)
+    assert {tuple(v) for v in e[keep].tolist()} >= {(0, 3), (1, 2)} and keep.sum() >= 3
+
+
+def test_distance_to_a_rim():
+    square = tuple(np.array(v) for v in ([0, 10, 10, 0], [0, 0, 10, 10], [10, 10, 0, 0], [0, 10, 10, 0]))
+    none = soft.Obstacles(*[np.zeros(0, int)] * 4)
+    x, y = np.array([15, 20, -3]), np.array([5, 20, -4])
+    assert np.allclose(soft.rim_distances(x, y, square, none, 1.0), [5, np.hypot(10, 10), 5])
+    wall = soft.Obstacles(np.array([12]), np.array([-100]), np.array([12]), np.array([100]))
+    assert np.allclose(soft.rim_distances(x, y, square, wall, 0.0), [5, np.hypot(10, 10), 5])
+    assert soft.rim_distances(x, y, square, wall, 3.0)[0] == pytest.approx(8)
+    low = soft.Obstacles(np.array([12]), np.array([4]), np.array([12]), np.array([100]))
+    # round the free end, then the nearest side
+    assert soft.rim_distances(x, y, square, low, 50.0)[0] == pytest.approx(np.hypot(3, 1) + 2)
+    across = soft.Obstacles(np.array([5]), np.array([5]), np.array([30]), np.array([5]))
+    # the wall meets the rim: its foot there is reached from above without a crossing
+    assert soft.rim_distances(np.array([13]), np.array([6]), square, across, 9.0)[0] == pytest.approx(3)
+
+
+def test_graph_holes_of_a_thin_ring():
+    # two squares at the sides of a large void, joined by single edges above and below
+    x = np.array([0, 10, 10, 0, 100, 110, 110, 100])
+    y = np.array([0, 0, 10, 10, 0, 0, 10, 10])
+    e = np.array([(0, 1), (1, 2), (2, 3), (0, 3), (4, 5), (5, 6), (6, 7), (4, 7), (1, 4), (2, 7)])
+    f = subdivision.trace(x, y, e)
+    status = subdivision.graph_holes(f, 2.0, 1)
+    assert sorted(status) == ["hole", "kept", "kept", "outer"]
+    assert sorted(subdivision.holes(f, 2.0, 1, "vertex")) != sorted(status)
+    apart = subdivision.trace(x, y, e[:8])
+    assert sorted(subdivision.graph_holes(apart, 9.0, 2)) == ["kept", "outer", "outer", "small_part"]

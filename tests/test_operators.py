@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from vagueregion import functions, sources
-from vagueregion.operators import context, eggyolk, filters, kde, outline, points, proximity, regions, smooth, spg
+from vagueregion.operators import context, eggyolk, faces, filters, kde, outline, points, proximity, regions, smooth, spg
 from vagueregion.plans import facade, workloads as w
 
 SF = "/root/testdata/sf0.001"
@@ -84,6 +84,46 @@ def test_holes_of_ring_and_coast(spark):
     assert regions.as_wkt(result.polygons).first().wkt.startswith("MULTIPOLYGON (((")
 
 
+def test_face_names_of_large_ids(spark):
+    big = 10_000_000
+    s = spark.createDataFrame([(1, 0, 0, 0), (1, 1, 10, 0), (1, big, 0, 10), (2, 1 << 60, 0, 0), (2, 5, 10, 0), (2, (1 << 60) + 1, 0, 10)], "region_id long, sample_id long, x long, y long")
+    e = spark.createDataFrame([(1, 0, 1), (1, 1, big), (1, 0, big), (2, 5, 1 << 60), (2, 5, (1 << 60) + 1), (2, 1 << 60, (1 << 60) + 1)], "region_id long, a long, b long")
+    found = faces.areas(faces.trace(faces.half_edges(e, s))).collect()
+    assert sorted((r.region_id, r["size"], r.area2) for r in found) == [(1, 3, -100), (1, 3, 100), (2, 3, -100), (2, 3, 100)]
+    kernel = regions.face_status(e, s, None).collect()
+    assert {(r.region_id, tuple(r.face), r.area2) for r in kernel} == {(r.region_id, tuple(r.face), r.area2) for r in found}
+
+
+def test_the_default_finds_the_centre_of_thin_rings(spark):
+    ring = points.dedupe(points.clean(w.ring(spark, "/root/testdata/sf0.01").filter("region_id < 10")))
+    found = {r.region_id: r.holes for r in facade.delineate(ring).status.collect()}
+    assert all(found[k] >= 1 for k in range(4)) and sum(v >= 1 for v in found.values()) >= 9
+
+
+def test_drawn_paths_with_context(spark):
+    tiny = points.dedupe(points.clean(w.tiny(spark, "/root/testdata/sf0.01")))
+    chain = w.obstacles_chain(w.tiny(spark, "/root/testdata/sf0.01"))
+    edges = context.shortest_path_graph(tiny, chain, 5e7, paths=True).collect()
+    plain = {(r.region_id, r.a, r.b): r for r in context.shortest_path_graph(tiny, chain, 5e7).collect()}
+    assert {(r.region_id, r.a, r.b) for r in edges} == set(plain) and any(len(r.path) > 2 for r in edges)
+    for r in edges:
+        long = sum(((u.x - v.x) ** 2 + (u.y - v.y) ** 2) ** 0.5 for u, v in zip(r.path[:-1], r.path[1:]))
+        assert abs(long**2 + 5e7 * r.k - r.cost) <= 1e-6 * r.cost and abs(r.w - long**2) <= 1
+    result = facade.delineate(tiny, facade.RegionParams(kappa_sq=5e7), chain)
+    assert result.status.count() == 5 and all(r.area2 != 0 for r in result.polygons.collect())
+
+
+def test_soft_distance_to_a_region_without_cost(spark):
+    square = spark.createDataFrame([(1, 0, 0, 10, 0), (1, 10, 0, 10, 10), (1, 10, 10, 0, 10), (1, 0, 10, 0, 0)], "region_id long, x1 long, y1 long, x2 long, y2 long")
+    wall = spark.createDataFrame([(1, 0, 12, -50, 12, 50)], "region_id long, obs_id long, x1 long, y1 long, x2 long, y2 long")
+    asked = spark.createDataFrame([(1, k, x, y) for k, (x, y) in enumerate([(15, 5), (5, 5), (20, 20), (10, 5), (-7, 3)])], "region_id long, point_id long, x long, y long")
+    near = {r.point_id: r.dist for r in eggyolk.distance(asked, square).collect()}
+    soft_ = {r.point_id: r.dist for r in context.soft_region_distance(asked, square, wall, 0.0).collect()}
+    assert soft_ == pytest.approx(near) and soft_[0] == 5
+    dear = wall.withColumn("kappa", F.lit(4.0))
+    assert {r.point_id: r.dist for r in context.soft_region_distance(asked, square, dear, 2.0).collect()}[0] == pytest.approx(13)
+
+
 def test_egg_yolk_readings(spark):
     square = spark.createDataFrame([(1, 0, 0, 10, 0), (1, 10, 0, 10, 10), (1, 10, 10, 0, 10), (1, 0, 10, 0, 0)], "region_id long, x1 long, y1 long, x2 long, y2 long")
     asked = spark.createDataFrame([(1, 1, 5, 5), (1, 2, 10, 5), (1, 3, 13, 5), (1, 4, 16, 5)], "region_id long, point_id long, x long, y long")

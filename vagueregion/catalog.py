@@ -45,6 +45,15 @@ _GRID8 = f"x <= {GRID_BOX} AND y <= {GRID_BOX}"
 blob, ring10, ring_out10, lake3, scatter, tiny, grid8 = _set("blob"), _set("ring", _RING10), _set("ring_out", _RING10), _set("lake", _LAKE3), _set("scatter"), _set("tiny"), _set("grid", _GRID8)
 
 
+def _flat(df: DataFrame, *names: str) -> DataFrame:
+    """Face names as the SQL writes them: one number, tail first; ids that don't fit are refused."""
+    key = F.lit(o._KEY)
+    for n in names:
+        fits = (F.col(f"{n}.tail") < key) & (F.col(f"{n}.head") < key)
+        df = df.withColumn(n, F.when(fits, F.col(f"{n}.tail") * key + F.col(f"{n}.head")).otherwise(F.raise_error(F.lit("an id is too large for a flat face name")).cast("bigint")))
+    return df
+
+
 def _edges(df: DataFrame) -> DataFrame:
     return df.select("region_id", "a", "b", "w")
 
@@ -150,9 +159,9 @@ def _traced(base: Query) -> Query:
 _FACES = {"blob": [*o.spg("blob", strict=True), *o.faces("e")], "ring10": [*o.spg("ring", _RING10, strict=True), *o.faces("e")]}
 for _n, _base in (("blob", blob), ("ring10", ring10)):
     _sql = o.with_(*_FACES[_n], final="SELECT region_id, face, size, area2 FROM fa")
-    _add(f"faces_{_n}", lambda spark, sf, b=_base: faces.areas(_traced(b)(spark, sf)).drop("is_outer"), _sql)
-    _add(f"faces_kernel_{_n}", lambda spark, sf, b=_base: regions.face_status(spg.shortest_path_graph(b(spark, sf), ties="strict"), b(spark, sf), None).drop("status"), _sql)
-_add("dual_blob", lambda spark, sf: faces.dual(t := stored(_traced(blob)(spark, sf), "traced"), faces.areas(t)), o.with_(*_FACES["blob"], ("inn", "SELECT t.* FROM t JOIN fa ON fa.region_id=t.region_id AND fa.face=t.face WHERE fa.area2>0"), final=f"SELECT DISTINCT x.region_id, x.face AS f, y.face AS g FROM inn x JOIN inn y ON x.region_id=y.region_id AND y.he=x.head*{o._KEY}+x.tail WHERE x.face<y.face"))
+    _add(f"faces_{_n}", lambda spark, sf, b=_base: _flat(faces.areas(_traced(b)(spark, sf)).drop("is_outer"), "face"), _sql)
+    _add(f"faces_kernel_{_n}", lambda spark, sf, b=_base: _flat(regions.face_status(spg.shortest_path_graph(b(spark, sf), ties="strict"), b(spark, sf), None).drop("status"), "face"), _sql)
+_add("dual_blob", lambda spark, sf: _flat(faces.dual(t := stored(_traced(blob)(spark, sf), "traced"), faces.areas(t)), "f", "g"), o.with_(*_FACES["blob"], ("inn", "SELECT t.* FROM t JOIN fa ON fa.region_id=t.region_id AND fa.face=t.face WHERE fa.area2>0"), final=f"SELECT DISTINCT x.region_id, x.face AS f, y.face AS g FROM inn x JOIN inn y ON x.region_id=y.region_id AND y.he=x.head*{o._KEY}+x.tail WHERE x.face<y.face"))
 _HOLES = [*_FACES["ring10"], ("bf", "SELECT region_id, face, area2 FROM fa WHERE area2>0"), *o.dynamic_mean("bf", TAU_H, "area2", "face", "kf")]
 
 
@@ -164,8 +173,9 @@ def _plain_holes(spark: SparkSession, sf: str) -> DataFrame:
     return _plain(_traced(ring10)(spark, sf))
 
 
-_add("holes_plain_ring10", _plain_holes, o.with_(*_HOLES, final="SELECT region_id, face, area2 FROM kf"))
+_add("holes_plain_ring10", lambda spark, sf: _flat(_plain_holes(spark, sf), "face"), o.with_(*_HOLES, final="SELECT region_id, face, area2 FROM kf"))
 _add("holes_full_ring10", lambda spark, sf: regions.face_status(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H))
+_add("holes_graph_ring10", lambda spark, sf: _flat(regions.face_status(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="graph").filter("status = 'kept'").select("region_id", "face", "area2"), "face"), _SQL["holes_plain_ring10"])
 _add("holes_vertex_ring10", lambda spark, sf: regions.face_status(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="vertex"))
 _add("polygons_ring10", lambda spark, sf: regions.as_wkt(regions.polygons(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="vertex")))
 _add("yolk_area_ring10", lambda spark, sf: _plain_holes(spark, sf).groupBy("region_id").agg(F.sum("area2").alias("area2")), o.with_(*_HOLES, final="SELECT region_id, CAST(sum(area2) AS BIGINT) AS area2 FROM kf GROUP BY region_id"))
@@ -213,7 +223,7 @@ _add("soft_distance_tiny", lambda spark, sf: context.soft_distance(tiny(spark, s
 _add("additive_distance_tiny", lambda spark, sf: context.additive_distance(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA_LEN).select("region_id", "a", "b", F.round("d", 4).alias("d")), o.with_(o.samples("tiny"), ("o", o.CROSS), *o.soft(KAPPA_LEN), final="SELECT region_id, a, b, round(add_, 4) AS d FROM sd"))
 _add("soft_distance_scatter3", lambda spark, sf: context.soft_distance(_part(scatter(spark, sf), "region_id < 3"), _part(w.obstacles_chain(w.tiny(spark, sf)), "region_id < 3"), KAPPA))
 _add("context_spg_tiny", lambda spark, sf: context.shortest_path_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA).select("region_id", "a", "b", F.round("cost", 2).alias("cost")), o.with_(*_SOFT, ("g", "SELECT region_id, a, b, cost AS w FROM sd"), *o.closure(rounds=5), final="SELECT g.region_id, g.a, g.b, round(g.w, 2) AS cost FROM g JOIN d ON g.region_id=d.region_id AND g.a=d.u AND g.b=d.v WHERE g.w*(1-1e-9)<=d.d"))
-_add("context_faces_tiny", lambda spark, sf: context.planar_faces(context.shortest_path_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA), tiny(spark, sf)))
+_add("context_faces_tiny", lambda spark, sf: context.planar_faces(context.shortest_path_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA), tiny(spark, sf)).select("region_id", "area2", "is_outer", "status"))
 _add("context_outline_tiny", lambda spark, sf: context.arrangement_outline(context.shortest_path_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA), tiny(spark, sf)))
 _add("layered_graph_tiny", lambda spark, sf: context.layered_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf))).select("region_id", "sample_id", "nx", "ny", F.round("len", 4).alias("len"), "climb"), o.with_(*_SOFT, final="SELECT l1.region_id, l1.u AS sample_id, n.x AS nx, n.y AS ny, round(len, 4) AS len, k AS climb FROM l1 JOIN n ON n.region_id=l1.region_id AND n.i=l1.v"))
 _add("kappa_faces", lambda spark, sf: context.kappa_from_faces(blob(spark, sf), w.obstacles_cross(w.blob(spark, sf)), 0.0, 1e6).select("region_id", "cell", "n"), o.with_(o.samples("blob"), ("o", o.CROSS), final="SELECT region_id, cell, count(*) AS n FROM (SELECT s.region_id, s.sample_id, string_agg(CASE WHEN (o.x2-o.x1)*(s.y-o.y1)-(o.y2-o.y1)*(s.x-o.x1)>0 THEN '1' ELSE '0' END, '' ORDER BY obs_id) AS cell FROM s JOIN o ON o.region_id=s.region_id GROUP BY s.region_id, s.sample_id) GROUP BY region_id, cell"))
@@ -287,6 +297,13 @@ _add("measure_stretch_tiny", lambda spark, sf: measures.stretch(spg.closure_join
 _add("measure_crisp_ring10", lambda spark, sf: measures.crispness(regions.segments(regions.polygons(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="plain")), w.obstacles_ring(ring10(spark, sf)), 2000.0))
 _add("eggyolk_context_tiny", lambda spark, sf: context.soft_region_distance(tiny(spark, sf).select("region_id", F.col("sample_id").alias("point_id"), (F.col("x") + 3000).alias("x"), "y"), regions.segments(regions.polygons(spg.shortest_path_graph(tiny(spark, sf), ties="strict"), tiny(spark, sf), None)), w.obstacles_cross(w.tiny(spark, sf)), KAPPA_LEN))
 
+_NO_COST = _CLASS  # without a cost, soft obstacles change nothing
+_add("eggyolk_context_free_ring10", lambda spark, sf: context.soft_region_distance(_asked(spark, sf), _ring_boundary(spark, sf), w.obstacles_ring(ring10(spark, sf)), 0.0).select("region_id", "point_id", F.round("dist", 4).alias("dist")), o.with_(*_NO_COST, final="SELECT region_id, point_id, round(dist, 4) AS dist FROM m"))
+_add("context_paths_tiny", lambda spark, sf: context.shortest_path_graph(tiny(spark, sf), w.obstacles_chain(w.tiny(spark, sf)), 5e7, paths=True).select("region_id", "a", "b", "k", "w", F.size("path").alias("points")))
+_add("soft_distance_priced_tiny", lambda spark, sf: context.soft_distance(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)).withColumn("kappa", F.lit(3.0)), KAPPA / 3).select("region_id", "a", "b", F.round("cost", 2).alias("cost")), _SQL["soft_distance_tiny"])
+_add("represent_crisp_ring10", lambda spark, sf: eggyolk.represent(eggyolk.distance(_asked(spark, sf), _ring_boundary(spark, sf)), "crisp", DELTA).select("region_id", "point_id", "class"), o.with_(*_CLASS, final="SELECT region_id, point_id, CASE WHEN dist=0 THEN 'inside' ELSE 'outside' END AS class FROM m"))
+_add("region_contains_ring10", lambda spark, sf: eggyolk.contains(_asked(spark, sf).drop("region_id"), _ring_boundary(spark, sf), 3).select("point_id"), o.with_(*_HOLES, o.BOUNDARY, ("pt", f"SELECT CAST(3 AS BIGINT) AS region_id, point_id, x, y FROM ({_ASKED[1]})"), o.inside("pt", "bd"), final="SELECT point_id FROM m WHERE dist=0"))
+
 
 def _by_setting(spark: SparkSession, sf: str, settings: tuple[float, ...], run: Callable[[float], DataFrame]) -> DataFrame:
     out = None

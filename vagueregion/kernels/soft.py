@@ -8,6 +8,7 @@ A straight leg through another obstacle vertex isn't a leg (it is made of two).
 
 from __future__ import annotations
 
+import heapq
 from dataclasses import dataclass
 
 import numpy as np
@@ -118,6 +119,18 @@ def _through(ax: np.ndarray, ay: np.ndarray, bx, by, nodes: Nodes) -> np.ndarray
     return out
 
 
+def _side_of_arm(nodes: Nodes, i: int, j: int) -> int:
+    """Where node i's gap lies, seen along the arm that leads to node j: 1 to its left, -1 to its right, 0 without such an arm."""
+    gap = nodes.gaps[i]
+    if gap is None or gap[0] == gap[1]:
+        return 0
+    dx, dy = int(nodes.x[j] - nodes.x[i]), int(nodes.y[j] - nodes.y[i])
+    for side, (ax, ay) in ((1, gap[0]), (-1, gap[1])):
+        if ax * dy == ay * dx and ax * dx + ay * dy > 0:
+            return side
+    return 0
+
+
 @dataclass(frozen=True)
 class Frame:
     """Everything that paths over obstacle nodes need: legs of samples, and closures over the nodes by number of crossings."""
@@ -135,6 +148,10 @@ def frame(x: np.ndarray, y: np.ndarray, o: Obstacles) -> Frame:
     for i in range(len(nodes.x)):  # a leg between nodes must leave and reach the right gap
         d = (nodes.x - nodes.x[i], nodes.y - nodes.y[i])
         size[i, ~_in_gap(nodes.gaps[i], *d)] = np.inf
+    for i, j in np.argwhere(np.isfinite(size)).tolist():  # along a wall a path stays on the side of its gaps
+        there, back = _side_of_arm(nodes, i, j), _side_of_arm(nodes, j, i)
+        if there and back and there == back:
+            size[i, j] = np.inf
     same = nodes.vertex[:, None] == nodes.vertex[None, :]
     size[same] = np.inf
     np.fill_diagonal(size, 0.0)
@@ -164,18 +181,97 @@ def layered(f: Frame, layers: int) -> np.ndarray:
     return out
 
 
+def finite_cost(x: np.ndarray, y: np.ndarray, kappa: float) -> float:
+    """A crossing cost that stands for an infinite one: above the sum of squares of any path over the samples."""
+    if np.isfinite(kappa):
+        return kappa
+    side = float(max(np.ptp(x), np.ptp(y), 1)) if len(x) else 1.0
+    return 8.0 * side * side * (len(x) + 1)
+
+
 def soft_distances(x: np.ndarray, y: np.ndarray, o: Obstacles, kappa: float) -> tuple[np.ndarray, np.ndarray]:
-    """min over paths of length**2 + kappa * crossings between all pairs, and the crossings of a best path (fewest on ties).
+    """min over paths of length**2 + kappa * price of what they cross, between all pairs, and the crossings of a best path (fewest on ties).
+
+    One common price: layers are the number of crossings, and only those up to the straight line's can win.  Prices that
+    differ are searched path by path (``best_paths``).  An infinite kappa counts as ``finite_cost``: fewest crossings first.
+    """
+    kappa = finite_cost(x, y, kappa)
+    if len(o.x1) and len(set(o.price.tolist())) > 1:
+        n = len(x)
+        cost, used = np.zeros((n, n)), np.zeros((n, n), np.int64)
+        a, b = np.triu_indices(n, 1)
+        cost[a, b], used[a, b], _ = best_paths(x, y, o, kappa, a, b)
+        return cost + cost.T, used + used.T
+    return _layered_distances(x, y, o, kappa * (float(o.price[0]) if len(o.x1) else 1.0))
+
+
+def best_paths(x: np.ndarray, y: np.ndarray, o: Obstacles, kappa: float, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[list[tuple[int, int]]]]:
+    """For the asked pairs the least length**2 + kappa * price, the crossings of such a path, and where it bends.
 
-    One common cost: layers are the number of crossings, and only those up to the straight line's can win.
+    From each first sample, paths over obstacle nodes are settled in order of length; one is dropped where a path no longer
+    is also no dearer, so what stays at a node is its Pareto front of length and price.
     """
+    kappa = finite_cost(x, y, kappa)
+    straight, price = crossings(x[a], y[a], x[b], y[b], o)
+    cost = (x[a] - x[b]).astype(float) ** 2 + (y[a] - y[b]).astype(float) ** 2 + kappa * price
+    used, bends = straight.astype(np.int64), [[] for _ in range(len(a))]
+    if not len(o.x1) or not len(a):
+        return cost, used, bends
+    f = frame(x, y, o)
+    cost[_through(x[a], y[a], x[b], y[b], f.nodes)] = np.inf
+    size, count, paid = f.leg
+    step, steps_up, step_paid = f.among
+    for p in np.unique(a).tolist():
+        pairs = np.flatnonzero(a == p)
+        if np.isfinite(cost[pairs]).all() and not (straight[pairs] > 0).any():
+            continue
+        ends = b[pairs]
+        limit = float(np.sqrt(cost[pairs].max())) if np.isfinite(cost[pairs]).all() else np.inf
+        queue = [(float(size[p, v]), float(paid[p, v]), int(count[p, v]), v, -1) for v in range(size.shape[1]) if np.isfinite(size[p, v]) and size[p, v] <= limit]
+        heapq.heapify(queue)
+        cheapest = np.full(size.shape[1], np.inf)
+        settled: list[tuple[float, float, int, int, int]] = []
+        while queue:
+            length, dear, k, v, back = heapq.heappop(queue)
+            if dear >= cheapest[v] - 1e-12:
+                continue
+            cheapest[v] = dear
+            here = len(settled)
+            settled.append((length, dear, k, v, back))
+            for u in np.flatnonzero(np.isfinite(step[v])).tolist():
+                more = dear + float(step_paid[v, u])
+                if u != v and more < cheapest[u] - 1e-12 and length + step[v, u] <= limit:
+                    heapq.heappush(queue, (length + float(step[v, u]), more, k + int(steps_up[v, u]), u, here))
+        if not settled:
+            continue
+        at = np.array([s[3] for s in settled])
+        total = np.array([s[0] for s in settled])[:, None] + size[ends][:, at].T
+        own = total**2 + kappa * (np.array([s[1] for s in settled])[:, None] + paid[ends][:, at].T)
+        layers = np.array([s[2] for s in settled])[:, None] + count[ends][:, at].T
+        low = own.min(axis=0)
+        for j in np.flatnonzero(low < cost[pairs] * (1 - 1e-12)).tolist():
+            ties = np.flatnonzero(own[:, j] <= low[j] * (1 + 1e-12))
+            best = int(ties[np.argmin(layers[ties, j])])
+            cost[pairs[j]], used[pairs[j]] = own[best, j], layers[best, j]
+            way, back = [], best
+            while back >= 0:
+                v = settled[back][3]
+                spot = (int(f.nodes.x[v]), int(f.nodes.y[v]))
+                if not way or way[-1] != spot:
+                    way.append(spot)
+                back = settled[back][4]
+            bends[pairs[j]] = way[::-1]
+    return cost, used, bends
+
+
+def _layered_distances(x: np.ndarray, y: np.ndarray, o: Obstacles, kappa: float) -> tuple[np.ndarray, np.ndarray]:
     n = len(x)
     a, b = np.triu_indices(n, 1)
     straight, _ = crossings(x[a], y[a], x[b], y[b], o)
     best = np.zeros((n, n))
     used = np.zeros((n, n), np.int64)
     base = ((x[a] - x[b]) ** 2 + (y[a] - y[b]) ** 2).astype(float)
-    cost, k_of = base + (kappa * straight if np.isfinite(kappa) else np.where(straight > 0, np.inf, 0.0)), straight.copy()
+    cost, k_of = base + kappa * straight, straight.copy()
     through = _through(x[a], y[a], x[b], y[b], wedge_nodes(o)) if len(o.x1) else np.zeros(len(a), bool)
     # a line through a vertex is no leg; what it costs there is at most the crossings of all obstacles
     cost[through] = np.inf
@@ -231,6 +327,59 @@ def additive_distances(qx: np.ndarray, qy: np.ndarray, x: np.ndarray, y: np.ndar
     return best
 
 
+def rim_distances(qx: np.ndarray, qy: np.ndarray, rim: tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray], o: Obstacles, kappa: float) -> np.ndarray:
+    """min over paths of length + kappa * price from each query point to the nearest point of any of the segments.
+
+    A last straight piece ends at its foot on a segment, at a segment's end, or where an obstacle meets a segment: between
+    these the price is constant and the length falls towards the foot.
+    """
+    x1, y1, x2, y2 = (v.astype(float) for v in rim)
+    dx, dy = x2 - x1, y2 - y1
+    stops = [np.stack([x1, y1], axis=1), np.stack([x2, y2], axis=1)]
+    for k in range(len(o.x1)):
+        ex, ey = float(o.x2[k] - o.x1[k]), float(o.y2[k] - o.y1[k])
+        den = dx * ey - dy * ex
+        with np.errstate(divide="ignore", invalid="ignore"):
+            t = ((o.x1[k] - x1) * ey - (o.y1[k] - y1) * ex) / den
+            u = ((o.x1[k] - x1) * dy - (o.y1[k] - y1) * dx) / den
+        at = np.flatnonzero((den != 0) & (t > 0) & (t < 1) & (u >= 0) & (u <= 1))
+        stops.append(np.stack([x1[at] + t[at] * dx[at], y1[at] + t[at] * dy[at]], axis=1))
+    ends = np.unique(np.concatenate(stops), axis=0)
+
+    def straight(px: np.ndarray, py: np.ndarray, gaps: list | None) -> np.ndarray:
+        """Least cost of one straight piece from each point; from a node it must leave by the node's gap."""
+        best = np.full(len(px), np.inf)
+        for lo in range(0, len(px), 256):
+            x, y = px[lo : lo + 256, None], py[lo : lo + 256, None]
+            foot = np.clip(((x - x1) * dx + (y - y1) * dy) / np.maximum(dx * dx + dy * dy, 1e-300), 0, 1)
+            tx, ty = x1 + foot * dx, y1 + foot * dy
+            if len(o.x1):
+                tx, ty = (np.concatenate([t, np.broadcast_to(e, (len(x), len(ends)))], axis=1) for t, e in ((tx, ends[:, 0]), (ty, ends[:, 1])))
+            length = np.hypot(x - tx, y - ty)
+            if len(o.x1):
+                # an end on an obstacle isn't a crossing: look from a hair before it
+                wide = [np.broadcast_to(v, tx.shape).ravel() for v in (x, y)]
+                _, price = crossings(*wide, (tx + (x - tx) * 1e-9).ravel(), (ty + (y - ty) * 1e-9).ravel(), o)
+                length = length + kappa * price.reshape(tx.shape)
+                for row, gap in enumerate((gaps or [])[lo : lo + 256]):
+                    length[row, ~_in_gap(gap, tx[row] - x[row], ty[row] - y[row])] = np.inf
+            best[lo : lo + 256] = length.min(axis=1, initial=np.inf)
+        return best
+
+    best = straight(qx.astype(float), qy.astype(float), None)
+    if not len(o.x1) or not len(qx) or not len(x1):
+        return best
+    f = frame(qx, qy, o)
+    last = straight(f.nodes.x.astype(float), f.nodes.y.astype(float), f.nodes.gaps)
+    size, _, paid = f.among
+    d = size + kappa * paid
+    for w in range(len(d)):
+        np.minimum(d, d[:, w, None] + d[None, w, :], out=d)
+    onward = (d + last[None, :]).min(axis=1)
+    q, _, r = f.leg
+    return np.minimum(best, (q + kappa * r + onward[None, :]).min(axis=1))
+
+
 def planarise(x1: np.ndarray, y1: np.ndarray, x2: np.ndarray, y2: np.ndarray, unit: int = 64) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Vertices (coordinates times ``unit``, whole) and edges of the drawing with a vertex at every intersection."""
     ends = np.stack([x1, y1, x2, y2], axis=1).astype(float)

@@ -100,6 +100,37 @@ def plain_holes(f: Faces, tau_h: float) -> np.ndarray:
     return status
 
 
+def graph_holes(f: Faces, tau_h: float, min_faces: int) -> np.ndarray:
+    """Status of each face where the region hangs together along edges of the graph: kept, hole, small_part, dropped_part or outer.
+
+    The outline is weakly simple: an edge with a hole on one side and the outside on the other still joins what lies at
+    its ends, so a hole never splits a connected graph and nothing must come back.  Components of the graph with fewer
+    than ``min_faces`` faces left go (the largest stays if all are small), and of the others all but the largest.
+    """
+    status = plain_holes(f, tau_h)
+    n = int(max(f.tail.max(initial=-1), f.head.max(initial=-1))) + 1
+    label = np.arange(n)
+    while n:
+        low = label.copy()
+        np.minimum.at(low, f.tail, label[f.head])
+        low = low[low]
+        if (low == label).all():
+            break
+        label = low
+    of = np.full(f.count, -1, np.int64)
+    of[f.face] = label[f.tail]
+    live = np.flatnonzero(status == "kept")
+    if not len(live):
+        return status
+    parts, part = np.unique(of[live], return_inverse=True)
+    size, area = np.bincount(part), np.zeros(len(parts))
+    np.add.at(area, part, f.area2[live].astype(float))
+    best = max(range(len(parts)), key=lambda k: (size[k], area[k], -int(parts[k])))
+    status[live[(part != best) & (size[part] < min_faces)]] = "small_part"
+    status[live[(part != best) & (size[part] >= min_faces)]] = "dropped_part"
+    return status
+
+
 def holes(f: Faces, tau_h: float, min_faces: int, adjacency: str = "edge") -> np.ndarray:
     """Status of each face: kept, hole, small_part, rejoined, dropped_part or outer.
 

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, Window as W, functions as F
 
 from vagueregion.functions import distance2, segments_cross
 from vagueregion.kernels import planar, soft, subdivision
-from vagueregion.session import importable
+from vagueregion.session import importable, stored
 
 _OBS = ["x1", "y1", "x2", "y2"]
 
@@ -43,30 +43,40 @@ def pairs_of(samples: DataFrame) -> DataFrame:
     return p.join(q, "region_id").filter("a < b")
 
 
+def priced(obstacles: DataFrame) -> DataFrame:
+    """Obstacles with a cost of their own (kappa, in units of the common cost); null where they have none."""
+    return obstacles if "kappa" in obstacles.columns else obstacles.withColumn("kappa", F.lit(None).cast("double"))
+
+
+def _price(segments: pd.DataFrame) -> np.ndarray | None:
+    return None if segments.kappa.isna().all() else segments.kappa.fillna(1.0).to_numpy(float)
+
+
 def _kernel(samples: DataFrame, obstacles: DataFrame, run, schema: str) -> DataFrame:
     importable(samples.sparkSession)
-    priced = obstacles.withColumn("kappa", F.lit(None).cast("double")) if "kappa" not in obstacles.columns else obstacles
 
     def apply(key: tuple, points: pd.DataFrame, segments: pd.DataFrame) -> pd.DataFrame:
         points = points.sort_values("sample_id")
         s = segments.sort_values("obs_id")
-        price = None if s.kappa.isna().all() else s.kappa.fillna(1.0).to_numpy(float)
-        o = soft.Obstacles(*[s[c].to_numpy(np.int64) for c in _OBS], price)
+        o = soft.Obstacles(*[s[c].to_numpy(np.int64) for c in _OBS], _price(s))
         out = run(points.sample_id.to_numpy(), points.x.to_numpy(), points.y.to_numpy(), o)
         out.insert(0, "region_id", np.full(len(out), key[0], np.int64))
         return out
 
-    return samples.select("region_id", "sample_id", "x", "y").groupBy("region_id").cogroup(priced.select("region_id", "obs_id", *_OBS, "kappa").groupBy("region_id")).applyInPandas(apply, schema)
+    return samples.select("region_id", "sample_id", "x", "y").groupBy("region_id").cogroup(priced(obstacles).select("region_id", "obs_id", *_OBS, "kappa").groupBy("region_id")).applyInPandas(apply, schema)
 
 
 def soft_distance(samples: DataFrame, obstacles: DataFrame, kappa: float) -> DataFrame:
     """region_id, a, b, cost = min over paths of length**2 + kappa * crossings, k crossings of a best path.
 
-    kappa 0 is no context; infinite kappa avoids obstacles wherever a path exists (crossings then cost infinity).
+    kappa 0 is no context; a kappa column of the obstacles multiplies it for each.  Infinite kappa avoids obstacles
+    wherever a path exists; elsewhere the cost is infinite and k the fewest crossings.
     """
 
     def run(ids: np.ndarray, x: np.ndarray, y: np.ndarray, o: soft.Obstacles) -> pd.DataFrame:
         cost, k = soft.soft_distances(x, y, o, kappa)
+        if np.isinf(kappa):
+            cost[k > 0] = np.inf
         a, b = np.triu_indices(len(ids), 1)
         return pd.DataFrame({"a": ids[a], "b": ids[b], "cost": cost[a, b], "k": k[a, b]})
 
@@ -84,18 +94,60 @@ def additive_distance(samples: DataFrame, obstacles: DataFrame, kappa: float) ->
     return _kernel(samples, obstacles, run, "region_id bigint, a bigint, b bigint, d double")
 
 
-def shortest_path_graph(samples: DataFrame, obstacles: DataFrame, kappa: float) -> DataFrame:
-    """The shortest-path graph under the soft distance: region_id, a, b, cost, k, and the straight squared length w."""
+def shortest_path_graph(samples: DataFrame, obstacles: DataFrame, kappa: float, paths: bool = False) -> DataFrame:
+    """The shortest-path graph under the soft distance: region_id, a, b, cost, k, and the straight squared length w.
+
+    It is connected for any kappa: an infinite one counts crossings first, then squares (cost is infinite where an edge
+    must cross).  With ``paths`` also path, the points of the drawn edge from a to b, and w is the drawn length's square.
+    """
 
     def run(ids: np.ndarray, x: np.ndarray, y: np.ndarray, o: soft.Obstacles) -> pd.DataFrame:
         cost, k = soft.soft_distances(x, y, o, kappa)
         edges = planar.complete(len(ids))
         w = cost[edges[:, 0], edges[:, 1]]
         keep = planar.shortest_path_edges(len(ids), edges, w, "keep", 1e-9) if len(ids) <= planar.BRUTE else _witnessed(x, y, edges, w)
-        e = edges[keep & np.isfinite(w)]
-        return pd.DataFrame({"a": ids[e[:, 0]], "b": ids[e[:, 1]], "cost": cost[e[:, 0], e[:, 1]], "k": k[e[:, 0], e[:, 1]], "w": planar.squared(x, y, e)})
+        e = edges[keep]
+        own, used = cost[e[:, 0], e[:, 1]], k[e[:, 0], e[:, 1]]
+        out = pd.DataFrame({"a": ids[e[:, 0]], "b": ids[e[:, 1]], "cost": np.where(np.isinf(kappa) & (used > 0), np.inf, own), "k": used, "w": planar.squared(x, y, e)})
+        if paths:
+            _, _, bends = soft.best_paths(x, y, o, kappa, e[:, 0], e[:, 1])
+            drawn_ = [[(int(x[p]), int(y[p])), *way, (int(x[q]), int(y[q]))] for (p, q), way in zip(e.tolist(), bends, strict=True)]
+            out["w"] = np.array([round(sum(float(np.hypot(u[0] - v[0], u[1] - v[1])) for u, v in zip(d[:-1], d[1:], strict=True)) ** 2) for d in drawn_], np.int64)
+            out["path"] = [[{"x": px, "y": py} for px, py in d] for d in drawn_]
+        return out
+
+    return _kernel(samples, obstacles, run, "region_id bigint, a bigint, b bigint, cost double, k bigint, w bigint" + (", path array<struct<x:bigint,y:bigint>>" if paths else ""))
+
+
+def drawn(edges: DataFrame, samples: DataFrame) -> DataFrame:
+    """The straight pieces of drawn edges (along path where there is one): region_id, a, b, x1, y1, x2, y2."""
+    if "path" not in edges.columns:
+        p = samples.select("region_id", F.col("sample_id").alias("a"), F.struct("x", "y").alias("p"))
+        q = samples.select("region_id", F.col("sample_id").alias("b"), F.struct("x", "y").alias("q"))
+        edges = edges.join(p, ["region_id", "a"]).join(q, ["region_id", "b"]).withColumn("path", F.array("p", "q"))
+    n = F.size("path")
+    piece = F.explode(F.transform(F.sequence(F.lit(1), n - 1), lambda k: F.struct(F.get("path", k - 1).alias("u"), F.get("path", k).alias("v")))).alias("s")
+    return edges.select("region_id", "a", "b", piece).select("region_id", "a", "b", F.col("s.u.x").alias("x1"), F.col("s.u.y").alias("y1"), F.col("s.v.x").alias("x2"), F.col("s.v.y").alias("y2"))
+
 
-    return _kernel(samples, obstacles, run, "region_id bigint, a bigint, b bigint, cost double, k bigint, w bigint")
+#: Planarised drawings are in this many parts of a coordinate unit.
+UNIT = 64
+
+
+def planar_graph(edges: DataFrame, samples: DataFrame, unit: int = UNIT) -> tuple[DataFrame, DataFrame]:
+    """The drawing with a vertex at every intersection, as edges (region_id, a, b) and vertices (region_id, sample_id, x, y in units)."""
+    importable(edges.sparkSession)
+
+    def run(own: pd.DataFrame) -> pd.DataFrame:
+        x, y, e = soft.planarise(*[own[c].to_numpy() for c in _OBS], unit)
+        p, q = e[:, 0], e[:, 1]
+        return pd.DataFrame({"region_id": np.full(len(e), own.region_id.iloc[0]), "a": p, "b": q, "ax": x[p], "ay": y[p], "bx": x[q], "by": y[q]})
+
+    pieces = drawn(edges, samples).select("region_id", *_OBS)
+    made = stored(pieces.groupBy("region_id").applyInPandas(run, "region_id bigint, a bigint, b bigint, ax bigint, ay bigint, bx bigint, by bigint"), "planar")
+    first = made.select("region_id", F.col("a").alias("sample_id"), F.col("ax").alias("x"), F.col("ay").alias("y"))
+    second = made.select("region_id", F.col("b").alias("sample_id"), F.col("bx").alias("x"), F.col("by").alias("y"))
+    return made.select("region_id", "a", "b"), first.unionByName(second).distinct()
 
 
 def _witnessed(x: np.ndarray, y: np.ndarray, edges: np.ndarray, w: np.ndarray) -> np.ndarray:
@@ -161,53 +213,53 @@ def layered_graph(samples: DataFrame, obstacles: DataFrame) -> DataFrame:
     return _kernel(samples, obstacles, run, "region_id bigint, sample_id bigint, node bigint, nx bigint, ny bigint, len double, climb bigint")
 
 
-def planar_faces(edges: DataFrame, samples: DataFrame, unit: int = 64) -> DataFrame:
-    """Faces of the drawing of a graph that need not be plane: region_id, face, area2 (in units**2), is_outer."""
-    importable(edges.sparkSession)
+def planar_faces(edges: DataFrame, samples: DataFrame, unit: int = UNIT, tau_h: float | None = None, min_faces: int = 3, adjacency: str = "graph") -> DataFrame:
+    """Faces of the drawing of a graph that need not be plane, by the hole rule where tau_h is given: region_id, face, area2 (in units**2), is_outer, status."""
+    from .regions import face_status
 
-    def run(key: tuple, own: pd.DataFrame, points: pd.DataFrame) -> pd.DataFrame:
-        at = points.set_index("sample_id")
-        x, y, e = soft.planarise(*[at.loc[own[v]][c].to_numpy() for v in ("a", "b") for c in ("x", "y")], unit)
-        f = subdivision.trace(x, y, e)
-        return pd.DataFrame({"region_id": np.full(f.count, key[0]), "face": np.arange(f.count), "area2": f.area2, "is_outer": ~f.bounded()})
+    made = face_status(*planar_graph(edges, samples, unit), tau_h, min_faces, adjacency)
+    return made.select("region_id", "face", "area2", (F.col("status") == "outer").alias("is_outer"), "status")
 
-    return edges.select("region_id", "a", "b").groupBy("region_id").cogroup(samples.select("region_id", "sample_id", "x", "y").groupBy("region_id")).applyInPandas(run, "region_id bigint, face bigint, area2 bigint, is_outer boolean")
 
+def planar_polygons(edges: DataFrame, samples: DataFrame, tau_h: float | None, min_faces: int = 3, adjacency: str = "graph", unit: int = UNIT) -> DataFrame:
+    """Rings of the drawing's region, holes by the hole rule, in whole coordinates (as ``regions.polygons``)."""
+    from .regions import polygons
 
-def arrangement_outline(edges: DataFrame, samples: DataFrame, unit: int = 64) -> DataFrame:
-    """Outer boundary of the drawing: region_id, x1, y1, x2, y2 in units, the drawing on the left."""
-    importable(edges.sparkSession)
+    made = polygons(*planar_graph(edges, samples, unit), tau_h, min_faces, adjacency)
+    whole = F.transform("ring", lambda p: F.struct(F.round(p["x"] / unit).cast("bigint").alias("x"), F.round(p["y"] / unit).cast("bigint").alias("y")))
+    return made.withColumn("ring", whole).withColumn("area2", F.round(F.col("area2") / (unit * unit)).cast("bigint"))
 
-    def run(key: tuple, own: pd.DataFrame, points: pd.DataFrame) -> pd.DataFrame:
-        at = points.set_index("sample_id")
-        x, y, e = soft.planarise(*[at.loc[own[v]][c].to_numpy() for v in ("a", "b") for c in ("x", "y")], unit)
-        f = subdivision.trace(x, y, e)
-        h = subdivision.boundary(f, f.bounded())
-        return pd.DataFrame({"region_id": np.full(len(h), key[0]), "x1": x[f.tail[h]], "y1": y[f.tail[h]], "x2": x[f.head[h]], "y2": y[f.head[h]]})
 
-    return edges.select("region_id", "a", "b").groupBy("region_id").cogroup(samples.select("region_id", "sample_id", "x", "y").groupBy("region_id")).applyInPandas(run, "region_id bigint, x1 bigint, y1 bigint, x2 bigint, y2 bigint")
+def arrangement_outline(edges: DataFrame, samples: DataFrame, unit: int = UNIT) -> DataFrame:
+    """Outer boundary of the drawing: region_id, x1, y1, x2, y2 in units, the drawing on the left."""
+    from .regions import polygons, segments
+
+    return segments(polygons(*planar_graph(edges, samples, unit), None)).select("region_id", *_OBS)
 
 
 def soft_region_distance(points: DataFrame, boundary: DataFrame, obstacles: DataFrame, kappa: float, hard: bool = False) -> DataFrame:
-    """Distance of points (outside ones) to the region's boundary vertices with obstacles: length + kappa * crossings; hard obstacles have infinite kappa.
+    """Distance of points to the region (0 inside) with obstacles: least length + kappa * crossings to any point of its boundary.
 
-    Evaluated at points; no wavefront is built.
+    Hard obstacles have infinite kappa.  Evaluated at points; no wavefront is built.
     """
-    rim = boundary.select("region_id", F.col("x1").alias("x"), F.col("y1").alias("y")).distinct().withColumn("kind", F.lit(-1).cast("bigint"))
-    asked = points.select("region_id", "x", "y", F.col("point_id").alias("kind"))
-    both = rim.unionByName(asked).withColumn("sample_id", F.row_number().over(W.partitionBy("region_id").orderBy("kind", "x", "y")).cast("bigint"))
-    cost = math.inf if hard else kappa
+    nothing = F.lit(None).cast("bigint")
+    rim = boundary.select("region_id", F.lit(-1).cast("bigint").alias("point_id"), *_OBS, F.lit(0).alias("kind"))
+    asked = points.select("region_id", "point_id", F.col("x").cast("bigint").alias("x1"), F.col("y").cast("bigint").alias("y1"), nothing.alias("x2"), nothing.alias("y2"), F.lit(1).alias("kind"))
+    cost = 1e18 if hard or math.isinf(kappa) else kappa
     importable(points.sparkSession)
 
     def run(key: tuple, own: pd.DataFrame, segments: pd.DataFrame) -> pd.DataFrame:
-        o = soft.Obstacles(*[segments[c].to_numpy(np.int64) for c in _OBS])
-        r, q = own[own.kind < 0], own[own.kind >= 0]
+        o = soft.Obstacles(*[segments[c].to_numpy(np.int64) for c in _OBS], _price(segments))
+        r, q = own[own.kind == 0], own[own.kind == 1]
         if not len(r) or not len(q):
             return pd.DataFrame({"region_id": [], "point_id": [], "dist": []})
-        d = soft.additive_distances(q.x.to_numpy(), q.y.to_numpy(), r.x.to_numpy(), r.y.to_numpy(), o, 1e18 if math.isinf(cost) else cost).min(axis=1)
-        return pd.DataFrame({"region_id": np.full(len(q), key[0]), "point_id": q.kind.to_numpy(), "dist": np.where(d >= 1e17, np.inf, d)})
+        edges = [r[c].to_numpy(np.int64) for c in _OBS]
+        x, y = q.x1.to_numpy(np.int64), q.y1.to_numpy(np.int64)
+        d = soft.rim_distances(x, y, tuple(edges), o, cost)
+        d[subdivision.inside(x, y, *edges)] = 0.0
+        return pd.DataFrame({"region_id": np.full(len(q), key[0]), "point_id": q.point_id.to_numpy(), "dist": np.where(d >= 1e17, np.inf, d)})
 
-    return both.groupBy("region_id").cogroup(obstacles.select("region_id", *_OBS).groupBy("region_id")).applyInPandas(run, "region_id bigint, point_id bigint, dist double")
+    return rim.unionByName(asked).groupBy("region_id").cogroup(priced(obstacles).select("region_id", *_OBS, "kappa").groupBy("region_id")).applyInPandas(run, "region_id bigint, point_id bigint, dist double")
 
 
 def kappa_from_faces(samples: DataFrame, obstacles: DataFrame, low: float, high: float) -> DataFrame:

@@ -1,16 +1,18 @@
 """Faces of plane graphs by windows and pointer doubling: half-edges, labels, areas, dual, boundary.
 
-A half-edge is named by tail * KEY + head; a face by its lowest half-edge.
+A half-edge is named by the struct of its tail and head, a face by its lowest half-edge: any 64-bit ids will do.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window as W, functions as F
+from pyspark.sql import Column, DataFrame, Window as W, functions as F
 
 from vagueregion.session import stored
 
-#: Above every sample id that takes part.
-KEY = 10_000_000
+
+def name(tail: str, head: str) -> Column:
+    """The name of a half-edge."""
+    return F.struct(F.col(tail).alias("tail"), F.col(head).alias("head"))
 
 
 def half_edges(edges: DataFrame, samples: DataFrame) -> DataFrame:
@@ -25,9 +27,9 @@ def half_edges(edges: DataFrame, samples: DataFrame) -> DataFrame:
     whole = around.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
     # the neighbour before, in counter-clockwise order around the tail; the first follows the last
     turned = there.unionByName(back).withColumn("before", F.coalesce(F.lag("head").over(around), F.last("head").over(whole)))
-    named = turned.withColumn("he", F.col("tail") * KEY + F.col("head"))
+    named = turned.withColumn("he", name("tail", "head"))
     # half-edge u->v goes on with v->w, w the neighbour of v before u
-    onward = named.select("region_id", F.col("head").alias("u"), F.col("tail").alias("v"), "before").select("region_id", (F.col("u") * KEY + F.col("v")).alias("he"), (F.col("v") * KEY + F.col("before")).alias("next"))
+    onward = named.select("region_id", F.col("head").alias("u"), F.col("tail").alias("v"), "before").select("region_id", name("u", "v").alias("he"), name("v", "before").alias("next"))
     return named.drop("before").join(onward, ["region_id", "he"])
 
 
@@ -55,14 +57,14 @@ def dual(traced: DataFrame, faces: DataFrame) -> DataFrame:
     """Pairs of bounded faces that share an edge: region_id, f, g (f < g)."""
     inner = faces.filter("not is_outer").select("region_id", "face")
     own = traced.join(inner, ["region_id", "face"], "left_semi").select("region_id", "he", "tail", "head", F.col("face").alias("f"))
-    twin = own.select("region_id", (F.col("head") * KEY + F.col("tail")).alias("he"), F.col("f").alias("g"))
+    twin = own.select("region_id", name("head", "tail").alias("he"), F.col("f").alias("g"))
     return own.join(twin, ["region_id", "he"]).filter("f < g").select("region_id", "f", "g").distinct()
 
 
 def boundary(traced: DataFrame, kept: DataFrame) -> DataFrame:
     """Directed boundary edges of the union of kept faces (region_id, face), inside on the left: region_id, tail, head, x1, y1, x2, y2."""
     own = traced.join(kept.select("region_id", "face"), ["region_id", "face"], "left_semi")
-    twin = own.select("region_id", (F.col("head") * KEY + F.col("tail")).alias("he"))
+    twin = own.select("region_id", name("head", "tail").alias("he"))
     return own.join(twin, ["region_id", "he"], "left_anti").select("region_id", "tail", "head", F.col("tx").alias("x1"), F.col("ty").alias("y1"), F.col("hx").alias("x2"), F.col("hy").alias("y2"))
 
 

@@ -77,7 +77,7 @@ def density_context(locations: DataFrame, samples: DataFrame, obstacles: DataFra
     both = tagged.unionByName(samples.select("region_id", F.col("sample_id").alias("id"), F.col("x").cast("double"), F.col("y").cast("double"), F.lit(1).alias("kind")))
 
     def run(key: tuple, own: pd.DataFrame, segments: pd.DataFrame) -> pd.DataFrame:
-        o = soft.Obstacles(*[segments[v].to_numpy(np.int64) for v in ("x1", "y1", "x2", "y2")])
+        o = soft.Obstacles(*[segments[v].to_numpy(np.int64) for v in ("x1", "y1", "x2", "y2")], None if segments.kappa.isna().all() else segments.kappa.fillna(1.0).to_numpy(float))
         q, s = own[own.kind == 0], own[own.kind == 1]
         out = np.zeros(len(q))
         for lo in range(0, len(q), 512):
@@ -86,7 +86,8 @@ def density_context(locations: DataFrame, samples: DataFrame, obstacles: DataFra
             out[lo : lo + 512] = (0.3989422804014327 / r * np.exp(-((d / r) ** 2) / 2)).sum(axis=1) / max(1, len(s))
         return pd.DataFrame({"region_id": np.full(len(q), key[0]), "point_id": q.id.to_numpy(), "c": out})
 
-    made = both.groupBy("region_id").cogroup(obstacles.select("region_id", "x1", "y1", "x2", "y2").groupBy("region_id")).applyInPandas(run, "region_id bigint, point_id bigint, c double")
+    priced = obstacles if "kappa" in obstacles.columns else obstacles.withColumn("kappa", F.lit(None).cast("double"))
+    made = both.groupBy("region_id").cogroup(priced.select("region_id", "x1", "y1", "x2", "y2", "kappa").groupBy("region_id")).applyInPandas(run, "region_id bigint, point_id bigint, c double")
     return locations.join(made, ["region_id", "point_id"])
 
 

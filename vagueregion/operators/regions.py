@@ -31,24 +31,27 @@ def _cogrouped(edges: DataFrame, samples: DataFrame, kernel, schema: str) -> Dat
 def _status(f: subdivision.Faces, tau_h: float | None, min_faces: int, adjacency: str) -> np.ndarray:
     if tau_h and adjacency == "plain":
         return subdivision.plain_holes(f, tau_h)
+    if tau_h and adjacency == "graph":
+        return subdivision.graph_holes(f, tau_h, min_faces)
     return subdivision.holes(f, tau_h, min_faces, adjacency) if tau_h else np.where(f.bounded(), "kept", "outer").astype(object)
 
 
 def face_status(edges: DataFrame, samples: DataFrame, tau_h: float | None, min_faces: int = 3, adjacency: str = "edge") -> DataFrame:
-    """region_id, face (lowest tail*KEY+head of its half-edges), size, area2, status; without tau_h all bounded faces stay.
+    """region_id, face (tail and head of its lowest half-edge), size, area2, status; without tau_h all bounded faces stay.
 
-    ``adjacency`` says when faces hang together: by a shared edge, or already by a vertex (then a ring that is one sample
-    thin at places stays in one part); ``plain`` is the area rule alone, which lets parts fall asunder.
+    ``adjacency`` says when faces hang together: by a shared edge, already by a vertex (then a ring that is one sample
+    thin at places stays in one part), or along edges of the graph (then one that is an edge thin does, too); ``plain`` is
+    the area rule alone, which lets parts fall asunder.
     """
-    from .faces import KEY
 
     def kernel(ids: np.ndarray, x: np.ndarray, y: np.ndarray, e: np.ndarray) -> pd.DataFrame:
         f = subdivision.trace(x, y, e)
-        name = np.full(f.count, np.iinfo(np.int64).max)
-        np.minimum.at(name, f.face, ids[f.tail] * KEY + ids[f.head])
-        return pd.DataFrame({"face": name, "size": np.bincount(f.face, minlength=f.count), "area2": f.area2, "status": _status(f, tau_h, min_faces, adjacency)})
+        order = np.lexsort((f.head, f.tail, f.face))  # ids ascend with their numbers
+        lowest = order[np.searchsorted(f.face[order], np.arange(f.count))]
+        return pd.DataFrame({"tail": ids[f.tail[lowest]], "head": ids[f.head[lowest]], "size": np.bincount(f.face, minlength=f.count), "area2": f.area2, "status": _status(f, tau_h, min_faces, adjacency)})
 
-    return _cogrouped(edges, samples, kernel, "region_id bigint, face bigint, size bigint, area2 bigint, status string")
+    made = _cogrouped(edges, samples, kernel, "region_id bigint, tail bigint, head bigint, size bigint, area2 bigint, status string")
+    return made.select("region_id", F.struct("tail", "head").alias("face"), "size", "area2", "status")
 
 
 def polygons(edges: DataFrame, samples: DataFrame, tau_h: float | None, min_faces: int = 3, adjacency: str = "edge") -> DataFrame:

@@ -16,14 +16,14 @@ from . import workloads as w
 class RegionParams:
     """Parameters of the graph pipeline; None for tau_h or delta means no hole step, or the median kept edge length.
 
-    ``adjacency`` is how faces hang together in the hole step: edge, vertex, or plain (the area rule alone).
+    ``adjacency`` is how faces hang together in the hole step: edge, vertex, graph (along its edges), or plain (the area rule alone).
     """
 
     tau: float = 3.0
     min_samples: int = 3
     tau_h: float | None = 6.0
     min_faces: int = 3
-    adjacency: str = "vertex"
+    adjacency: str = "graph"
     delta: float | None = None
     t: float = 2.0
     kappa_sq: float = 0.0
@@ -63,16 +63,18 @@ def plan_text(params: RegionParams, has_obstacles: bool) -> str:
 def delineate(samples: DataFrame, params: RegionParams = RegionParams(), obstacles: DataFrame | None = None, explain: bool = False, register: str | None = None) -> RegionResult:
     """Regions from samples (region_id, sample_id, x, y[, mult]).
 
-    With obstacles the graph is drawn over soft distances; its filter and rings use the straight lengths.
+    With obstacles the graph is drawn over soft distances: its filter takes the lengths of the drawn paths, and faces and
+    rings are those of the drawing with a vertex at every intersection (areas in whole units).
     """
     if explain:
         print(plan_text(params, obstacles is not None))
     own = samples if "mult" in samples.columns else points.dedupe(points.clean(samples))
     own = stored(own.select("region_id", "sample_id", "x", "y", "mult"), "samples")
-    graph = spg.shortest_path_graph(own, params.t, "strict") if obstacles is None else context.shortest_path_graph(own, obstacles, params.kappa_sq)
+    graph = spg.shortest_path_graph(own, params.t, "strict") if obstacles is None else context.shortest_path_graph(own, obstacles, params.kappa_sq, paths=True)
     if params.t != 2 and obstacles is None:
         graph = _squared(graph, own)
-    edges = stored(graph.select("region_id", "a", "b", "w"), "edges")
+    drawing = stored(graph.select("region_id", "a", "b", "w", *(["path"] if obstacles is not None else [])), "edges")
+    edges = drawing.select("region_id", "a", "b", "w")
     if params.min_share is not None:
         kept = filters.with_min_share(edges, own, params.tau, params.min_samples, params.min_share).drop("tau")
     elif params.keep_connected:
@@ -81,8 +83,15 @@ def delineate(samples: DataFrame, params: RegionParams = RegionParams(), obstacl
         kept = filters.dynamic_mean(edges, params.tau)
     kept = stored(filters.two_core(kept) if params.strip else kept, "kept-edges")
     tau_h = params.tau_h if params.allow_holes else None
-    face = stored(regions.face_status(kept, own, tau_h, params.min_faces, params.adjacency), "faces")
-    rings = regions.polygons(kept, own, tau_h, params.min_faces, params.adjacency)
+    if obstacles is None:
+        face = regions.face_status(kept, own, tau_h, params.min_faces, params.adjacency)
+        rings = regions.polygons(kept, own, tau_h, params.min_faces, params.adjacency)
+    else:
+        bent = stored(drawing.join(kept.select("region_id", "a", "b"), ["region_id", "a", "b"]), "drawing")
+        face = context.planar_faces(bent, own, context.UNIT, tau_h, params.min_faces, params.adjacency)
+        face = face.withColumn("area2", F.round(F.col("area2") / (context.UNIT * context.UNIT)).cast("bigint"))
+        rings = context.planar_polygons(bent, own, tau_h, params.min_faces, params.adjacency)
+    face = stored(face, "faces")
     delta = kept.groupBy("region_id").agg(F.percentile(F.sqrt(F.col("w").cast("double")), 0.5).alias("delta"))
     if params.delta is not None:
         delta = own.select("region_id").distinct().withColumn("delta", F.lit(float(params.delta)))
