@@ -144,33 +144,68 @@ def test_interpolation(odd, none, docs):
     assert interpolation.score_all(none).count() == 0
 
 
-def test_interpolation_is_the_stated_mixture(spark, docs):
-    """Scores of some texts from the model's own counts, word by word."""
-    model, shards = interpolation.train(docs)
-    got = {r.doc_id: r.score for r in interpolation.score(docs.filter("doc_id < 12"), model, shards).collect()}
-    # the shards count what they are sent, so bigrams come from the scored documents alone here
-    rows = {r.doc_id: r.text for r in docs.filter("doc_id < 12").collect()}
-    from vagueregion.llm import textscan as ts
-    import pyarrow as pa
-
-    pair, tokens = Counter(), {}
-    for d, t in rows.items():
-        data, bounds = ts.text_bytes(pa.array([t or ""]))
-        own, at = interpolation._tokens(data, bounds)
-        kinds, keys = interpolation._pairs(model, own, at)
-        tokens[d] = (own, kinds, keys)
-        if zlib.crc32(str(d).encode()) % 10:
-            pair.update(keys.tolist())
-    counts, _ = model.class_counts()
-    for d, (_, kinds, keys) in tokens.items():
-        want = 0.0
-        v, _ = interpolation._split(keys)
-        for key, a, b in zip(keys.tolist(), v.tolist(), kinds.tolist(), strict=True):
-            own = counts[b] / model.tokens
-            x = model.weights[interpolation.bucket_of(np.array([counts[a]]))[0]]
-            want += math.log10(x[0] * (pair[key] / counts[a] if counts[a] else own) + x[1] * own + x[2] / (model.rare + 1))
-        if (kinds < model.rare).all():
-            assert got[d] == pytest.approx(want)
+def brute_mixture(rows, rounds=interpolation.ROUNDS):
+    """Scores by dictionaries: rows of key and text."""
+    low = str.maketrans({chr(k): chr(k + 32) for k in range(65, 91)})
+    fold = lambda d: 1 if d is None else zlib.crc32(str(d).encode()) % 10
+    texts = [(d, fold(d), [w.translate(low) for w in WORD.findall(t or "")] + [None]) for d, t in rows]
+
+    def counts(chosen):
+        return Counter(w for t in chosen for w in t), Counter(p for t in chosen for p in zip([None, *t], t))
+
+    def parts(own, pairs, n, v, w):
+        alone = own[w] / max(1, n)
+        return (pairs[v, w] / own[v] if own[v] else alone), alone, (own[v].bit_length() if own[v] else 0)
+
+    own, pairs = counts([t for _, f, t in texts if f != 0])
+    n, uniform = sum(own.values()), 1 / (len(own) + 1)
+    most, most_pairs = counts([t for _, f, t in texts if f not in (0, 9)])
+    held = Counter()
+    for _, f, t in texts:
+        if f == 9:
+            held.update(parts(most, most_pairs, sum(most.values()), v, w) for v, w in zip([None, *t], t))
+    x, seen = defaultdict(lambda: [1 / 3] * 3), {b for _, _, b in held}
+    for _ in range(rounds):
+        sums = defaultdict(lambda: [0.0] * 3)
+        for (p, q, b), k in held.items():
+            each = [x[b][0] * p, x[b][1] * q, x[b][2] * uniform]
+            for j in range(3):
+                sums[b][j] += k * each[j] / sum(each)
+        new = {}
+        for b, v in sums.items():
+            y = [max(z / sum(v), 1e-6) for z in v]
+            new[b] = [z / sum(y) for z in y]
+        moved = max((abs(new[b][j] - x[b][j]) for b in new for j in range(3)), default=0)
+        x.update(new)
+        if moved < interpolation.MOVED:
+            break
+    for b in range(1, 50):
+        if b not in seen and any(c in seen for c in range(b)):
+            x[b] = x[b - 1]
+    out = []
+    for d, _, t in texts:
+        each = [parts(own, pairs, n, v, w) for v, w in zip([None, *t], t)]
+        out.append((d, sum(math.log10(x[b][0] * p + x[b][1] * q + x[b][2] * uniform) for p, q, b in each)))
+    return out
+
+
+def test_interpolation_equals_brute_force(odd, docs, monkeypatch):
+    for df in (odd, docs):
+        want = sorted((str(d), round(s, 5)) for d, s in brute_mixture([(r.doc_id, r.text) for r in df.collect()]))
+        assert sorted((str(r.doc_id), round(r.score, 5)) for r in interpolation.score_all(df).collect()) == want
+    # small blocks and shards, texts longer than a block
+    monkeypatch.setattr(interpolation, "BLOCK_BYTES", 20_000)
+    monkeypatch.setattr(interpolation, "SHARD_BYTES", 10_000)
+    monkeypatch.setattr(interpolation, "PORTION", 3_000)
+    assert sorted((str(r.doc_id), round(r.score, 5)) for r in interpolation.score_all(docs).collect()) == want
+
+
+def test_interpolation_scores_depend_on_the_store_alone(docs):
+    store = interpolation.train(docs)
+    whole = {r.doc_id: tuple(r) for r in interpolation.score_all(docs).collect()}
+    for some in (docs.filter("doc_id < 12"), docs.filter("doc_id = 3")):
+        got = interpolation.score(some, store).collect()
+        assert got and all(tuple(r)[:5] == whole[r.doc_id][:5] and r.score == pytest.approx(whole[r.doc_id][6]) and r.base_score == pytest.approx(whole[r.doc_id][5]) for r in got)
 
 
 def test_language(odd, none, docs):

@@ -190,11 +190,23 @@ def test_suffix_automaton():
         assert language.phrases(auto, t, np.array([0]), np.array([len(t)]))[0] == want
 
 
-def test_weights_by_expectation_maximisation():
+def test_packed_numbers():
+    rng = np.random.default_rng(2)
+    for n in (0, 1, 300):
+        keys = np.sort(rng.integers(0, 2**64 - 1, n, dtype=np.uint64))
+        small, none = rng.integers(0, 300, n).astype(np.uint64), np.zeros(n, np.uint64)
+        a, b, c = interpolation.unpack(interpolation.pack(interpolation._steps(keys), small, none), 3)
+        assert (interpolation._keys(a) == keys).all() and (b == small).all() and (c == none).all()
+
+
+def test_weights_by_expectation_maximisation(spark, monkeypatch):
+    monkeypatch.setattr(interpolation, "MOVED", 1e-7)
+    monkeypatch.setattr(interpolation, "ROUNDS", 60)
     rng = np.random.default_rng(6)
-    bigram, word = rng.random(4000), rng.random(4000) * 0.2
-    count = rng.integers(1, 4, 4000)
-    x = interpolation.learn_weights(np.full(4000, 5), bigram, word, 0.001, count)
+    pairs, words, count = rng.integers(0, 17, 4000), rng.integers(0, 200, 4000), rng.integers(1, 4, 4000)
+    bigram, word = pairs / 16, words / 1000
+    payload = interpolation.pack(*(v.astype(np.uint64) for v in (words, np.full(4000, 16), pairs, count)))
+    x = interpolation.learn_weights(spark.createDataFrame([(bytearray(payload),)], "payload binary"), 1000, 999)
 
     def like(v):
         return (count * np.log(v[0] * bigram + v[1] * word + v[2] * 0.001)).sum()

@@ -3,16 +3,21 @@
 Maximum-likelihood estimates of words after words, of words alone and the
 uniform distribution are mixed; the weights depend on the bucket of the
 context's frequency (powers of two) and are learned by expectation-
-maximisation on the counts of a held-out tenth of the training texts, against
+maximisation on the tokens of a held-out tenth of the training texts, against
 the estimates from the rest.  The final estimates use all training texts.
 
-Words that make up more than 2**-20 of the training tokens stand for
-themselves (so there are at most 2**20, and they may be broadcast); the rest
-share one class for contexts and bigrams, and inside it a word has its own
-smoothed estimate from its exact count.  All other counts live in shards by
-hash and never come together: texts are scored in blocks that send each shard
-the bigrams and rare words they hold, with their documents; a shard counts
-them, and what it adds to each document's score goes back to the block.
+All words and word pairs have counts of their own, whatever their frequency and
+the size of the corpus.  The counts live in shards by hash and never come
+together.  Texts are dealt into blocks; a block asks each shard once for every
+distinct word and pair that it holds (sorted, as differences, a few bytes each)
+and gets their counts in the same order, so that no key is hot: a shard reads
+it once a block.  The same request may carry the block's own counts, which is
+how the store is built; the store can be kept and asked again by other texts
+(``train``, ``score``), and a text's score depends on the store alone.
+
+Texts of blocks are kept in a bucketed table in the shared folder, so only
+requests and answers are exchanged.  A block is ``BLOCK_BYTES`` of text (one
+longer text stands alone).
 
 Words are runs without ASCII white space, A-Z in lower case, and every text
 ends with one end token, which also stands before its first word.  Words are
@@ -23,7 +28,8 @@ rows count and are scored each; with no training text scores are uniform.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import uuid
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -31,357 +37,384 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, functions as F
 
-from vagueregion.session import importable, stored
+from vagueregion.session import importable, shared_path, stored
 
 from . import textscan as ts
 from .batches import PORTION, grouped, returning
 
-#: Share of the training tokens above which a word stands for itself.
-FREQUENT_BITS = 20
-#: Bytes of text whose n-grams make one shard, about.
-SHARD_BYTES = 8 << 20
+#: Bytes of text of a block, and of the blocks whose n-grams make one shard, about.
+BLOCK_BYTES, SHARD_BYTES = 8 << 20, 16 << 20
 #: Training fold whose counts are held out for the weights.
 TUNE_FOLD = 9
 BUCKETS = 50
+#: Rounds of expectation-maximisation at most; it ends where no weight moves by more than MOVED.
+ROUNDS, MOVED = 40, 1e-4
 END = np.uint64(0x5D0C7E11A5E0F00D)
-_ID_BITS = np.uint64(FREQUENT_BITS + 1)
-#: Bins of log2 probability for the statistics of the weights: quarter steps; the last is probability 0.
-_STEPS, _ZERO = 4, 200
-_RARE_ADD = 0.5
+
+_ASKED = "order int, shard int, block long, lo int, hi int, payload binary"
+_TEXTS = "block long, pos int, d long, fold int, x string"
 
 
 @dataclass(frozen=True)
-class Words:
-    """Frequent words: sorted hashes and counts (all training texts, and the held-out part); totals of the corpus."""
+class Store:
+    """Stored counts (rows as in requests, block -1), their number of shards, totals of the corpus, and weights by bucket: pair, word, uniform."""
 
-    keys: np.ndarray
-    counts: np.ndarray
-    tuned: np.ndarray
+    counts: DataFrame | None
+    shards: int
     tokens: int
-    tokens_tuned: int
     types: int
-    weights: np.ndarray | None = None  # by bucket: bigram, word, uniform
-
-    @property
-    def rare(self) -> int:
-        return len(self.keys)
-
-    def class_counts(self) -> tuple[np.ndarray, np.ndarray]:
-        """Counts of all classes, the rare one last: all training texts; without the held-out part."""
-        c = np.append(self.counts, self.tokens - int(self.counts.sum()))
-        t = np.append(self.tuned, self.tokens_tuned - int(self.tuned.sum()))
-        return c, c - t
+    weights: np.ndarray
 
 
 def _fold(key: str) -> Column:
     return F.coalesce(F.pmod(F.crc32(F.col(key).cast("string")), F.lit(10)), F.lit(1)).cast("int")
 
 
-def _tokens(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Token hashes of all rows, each with its end token, and row bounds."""
-    starts, ends, rows = ts.words(data, bounds)
-    of = ts.per_row(rows, len(bounds) - 1)
-    return np.insert(ts.span_hashes(data, starts, ends, lower=True), of[1:], END), of + np.arange(len(of))
-
-
-def _count(keys: np.ndarray, *flags: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
-    """Distinct keys, ascending, and the sum of each weight column."""
-    order = np.argsort(keys)
-    keys = keys[order]
-    first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]])) if len(keys) else np.zeros(0, np.int64)
-    return keys[first], [np.add.reduceat(f[order], first) if len(first) else f[:0] for f in flags]
-
-
-def _shard(keys: np.ndarray, shards: int) -> np.ndarray:
-    return ((ts.mix(keys) >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int32)
-
-
-def _frames(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, int, int, np.ndarray, np.ndarray]]:
-    for batch in batches:
-        data, bounds = ts.text_bytes(batch.column(batch.num_columns - 1))
-        for lo, hi in ts.portions(bounds, PORTION):
-            yield (batch, lo, hi, *ts.cut(data, bounds, lo, hi))
-
-
-class _Tally:
-    """Counts of keys in a task, sent on by shard whenever they grow large."""
-
-    def __init__(self, shards: int, limit: int = 1_500_000):
-        self.shards, self.limit, self.parts, self.held = shards, limit, [], 0
-
-    def add(self, keys: np.ndarray, counts: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
-        self.parts.append((keys, *counts))
-        self.held += len(keys)
-        if self.held > self.limit:
-            before = self.held
-            self._merge()
-            if self.held > self.limit // 2 or self.held > before // 2:
-                yield from self.send()
-
-    def _merge(self) -> None:
-        cols = [np.concatenate(c) for c in zip(*self.parts, strict=True)]
-        keys, sums = _count(cols[0], *cols[1:])
-        self.parts, self.held = [(keys, *sums)], len(keys)
-
-    def send(self) -> Iterator[pa.RecordBatch]:
-        if not self.held:
-            return
-        self._merge()
-        keys, a, b = self.parts[0]
-        self.parts, self.held = [], 0
-        to = _shard(keys, self.shards)
-        order = np.argsort(to, kind="stable")
-        cuts = np.searchsorted(to[order], np.arange(self.shards + 1))
-        for s in range(self.shards):
-            at = order[cuts[s] : cuts[s + 1]]
-            if len(at):
-                yield pa.RecordBatch.from_pydict({"shard": pa.array([s], pa.int32()), "keys": [keys[at].tobytes()], "a": [a[at].astype("<u4").tobytes()], "b": [b[at].astype("<u4").tobytes()]})
-
-
-_COUNTS = "shard int, keys binary, a binary, b binary"
-
-
-def _blob(column: pa.ChunkedArray, kind: str) -> np.ndarray:
-    return np.frombuffer(b"".join(column.to_pylist()), kind)
-
-
-def _merged(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    keys, (a, b) = _count(_blob(table.column("keys"), "<u8"), _blob(table.column("a"), "<u4").astype(np.int64), _blob(table.column("b"), "<u4").astype(np.int64))
-    return keys, a, b
-
-
-def _classes(words: Words, tokens: np.ndarray) -> np.ndarray:
-    if not len(words.keys):
-        return np.zeros(len(tokens), np.int64)
-    pos = np.minimum(np.searchsorted(words.keys, tokens), len(words.keys) - 1)
-    return np.where(words.keys[pos] == tokens, pos, words.rare)
-
-
-def _pairs(words: Words, tokens: np.ndarray, own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Class of each token, and its bigram key; the end token stands before each text."""
-    kinds = _classes(words, tokens)
-    end = _classes(words, np.array([END]))[0]
-    before = np.concatenate([[end], kinds[:-1]])
-    before[own[:-1]] = end
-    return kinds, (before.astype(np.uint64) << _ID_BITS) | kinds.astype(np.uint64)
-
-
-def _split(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    return (keys >> _ID_BITS).astype(np.int64), (keys & ((np.uint64(1) << _ID_BITS) - np.uint64(1))).astype(np.int64)
-
-
 def bucket_of(counts: np.ndarray) -> np.ndarray:
     """Context-frequency bucket: 0 for no occurrence, else one more than the whole part of log2."""
     return np.where(counts > 0, np.floor(np.log2(np.maximum(counts, 1))).astype(np.int64) + 1, 0)
 
 
-def _bin(p: np.ndarray) -> np.ndarray:
-    with np.errstate(divide="ignore"):
-        return np.where(p > 0, np.clip(np.round(-np.log2(np.where(p > 0, p, 1)) * _STEPS), 0, _ZERO - 1), _ZERO).astype(np.int64)
+def _tokens(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Token hashes of all rows, each with its end token, and row bounds; scanned a portion at a time."""
+    out, own = [], [np.zeros(1, np.int64)]
+    for lo, hi in ts.portions(bounds, PORTION):
+        d, b = ts.cut(data, bounds, lo, hi)
+        starts, ends, rows = ts.words(d, b)
+        of = ts.per_row(rows, hi - lo)
+        out.append(np.insert(ts.span_hashes(d, starts, ends, lower=True), of[1:], END))
+        own.append(own[-1][-1] + of[1:] + np.arange(1, hi - lo + 1))
+    return np.concatenate(out) if out else np.zeros(0, np.uint64), np.concatenate(own)
+
+
+def _pairs(tokens: np.ndarray, own: np.ndarray) -> np.ndarray:
+    """Key of each token with the one before it; the end token stands before each text."""
+    before = np.empty_like(tokens)
+    before[1:] = tokens[:-1]
+    before[own[:-1]] = END
+    return ts.chain([before, tokens])
+
+
+def _distinct(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys, ascending, and the place of each key among them."""
+    order = np.argsort(keys)
+    ranked = keys[order]
+    fresh = np.ones(len(keys), bool)
+    fresh[1:] = ranked[1:] != ranked[:-1]
+    place = np.empty(len(keys), np.int64)
+    place[order] = np.cumsum(fresh) - 1
+    return ranked[fresh], place
+
+
+def _cuts(keys: np.ndarray, shards: int) -> np.ndarray:
+    """Bounds of each shard's part of ascending keys: shards are ranges of the hash."""
+    return np.searchsorted((keys >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32), np.arange(shards + 1))
+
+
+def pack(*columns: np.ndarray) -> bytes:
+    """Whole numbers of aligned columns in as few bytes each as the largest needs, byte by byte across the rows."""
+    n = len(columns[0])
+    parts = [np.array([n], "<u4").tobytes()]
+    for c in columns:
+        width = (int(c.max(initial=0)).bit_length() + 7) // 8
+        parts.append(bytes([width]))
+        parts.append(np.ascontiguousarray(c.astype("<u8").view(np.uint8).reshape(n, 8)[:, :width].T).tobytes())
+    return b"".join(parts)
+
+
+def unpack(data: bytes, columns: int) -> list[np.ndarray]:
+    n, at, out = int(np.frombuffer(data, "<u4", 1)[0]), 4, []
+    for _ in range(columns):
+        width = data[at]
+        wide = np.zeros((n, 8), np.uint8)
+        if n * width:
+            wide[:, :width] = np.frombuffer(data, np.uint8, n * width, at + 1).reshape(width, n).T
+        out.append(wide.reshape(-1).view("<u8"))
+        at += 1 + n * width
+    return out
 
 
-def learn_weights(bucket: np.ndarray, bigram: np.ndarray, word: np.ndarray, uniform: float, count: np.ndarray, rounds: int = 60) -> np.ndarray:
-    """Expectation-maximisation of the mixture weights of each bucket from held-out counts.
+def _steps(keys: np.ndarray) -> np.ndarray:
+    return np.diff(keys, prepend=np.uint64(0))
 
-    Rows say that ``count`` held-out tokens had these two estimates in a context of this bucket.  A bucket without rows takes the next lower one's weights.
-    """
-    out = np.tile(np.array([0.4, 0.4, 0.2]), (BUCKETS, 1))
-    known = np.zeros(BUCKETS, bool)
-    for k in np.unique(bucket):
-        at = bucket == k
-        p = np.stack([bigram[at], word[at], np.full(int(at.sum()), uniform)], axis=1)
-        n = count[at].astype(float)[:, None]
-        x = np.full(3, 1 / 3)
-        for _ in range(rounds):
-            share = x * p
-            share /= share.sum(axis=1, keepdims=True)
-            x = (share * n).sum(axis=0) / n.sum()
-        x = np.maximum(x, 1e-6)
-        out[k], known[k] = x / x.sum(), True
-    for k in range(1, BUCKETS):
-        if not known[k] and known[:k].any():
-            out[k] = out[k - 1]
-    return out
+
+def _keys(steps: np.ndarray) -> np.ndarray:
+    return np.cumsum(steps, dtype=np.uint64)
 
 
-def train(docs: DataFrame, key: str = "doc_id", text: str = "text", shards: int | None = None) -> tuple[Words, int]:
-    """Frequent words, totals and mixture weights from the training texts; also the number of shards."""
+def blocks(docs: DataFrame, key: str, text: str) -> tuple[DataFrame, int]:
+    """Texts by block (block, pos, d, fold, x), stored in buckets by block, and a number of shards; odd blocks hold the tuning fold."""
     spark = docs.sparkSession
     importable(spark)
-    source = docs.select(_fold(key).alias("fold"), F.col(text).cast("string").alias("x"))
-    if shards is None:
-        size = docs.agg(F.sum(F.octet_length(F.col(text).cast("string"))).alias("n")).first().n or 0
-        shards = max(8, -(-size // SHARD_BYTES))
-    n_shards = shards
-
-    def words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tally = _Tally(n_shards)
-        for batch, lo, hi, data, bounds in _frames(batches):
-            fold = np.asarray(batch.column(0))[lo:hi]
+    source = docs.select(F.col(key).cast("long").alias("d"), _fold(key).alias("fold"), F.col(text).cast("string").alias("x"))
+    size = source.agg(F.sum(F.octet_length("x")).alias("n")).first().n or 0
+
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        following = TaskContext.get().partitionId() << 32
+        number, held, rows = [0, 0], [BLOCK_BYTES, BLOCK_BYTES], [0, 0]
+        for batch in batches:
+            _, bounds = ts.text_bytes(batch.column(2))
+            block, pos = np.empty(batch.num_rows, np.int64), np.empty(batch.num_rows, np.int32)
+            for k, (tune, n) in enumerate(zip((np.asarray(batch.column(1)) == TUNE_FOLD).tolist(), np.diff(bounds).tolist(), strict=True)):
+                if held[tune] + n + 1 > BLOCK_BYTES:
+                    number[tune], held[tune], rows[tune] = following * 2 + tune, 0, 0
+                    following += 1
+                block[k], pos[k] = number[tune], rows[tune]
+                held[tune] += n + 1
+                rows[tune] += 1
+            yield pa.RecordBatch.from_pydict({"block": block, "pos": pos, "d": batch.column(0), "fold": batch.column(1), "x": batch.column(2)})
+
+    buckets = min(max(-(-size // BLOCK_BYTES), int(spark.conf.get("spark.sql.shuffle.partitions"))), 100_000)
+    name, path = f"vr_blocks_{uuid.uuid4().hex}", shared_path(spark, "lm-blocks")
+    source.mapInArrow(returning(deal), _TEXTS).write.option("path", path).option("compression", "zstd").format("parquet").bucketBy(buckets, "block").saveAsTable(name)
+    return spark.table(name), max(8, -(-size // SHARD_BYTES))
+
+
+def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, int, int, np.ndarray, np.ndarray, np.ndarray]]:
+    """Consecutive rows of a block: block, first and last position, fold, and text bytes with bounds."""
+    held: list[pa.RecordBatch] = []
+
+    def flush() -> tuple[int, int, int, np.ndarray, np.ndarray, np.ndarray]:
+        t = pa.Table.from_batches(held)
+        pos = np.asarray(t.column("pos").combine_chunks())
+        data, bounds = _bytes(t.column("x"))
+        return t.column("block")[0].as_py(), int(pos[0]), int(pos[-1]), np.asarray(t.column("fold").combine_chunks()), data, bounds
+
+    last = None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        block, pos = np.asarray(batch.column("block")), np.asarray(batch.column("pos"))
+        edge = np.flatnonzero((block[1:] != block[:-1]) | (pos[1:] != pos[:-1] + 1)) + 1
+        for lo, hi in zip([0, *edge.tolist()], [*edge.tolist(), len(block)], strict=True):
+            here = (int(block[lo]), int(pos[lo]))
+            if held and here != last:
+                yield flush()
+                held = []
+            held.append(batch.slice(lo, hi - lo))
+            last = (int(block[hi - 1]), int(pos[hi - 1]) + 1)
+    if held:
+        yield flush()
+
+
+def _bytes(column: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
+    """Text bytes and bounds of a chunked column, from 0."""
+    parts = [ts.text_bytes(c) for c in column.chunks]
+    data = np.concatenate([np.zeros(0, np.uint8), *(d[b[0] : b[-1]] for d, b in parts)])
+    sizes = np.concatenate([np.zeros(0, np.int64), *(np.diff(b) for _, b in parts)])
+    return data, np.concatenate([[0], np.cumsum(sizes)])
+
+
+def requests(texts: DataFrame, shards: int, counting: bool) -> DataFrame:
+    """What each block asks each shard: its distinct words (order 1) and pairs (order 2), with their counts in training texts and in the tuning fold if ``counting``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for block, lo, hi, fold, data, bounds in _runs(batches):
             tokens, own = _tokens(data, bounds)
             of = np.repeat(fold, np.diff(own))
-            tokens, of = tokens[of != 0], of[of != 0]
-            yield from tally.add(*_count(tokens, np.ones(len(tokens), np.int64), (of == TUNE_FOLD).astype(np.int64)))
-        yield from tally.send()
+            for order, keys in ((1, tokens), (2, _pairs(tokens, own))):
+                distinct, place = _distinct(keys)
+                trained = np.bincount(place, of != 0, len(distinct)).astype(np.uint64) if counting else np.zeros(len(distinct), np.uint64)
+                tuned = np.bincount(place, of == TUNE_FOLD, len(distinct)).astype(np.uint64) if counting else trained
+                cuts = _cuts(distinct, shards)
+                some = np.flatnonzero(np.diff(cuts))
+                payload = [pack(_steps(distinct[a:b]), trained[a:b], tuned[a:b]) for a, b in zip(cuts[some].tolist(), cuts[some + 1].tolist(), strict=True)]
+                m = len(some)
+                yield pa.RecordBatch.from_pydict({"order": pa.array(np.full(m, order, np.int32)), "shard": pa.array(some.astype(np.int32)), "block": np.full(m, block), "lo": np.full(m, lo, np.int32), "hi": np.full(m, hi, np.int32), "payload": pa.array(payload, pa.binary())})
 
-    def whole(table: pa.Table) -> Iterator[pa.RecordBatch]:
-        keys, a, b = _merged(table)
-        yield pa.RecordBatch.from_pydict({"n": [len(keys)], "sa": [int(a.sum())], "sb": [int(b.sum())], "keys": [keys.tobytes()], "a": [a.astype("<u8").tobytes()], "b": [b.astype("<u8").tobytes()]})
+    return texts.mapInArrow(returning(run), _ASKED)
 
-    counted = stored(grouped(source.mapInArrow(returning(words), _COUNTS), ["shard"], whole, "n long, sa long, sb long, keys binary, a binary, b binary"), "word-counts")
-    total = counted.agg(F.sum("n").alias("n"), F.sum("sa").alias("a"), F.sum("sb").alias("b")).first()
-    tokens, tuned, types = total.a or 0, total.b or 0, total.n or 0
-    least = (tokens >> FREQUENT_BITS) + 1
 
-    def frequent(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for k in range(batch.num_rows):
-                c = np.frombuffer(batch.column(1)[k].as_py(), "<u8")
-                at = np.flatnonzero(c >= least)
-                yield pa.RecordBatch.from_pydict({"keys": [np.frombuffer(batch.column(0)[k].as_py(), "<u8")[at].tobytes()], "a": [c[at].tobytes()], "b": [np.frombuffer(batch.column(2)[k].as_py(), "<u8")[at].tobytes()]})
+def answers(asked: DataFrame, shards_of: Callable[[int], bool], keep: bool) -> DataFrame:
+    """Each shard's answer to each request of the blocks that ``shards_of`` takes: counts of its keys, in order (kind 0, tuning blocks 1); with ``keep`` also the shard's counts (kind 2).
 
-    kept = counted.select("keys", "a", "b").mapInArrow(returning(frequent), "keys binary, a binary, b binary").toArrow()  # 2**20 words at most
-    keys, a, b = (_blob(kept.column(c), "<u8") for c in ("keys", "a", "b"))
-    order = np.argsort(keys)
-    model = Words(keys[order], a[order].astype(np.int64), b[order].astype(np.int64), tokens, tuned, types)
-    shared = spark.sparkContext.broadcast(model)
-
-    def bigrams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tally = _Tally(n_shards)
-        for batch, lo, hi, data, bounds in _frames(batches):
-            fold = np.asarray(batch.column(0))[lo:hi]
-            tokens_, own = _tokens(data, bounds)
-            of = np.repeat(fold, np.diff(own))
-            _, pairs = _pairs(shared.value, tokens_, own)
-            pairs, of = pairs[of != 0], of[of != 0]
-            yield from tally.add(*_count(pairs, np.ones(len(pairs), np.int64), (of == TUNE_FOLD).astype(np.int64)))
-        yield from tally.send()
-
-    def statistics(table: pa.Table) -> Iterator[pa.RecordBatch]:
-        pairs, n, held = _merged(table)
-        _, base = shared.value.class_counts()
-        at = held > 0
-        v, w = _split(pairs[at])
-        context = base[v]
-        word = base[w] / max(1, int(base.sum()))
-        pair = np.where(context > 0, (n - held)[at] / np.maximum(context, 1), word)
-        code = (bucket_of(context) * (_ZERO + 1) + _bin(pair)) * (_ZERO + 1) + _bin(word)
-        code, (weight,) = _count(code, held[at])
-        yield pa.RecordBatch.from_pydict({"code": code, "n": weight})
-
-    seen = grouped(source.mapInArrow(returning(bigrams), _COUNTS), ["shard"], statistics, "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).toArrow()  # BUCKETS x bins x bins at most
-    code, n = np.asarray(seen.column(0).combine_chunks()), np.asarray(seen.column(1).combine_chunks())
-    rest, word = np.divmod(code, _ZERO + 1)
-    bucket, pair = np.divmod(rest, _ZERO + 1)
-    value = lambda x: np.where(x == _ZERO, 0.0, 2.0 ** (-x / _STEPS))
-    weights = learn_weights(bucket, value(pair), value(word), 1 / (model.rare + 1), n)
-    return Words(model.keys, model.counts, model.tuned, tokens, tuned, types, weights), n_shards
-
-
-def score(docs: DataFrame, model: Words, shards: int, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Per row: key, held_out, n_tokens, n_known, train_tokens, base_score, score."""
-    spark = docs.sparkSession
-    importable(spark)
-    shared = spark.sparkContext.broadcast(model)
-    source = docs.select(F.col(key).cast("long").alias("d"), _fold(key).alias("fold"), F.col(text).cast("string").alias("x"))
-    unit = float(np.log10(model.tokens + 0.1 * (model.types + 1)))
+    A last row a shard (kind 3) has its number of known keys and the sums of both counts.
+    """
 
-    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """For each block of texts: for each shard its bigrams (kind 0) and rare words (kind 1) with their documents, and a head (kind 2)."""
-        words, block = shared.value, TaskContext.get().partitionId() << 32
-        for batch, lo, hi, data, bounds in _frames(batches):
-            fold = np.asarray(batch.column(1))[lo:hi]
-            tokens, own = _tokens(data, bounds)
-            kinds, pairs = _pairs(words, tokens, own)
-            doc = np.repeat(np.arange(hi - lo, dtype=np.uint32), np.diff(own))
-            mark = doc * np.uint32(2) + (fold[doc] != 0).astype(np.uint32)
-            common = kinds < words.rare
-            counts = np.append(words.counts, 0)[kinds]
-            base = np.bincount(doc[common], np.log10(counts[common] + 0.1) - unit, hi - lo)
-            known = np.bincount(doc[common], minlength=hi - lo)
-            head = np.stack([base, np.zeros(hi - lo), known, np.diff(own)], axis=1)
-            yield _message(block % shards, 2, block, np.zeros(0, np.uint64), np.zeros(0, "<u4"), np.zeros(0, "<u4"), batch.column(0).slice(lo, hi - lo), fold, head)
-            for kind, (keys, marks) in enumerate(((pairs, mark), (tokens[~common], mark[~common]))):
-                if not len(keys):
-                    continue
-                order = np.argsort(keys, kind="stable")
-                keys, marks = keys[order], marks[order]
-                first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
-                size, distinct = np.diff(np.append(first, len(keys))), keys[first]
-                to = _shard(distinct, shards)
-                by = np.argsort(to, kind="stable")
-                cuts = np.searchsorted(to[by], np.arange(shards + 1))
-                for s in range(shards):
-                    at = by[cuts[s] : cuts[s + 1]]
-                    if len(at):
-                        yield _message(s, kind, block, distinct[at], size[at], marks[ts.stretch(first[at], size[at])], None, fold, None)
-            block += 1
-
-    def add(table: pa.Table) -> Iterator[pa.RecordBatch]:
-        """What a shard's n-grams add to each document of each block: base score, score, known tokens."""
-        words, kind = shared.value, table.column("kind")[0].as_py()
-        if kind == 2:
-            nothing = pa.nulls(len(table), pa.binary())
-            yield from pa.table({"block": table.column("block"), "docs": nothing, "sums": nothing, "d": table.column("d"), "fold": table.column("fold"), "head": table.column("head")}).combine_chunks().to_batches()
-            return
-        blocks = np.asarray(table.column("block"))
-        sizes = [len(x) // 8 for x in table.column("keys").to_pylist()]
-        keys, n = _blob(table.column("keys"), "<u8"), _blob(table.column("sizes"), "<u4").astype(np.int64)
-        marks = _blob(table.column("marks"), "<u4")
-        begin = np.concatenate([[0], np.cumsum(n)])
-        trained = np.diff(np.concatenate([[0], np.cumsum(marks & 1)])[begin])
-        distinct, back = np.unique(keys, return_inverse=True)
-        count = np.bincount(back, trained, len(distinct))
-        if kind == 0:
-            v, w = _split(distinct)
-            c, _ = words.class_counts()
-            own = c[w] / max(1, words.tokens)
-            pair = np.where(c[v] > 0, count / np.maximum(c[v], 1), own)
-            x = words.weights[np.minimum(bucket_of(c[v]), BUCKETS - 1)]
-            gain = np.log10(x[:, 0] * pair + x[:, 1] * own + x[:, 2] / (words.rare + 1))
-            values = np.stack([np.zeros(len(distinct)), gain, np.zeros(len(distinct))], axis=1)
-        else:
-            rare_tokens, rare_types = words.tokens - int(words.counts.sum()), words.types - words.rare
-            inside = np.log10((count + _RARE_ADD) / (rare_tokens + _RARE_ADD * (rare_types + 1)))
-            values = np.stack([np.log10(count + 0.1) - unit, inside, count > 0], axis=1)
-        per_key = values[back]
+    def handle(table: pa.Table) -> Iterator[pa.RecordBatch]:
+        order, shard = table.column("order")[0].as_py(), table.column("shard")[0].as_py()
+        sent = [unpack(p, 3) for p in table.column("payload").to_pylist()]
+        sizes = [len(s[0]) for s in sent]
+        keys, place = _distinct(np.concatenate([_keys(s[0]) for s in sent]))
+        trained = np.bincount(place, np.concatenate([s[1] for s in sent]).astype(float), len(keys)).astype(np.uint64)
+        tuned = np.bincount(place, np.concatenate([s[2] for s in sent]).astype(float), len(keys)).astype(np.uint64)
+        del sent
         cuts = np.concatenate([[0], np.cumsum(sizes)])
-        for k, block in enumerate(blocks.tolist()):
-            lo, hi = cuts[k], cuts[k + 1]
-            doc = (marks[begin[lo] : begin[hi]] >> 1).astype(np.int64)
-            seen, where = np.unique(doc, return_inverse=True)
-            each = np.repeat(per_key[lo:hi], n[lo:hi], axis=0)
-            sums = np.stack([np.bincount(where, each[:, j], len(seen)) for j in range(3)], axis=1)
-            yield pa.RecordBatch.from_pydict({"block": [block], "docs": [seen.astype("<u4").tobytes()], "sums": [sums.astype("<f8").tobytes()], "d": pa.array([None], pa.list_(pa.int64())), "fold": pa.array([None], pa.binary()), "head": pa.array([None], pa.binary())})
-
-    def finish(table: pa.Table) -> Iterator[pa.RecordBatch]:
-        heads = table.column("head").to_pylist()
-        h = next(k for k, x in enumerate(heads) if x is not None)
-        total = np.frombuffer(heads[h], "<f8").reshape(-1, 4).copy()
-        fold = np.frombuffer(table.column("fold")[h].as_py(), "<i4")
-        for docs_, sums in zip(table.column("docs").to_pylist(), table.column("sums").to_pylist(), strict=True):
-            if docs_:
-                total[np.frombuffer(docs_, "<u4"), :3] += np.frombuffer(sums, "<f8").reshape(-1, 3)
-        yield pa.RecordBatch.from_pydict(
-            {"d": table.column("d")[h].values, "held_out": fold == 0, "n_tokens": total[:, 3].astype(np.int64), "n_known": np.rint(total[:, 2]).astype(np.int64), "train_tokens": np.full(len(total), shared.value.tokens), "base_score": total[:, 0], "score": total[:, 1]}
-        )
-
-    sent = source.mapInArrow(returning(send), "shard int, kind int, block long, keys binary, sizes binary, marks binary, d array<long>, fold binary, head binary")
-    # heads take the same way as what the shards add, so that both come from one evaluation: blocks are numbered by task
-    back = grouped(sent, ["shard", "kind"], add, "block long, docs binary, sums binary, d array<long>, fold binary, head binary")
-    out = grouped(back, ["block"], finish, "d long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
-    return out.withColumnRenamed("d", key)
-
-
-def _message(shard: int, kind: int, block: int, keys: np.ndarray, sizes: np.ndarray, marks: np.ndarray, docs: pa.Array | None, fold: np.ndarray, head: np.ndarray | None) -> pa.RecordBatch:
-    listed = None if docs is None else docs.to_pylist()
-    return pa.RecordBatch.from_pydict(
-        {"shard": pa.array([shard], pa.int32()), "kind": pa.array([kind], pa.int32()), "block": pa.array([block], pa.int64()), "keys": [keys.astype("<u8").tobytes()], "sizes": [sizes.astype("<u4").tobytes()], "marks": [marks.astype("<u4").tobytes()],
-         "d": pa.array([listed], pa.list_(pa.int64())), "fold": pa.array([None if head is None else fold.astype("<i4").tobytes()], pa.binary()), "head": pa.array([None if head is None else head.astype("<f8").tobytes()], pa.binary())}
-    )
+
+        def row(kind: int, block: int, lo: int, hi: int, payload: bytes) -> pa.RecordBatch:
+            return pa.RecordBatch.from_pydict({"kind": pa.array([kind], pa.int32()), "order": pa.array([order], pa.int32()), "shard": pa.array([shard], pa.int32()), "block": pa.array([block], pa.int64()), "lo": pa.array([lo], pa.int32()), "hi": pa.array([hi], pa.int32()), "payload": pa.array([payload], pa.binary())})
+
+        for k, (block, lo, hi) in enumerate(zip(*(table.column(c).to_pylist() for c in ("block", "lo", "hi")), strict=True)):
+            if block >= 0 and shards_of(block):
+                at = place[cuts[k] : cuts[k + 1]]
+                tune = block % 2
+                yield row(tune, block, lo, hi, pack(trained[at], tuned[at]) if tune else pack(trained[at]))
+        known = np.flatnonzero(trained)
+        if keep:
+            yield row(2, -1, 0, 0, pack(_steps(keys[known]), trained[known], tuned[known]))
+        yield row(3, -1, 0, 0, pack(np.array([len(known), trained.sum(), tuned.sum()], np.uint64)))
+
+    return grouped(asked, ["order", "shard"], handle, f"kind int, {_ASKED}")
+
+
+def _resolved(texts: pa.Table, replies: pa.Table, tune: bool) -> Iterator[tuple[pa.Table, np.ndarray, np.ndarray, dict[str, np.ndarray]]]:
+    """For each run of a block: its rows, token bounds, fold by token, and counts of each token's word, context and pair (and the tuning fold's share)."""
+    texts = texts.sort_by("pos")
+    pos = np.asarray(texts.column("pos").combine_chunks())
+    got = replies.sort_by([("lo", "ascending"), ("order", "ascending"), ("shard", "ascending")])
+    los, orders, his = (np.asarray(got.column(c).combine_chunks()) for c in ("lo", "order", "hi"))
+    payloads = got.column("payload").to_pylist()
+    for lo in np.unique(los).tolist():
+        hi = int(his[los == lo][0])
+        rows = texts.slice(*(lambda a, b: (a, b - a))(*np.searchsorted(pos, [lo, hi + 1]).tolist()))
+        tokens, own = _tokens(*_bytes(rows.column("x")))
+        counts = {}
+        for order, name in ((1, "word"), (2, "pair")):
+            of = [unpack(payloads[k], 1 + tune) for k in np.flatnonzero((los == lo) & (orders == order)).tolist()]
+            counts[name] = [np.concatenate([o[j] for o in of]).astype(np.int64) for j in range(1 + tune)]
+        words, place = _distinct(tokens)
+        pairs, pair_at = _distinct(_pairs(tokens, own))
+        if len(words) != len(counts["word"][0]) or len(pairs) != len(counts["pair"][0]):
+            raise RuntimeError("a block got answers to other questions than its own")
+        end = int(np.searchsorted(words, END))
+        before = np.concatenate([[end], place[:-1]])
+        before[own[:-1]] = end
+        out = {}
+        for j, suffix in enumerate(("", "_tuned")[: 1 + tune]):
+            out |= {f"word{suffix}": counts["word"][j][place], f"context{suffix}": counts["word"][j][before], f"pair{suffix}": counts["pair"][j][pair_at]}
+        fold = np.repeat(np.asarray(rows.column("fold").combine_chunks()), np.diff(own))
+        yield rows, own, fold, out
+
+
+def estimates(word: np.ndarray, context: np.ndarray, pair: np.ndarray, tokens: int) -> tuple[np.ndarray, np.ndarray]:
+    """Maximum-likelihood estimates of each token after the one before it and alone; without a context both are the latter."""
+    alone = word / max(1, tokens)
+    return np.where(context > 0, pair / np.maximum(context, 1), alone), alone
+
+
+def learn_weights(rows: DataFrame, tokens: int, types: int) -> np.ndarray:
+    """Expectation-maximisation of the mixture weights of each bucket from held-out tokens (word, context, pair, n: counts without them, and how often).
+
+    Every round passes over all rows and adds up posteriors by bucket; a bucket without rows takes the next lower one's weights.
+    """
+    spark = rows.sparkSession
+    uniform = 1.0 / (types + 1)
+    weights = np.full((BUCKETS, 3), 1 / 3)
+    known = np.zeros(BUCKETS, bool)
+
+    def expect(current: np.ndarray) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            total = np.zeros((BUCKETS, 4))
+            for batch in batches:
+                for payload in batch.column(0).to_pylist():
+                    word, context, pair, n = (c.astype(np.int64) for c in unpack(payload, 4))
+                    after, alone = estimates(word, context, pair, tokens)
+                    b = np.minimum(bucket_of(context), BUCKETS - 1)
+                    share = current[b] * np.stack([after, alone, np.full(len(b), uniform)], axis=1)
+                    share *= (n / share.sum(axis=1))[:, None]
+                    for j in range(3):
+                        total[:, j] += np.bincount(b, share[:, j], BUCKETS)
+                    total[:, 3] += np.bincount(b, n, BUCKETS)
+            at = np.flatnonzero(total[:, 3])
+            yield pa.RecordBatch.from_pydict({"bucket": pa.array(at.astype(np.int32)), **{f"s{j}": total[at, j] for j in range(3)}})
+
+        return returning(run)
+
+    for _ in range(ROUNDS):
+        sums = rows.select("payload").mapInArrow(expect(weights), "bucket int, s0 double, s1 double, s2 double").groupBy("bucket").agg(*[F.sum(f"s{j}").alias(f"s{j}") for j in range(3)]).collect()  # BUCKETS rows at most
+        new = weights.copy()
+        for r in sums:
+            x = np.array([r.s0, r.s1, r.s2])
+            new[r.bucket], known[r.bucket] = np.maximum(x / x.sum(), 1e-6), True
+        new /= new.sum(axis=1, keepdims=True)
+        moved = float(np.abs(new - weights).max())
+        weights = new
+        if moved < MOVED:
+            break
+    for k in range(1, BUCKETS):
+        if not known[k] and known[:k].any():
+            weights[k] = weights[k - 1]
+    return weights
+
+
+def _tuning_rows(texts: DataFrame, replies: DataFrame) -> DataFrame:
+    """Held-out tokens by their counts in the other training texts: payload of word, context, pair, n."""
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        out = []
+        if len(left) and len(right):
+            for _, _, fold, c in _resolved(left, right, True):
+                at = fold == TUNE_FOLD
+                columns = np.stack([(c[k] - c[f"{k}_tuned"])[at] for k in ("word", "context", "pair")])
+                distinct, n = np.unique(columns, axis=1, return_counts=True)
+                out.append(pack(*distinct.astype(np.uint64), n.astype(np.uint64)))
+        return pa.table({"payload": pa.array(out, pa.binary())})
+
+    own = texts.filter("block % 2 = 1")
+    return own.groupBy("block").cogroup(replies.groupBy("block")).applyInArrow(run, "payload binary")
+
+
+def _scores(texts: DataFrame, replies: DataFrame, store: Store, key: str) -> DataFrame:
+    """Every text's scores from the counts that its block got."""
+    tokens, types, weights = store.tokens, store.types, store.weights
+    unit = float(np.log10(tokens + 0.1 * (types + 1)))
+    fields = ("d", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        out: list[pa.Table] = []
+        for rows, own, _, c in _resolved(left, right, bool(left.column("block")[0].as_py() % 2)) if len(left) else ():
+            after, alone = estimates(c["word"], c["context"], c["pair"], tokens)
+            x = weights[np.minimum(bucket_of(c["context"]), BUCKETS - 1)]
+            gain = np.log10(x[:, 0] * after + x[:, 1] * alone + x[:, 2] / (types + 1))
+            base = np.log10(c["word"] + 0.1) - unit
+            n = len(rows)
+            row = np.repeat(np.arange(n), np.diff(own))
+            fold = np.asarray(rows.column("fold").combine_chunks())
+            made = (rows.column("d"), fold == 0, np.diff(own), np.bincount(row, c["word"] > 0, n).astype(np.int64), np.full(n, tokens, np.int64), np.bincount(row, base, n), np.bincount(row, gain, n))
+            out.append(pa.table(dict(zip(fields, made, strict=True))))
+        if out:
+            return pa.concat_tables(out)
+        return pa.table(dict(zip(fields, (pa.array([], t) for t in (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64())), strict=True)))
+
+    schema = "d long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
+    return texts.groupBy("block").cogroup(replies.groupBy("block")).applyInArrow(run, schema).withColumnRenamed("d", key)
+
+
+def _answered(asked: DataFrame, wanted: Callable[[int], bool], keep: bool) -> DataFrame:
+    """Answers, written by kind and read back."""
+    spark = asked.sparkSession
+    made = answers(asked, wanted, keep)
+    path = shared_path(spark, "lm-answers")
+    made.write.option("compression", "zstd").partitionBy("kind").parquet(path)
+    return spark.read.schema(made.schema).parquet(path)
+
+
+def _fit(texts: DataFrame, got: DataFrame, shards: int, keep: bool) -> Store:
+    """Totals and weights from the answers to the texts that carry counts."""
+    sums = np.array([unpack(r.payload, 1)[0].tolist() for r in got.filter("kind = 3 and order = 1").select("payload").toLocalIterator()], np.int64).reshape(-1, 3).sum(axis=0)
+    types, tokens, tuned = (int(v) for v in sums)
+    rows = stored(_tuning_rows(texts, got.filter("kind = 1")), "lm-tuning")
+    weights = learn_weights(rows, tokens - tuned, types)
+    return Store(got.filter("kind = 2").drop("kind") if keep else None, shards, tokens, types, weights)
+
+
+def train(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Store:
+    """Counts of the training texts, stored in shards, and the mixture weights."""
+    texts, shards = blocks(docs, key, text)
+    got = _answered(requests(texts, shards, True), lambda block: block % 2 == 1, True)
+    return _fit(texts, got, shards, True)
+
+
+def score(docs: DataFrame, store: Store, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """Per row: key, held_out, n_tokens, n_known, train_tokens, base_score, score, by the stored counts alone."""
+    texts, _ = blocks(docs, key, text)
+    asked = requests(texts, store.shards, False).unionByName(store.counts)
+    got = _answered(asked, lambda block: True, False)
+    return _scores(texts, got.filter("kind < 2"), store, key)
 
 
 def score_all(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Train on the training folds of ``docs`` and score every row."""
-    model, shards = train(docs, key, text)
-    return score(docs, model, shards, key, text)
+    """Train on the training folds of ``docs`` and score every row: blocks send their counts and ask for the totals at once."""
+    texts, shards = blocks(docs, key, text)
+    got = _answered(requests(texts, shards, True), lambda block: True, False)
+    return _scores(texts, got.filter("kind < 2"), _fit(texts, got, shards, False), key)
