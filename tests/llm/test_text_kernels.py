@@ -174,20 +174,41 @@ def test_units_of_text_that_is_not_utf8():
     assert own.tolist() == [0, 3, 5, 7] and got[0] == 97 and got[4] == 99
 
 
-def test_suffix_automaton():
+@pytest.mark.parametrize("dense", [160, 0])
+def test_cross_parsing(monkeypatch, dense):
+    monkeypatch.setattr(language, "DENSE", dense)
     rng = np.random.default_rng(4)
     sample = [rng.integers(0, 3, 60), rng.integers(0, 3, 40)]
-    auto = language.Automaton(language.suffix_automaton(language._joined(sample), 4), 4, 1.0)
+    auto = language.automaton(language._joined(sample), 4, 1.0)
+    assert (auto.keys is None) == (dense > 0)
     strings = ["".join(map(str, s)) for s in sample]
-    for _ in range(60):
-        t = rng.integers(0, 4, int(rng.integers(1, 50)))
-        text, k, want = "".join(map(str, t)), 0, 0
+    texts_, want = [rng.integers(0, 4, int(rng.integers(0, 90))) for _ in range(60)] + [np.array(sample[0]), np.zeros(50, np.int64)], []
+    for t in texts_:
+        text, k, count = "".join(map(str, t)), 0, 0
         while k < len(text):
             m = 0
             while k + m < len(text) and any(text[k : k + m + 1] in s for s in strings):
                 m += 1
-            want, k = want + 1, k + max(m, 1)
-        assert language.phrases(auto, t, np.array([0]), np.array([len(t)]))[0] == want
+            count, k = count + 1, k + max(m, 1)
+        want.append(count)
+    size = np.array([len(t) for t in texts_])
+    begin = np.concatenate([[0], np.cumsum(size)[:-1]])
+    for block in (512, 7, 2, 1):
+        assert language.phrases(auto, np.concatenate(texts_), begin, size, block).tolist() == want
+
+
+def test_language_of_a_large_script():
+    rng = np.random.default_rng(8)
+    words = [["".join(chr(c) for c in rng.integers(0x4E00, 0x6000, 2)) for _ in range(300)] for _ in range(2)]
+    text = lambda k: " ".join(words[k][i] for i in rng.integers(0, 300, 60))
+    automata = []
+    for k in range(2):
+        points = np.frombuffer(" ".join(text(k) for _ in range(40)).encode("utf-32-le"), "<u4")
+        letters = np.unique(points)
+        automata.append(language.automaton(np.searchsorted(letters, points), len(letters) + 1, float(np.log2(len(points))), letters))
+    model = language.LanguageModel(["a", "b"], automata)
+    best, _ = language.classify(model, *column([text(k % 2) for k in range(40)]))
+    assert best.tolist() == [k % 2 for k in range(40)]
 
 
 def test_packed_numbers():
