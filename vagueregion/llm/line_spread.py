@@ -20,6 +20,9 @@ from pyspark.sql import Column, DataFrame, functions as F
 RSD = 0.2
 #: Estimates from threshold / NEAR to threshold * NEAR are counted exactly.
 NEAR = 2.0
+#: Parts that the occurrences of one line are dealt into when they meet the boilerplate lines, each of which has ``threshold``
+#: occurrences or more, so their copies stay fewer than these.  Parts that are large nevertheless are split by adaptive execution.
+SALT = 8
 _BLANKS = " \t\r"
 
 
@@ -39,15 +42,18 @@ def spread_lines(docs: DataFrame, threshold: int = 10, key: str = "doc_id", text
     seen = _occurrences(docs, key, text, site)
     sketched = seen.groupBy("h").agg(F.approx_count_distinct("site", RSD).alias("about"), F.min(F.struct("d", "t", "pos")).alias("first")).filter(F.col("about") >= threshold / NEAR)
     near = sketched.filter(F.col("about") < threshold * NEAR)
-    exact = seen.join(near.select("h"), "h", "left_semi").filter("site is not null").select("h", "site").distinct().groupBy("h").count()
+    # (line, site) pairs are made distinct before they meet the lines, so a hot line is at most as often there as it has sites
+    exact = seen.filter("site is not null").select("h", "site").distinct().join(near.select("h"), "h", "left_semi").groupBy("h").count()
     sure = sketched.filter(F.col("about") >= threshold * NEAR).select("h", "first")
     return sure.unionByName(near.join(exact.filter(F.col("count") >= threshold), "h", "left_semi").select("h", "first"))
 
 
 def remove_spread_lines(docs: DataFrame, threshold: int = 10, key: str = "doc_id", text: str = "text", site: str = "source") -> DataFrame:
     """All columns of ``docs`` with the text cleaned, and __n_lines, __n_removed."""
-    spread = spread_lines(docs, threshold, key, text, site)
-    hits = _occurrences(docs, key, text, site).join(spread, "h").filter(~F.struct("d", "t", "pos").eqNullSafe(F.col("first")))
+    # a boilerplate line may be on a third of all lines: each of its occurrences meets one of SALT copies of it
+    spread = spread_lines(docs, threshold, key, text, site).withColumn("s", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
+    salted = _occurrences(docs, key, text, site).withColumn("s", F.pmod(F.xxhash64("d", "t", "pos"), F.lit(SALT)).cast("int"))
+    hits = salted.join(spread, ["h", "s"]).filter(~F.struct("d", "t", "pos").eqNullSafe(F.col("first")))
     gone = hits.groupBy("d", "t").agg(F.collect_set("pos").alias("__gone"))
     found = docs.withColumn("__t", F.xxhash64(F.col(text))).alias("a").join(gone.alias("b"), F.col(f"a.{key}").eqNullSafe(F.col("b.d")) & (F.col("__t") == F.col("b.t")), "left")
     lines = _lines(F.col(f"a.{text}"))
