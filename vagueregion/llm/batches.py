@@ -71,8 +71,8 @@ def binaries(flat: np.ndarray, bounds: np.ndarray) -> pa.Array:
     return pa.Array.from_buffers(pa.binary(), len(bounds) - 1, [None, pa.py_buffer((bounds * flat.itemsize).astype(np.int32).tobytes()), pa.py_buffer(flat)])
 
 
-def grouped(rows: DataFrame, keys: list[str], handle: Callable[[pa.Table], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
-    """``handle`` on each group's rows, streamed in key order: one group in memory at a time."""
+def grouped(rows: DataFrame, keys: list[str], handle: Callable[[pa.Table], Iterator[pa.RecordBatch]], schema: str, parts: int | None = None) -> DataFrame:
+    """``handle`` on each group's rows, streamed in key order: one group in memory at a time; dealt over ``parts`` tasks if given."""
     importable(rows.sparkSession)
     width = len(keys)
 
@@ -97,4 +97,4 @@ def grouped(rows: DataFrame, keys: list[str], handle: Callable[[pa.Table], Itera
         if held:
             yield from handle(pa.Table.from_batches(held))
 
-    return rows.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(returning(run), schema)
+    return (rows.repartition(parts, *keys) if parts else rows.repartition(*keys)).sortWithinPartitions(*keys).mapInArrow(returning(run), schema)

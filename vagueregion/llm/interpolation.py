@@ -225,8 +225,8 @@ def requests(texts: DataFrame, shards: int, counting: bool) -> DataFrame:
     return texts.mapInArrow(returning(run), _ASKED)
 
 
-def answers(asked: DataFrame, shards_of: Callable[[int], bool], keep: bool) -> DataFrame:
-    """Each shard's answer to each request of the blocks that ``shards_of`` takes: counts of its keys, in order (kind 0, tuning blocks 1); with ``keep`` also the shard's counts (kind 2).
+def answers(asked: DataFrame, shards: int, wanted: Callable[[int], bool], keep: bool) -> DataFrame:
+    """Each shard's answer to each request of the blocks that ``wanted`` takes: counts of its keys, in order (kind 0, tuning blocks 1); with ``keep`` also the shard's counts (kind 2).
 
     A last row a shard (kind 3) has its number of known keys and the sums of both counts.
     """
@@ -245,7 +245,7 @@ def answers(asked: DataFrame, shards_of: Callable[[int], bool], keep: bool) -> D
             return pa.RecordBatch.from_pydict({"kind": pa.array([kind], pa.int32()), "order": pa.array([order], pa.int32()), "shard": pa.array([shard], pa.int32()), "block": pa.array([block], pa.int64()), "lo": pa.array([lo], pa.int32()), "hi": pa.array([hi], pa.int32()), "payload": pa.array([payload], pa.binary())})
 
         for k, (block, lo, hi) in enumerate(zip(*(table.column(c).to_pylist() for c in ("block", "lo", "hi")), strict=True)):
-            if block >= 0 and shards_of(block):
+            if block >= 0 and wanted(block):
                 at = place[cuts[k] : cuts[k + 1]]
                 tune = block % 2
                 yield row(tune, block, lo, hi, pack(trained[at], tuned[at]) if tune else pack(trained[at]))
@@ -254,7 +254,7 @@ def answers(asked: DataFrame, shards_of: Callable[[int], bool], keep: bool) -> D
             yield row(2, -1, 0, 0, pack(_steps(keys[known]), trained[known], tuned[known]))
         yield row(3, -1, 0, 0, pack(np.array([len(known), trained.sum(), tuned.sum()], np.uint64)))
 
-    return grouped(asked, ["order", "shard"], handle, f"kind int, {_ASKED}")
+    return grouped(asked, ["order", "shard"], handle, f"kind int, {_ASKED}", max(2 * shards, int(asked.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
 
 
 def _resolved(texts: pa.Table, replies: pa.Table, tune: bool) -> Iterator[tuple[pa.Table, np.ndarray, np.ndarray, dict[str, np.ndarray]]]:
@@ -380,10 +380,10 @@ def _scores(texts: DataFrame, replies: DataFrame, store: Store, key: str) -> Dat
     return texts.groupBy("block").cogroup(replies.groupBy("block")).applyInArrow(run, schema).withColumnRenamed("d", key)
 
 
-def _answered(asked: DataFrame, wanted: Callable[[int], bool], keep: bool) -> DataFrame:
+def _answered(asked: DataFrame, shards: int, wanted: Callable[[int], bool], keep: bool) -> DataFrame:
     """Answers, written by kind and read back."""
     spark = asked.sparkSession
-    made = answers(asked, wanted, keep)
+    made = answers(asked, shards, wanted, keep)
     path = shared_path(spark, "lm-answers")
     made.write.option("compression", "zstd").partitionBy("kind").parquet(path)
     return spark.read.schema(made.schema).parquet(path)
@@ -401,7 +401,7 @@ def _fit(texts: DataFrame, got: DataFrame, shards: int, keep: bool) -> Store:
 def train(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Store:
     """Counts of the training texts, stored in shards, and the mixture weights."""
     texts, shards = blocks(docs, key, text)
-    got = _answered(requests(texts, shards, True), lambda block: block % 2 == 1, True)
+    got = _answered(requests(texts, shards, True), shards, lambda block: block % 2 == 1, True)
     return _fit(texts, got, shards, True)
 
 
@@ -409,12 +409,12 @@ def score(docs: DataFrame, store: Store, key: str = "doc_id", text: str = "text"
     """Per row: key, held_out, n_tokens, n_known, train_tokens, base_score, score, by the stored counts alone."""
     texts, _ = blocks(docs, key, text)
     asked = requests(texts, store.shards, False).unionByName(store.counts)
-    got = _answered(asked, lambda block: True, False)
+    got = _answered(asked, store.shards, lambda block: True, False)
     return _scores(texts, got.filter("kind < 2"), store, key)
 
 
 def score_all(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Train on the training folds of ``docs`` and score every row: blocks send their counts and ask for the totals at once."""
     texts, shards = blocks(docs, key, text)
-    got = _answered(requests(texts, shards, True), lambda block: True, False)
+    got = _answered(requests(texts, shards, True), shards, lambda block: True, False)
     return _scores(texts, got.filter("kind < 2"), _fit(texts, got, shards, False), key)
