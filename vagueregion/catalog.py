@@ -286,7 +286,7 @@ _ratio = lambda a, b: f"CASE WHEN {a}+{b}>0 THEN CAST({a} AS DOUBLE)/({a}+{b}) E
 _add("measure_outlier", _outliers, o.with_(*o.spg("ring_out", _RING10), *o.dynamic_mean("e", 2.0), ("k", "SELECT DISTINCT region_id, v FROM (SELECT region_id, a AS v FROM f UNION ALL SELECT region_id, b FROM f)"), ("c", f"SELECT r.region_id, CAST(sum(CASE WHEN k.v IS NULL AND is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS tp, CAST(sum(CASE WHEN k.v IS NULL AND NOT is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS fp, CAST(sum(CASE WHEN k.v IS NOT NULL AND is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS fn FROM ({o.POINTS['ring_out']}) r LEFT JOIN k ON k.region_id=r.region_id AND k.v=r.sample_id WHERE r.{_RING10} GROUP BY r.region_id"), ("pr", f"SELECT *, {_ratio('tp', 'fp')} AS pp, {_ratio('tp', 'fn')} AS rr FROM c"), final="SELECT region_id, tp, fp, fn, round(pp, 6) AS precision, round(rr, 6) AS recall, round(CASE WHEN pp+rr>0 THEN 2*pp*rr/(pp+rr) ELSE 0.0 END, 6) AS f1 FROM pr"))
 _add("measure_turn", lambda spark, sf: measures.roughness(regions.segments(_blob_rings(spark, sf))).select("region_id", "vertices", F.round("perimeter", 3).alias("perimeter"), F.round("area", 1).alias("area")), o.with_(*_RIM_BLOB, final="SELECT region_id, count(*) AS vertices, round(sum(sqrt(CAST((x1-x2)*(x1-x2)+(y1-y2)*(y1-y2) AS DOUBLE))), 3) AS perimeter, round(sum(x1*y2-x2*y1)/2, 1) AS area FROM bd GROUP BY region_id"))
 _add("measure_euler", lambda spark, sf: measures.euler(stored(_traced(blob)(spark, sf), "traced"), spg.shortest_path_graph(blob(spark, sf), ties="strict")), o.with_(*_FACES["blob"], final="SELECT x.region_id, v-en+f AS euler FROM (SELECT region_id, count(*) AS en FROM e GROUP BY region_id) x JOIN (SELECT region_id, count(*) AS f FROM fa GROUP BY region_id) y ON x.region_id=y.region_id JOIN (SELECT region_id, count(DISTINCT v) AS v FROM (SELECT region_id, a AS v FROM e UNION ALL SELECT region_id, b FROM e) GROUP BY region_id) z ON z.region_id=x.region_id"))
-_add("measure_iou", lambda spark, sf: facade.compare_panels(spark, sf, "ring", RING_USERS))
+_add("measure_iou", lambda spark, sf: facade.compare_panels(spark, sf, "ring"))
 _add("measure_parts", lambda spark, sf: measures.parts(eggyolk.rasterize(_ring_boundary(spark, sf), DELTA, 2000.0)))
 _TAUS = (1.2, 1.5, 2.0, 2.5, 3.0)
 _add("sweep_tau", lambda spark, sf: autoparam.sweep_tau(spg.shortest_path_graph(blob(spark, sf)), blob(spark, sf), _TAUS).select("region_id", "tau", "edges", F.round("kept_share", 6).alias("kept_share")), "\nUNION ALL\n".join(f"SELECT * FROM ({o.with_(*o.spg('blob'), *o.dynamic_mean('e', t), ('n', 'SELECT region_id, count(*) AS n FROM s GROUP BY region_id'), final=f'SELECT f.region_id, CAST({t} AS DOUBLE) AS tau, count(*)//2 AS edges, round(CAST(count(DISTINCT v) AS DOUBLE)/any_value(n), 6) AS kept_share FROM (SELECT region_id, a AS v FROM f UNION ALL SELECT region_id, b FROM f) f JOIN n ON n.region_id=f.region_id GROUP BY f.region_id')})" for t in _TAUS))
@@ -304,6 +304,31 @@ _add("soft_distance_priced_tiny", lambda spark, sf: context.soft_distance(tiny(s
 _add("represent_crisp_ring10", lambda spark, sf: eggyolk.represent(eggyolk.distance(_asked(spark, sf), _ring_boundary(spark, sf)), "crisp", DELTA).select("region_id", "point_id", "class"), o.with_(*_CLASS, final="SELECT region_id, point_id, CASE WHEN dist=0 THEN 'inside' ELSE 'outside' END AS class FROM m"))
 _add("region_contains_ring10", lambda spark, sf: eggyolk.contains(_asked(spark, sf).drop("region_id"), _ring_boundary(spark, sf), 3).select("point_id"), o.with_(*_HOLES, o.BOUNDARY, ("pt", f"SELECT CAST(3 AS BIGINT) AS region_id, point_id, x, y FROM ({_ASKED[1]})"), o.inside("pt", "bd"), final="SELECT point_id FROM m WHERE dist=0"))
 
+_add("hop_witness_blob", lambda spark, sf: spg.hop_witness(proximity.graph(blob(spark, sf), "gabriel")).select("region_id", "a", "b"))
+_add("graph_of_coast", lambda spark, sf: facade.delineate(w.coast(spark, sf), facade.RegionParams(tau_h=TAU_H)).status)
+_add("delta_by_density_ring10", lambda spark, sf: eggyolk.delta_by_density(ring10(spark, sf), _ring_boundary(spark, sf), 4, 1.0).select("region_id", "tail", "head", F.round("delta", 4).alias("delta")))
+
+
+def _faced(spark: SparkSession, sf: str) -> DataFrame:
+    traced = stored(_traced(ring10)(spark, sf), "traced")
+    kept = _plain(traced)
+    return eggyolk.delta_by_face(traced, kept, faces.boundary(traced, kept), 0.5).select("region_id", "tail", "head", F.round("delta", 4).alias("delta"))
+
+
+_add("delta_by_face_ring10", _faced, o.with_(*_HOLES, o.BOUNDARY, final="SELECT b.region_id, b.tail, b.head, round(0.5*sqrt(abs(kf.area2)/2.0::DOUBLE), 4) AS delta FROM bd b JOIN t ON t.region_id=b.region_id AND t.tail=b.tail AND t.head=b.head JOIN kf ON kf.region_id=t.region_id AND kf.face=t.face"))
+
+
+def _centre(spark: SparkSession, sf: str) -> DataFrame:
+    """Nodes of the void in the middle of each ring, with their class."""
+    step = F.sequence(F.lit(-10), F.lit(10))
+    nodes = ring10(spark, sf).select("region_id").distinct().withColumn("i", F.explode(step)).withColumn("j", F.explode(step)).filter("i*i + j*j <= 100")
+    nodes = nodes.select("region_id", ((F.col("i") + 10) * 21 + F.col("j") + 10).cast("bigint").alias("point_id"), (F.col("i") * 1000).cast("bigint").alias("x"), (F.col("j") * 1000).cast("bigint").alias("y"))
+    return measures.hole_found(eggyolk.classify(eggyolk.distance(nodes, _ring_boundary(spark, sf)), DELTA)).select("region_id", F.round("yolk_share", 6).alias("yolk_share"), F.round("white_share", 6).alias("white_share"))
+
+
+_NODE = ("pt", "SELECT r.region_id, CAST((i+10)*21+j+10 AS BIGINT) AS point_id, CAST(i*1000 AS BIGINT) AS x, CAST(j*1000 AS BIGINT) AS y FROM (SELECT DISTINCT region_id FROM s) r, range(-10, 11) a(i), range(-10, 11) b(j) WHERE i*i+j*j<=100")
+_add("measure_centre_ring10", _centre, o.with_(*_HOLES, o.BOUNDARY, _NODE, o.inside("pt", "bd"), final=f"SELECT region_id, round(avg(CASE WHEN dist=0 THEN 1.0::DOUBLE ELSE 0.0 END), 6) AS yolk_share, round(avg(CASE WHEN dist>0 AND dist<={DELTA} THEN 1.0::DOUBLE ELSE 0.0 END), 6) AS white_share FROM m GROUP BY region_id"))
+
 
 def _by_setting(spark: SparkSession, sf: str, settings: tuple[float, ...], run: Callable[[float], DataFrame]) -> DataFrame:
     out = None

@@ -155,29 +155,33 @@ PANELS = {
     "ring": (lambda s, sf: w.ring(s, sf, outliers=True).drop("is_outlier"), w.obstacles_ring, 4000.0),
     "coast": (lambda s, sf: w.coast(s, sf), w.obstacles_shore, 3000.0),
 }
-#: Samples a region that the context panels take: soft distances compare all pairs.
-CONTEXT_SAMPLES = 120
+#: Samples a region that the context panels take where it has more: soft distances compare all pairs.
+CONTEXT_SAMPLES = 400
 
 
-def _panel_samples(spark: SparkSession, sf: str, name: str, most_regions: int) -> DataFrame:
+def _panel_samples(spark: SparkSession, sf: str, name: str) -> DataFrame:
     base, _, _ = PANELS[name]
-    own = points.dedupe(points.clean(base(spark, sf))).filter(F.col("region_id") < most_regions)
+    return stored(points.dedupe(points.clean(base(spark, sf))), f"panel-{name}")
+
+
+def _thinned(own: DataFrame) -> DataFrame:
+    """CONTEXT_SAMPLES samples of each region that has more, by hash."""
     ranked = own.withColumn("k", F.row_number().over(w.W.partitionBy("region_id").orderBy(F.xxhash64("sample_id"), "sample_id")))
-    return stored(ranked.filter(F.col("k") <= CONTEXT_SAMPLES).drop("k"), f"panel-{name}")
+    return stored(ranked.filter(F.col("k") <= CONTEXT_SAMPLES).drop("k"), "panel-context")
 
 
-def panels(spark: SparkSession, sf: str, most_regions: int = 4) -> DataFrame:
-    """The experiment matrix: workload x method x context, one row each with coverage, connectedness and size of the result.
+def panels(spark: SparkSession, sf: str) -> DataFrame:
+    """The experiment matrix: workload x method x context, one row each: regions, samples in the three classes, holes, kept share and yolk area of the graph.
 
-    Regions are thinned to CONTEXT_SAMPLES samples, since soft distances take all pairs.
+    All regions take part, and without context all samples; context panels thin regions of over CONTEXT_SAMPLES samples.
     """
     out = None
     for name, (_, context_of, r) in PANELS.items():
-        own = _panel_samples(spark, sf, name, most_regions)
-        obstacles = stored(context_of(own), "panel-obstacles")
+        every = _panel_samples(spark, sf, name)
+        obstacles = stored(context_of(every), "panel-obstacles")
         for has in (False, True):
-            o = obstacles if has else None
-            graph = delineate(own, RegionParams(kappa_sq=4e6, tau_h=None if has and name == "coast" else 6.0, adjacency="plain"), o)
+            own, o = (_thinned(every), obstacles) if has else (every, None)
+            graph = delineate(own, RegionParams(kappa_sq=4e6, tau_h=None if has and name == "coast" else 6.0), o)
             at = own.select("region_id", F.col("sample_id").alias("point_id"), "x", "y")
             covered = _classes(graph, at).withColumn("method", F.lit("graph"))
             density = delineate_kde(own, r, obstacles=o, kappa_len=2000.0, nx=24, ny=24)
@@ -185,16 +189,17 @@ def panels(spark: SparkSession, sf: str, most_regions: int = 4) -> DataFrame:
             value = kde.interpolate(at, density.grid).join(levels, "region_id")
             dense = value.withColumn("class", F.when(F.col("c") >= F.col("beta"), "yolk").when(F.col("c") >= F.col("alpha"), "white").otherwise("outside")).select("region_id", "point_id", "class").withColumn("method", F.lit("density"))
             both = covered.unionByName(dense).groupBy("method").pivot("class", ["yolk", "white", "outside"]).count().fillna(0)
-            row = both.select(F.lit(name).alias("workload"), "method", F.lit(has).alias("context"), "yolk", "white", "outside")
+            of = graph.status.agg(F.count("*").alias("regions"), F.sum("holes").alias("holes"), F.round(F.avg(F.col("kept_samples") / F.col("n_points")), 6).alias("kept_share"), (F.sum("yolk_area2") / 2).alias("yolk_area"))
+            both = both.join(of.withColumn("method", F.lit("graph")), "method", "left")
+            row = both.select(F.lit(name).alias("workload"), "method", F.lit(has).alias("context"), "yolk", "white", "outside", "regions", "holes", "kept_share", "yolk_area")
             out = row if out is None else out.unionByName(row)
     return out
 
 
-def compare_panels(spark: SparkSession, sf: str, name: str, most_regions: int) -> DataFrame:
-    """Intersection over union of the yolks of graph and density by region."""
-    own = _panel_samples(spark, sf, name, most_regions)
-    r = PANELS[name][2]
-    density = delineate_kde(own, r, nx=30, ny=30)
+def compare_panels(spark: SparkSession, sf: str, name: str) -> DataFrame:
+    """Intersection over union of the yolks of graph and density by region, over all regions and samples."""
+    own = _panel_samples(spark, sf, name)
+    density = delineate_kde(own, PANELS[name][2], nx=30, ny=30)
     graph = delineate(own)
     return compare(_classes(graph, density.grid), density.grid.select("region_id", "point_id", "class"))
 
