@@ -321,9 +321,21 @@ def test_quality_equals_a_plain_model(docs, monkeypatch):
     # models in several rounds give the same
     monkeypatch.setattr(quality, "MAX_ENTRIES", 40_000)
     assert {(r.doc_id, r.kept) for r in quality.verdicts(docs, quality.fit(docs, least_docs=20)).collect()}
-    monkeypatch.setattr(quality, "MAX_ENTRIES", 100)
-    with pytest.raises(quality.ModelTooLarge):
-        quality.judge(docs).count()
+    # models that no task may hold give the same: all of them, or those of the larger languages and of all together
+    plain = {(r.doc_id, r.n_words, r.kept): r.log_ppl for r in judged.collect()}
+    for entries in (100, max(quality.fit(docs).entries.values()) - 1):
+        monkeypatch.setattr(quality, "MAX_ENTRIES", entries)
+        monkeypatch.setattr(quality, "BLOCK_BYTES", 50_000)
+        got = {(r.doc_id, r.n_words, r.kept): r.log_ppl for r in quality.judge(docs).collect()}
+        assert got.keys() == plain.keys()
+        assert all((v is None) == (got[k] is None) and (v is None or abs(got[k] - v) < 1e-4) for k, v in plain.items())
+
+
+def test_quality_by_asked_models_takes_odd_rows(odd, none, monkeypatch):
+    rows = sorted(((r.doc_id, r.n_words, r.kept) for r in quality.judge(odd).collect()), key=str)
+    monkeypatch.setattr(quality, "MAX_ENTRIES", 0)
+    assert sorted(((r.doc_id, r.n_words, r.kept) for r in quality.judge(odd).collect()), key=str) == rows
+    assert quality.judge(none).count() == 0
 
 
 def test_quality_rejects_gibberish(spark):

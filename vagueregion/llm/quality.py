@@ -18,7 +18,9 @@ The models are shared in rounds: a round takes as many languages and folds as
 fit ``MAX_ENTRIES`` n-grams, which bounds what is broadcast and what comes to
 the driver, and scores the texts of these; there is one round unless the
 languages or their n-grams are very many.  A single model above that bound
-raises ``ModelTooLarge``.
+is never in one place: its probabilities are a table made by aggregations and
+joins, blocks of texts ask it for their distinct n-grams, and the answers meet
+the texts of their block.  Both ways give the same model.
 
 Defined results: a null or empty text has no words and fails the plain rules;
 a null language is one of its own; texts of a language with fewer than
@@ -29,12 +31,14 @@ plain rules; an empty table gives an empty result.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, functions as F
+from pyspark import TaskContext
+from pyspark.sql import Column, DataFrame, Window as W, functions as F
 
 from vagueregion.session import importable, stored
 
@@ -46,6 +50,8 @@ ORDER, BITS = 4, 16
 FOLDS = 4
 #: Most n-grams (rows of the counts) whose models are made and shared at once.
 MAX_ENTRIES = 1_500_000
+#: Bytes of text that ask a model together where it is too large to share; a longer text is a block of its own.
+BLOCK_BYTES = 8 << 20
 #: Reference texts hold at most this many symbols a word, and this share of repeated lines.
 MOST_SYMBOLS, MOST_REPEATED = 0.1, 0.3
 #: Half the width of a band in log10 perplexity a unit: this many sigma, but at least a factor of two in perplexity.
@@ -62,10 +68,6 @@ _LOWER = np.array([ord(low) if len(low := chr(i).lower()) == 1 and ord(low) < 65
 _LOWER[list(ts.SPACES)] = 32
 
 
-class ModelTooLarge(RuntimeError):
-    """One model has more n-grams than may be shared."""
-
-
 def plain_rules(data: np.ndarray, bounds: np.ndarray) -> dict[str, np.ndarray]:
     """Counts of words, their characters, symbols, repeated lines and words in repeated 3-word windows; the plain verdict; n_lines, lines with a word."""
     n = len(bounds) - 1
@@ -149,9 +151,8 @@ def _groups(keys: np.ndarray) -> np.ndarray:
     return np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]])) if len(keys) else np.zeros(0, np.int64)
 
 
-def discounts(counts: np.ndarray) -> np.ndarray:
-    """The three discounts of modified Kneser-Ney from counts of counts; fixed fractions where these are too few."""
-    n = [float((counts == k).sum()) for k in (1, 2, 3, 4)]
+def discounts(n: list[float]) -> np.ndarray:
+    """The three discounts of modified Kneser-Ney from how many counts are 1, 2, 3 and 4; fixed fractions where these are too few."""
     y = n[0] / (n[0] + 2 * n[1]) if n[0] and n[1] else 0.5
     return np.array([min(max(k + 1 - (k + 2) * y * n[k + 1] / n[k] if n[k] else 0.5 * (k + 1), 0.05), k + 0.95) for k in range(3)])
 
@@ -174,7 +175,7 @@ def kneser_ney(packed: np.ndarray, counts: np.ndarray) -> dict[tuple[int, bool],
         context = keys >> np.uint64(BITS)
         first = _groups(context)
         size = np.diff(np.append(first, len(context)))
-        cut = discounts(c)[np.minimum(c, 3).astype(np.int64) - 1]
+        cut = discounts([float((c == j).sum()) for j in (1, 2, 3, 4)])[np.minimum(c, 3).astype(np.int64) - 1]
         total = np.add.reduceat(c, first)
         back = np.add.reduceat(cut, first) / total
         lower = p[np.searchsorted(below, keys & _MASK[k - 1])]
@@ -273,22 +274,16 @@ class QualityModel:
     bands: dict[str | None, tuple[float, float]] = field(default_factory=dict)
     everyone: tuple[float, float] = (-np.inf, np.inf)
 
-    def rounds(self, pooled: bool) -> Iterator[Round]:
-        """The models of the languages (or of all together), some at a time."""
-        sums = [F.col(f"n{f}") for f in range(FOLDS)]
-        if pooled:
-            merged = self.counts.groupBy("gram").agg(*[F.sum(f"n{f}").alias(f"n{f}") for f in range(FOLDS)])
-            merged = stored(merged, "quality-all")
-            if merged.count() > MAX_ENTRIES:
-                raise ModelTooLarge(f"the common model has more than {MAX_ENTRIES} n-grams")
-            yield _round({None: merged.select("gram", *sums).toArrow()}, pooled=True)
-            return
+    def large(self) -> list[str | None]:
+        """Languages whose models are too large to share."""
+        return [name for name in sorted(self.own, key=_by_name) if self.entries[name] > MAX_ENTRIES]
+
+    def rounds(self) -> Iterator[Round]:
+        """The models of the languages that can be shared, some at a time."""
         held: list[str | None] = []
         size = 0
-        for name in sorted(self.own, key=lambda x: (x is not None, x)):
+        for name in sorted(self.own - set(self.large()), key=_by_name):
             n = self.entries[name]
-            if n > MAX_ENTRIES:
-                raise ModelTooLarge(f"the model of {name!r} has more than {MAX_ENTRIES} n-grams")
             if held and size + n > MAX_ENTRIES:
                 yield self._of(held)
                 held, size = [], 0
@@ -297,6 +292,10 @@ class QualityModel:
         if held:
             yield self._of(held)
 
+    def merged(self) -> DataFrame:
+        """The counts of all languages together."""
+        return stored(self.counts.groupBy("gram").agg(*[F.sum(f"n{f}").alias(f"n{f}") for f in range(FOLDS)]), "quality-all")
+
     def _of(self, names: list[str | None]) -> Round:
         some = self.counts.filter(_among("lang", names)).select("lang", "gram", *[f"n{f}" for f in range(FOLDS)]).toArrow()  # MAX_ENTRIES rows at most
         lang = some.column("lang").combine_chunks().dictionary_encode()
@@ -305,11 +304,15 @@ class QualityModel:
         return _round({name: some.take(pa.array(np.flatnonzero(at == (-1 if name is None else known.get(name, -2))))) for name in names})
 
 
+def _by_name(name: str | None) -> tuple[bool, str | None]:
+    return name is not None, name
+
+
 def _among(column: str, names: list[str | None]) -> Column:
     return F.coalesce(F.col(column).isin([x for x in names if x is not None]), F.lit(False)) | (F.col(column).isNull() if None in names else F.lit(False))
 
 
-def _round(tables: dict[str | None, pa.Table], pooled: bool = False) -> Round:
+def _round(tables: dict[str | None, pa.Table]) -> Round:
     """For each language and fold the model of the counts of the other folds, where these have any."""
     models, slots = {}, {}
     for name, t in tables.items():
@@ -412,43 +415,193 @@ def _scored(docs: DataFrame, model: QualityModel, lang: str, text: str, keep: tu
     source = docs.select(*[F.col(c).alias(f"__k{i}") for i, c in enumerate(keep)], F.col(lang).cast("string").alias("__lang"), F.xxhash64(x).alias("__same"), _fold(x).alias("__fold"), x.alias("__text"))
     made = "__lang string, __same long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, __reference boolean, log_ppl double"
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema[:held]), made])
-    out = None
-    for one in model.rounds(pooled):
-        names = sorted({name for name, _ in one.slots}, key=lambda v: (v is not None, v))
-        shared = spark.sparkContext.broadcast(one)
-        rows = (source if pooled else source.filter(_among("__lang", names))).mapInArrow(returning(_scorer(shared, held, pooled)), schema)
-        out = rows if out is None else out.unionByName(rows)
-    return spark.createDataFrame([], schema) if out is None else out
+    parts: list[DataFrame] = []
+
+    def share(one: Round, rows: DataFrame) -> None:
+        parts.append(rows.mapInArrow(returning(_scorer(spark.sparkContext.broadcast(one), held, pooled)), schema))
+
+    if pooled:
+        merged = model.merged()
+        if merged.count() > MAX_ENTRIES:
+            parts.append(_asking(source, merged, held, pooled, schema))
+        else:
+            share(_round({None: merged.toArrow()}), source)
+    else:
+        for one in model.rounds():
+            share(one, source.filter(_among("__lang", sorted({name for name, _ in one.slots}, key=_by_name))))
+        if large := model.large():
+            parts.append(_asking(source.filter(_among("__lang", large)), model.counts.filter(_among("lang", large)), held, pooled, schema))
+    return reduce(DataFrame.unionByName, parts) if parts else spark.createDataFrame([], schema)
+
+
+#: Gives log10 probabilities of n-grams, by language number and fold of each (NaN: no model), for languages of these names.
+Lookup = Callable[[np.ndarray, np.ndarray, np.ndarray, list[str | None]], np.ndarray]
+
+
+def _score_rows(batch: pa.RecordBatch, held: int, lookup: Lookup) -> Iterator[pa.RecordBatch]:
+    """The plain counts and the log perplexity of each text of a batch (kept columns, language, hash, fold, text)."""
+    data, bounds = ts.text_bytes(batch.column(held + 3))
+    number, languages = _languages(batch.column(held))
+    folds = np.asarray(batch.column(held + 2))
+    for lo, hi in ts.portions(bounds, PORTION):
+        d, b = ts.cut(data, bounds, lo, hi)
+        rules = plain_rules(d, b)
+        reference = is_reference(rules)
+        g, row = grams(d, b)
+        of = ts.per_row(row, hi - lo)
+        log_p = lookup(g, number[lo:hi][row], folds[lo:hi][row], languages)
+        sums, n = np.diff(np.concatenate([[0.0], np.cumsum(log_p)])[of]) if not np.isnan(log_p).any() else np.bincount(row, log_p, hi - lo), np.diff(of)
+        known = (n > 0) & ~np.isnan(sums)
+        ppl = np.where(known, -sums / np.maximum(n, 1), 0.0)
+        del rules["n_lines"]
+        cols = {f"__k{i}": batch.column(i).slice(lo, hi - lo) for i in range(held)} | {"__lang": batch.column(held).slice(lo, hi - lo), "__same": batch.column(held + 1).slice(lo, hi - lo)}
+        yield pa.RecordBatch.from_pydict(cols | {k: pa.array(v) for k, v in rules.items()} | {"__reference": pa.array(reference), "log_ppl": pa.array(ppl, mask=~known)})
 
 
 def _scorer(shared, held: int, pooled: bool):  # noqa: ANN001, ANN202
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         one: Round = shared.value
         find = one.table.index()
-        for batch in batches:
-            data, bounds = ts.text_bytes(batch.column(held + 3))
-            number, languages = _languages(batch.column(held))
-            folds = np.asarray(batch.column(held + 2))
+
+        def lookup(g: np.ndarray, number: np.ndarray, fold: np.ndarray, languages: list[str | None]) -> np.ndarray:
             slot_of = np.array([[one.slots.get((None if pooled else name, f), -1) for f in range(FOLDS)] for name in languages])
-            slots = slot_of[number, folds]
-            for lo, hi in ts.portions(bounds, PORTION):
-                d, b = ts.cut(data, bounds, lo, hi)
-                rules = plain_rules(d, b)
-                reference = is_reference(rules)
-                g, row = grams(d, b)
-                slot = slots[lo:hi]
-                of = ts.per_row(row, hi - lo)
-                log_p = log_probabilities(find, g, slot[row].astype(np.uint64))
-                sums, n = np.diff(np.concatenate([[0.0], np.cumsum(log_p)])[of]) if not np.isnan(log_p).any() else np.bincount(row, log_p, hi - lo), np.diff(of)
-                known = (n > 0) & (slot >= 0)
-                ppl = np.where(known, -sums / np.maximum(n, 1), 0.0)
-                del rules["n_lines"]
-                cols = {f"__k{i}": batch.column(i).slice(lo, hi - lo) for i in range(held)} | {"__lang": batch.column(held).slice(lo, hi - lo), "__same": batch.column(held + 1).slice(lo, hi - lo)}
-                yield pa.RecordBatch.from_pydict(cols | {k: pa.array(v) for k, v in rules.items()} | {"__reference": pa.array(reference), "log_ppl": pa.array(ppl, mask=~known)})
+            slot = slot_of[number, fold]
+            return np.where(slot >= 0, log_probabilities(find, g, slot.astype(np.uint64)), np.nan)
+
+        for batch in batches:
+            yield from _score_rows(batch, held, lookup)
 
     return run
 
 
+def _model_name(lang: str, pooled: bool) -> Column:
+    """The model of a row as a value that is never null."""
+    return F.lit("") if pooled else F.coalesce(F.concat(F.lit("="), F.col(lang)), F.lit(""))
+
+
+def _asking(source: DataFrame, counts: DataFrame, held: int, pooled: bool, schema: str) -> DataFrame:
+    """Scores by models that no task holds: each block of texts gets the probabilities of its distinct n-grams."""
+    texts = stored(_blocks(source, held), "quality-texts")
+    asked = stored(_asked(texts.withColumn("__model", _model_name("__lang", pooled)).select("__model", "__block", "__text")), "quality-asked")
+    known = counts.select(_model_name("lang", pooled).alias("model"), "gram", *[f"n{f}" for f in range(FOLDS)])
+    replies = asked.join(probabilities(known, asked), ["model", "gram"]).withColumnRenamed("block", "__block")
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        names = right.column("model").combine_chunks().dictionary_encode()
+        code, gram = np.asarray(names.indices), np.asarray(right.column("gram").combine_chunks()).view(np.uint64)
+        p = np.stack([right.column(f"p{f}").combine_chunks().to_numpy(zero_copy_only=False) for f in range(FOLDS)], axis=1)
+        tables = {}
+        for k, name in enumerate(names.dictionary.to_pylist()):
+            at = np.flatnonzero(code == k)
+            at = at[np.argsort(gram[at])]
+            tables[name] = gram[at], np.log10(p[at])
+
+        def lookup(g: np.ndarray, number: np.ndarray, fold: np.ndarray, languages: list[str | None]) -> np.ndarray:
+            out = np.full(len(g), np.nan)
+            for k, name in enumerate(languages):
+                at = np.flatnonzero(number == k)
+                if not len(at):
+                    continue
+                keys, logs = tables["" if pooled or name is None else f"={name}"]
+                place = np.minimum(np.searchsorted(keys, g[at]), len(keys) - 1)
+                if not np.array_equal(keys[place], g[at]):
+                    raise RuntimeError("a block got answers to other questions than its own")
+                out[at] = logs[place, fold[at]]
+            return out
+
+        return pa.Table.from_batches([made for batch in left.to_batches() if batch.num_rows for made in _score_rows(batch, held, lookup)])
+
+    return texts.groupBy("__block").cogroup(replies.groupBy("__block")).applyInArrow(run, schema)
+
+
+def _blocks(source: DataFrame, held: int) -> DataFrame:
+    """Rows with the number of their block: consecutive rows of a task, of about ``BLOCK_BYTES``."""
+
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        block, size = TaskContext.get().partitionId() << 32, 0
+        for batch in batches:
+            _, bounds = ts.text_bytes(batch.column(held + 3))
+            numbers = np.empty(batch.num_rows, np.int64)
+            for k, n in enumerate(np.diff(bounds).tolist()):
+                if size and size + n > BLOCK_BYTES:
+                    block, size = block + 1, 0
+                size += n + 1
+                numbers[k] = block
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(numbers)], names=[*batch.schema.names, "__block"])
+
+    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema)
+    return source.mapInArrow(deal, f"{fields}, __block long")
+
+
+def _asked(texts: DataFrame) -> DataFrame:
+    """Distinct n-grams of each block and model (parts of a block that different tasks read ask for themselves): model, gram, block."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own: dict[str, np.ndarray] = {}
+        current = None
+
+        def send() -> Iterator[pa.RecordBatch]:
+            for name, keys in own.items():
+                for lo in range(0, len(keys), 100_000):
+                    some = keys[lo : lo + 100_000]
+                    yield pa.RecordBatch.from_pydict({"model": pa.array([name] * len(some), pa.string()), "gram": pa.array(some.view(np.int64)), "block": np.full(len(some), current, np.int64)})
+            own.clear()
+
+        for batch in batches:
+            data, bounds = ts.text_bytes(batch.column(2))
+            number, names = _languages(batch.column(0))
+            blocks = np.asarray(batch.column(1))
+            cuts = [0, *(np.flatnonzero(np.diff(blocks)) + 1).tolist(), batch.num_rows] if batch.num_rows else [0]
+            for first, last in zip(cuts[:-1], cuts[1:], strict=True):
+                if current != int(blocks[first]):
+                    yield from send()
+                    current = int(blocks[first])
+                for lo, hi in ts.portions(bounds[first : last + 1], PORTION):
+                    g, row = grams(*ts.cut(data, bounds, first + lo, first + hi))
+                    of = number[first + lo : first + hi][row]
+                    for k in np.unique(of).tolist():
+                        own[names[k]] = np.union1d(own.get(names[k], np.zeros(0, np.uint64)), g[of == k])
+        yield from send()
+
+    return texts.mapInArrow(returning(run), "model string, gram long, block long").distinct()
+
+
+def probabilities(counts: DataFrame, asked: DataFrame) -> DataFrame:
+    """Interpolated modified Kneser-Ney over tables: for each n-gram counted or asked for, its probability by the model of each fold (null: no model).
+
+    ``counts`` has model, gram and n0...; what is only asked for counts zero.  No group of a step is larger than the number of units.
+    """
+    folds = range(FOLDS)
+    every = reduce(lambda x, y: x + y, [F.col(f"n{f}") for f in folds])
+    zero = [F.lit(0).cast("long").alias(f"c{f}") for f in folds]
+    top = counts.select("model", "gram", *[(every - F.col(f"n{f}")).alias(f"c{f}") for f in folds]).unionByName(asked.select("model", "gram", *zero))
+    levels = {ORDER: stored(top.groupBy("model", "gram").agg(*[F.sum(f"c{f}").alias(f"c{f}") for f in folds]), "quality-level")}
+    for k in range(ORDER - 1, 0, -1):
+        shorter = F.col("gram").bitwiseAND(F.lit(int(_MASK[k])))
+        levels[k] = stored(levels[k + 1].groupBy("model", shorter.alias("gram")).agg(*[F.sum((F.col(f"c{f}") > 0).cast("long")).alias(f"c{f}") for f in folds]), "quality-level")
+    below = None
+    for k in range(1, ORDER + 1):
+        sums = levels[k].groupBy("model").agg(*[F.sum((F.col(f"c{f}") == j).cast("long")).alias(f"n{f}_{j}") for f in folds for j in (1, 2, 3, 4)], *[F.sum((F.col(f"c{f}") > 0).cast("long")).alias(f"v{f}") for f in folds])
+        rows = []
+        for r in sums.toLocalIterator():  # one row a model
+            cut = [discounts([float(r[f"n{f}_{j}"]) for j in (1, 2, 3, 4)]).tolist() for f in folds]
+            rows.append((r.model, *[x for c in cut for x in c], *[1.0 / (r[f"v{f}"] + 1) if r[f"v{f}"] else None for f in folds]))
+        fields = ["model string", *[f"d{f}_{j} double" for f in folds for j in (1, 2, 3)], *[f"u{f} double" for f in folds]]
+        fixed = F.broadcast(counts.sparkSession.createDataFrame(rows, ", ".join(fields)))  # one row a model
+        context = W.partitionBy("model", F.shiftrightunsigned("gram", BITS))
+        cut = {f: F.when(F.col(f"c{f}") == 0, 0.0).when(F.col(f"c{f}") == 1, F.col(f"d{f}_1")).when(F.col(f"c{f}") == 2, F.col(f"d{f}_2")).otherwise(F.col(f"d{f}_3")) for f in folds}
+        own = levels[k].join(fixed, "model")
+        own = own.select("model", "gram", *[F.col(f"u{f}") for f in folds], *[(F.col(f"c{f}") - cut[f]).alias(f"a{f}") for f in folds], *[F.sum(f"c{f}").over(context).alias(f"t{f}") for f in folds], *[F.sum(cut[f]).over(context).alias(f"b{f}") for f in folds])
+        if below is None:
+            own = own.withColumnsRenamed({f"u{f}": f"l{f}" for f in folds})
+        else:
+            lower = below.select("model", F.col("gram").alias("short"), *[F.col(f"p{f}").alias(f"l{f}") for f in folds])
+            own = own.withColumn("short", F.col("gram").bitwiseAND(F.lit(int(_MASK[k - 1])))).join(lower, ["model", "short"])
+        mixed = [F.when(F.col(f"t{f}") > 0, (F.col(f"a{f}") + F.col(f"b{f}") * F.col(f"l{f}")) / F.col(f"t{f}")).otherwise(F.col(f"l{f}")).alias(f"p{f}") for f in folds]
+        below = stored(own.select("model", "gram", *mixed), "quality-probabilities")
+    return below
+
+
 def _histograms(scored: DataFrame, by: Column) -> dict[str | None, np.ndarray]:
     """Reference texts by language and perplexity; equal texts count once, so a crowd of copies widens no band."""
     once = scored.filter("__reference and log_ppl is not null").select(by.alias("lang"), "__same", "log_ppl").dropDuplicates(["lang", "__same"])
@@ -482,7 +635,7 @@ def verdicts(docs: DataFrame, model: QualityModel, lang: str = "lang", text: str
     """
     own = stored(_scored(docs, model, lang, text, keep, False), "quality-scores")
     bands = {name: band(h) for name, h in _histograms(own, F.col("__lang")).items()}
-    rest = docs.filter(~_among(lang, sorted(model.own, key=lambda v: (v is not None, v))))
+    rest = docs.filter(~_among(lang, sorted(model.own, key=_by_name)))
     if not rest.isEmpty():
         every = _histograms(_scored(docs, model, lang, text, (), True), F.lit("")).get("")
         everyone = band(every) if every is not None else (-np.inf, np.inf)
