@@ -16,13 +16,15 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", keys: tuple[str, ..
 
     Star contraction: in turn every vertex hands its higher, then its lower neighbours to its lowest one, until all
     edges lead to the lowest vertex.  Rows never outgrow the edges, and the number of rounds is logarithmic in practice.
+    The lowest neighbours, one row a vertex after map-side minima, are written before they meet the edges: both sides of
+    that join are then plain exchanges, which adaptive execution splits where one vertex has very many edges.
     """
     k = list(keys)
     flat = edges.select(*k, F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi")).distinct()
     state = stored(flat, "star")
 
     def low_of(sides: DataFrame) -> DataFrame:
-        return sides.groupBy(*k, "v").agg(F.min("u").alias("m"))
+        return stored(sides.groupBy(*k, "v").agg(F.min("u").alias("m")), "star-low")
 
     for _ in range(max_rounds):
         both = state.select(*k, F.col("lo").alias("v"), F.col("hi").alias("u")).unionByName(state.select(*k, F.col("hi").alias("v"), F.col("lo").alias("u")))
