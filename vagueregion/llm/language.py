@@ -346,14 +346,17 @@ def predict(docs: DataFrame, model: LanguageModel, text: str = "text", keep: tup
     shared = spark.sparkContext.broadcast(model)
     held = len(keep)
     source = docs.select(*[F.col(c).alias(f"__k{i}") for i, c in enumerate(keep)], F.col(text).cast("string").alias("__text"))
+    at = held
+    if text in keep and docs.schema[text].dataType.simpleString() == "string":  # a kept text travels once
+        source, at = source.drop("__text"), keep.index(text)
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema[:held]), f"`{made[0]}` string, `{made[1]}` double"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fitted = shared.value
         names = np.array([*fitted.names, "und"], object)
         for batch in batches:
-            data, bounds = ts.text_bytes(batch.column(held))
-            for lo, hi in ts.portions(bounds, 2 * PORTION):
+            data, bounds = ts.text_bytes(batch.column(at))
+            for lo, hi in ts.portions(bounds, PORTION // 2):
                 best, score = classify(fitted, *ts.cut(data, bounds, lo, hi))
                 cols = {f"__k{i}": batch.column(i).slice(lo, hi - lo) for i in range(held)}
                 yield pa.RecordBatch.from_pydict(cols | {made[0]: pa.array(names[best], pa.string()), made[1]: pa.array(score)})

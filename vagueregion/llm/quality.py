@@ -46,6 +46,8 @@ from . import textscan as ts
 from .batches import PORTION, returning
 
 ORDER, BITS = 4, 16
+#: Bytes of text whose n-grams are held at once.
+_HELD_BYTES = PORTION // 4
 #: Parts of the texts; each is judged by models of the other parts.
 FOLDS = 4
 #: Most n-grams (rows of the counts) whose models are made and shared at once.
@@ -211,10 +213,12 @@ class Finder:
 
     def __init__(self, table: Table):
         self.hashes, self.values = table.hashes, table.values
-        bits = max(1, int(len(self.hashes)).bit_length() + 1)
+        bits = max(1, int(len(self.hashes)).bit_length())
         self.shift = np.uint64(64 - bits)
-        self.starts = np.zeros((1 << bits) + 1, np.int32)
-        np.cumsum(np.bincount((self.hashes >> self.shift).astype(np.int64), minlength=1 << bits), out=self.starts[1:])
+        self.starts = np.full((1 << bits) + 1, len(self.hashes), np.int32)
+        for lo in range(0, 1 << bits, 1 << 18):  # piece by piece: a worker has little memory beside the table
+            some = np.arange(lo, min(lo + (1 << 18), 1 << bits), dtype=np.uint64)
+            self.starts[lo : lo + len(some)] = np.searchsorted(self.hashes, some << self.shift)
 
     def __call__(self, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Values, and which hashes are there."""
@@ -333,15 +337,13 @@ def _fold(text: Column) -> Column:
 class _Tally:
     """Counts of n-grams of a task by language and fold, sent on whenever they grow large."""
 
-    def __init__(self, limit: int = 2_000_000):
+    def __init__(self, limit: int = 500_000):
         self.limit, self.held, self.size, self.texts = limit, {}, 0, {}
 
     def add(self, lang: str | None, fold: int, keys: np.ndarray, texts: int) -> Iterator[pa.RecordBatch]:
         keys = np.sort(keys)
         first = _groups(keys)
-        counts = np.zeros((FOLDS, len(first)), np.int64)
-        counts[fold] = np.diff(np.append(first, len(keys)))
-        self.held.setdefault(lang, []).append((keys[first], counts))
+        self.held.setdefault((lang, fold), []).append((keys[first], np.diff(np.append(first, len(keys)))))
         self.texts[lang] = self.texts.get(lang, 0) + texts
         self.size += len(first)
         if self.size > self.limit:
@@ -351,23 +353,28 @@ class _Tally:
 
     def _merge(self) -> None:
         self.size = 0
-        for lang, parts in self.held.items():
-            keys, counts = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts], axis=1)
-            order = np.argsort(keys)
-            keys = keys[order]
-            first = _groups(keys)
-            self.held[lang] = [(keys[first], np.add.reduceat(counts[:, order], first, axis=1) if len(first) else counts)]
-            self.size += len(first)
+        for of, parts in self.held.items():
+            if len(parts) > 1:
+                keys, counts = (np.concatenate(x) for x in zip(*parts, strict=True))
+                order = np.argsort(keys)
+                keys = keys[order]
+                first = _groups(keys)
+                self.held[of] = [(keys[first], np.add.reduceat(counts[order], first) if len(first) else counts)]
+            self.size += len(self.held[of][0][0])
 
     def send(self) -> Iterator[pa.RecordBatch]:
         """Rows of n-grams, and one row without an n-gram that counts the texts."""
         self._merge()
-        for lang, parts in self.held.items():
-            keys, counts = parts[0]
+        for lang, texts in self.texts.items():
+            folds = {f: self.held.pop((lang, f))[0] for f in range(FOLDS) if (lang, f) in self.held}
+            keys = np.unique(np.concatenate([np.zeros(0, np.uint64), *(k for k, _ in folds.values())]))
+            counts = np.zeros((FOLDS, len(keys)), np.int64)
+            for f, (own, n) in folds.items():
+                counts[f, np.searchsorted(keys, own)] = n
             for lo in range(0, len(keys), 100_000):
-                own = slice(lo, lo + 100_000)
-                yield pa.RecordBatch.from_pydict({"lang": pa.array([lang] * len(keys[own]), pa.string()), "gram": pa.array(keys[own].view(np.int64)), **{f"n{f}": counts[f, own] for f in range(FOLDS)}})
-            yield pa.RecordBatch.from_pydict({"lang": pa.array([lang], pa.string()), "gram": pa.array([None], pa.int64()), **{f"n{f}": [self.texts[lang] if f == 0 else 0] for f in range(FOLDS)}})
+                some = slice(lo, lo + 100_000)
+                yield pa.RecordBatch.from_pydict({"lang": pa.array([lang] * len(keys[some]), pa.string()), "gram": pa.array(keys[some].view(np.int64)), **{f"n{f}": counts[f, some] for f in range(FOLDS)}})
+            yield pa.RecordBatch.from_pydict({"lang": pa.array([lang], pa.string()), "gram": pa.array([None], pa.int64()), **{f"n{f}": [texts if f == 0 else 0] for f in range(FOLDS)}})
         self.held, self.texts, self.size = {}, {}, 0
 
 
@@ -390,7 +397,7 @@ def count_grams(docs: DataFrame, lang: str = "lang", text: str = "text") -> Data
             data, bounds = ts.text_bytes(batch.column(2))
             number, languages = _languages(batch.column(0))
             folds = np.asarray(batch.column(1))
-            for lo, hi in ts.portions(bounds, PORTION):
+            for lo, hi in ts.portions(bounds, _HELD_BYTES):
                 d, b = ts.cut(data, bounds, lo, hi)
                 pair = np.where(is_reference(plain_rules(d, b)), number[lo:hi] * FOLDS + folds[lo:hi], -1)
                 g, row = grams(d, b)
@@ -413,24 +420,27 @@ def _scored(docs: DataFrame, model: QualityModel, lang: str, text: str, keep: tu
     x = F.col(text).cast("string")
     held = len(keep)
     source = docs.select(*[F.col(c).alias(f"__k{i}") for i, c in enumerate(keep)], F.col(lang).cast("string").alias("__lang"), F.xxhash64(x).alias("__same"), _fold(x).alias("__fold"), x.alias("__text"))
+    at = held + 3
+    if text in keep and docs.schema[text].dataType.simpleString() == "string":  # a kept text travels once
+        source, at = source.drop("__text"), keep.index(text)
     made = "__lang string, __same long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, __reference boolean, log_ppl double"
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema[:held]), made])
     parts: list[DataFrame] = []
 
     def share(one: Round, rows: DataFrame) -> None:
-        parts.append(rows.mapInArrow(returning(_scorer(spark.sparkContext.broadcast(one), held, pooled)), schema))
+        parts.append(rows.mapInArrow(returning(_scorer(spark.sparkContext.broadcast(one), held, at, pooled)), schema))
 
     if pooled:
         merged = model.merged()
         if merged.count() > MAX_ENTRIES:
-            parts.append(_asking(source, merged, held, pooled, schema))
+            parts.append(_asking(source, merged, held, at, pooled, schema))
         else:
             share(_round({None: merged.toArrow()}), source)
     else:
         for one in model.rounds():
             share(one, source.filter(_among("__lang", sorted({name for name, _ in one.slots}, key=_by_name))))
         if large := model.large():
-            parts.append(_asking(source.filter(_among("__lang", large)), model.counts.filter(_among("lang", large)), held, pooled, schema))
+            parts.append(_asking(source.filter(_among("__lang", large)), model.counts.filter(_among("lang", large)), held, at, pooled, schema))
     return reduce(DataFrame.unionByName, parts) if parts else spark.createDataFrame([], schema)
 
 
@@ -438,12 +448,12 @@ def _scored(docs: DataFrame, model: QualityModel, lang: str, text: str, keep: tu
 Lookup = Callable[[np.ndarray, np.ndarray, np.ndarray, list[str | None]], np.ndarray]
 
 
-def _score_rows(batch: pa.RecordBatch, held: int, lookup: Lookup) -> Iterator[pa.RecordBatch]:
-    """The plain counts and the log perplexity of each text of a batch (kept columns, language, hash, fold, text)."""
-    data, bounds = ts.text_bytes(batch.column(held + 3))
+def _score_rows(batch: pa.RecordBatch, held: int, at: int, lookup: Lookup) -> Iterator[pa.RecordBatch]:
+    """The plain counts and the log perplexity of each text of a batch (kept columns, language, hash, fold; the text is column ``at``)."""
+    data, bounds = ts.text_bytes(batch.column(at))
     number, languages = _languages(batch.column(held))
     folds = np.asarray(batch.column(held + 2))
-    for lo, hi in ts.portions(bounds, PORTION):
+    for lo, hi in ts.portions(bounds, _HELD_BYTES):
         d, b = ts.cut(data, bounds, lo, hi)
         rules = plain_rules(d, b)
         reference = is_reference(rules)
@@ -458,7 +468,7 @@ def _score_rows(batch: pa.RecordBatch, held: int, lookup: Lookup) -> Iterator[pa
         yield pa.RecordBatch.from_pydict(cols | {k: pa.array(v) for k, v in rules.items()} | {"__reference": pa.array(reference), "log_ppl": pa.array(ppl, mask=~known)})
 
 
-def _scorer(shared, held: int, pooled: bool):  # noqa: ANN001, ANN202
+def _scorer(shared, held: int, at: int, pooled: bool):  # noqa: ANN001, ANN202
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         one: Round = shared.value
         find = one.table.index()
@@ -469,7 +479,7 @@ def _scorer(shared, held: int, pooled: bool):  # noqa: ANN001, ANN202
             return np.where(slot >= 0, log_probabilities(find, g, slot.astype(np.uint64)), np.nan)
 
         for batch in batches:
-            yield from _score_rows(batch, held, lookup)
+            yield from _score_rows(batch, held, at, lookup)
 
     return run
 
@@ -479,10 +489,10 @@ def _model_name(lang: str, pooled: bool) -> Column:
     return F.lit("") if pooled else F.coalesce(F.concat(F.lit("="), F.col(lang)), F.lit(""))
 
 
-def _asking(source: DataFrame, counts: DataFrame, held: int, pooled: bool, schema: str) -> DataFrame:
+def _asking(source: DataFrame, counts: DataFrame, held: int, at: int, pooled: bool, schema: str) -> DataFrame:
     """Scores by models that no task holds: each block of texts gets the probabilities of its distinct n-grams."""
-    texts = stored(_blocks(source, held), "quality-texts")
-    asked = stored(_asked(texts.withColumn("__model", _model_name("__lang", pooled)).select("__model", "__block", "__text")), "quality-asked")
+    texts = stored(_blocks(source, at), "quality-texts")
+    asked = stored(_asked(texts.withColumn("__model", _model_name("__lang", pooled)).select("__model", "__block", source.columns[at])), "quality-asked")
     known = counts.select(_model_name("lang", pooled).alias("model"), "gram", *[f"n{f}" for f in range(FOLDS)])
     replies = asked.join(probabilities(known, asked), ["model", "gram"]).withColumnRenamed("block", "__block")
 
@@ -492,35 +502,35 @@ def _asking(source: DataFrame, counts: DataFrame, held: int, pooled: bool, schem
         p = np.stack([right.column(f"p{f}").combine_chunks().to_numpy(zero_copy_only=False) for f in range(FOLDS)], axis=1)
         tables = {}
         for k, name in enumerate(names.dictionary.to_pylist()):
-            at = np.flatnonzero(code == k)
-            at = at[np.argsort(gram[at])]
-            tables[name] = gram[at], np.log10(p[at])
+            own = np.flatnonzero(code == k)
+            own = own[np.argsort(gram[own])]
+            tables[name] = gram[own], np.log10(p[own])
 
         def lookup(g: np.ndarray, number: np.ndarray, fold: np.ndarray, languages: list[str | None]) -> np.ndarray:
             out = np.full(len(g), np.nan)
             for k, name in enumerate(languages):
-                at = np.flatnonzero(number == k)
-                if not len(at):
+                own = np.flatnonzero(number == k)
+                if not len(own):
                     continue
                 keys, logs = tables["" if pooled or name is None else f"={name}"]
-                place = np.minimum(np.searchsorted(keys, g[at]), len(keys) - 1)
-                if not np.array_equal(keys[place], g[at]):
+                place = np.minimum(np.searchsorted(keys, g[own]), len(keys) - 1)
+                if not np.array_equal(keys[place], g[own]):
                     raise RuntimeError("a block got answers to other questions than its own")
-                out[at] = logs[place, fold[at]]
+                out[own] = logs[place, fold[own]]
             return out
 
-        return pa.Table.from_batches([made for batch in left.to_batches() if batch.num_rows for made in _score_rows(batch, held, lookup)])
+        return pa.Table.from_batches([made for batch in left.to_batches() if batch.num_rows for made in _score_rows(batch, held, at, lookup)])
 
     return texts.groupBy("__block").cogroup(replies.groupBy("__block")).applyInArrow(run, schema)
 
 
-def _blocks(source: DataFrame, held: int) -> DataFrame:
+def _blocks(source: DataFrame, at: int) -> DataFrame:
     """Rows with the number of their block: consecutive rows of a task, of about ``BLOCK_BYTES``."""
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         block, size = TaskContext.get().partitionId() << 32, 0
         for batch in batches:
-            _, bounds = ts.text_bytes(batch.column(held + 3))
+            _, bounds = ts.text_bytes(batch.column(at))
             numbers = np.empty(batch.num_rows, np.int64)
             for k, n in enumerate(np.diff(bounds).tolist()):
                 if size and size + n > BLOCK_BYTES:
@@ -556,7 +566,7 @@ def _asked(texts: DataFrame) -> DataFrame:
                 if current != int(blocks[first]):
                     yield from send()
                     current = int(blocks[first])
-                for lo, hi in ts.portions(bounds[first : last + 1], PORTION):
+                for lo, hi in ts.portions(bounds[first : last + 1], _HELD_BYTES):
                     g, row = grams(*ts.cut(data, bounds, first + lo, first + hi))
                     of = number[first + lo : first + hi][row]
                     for k in np.unique(of).tolist():
