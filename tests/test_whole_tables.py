@@ -4,8 +4,8 @@ from __future__ import annotations
 
 import itertools
 
+import duckdb
 import pytest
-from pyspark.sql import functions as F
 
 from vagueregion import catalog
 from vagueregion.plans import workloads as w
@@ -43,14 +43,34 @@ def test_every_region_is_taken(spark, kind, name):
 
 def test_sessions_of_every_user(spark):
     want = spark.read.parquet(f"{SF}/events.parquet").select("user_id").distinct().count()
-    assert catalog.queries()["op_session_all"](spark, SF).count() == want
+    assert catalog.queries()["op_session"](spark, SF).count() == want
 
 
-def test_a_ranged_query_has_its_whole_table(spark):
-    names, sql = catalog.queries(), catalog.oracle_sql()
-    assert all(whole in names for whole in catalog.WHOLE.values())
-    assert all(ranged in sql for ranged in catalog.WHOLE if ranged in names and catalog.WHOLE[ranged] != ranged)
-    ranged = names["spg_ring10"](spark, SF)  # building a whole-table query leaves no mark on the next
-    names["spg_ring"](spark, SF)
-    assert ranged.agg(F.max("region_id")).first()[0] < catalog.RING_USERS
-    assert names["spg_ring10"](spark, SF).agg(F.max("region_id")).first()[0] < catalog.RING_USERS
+@pytest.fixture(scope="module")
+def small_tables(tmp_path_factory):
+    """A folder with a lattice and some shores small enough for brute force in SQL."""
+    folder = tmp_path_factory.mktemp("small")
+    db = duckdb.connect()
+    db.execute(f"COPY (SELECT * FROM '{SF}/lineitem.parquet' WHERE l_quantity <= 7 AND l_extendedprice < 9000) TO '{folder}/lineitem.parquet'")
+    db.execute(f"COPY (SELECT * FROM '{SF}/orders.parquet' WHERE o_custkey % 50 < 8) TO '{folder}/orders.parquet'")
+    return str(folder)
+
+
+@pytest.mark.parametrize("name", catalog.FIXTURE_ONLY)
+def test_queries_without_sql_equal_brute_force(spark, small_tables, name):
+    db = duckdb.connect()
+    for table in ("lineitem", "orders"):
+        db.execute(f"CREATE VIEW {table} AS SELECT * FROM '{small_tables}/{table}.parquet'")
+    asked = db.execute(catalog.fixture_sql()[name])
+    columns = [c[0] for c in asked.description]
+    want = sorted(asked.fetchall())
+    got = catalog.queries()[name](spark, small_tables)
+    assert sorted(got.columns) == sorted(columns)
+    assert sorted(tuple(r) for r in got.select(*columns).collect()) == want
+    assert want
+
+
+def test_every_sql_has_its_query():
+    names, sql = set(catalog.queries()), set(catalog.oracle_sql())
+    assert sql | set(catalog.FIXTURE_ONLY) <= names
+    assert not sql & set(catalog.FIXTURE_ONLY)

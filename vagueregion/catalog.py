@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import re
 from collections.abc import Callable
-from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession, Window as W, functions as F
 
@@ -19,30 +18,18 @@ from vagueregion.sources import read_table
 Query = Callable[[SparkSession, str], DataFrame]
 
 #: Parameters of the experiments; the reference gives none.
-RING_USERS, LAKE_REGIONS, GRID_BOX = 10, 3, 8
 KAPPA, KAPPA_LEN, RADIUS, TAU_H, DELTA = 2_000_000.0, 1500.0, 3000.0, 6.0, 4000.0
 
 
-#: Set while a whole-table query is built: the id ranges that keep the SQL quick are off.
-_WHOLE: ContextVar[bool] = ContextVar("whole", default=False)
-
-
-def _part(df: DataFrame, where: str) -> DataFrame:
-    return df.filter(where) if where and not _WHOLE.get() else df
-
-
-def _set(kind: str, where: str = "") -> Query:
+def _set(kind: str) -> Query:
     def run(spark: SparkSession, sf: str) -> DataFrame:
         df = w.ring(spark, sf, outliers=True).drop("is_outlier") if kind == "ring_out" else w.SAMPLES[kind](spark, sf)
-        return points.dedupe(points.clean(_part(df, where)))
+        return points.dedupe(points.clean(df))
 
     return run
 
 
-_RING10 = f"region_id < {RING_USERS}"
-_LAKE3 = f"region_id < {LAKE_REGIONS}"
-_GRID8 = f"x <= {GRID_BOX} AND y <= {GRID_BOX}"
-blob, ring10, ring_out10, lake3, scatter, tiny, grid8 = _set("blob"), _set("ring", _RING10), _set("ring_out", _RING10), _set("lake", _LAKE3), _set("scatter"), _set("tiny"), _set("grid", _GRID8)
+blob, ring, ring_out, lake, scatter, tiny, grid = (_set(k) for k in ("blob", "ring", "ring_out", "lake", "scatter", "tiny", "grid"))
 
 
 def _flat(df: DataFrame, *names: str) -> DataFrame:
@@ -86,9 +73,8 @@ _add("obst_chain", lambda spark, sf: w.obstacles_chain(w.tiny(spark, sf)), o.CHA
 
 # proximity graphs
 _add("complete_graph_tiny", lambda spark, sf: proximity.complete_graph(tiny(spark, sf)), o.with_(o.samples("tiny"), o.COMPLETE, final=_EDGE_SQL + "g"))
-for _n, _base, _kind, _where in (("blob", blob, "blob", ""), ("lake3", lake3, "lake", _LAKE3), ("scatter", scatter, "scatter", ""), ("grid8", grid8, "grid", _GRID8)):
-    _sql = o.with_(o.samples(_kind, _where), o.GABRIEL, final=_EDGE_SQL + "g")
-    _add(f"gabriel_{_n}", lambda spark, sf, b=_base: proximity.graph(b(spark, sf), "gabriel"), _sql)
+for _n, _base in (("blob", blob), ("lake", lake), ("scatter", scatter), ("grid", grid)):
+    _add(f"gabriel_{_n}", lambda spark, sf, b=_base: proximity.graph(b(spark, sf), "gabriel"), o.with_(o.samples(_n), o.GABRIEL, final=_EDGE_SQL + "g"))
 _GAB_BLOB = _SQL["gabriel_blob"]
 _add("gabriel_joined_blob", lambda spark, sf: proximity.gabriel_joined(blob(spark, sf)), _GAB_BLOB)
 _add("gabriel_tiled_scatter", lambda spark, sf: proximity.gabriel_tiled(scatter(spark, sf)), _SQL["gabriel_scatter"])
@@ -109,10 +95,10 @@ _add("threshold_scatter", lambda spark, sf: proximity.threshold_graph(scatter(sp
 _add("knn_blob", lambda spark, sf: proximity.knn(blob(spark, sf), 4), o.with_(o.samples("blob"), o.COMPLETE, final="SELECT region_id, a, b, w, rank FROM (SELECT *, CAST(row_number() OVER (PARTITION BY region_id, a ORDER BY w, b) AS INT) AS rank FROM (SELECT region_id, a, b, w FROM g UNION ALL SELECT region_id, b, a, w FROM g)) WHERE rank<=4"))
 
 # the shortest-path graph
-for _n, _base, _kind, _where in (("blob", blob, "blob", ""), ("ring10", ring10, "ring", _RING10), ("scatter", scatter, "scatter", ""), ("tiny", tiny, "tiny", ""), ("lake3", lake3, "lake", _LAKE3), ("grid8", grid8, "grid", _GRID8)):
-    _add(f"spg_{_n}", _spg_of(_base), o.with_(*o.spg(_kind, _where), final=_EDGE_SQL + "e"))
+for _n, _base in (("blob", blob), ("ring", ring), ("scatter", scatter), ("tiny", tiny), ("lake", lake), ("grid", grid)):
+    _add(f"spg_{_n}", _spg_of(_base), o.with_(*o.spg(_n), final=_EDGE_SQL + "e"))
 _add("spg_strict_blob", _spg_of(blob, ties="strict"), o.with_(*o.spg("blob", strict=True), final=_EDGE_SQL + "e"))
-_add("spg_strict_grid8", _spg_of(grid8, ties="strict"), o.with_(*o.spg("grid", _GRID8, strict=True), final=_EDGE_SQL + "e"))
+_add("spg_strict_grid", _spg_of(grid, ties="strict"), o.with_(*o.spg("grid", strict=True), final=_EDGE_SQL + "e"))
 _add("spg_closure_tiny", lambda spark, sf: spg.by_closure(proximity.graph(tiny(spark, sf), "gabriel")), _SQL["spg_tiny"])
 _add("spg_search_scatter", lambda spark, sf: spg.budgeted_search(proximity.graph(scatter(spark, sf), "gabriel")), _SQL["spg_scatter"])
 _add("spg_tiled_blob", _spg_of(blob, strategy="tiled"), _SQL["spg_blob"])
@@ -132,23 +118,23 @@ _add("spg_explain_blob", lambda spark, sf: spg.explain_dropped(proximity.graph(b
 # outline, filters
 _OUT = ("ob", f"SELECT t.region_id, t.tail, t.head FROM t JOIN fa ON fa.region_id=t.region_id AND fa.face=t.face WHERE fa.area2<=0")
 _add("outline_blob", lambda spark, sf: outline.spg_outline(blob(spark, sf), assume_clean=True).select("region_id", "tail", "head"), o.with_(*o.spg("blob", strict=True), *o.faces("e"), _OUT, final="SELECT region_id, tail, head FROM ob"))
-for _n, _base, _kind, _where, _tau in (("blob_t2", blob, "blob", "", 2.0), ("ring10_t2", ring10, "ring", _RING10, 2.0), ("ring10_t3", ring10, "ring", _RING10, 3.0)):
-    _sql = o.with_(*o.spg(_kind, _where), *o.dynamic_mean("e", _tau), final=_EDGE_SQL + "f")
+for _n, _base, _kind, _tau in (("blob_t2", blob, "blob", 2.0), ("ring_t2", ring, "ring", 2.0), ("ring_t3", ring, "ring", 3.0)):
+    _sql = o.with_(*o.spg(_kind), *o.dynamic_mean("e", _tau), final=_EDGE_SQL + "f")
     _add(f"dynamic_mean_{_n}", lambda spark, sf, b=_base, tau=_tau: _edges(filters.dynamic_mean(spg.shortest_path_graph(b(spark, sf)), tau)), _sql)
 _add("dynamic_mean_rounds_blob_t2", lambda spark, sf: _edges(filters.dynamic_mean_rounds(spg.shortest_path_graph(blob(spark, sf)), 2.0)), _SQL["dynamic_mean_blob_t2"])
 _add("static_mean_blob", lambda spark, sf: _edges(filters.static_mean(spg.shortest_path_graph(blob(spark, sf)), 2.0)), o.with_(*o.spg("blob"), final="SELECT region_id, a, b, w FROM (SELECT *, avg(sqrt(CAST(w AS DOUBLE))) OVER (PARTITION BY region_id) AS m FROM e) WHERE sqrt(CAST(w AS DOUBLE))<=2.0*m"))
-_add("mean_connected_ring10", lambda spark, sf: filters.connected_mean(spg.shortest_path_graph(ring_out10(spark, sf)), ring_out10(spark, sf), 2.0, 3))
-_add("min_share_ring10", lambda spark, sf: filters.with_min_share(spg.shortest_path_graph(ring_out10(spark, sf)), ring_out10(spark, sf), 1.5, 3))
-_STRIP = o.with_(*o.spg("ring", _RING10), *o.dynamic_mean("e", 2.0), *o.strip("f", 40), final=_EDGE_SQL + "c")
+_add("mean_connected_ring", lambda spark, sf: filters.connected_mean(spg.shortest_path_graph(ring_out(spark, sf)), ring_out(spark, sf), 2.0, 3))
+_add("min_share_ring", lambda spark, sf: filters.with_min_share(spg.shortest_path_graph(ring_out(spark, sf)), ring_out(spark, sf), 1.5, 3))
+_STRIP = o.with_(*o.spg("ring"), *o.dynamic_mean("e", 2.0), *o.strip("f", 40), final=_EDGE_SQL + "c")
 
 
 def _filtered_ring(spark: SparkSession, sf: str) -> DataFrame:
-    return _edges(filters.dynamic_mean(spg.shortest_path_graph(ring10(spark, sf)), 2.0))
+    return _edges(filters.dynamic_mean(spg.shortest_path_graph(ring(spark, sf)), 2.0))
 
 
-_add("strip_leaves_ring10", lambda spark, sf: filters.strip_leaves(_filtered_ring(spark, sf)), _STRIP)
-_add("two_core_ring10", lambda spark, sf: filters.two_core(_filtered_ring(spark, sf)), _STRIP)
-_add("components_filtered", lambda spark, sf: graph.components(_filtered_ring(spark, sf), keys=("region_id",)), o.with_(*o.spg("ring", _RING10), *o.dynamic_mean("e", 2.0), *o.closure("f", rounds=8, name="z"), final="SELECT region_id, u AS v, least(u, min(v)) AS component FROM z GROUP BY region_id, u"))
+_add("strip_leaves_ring", lambda spark, sf: filters.strip_leaves(_filtered_ring(spark, sf)), _STRIP)
+_add("two_core_ring", lambda spark, sf: filters.two_core(_filtered_ring(spark, sf)), _STRIP)
+_add("components_filtered", lambda spark, sf: graph.components(_filtered_ring(spark, sf), keys=("region_id",)), o.with_(*o.spg("ring"), *o.dynamic_mean("e", 2.0), *o.closure("f", rounds=8, name="z"), final="SELECT region_id, u AS v, least(u, min(v)) AS component FROM z GROUP BY region_id, u"))
 
 
 # faces, holes, regions
@@ -156,13 +142,13 @@ def _traced(base: Query) -> Query:
     return lambda spark, sf: faces.trace(faces.half_edges(spg.shortest_path_graph(base(spark, sf), ties="strict"), base(spark, sf)))
 
 
-_FACES = {"blob": [*o.spg("blob", strict=True), *o.faces("e")], "ring10": [*o.spg("ring", _RING10, strict=True), *o.faces("e")]}
-for _n, _base in (("blob", blob), ("ring10", ring10)):
+_FACES = {"blob": [*o.spg("blob", strict=True), *o.faces("e")], "ring": [*o.spg("ring", strict=True), *o.faces("e")]}
+for _n, _base in (("blob", blob), ("ring", ring)):
     _sql = o.with_(*_FACES[_n], final="SELECT region_id, face, size, area2 FROM fa")
     _add(f"faces_{_n}", lambda spark, sf, b=_base: _flat(faces.areas(_traced(b)(spark, sf)).drop("is_outer"), "face"), _sql)
     _add(f"faces_kernel_{_n}", lambda spark, sf, b=_base: _flat(regions.face_status(spg.shortest_path_graph(b(spark, sf), ties="strict"), b(spark, sf), None).drop("status"), "face"), _sql)
 _add("dual_blob", lambda spark, sf: _flat(faces.dual(t := stored(_traced(blob)(spark, sf), "traced"), faces.areas(t)), "f", "g"), o.with_(*_FACES["blob"], ("inn", "SELECT t.* FROM t JOIN fa ON fa.region_id=t.region_id AND fa.face=t.face WHERE fa.area2>0"), final=f"SELECT DISTINCT x.region_id, x.face AS f, y.face AS g FROM inn x JOIN inn y ON x.region_id=y.region_id AND y.he=x.head*{o._KEY}+x.tail WHERE x.face<y.face"))
-_HOLES = [*_FACES["ring10"], ("bf", "SELECT region_id, face, area2 FROM fa WHERE area2>0"), *o.dynamic_mean("bf", TAU_H, "area2", "face", "kf")]
+_HOLES = [*_FACES["ring"], ("bf", "SELECT region_id, face, area2 FROM fa WHERE area2>0"), *o.dynamic_mean("bf", TAU_H, "area2", "face", "kf")]
 
 
 def _plain(traced: DataFrame) -> DataFrame:
@@ -170,27 +156,27 @@ def _plain(traced: DataFrame) -> DataFrame:
 
 
 def _plain_holes(spark: SparkSession, sf: str) -> DataFrame:
-    return _plain(_traced(ring10)(spark, sf))
+    return _plain(_traced(ring)(spark, sf))
 
 
-_add("holes_plain_ring10", lambda spark, sf: _flat(_plain_holes(spark, sf), "face"), o.with_(*_HOLES, final="SELECT region_id, face, area2 FROM kf"))
-_add("holes_full_ring10", lambda spark, sf: regions.face_status(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H))
-_add("holes_graph_ring10", lambda spark, sf: _flat(regions.face_status(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="graph").filter("status = 'kept'").select("region_id", "face", "area2"), "face"), _SQL["holes_plain_ring10"])
-_add("holes_vertex_ring10", lambda spark, sf: regions.face_status(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="vertex"))
-_add("polygons_ring10", lambda spark, sf: regions.as_wkt(regions.polygons(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="vertex")))
-_add("yolk_area_ring10", lambda spark, sf: _plain_holes(spark, sf).groupBy("region_id").agg(F.sum("area2").alias("area2")), o.with_(*_HOLES, final="SELECT region_id, CAST(sum(area2) AS BIGINT) AS area2 FROM kf GROUP BY region_id"))
+_add("holes_plain_ring", lambda spark, sf: _flat(_plain_holes(spark, sf), "face"), o.with_(*_HOLES, final="SELECT region_id, face, area2 FROM kf"))
+_add("holes_full_ring", lambda spark, sf: regions.face_status(spg.shortest_path_graph(ring(spark, sf), ties="strict"), ring(spark, sf), TAU_H))
+_add("holes_graph_ring", lambda spark, sf: _flat(regions.face_status(spg.shortest_path_graph(ring(spark, sf), ties="strict"), ring(spark, sf), TAU_H, adjacency="graph").filter("status = 'kept'").select("region_id", "face", "area2"), "face"), _SQL["holes_plain_ring"])
+_add("holes_vertex_ring", lambda spark, sf: regions.face_status(spg.shortest_path_graph(ring(spark, sf), ties="strict"), ring(spark, sf), TAU_H, adjacency="vertex"))
+_add("polygons_ring", lambda spark, sf: regions.as_wkt(regions.polygons(spg.shortest_path_graph(ring(spark, sf), ties="strict"), ring(spark, sf), TAU_H, adjacency="vertex")))
+_add("yolk_area_ring", lambda spark, sf: _plain_holes(spark, sf).groupBy("region_id").agg(F.sum("area2").alias("area2")), o.with_(*_HOLES, final="SELECT region_id, CAST(sum(area2) AS BIGINT) AS area2 FROM kf GROUP BY region_id"))
 
 
 def _ring_boundary(spark: SparkSession, sf: str) -> DataFrame:
-    traced = stored(_traced(ring10)(spark, sf), "traced")
+    traced = stored(_traced(ring)(spark, sf), "traced")
     return stored(faces.boundary(traced, _plain(traced)), "boundary")
 
 
 def _asked(spark: SparkSession, sf: str) -> DataFrame:
-    return _part(w.ring(spark, sf, outliers=True), _RING10).select("region_id", F.col("sample_id").alias("point_id"), (F.col("x") + 7).alias("x"), (F.col("y") - 5).alias("y"))
+    return w.ring(spark, sf, outliers=True).select("region_id", F.col("sample_id").alias("point_id"), (F.col("x") + 7).alias("x"), (F.col("y") - 5).alias("y"))
 
 
-_ASKED = ("pt", f"SELECT region_id, sample_id AS point_id, x+7 AS x, y-5 AS y FROM ({o.POINTS['ring_out']}) WHERE {_RING10}")
+_ASKED = ("pt", f"SELECT region_id, sample_id AS point_id, x+7 AS x, y-5 AS y FROM ({o.POINTS['ring_out']})")
 _CLASS = [*_HOLES, o.BOUNDARY, _ASKED, o.inside("pt", "bd")]
 
 
@@ -199,13 +185,13 @@ def _classified(spark: SparkSession, sf: str) -> DataFrame:
 
 
 _CASE = f"CASE WHEN dist=0 THEN 'yolk' WHEN dist<={DELTA} THEN 'white' ELSE 'outside' END"
-_add("boundary_ring10", lambda spark, sf: _ring_boundary(spark, sf), o.with_(*_HOLES, o.BOUNDARY, final="SELECT region_id, tail, head, x1, y1, x2, y2 FROM bd"))
-_add("eggyolk_classify_ring10", lambda spark, sf: _classified(spark, sf).select("region_id", "point_id", "inside", F.round("dist", 4).alias("dist"), "class"), o.with_(*_CLASS, final=f"SELECT region_id, point_id, inside, round(dist, 4) AS dist, {_CASE} AS class FROM m"))
-_add("eggyolk_tiled_ring10", lambda spark, sf: eggyolk.classify(eggyolk.distance_tiled(_asked(spark, sf), _ring_boundary(spark, sf), DELTA), DELTA).select("region_id", "point_id", "inside", "class"), o.with_(*_CLASS, final=f"SELECT region_id, point_id, inside, {_CASE} AS class FROM m"))
-_add("membership_ring10", lambda spark, sf: eggyolk.membership(eggyolk.distance(_asked(spark, sf), _ring_boundary(spark, sf)), DELTA).select("region_id", "point_id", F.round("membership", 6).alias("membership")), o.with_(*_CLASS, final=f"SELECT region_id, point_id, round(greatest(0.0::DOUBLE, 1-dist/{DELTA}), 6) AS membership FROM m"))
+_add("boundary_ring", lambda spark, sf: _ring_boundary(spark, sf), o.with_(*_HOLES, o.BOUNDARY, final="SELECT region_id, tail, head, x1, y1, x2, y2 FROM bd"))
+_add("eggyolk_classify_ring", lambda spark, sf: _classified(spark, sf).select("region_id", "point_id", "inside", F.round("dist", 4).alias("dist"), "class"), o.with_(*_CLASS, final=f"SELECT region_id, point_id, inside, round(dist, 4) AS dist, {_CASE} AS class FROM m"))
+_add("eggyolk_tiled_ring", lambda spark, sf: eggyolk.classify(eggyolk.distance_tiled(_asked(spark, sf), _ring_boundary(spark, sf), DELTA), DELTA).select("region_id", "point_id", "inside", "class"), o.with_(*_CLASS, final=f"SELECT region_id, point_id, inside, {_CASE} AS class FROM m"))
+_add("membership_ring", lambda spark, sf: eggyolk.membership(eggyolk.distance(_asked(spark, sf), _ring_boundary(spark, sf)), DELTA).select("region_id", "point_id", F.round("membership", 6).alias("membership")), o.with_(*_CLASS, final=f"SELECT region_id, point_id, round(greatest(0.0::DOUBLE, 1-dist/{DELTA}), 6) AS membership FROM m"))
 _add("coverage_rollup", lambda spark, sf: measures.coverage(_classified(spark, sf)).select(F.coalesce("region_id", F.lit(-1)).alias("region_id"), F.coalesce("class", F.lit("all")).alias("class"), "n"), o.with_(*_CLASS, final=f"SELECT coalesce(region_id, -1) AS region_id, coalesce(class, 'all') AS class, count(*) AS n FROM (SELECT region_id, {_CASE} AS class FROM m) GROUP BY ROLLUP (region_id, class)"))
-_add("raster_ring10", lambda spark, sf: eggyolk.rasterize(_ring_boundary(spark, sf), DELTA, 2000.0))
-_add("offset_ring10", lambda spark, sf: eggyolk.offset(regions.polygons(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H), DELTA))
+_add("raster_ring", lambda spark, sf: eggyolk.rasterize(_ring_boundary(spark, sf), DELTA, 2000.0))
+_add("offset_ring", lambda spark, sf: eggyolk.offset(regions.polygons(spg.shortest_path_graph(ring(spark, sf), ties="strict"), ring(spark, sf), TAU_H), DELTA))
 _RIM_BLOB = [*_FACES["blob"], ("kf", "SELECT region_id, face FROM fa WHERE area2>0"), o.BOUNDARY]
 
 
@@ -221,7 +207,7 @@ _add("crossings_tiled_tiny", lambda spark, sf: context.crossings_tiled(context.p
 _SOFT = [o.samples("tiny"), ("o", o.CROSS), *o.soft(KAPPA)]
 _add("soft_distance_tiny", lambda spark, sf: context.soft_distance(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA).select("region_id", "a", "b", F.round("cost", 2).alias("cost")), o.with_(*_SOFT, final="SELECT region_id, a, b, round(cost, 2) AS cost FROM sd"))
 _add("additive_distance_tiny", lambda spark, sf: context.additive_distance(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA_LEN).select("region_id", "a", "b", F.round("d", 4).alias("d")), o.with_(o.samples("tiny"), ("o", o.CROSS), *o.soft(KAPPA_LEN), final="SELECT region_id, a, b, round(add_, 4) AS d FROM sd"))
-_add("soft_distance_scatter3", lambda spark, sf: context.soft_distance(_part(scatter(spark, sf), "region_id < 3"), _part(w.obstacles_chain(w.tiny(spark, sf)), "region_id < 3"), KAPPA))
+_add("soft_distance_scatter", lambda spark, sf: context.soft_distance(scatter(spark, sf), w.obstacles_chain(w.tiny(spark, sf)), KAPPA))
 _add("context_spg_tiny", lambda spark, sf: context.shortest_path_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA).select("region_id", "a", "b", F.round("cost", 2).alias("cost")), o.with_(*_SOFT, ("g", "SELECT region_id, a, b, cost AS w FROM sd"), *o.closure(rounds=5), final="SELECT g.region_id, g.a, g.b, round(g.w, 2) AS cost FROM g JOIN d ON g.region_id=d.region_id AND g.a=d.u AND g.b=d.v WHERE g.w*(1-1e-9)<=d.d"))
 _add("context_faces_tiny", lambda spark, sf: context.planar_faces(context.shortest_path_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA), tiny(spark, sf)).select("region_id", "area2", "is_outer", "status"))
 _add("context_outline_tiny", lambda spark, sf: context.arrangement_outline(context.shortest_path_graph(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)), KAPPA), tiny(spark, sf)))
@@ -243,12 +229,12 @@ def _at_samples(base: Query, r: float, cutoff: float | None = None) -> Query:
 _LOC = ("l", "SELECT region_id, sample_id AS point_id, x, y FROM s")
 _add("kde_points_blob", lambda spark, sf: _at_samples(blob, 1000.0)(spark, sf).select("region_id", "point_id", F.round(F.col("c") * 1e6, 4).alias("c")), o.with_(o.samples("blob"), _LOC, final=f"SELECT region_id, point_id, round(c*1e6, 4) AS c FROM ({_DENS.format(r=1000.0, l='l')})"))
 _NODES = f"SELECT b.region_id, CAST(i*20+j AS BIGINT) AS point_id, i AS gx, j AS gy, x0+i*dx AS x, y0+j*dy AS y, dx, dy, x0, y0 FROM (SELECT *, (x1-x0)/19 AS dx, (y1-y0)/19 AS dy FROM (SELECT region_id, min(x)-3.0::DOUBLE*{RADIUS} AS x0, max(x)+3.0::DOUBLE*{RADIUS} AS x1, min(y)-3.0::DOUBLE*{RADIUS} AS y0, max(y)+3.0::DOUBLE*{RADIUS} AS y1 FROM s GROUP BY region_id)) b, range(20) u(i), range(20) v(j)"
-_GRID = [o.samples("ring", _RING10), ("l", _NODES), ("kd", _DENS.format(r=RADIUS, l="l"))]
-_grid_of = lambda spark, sf: kde.grid(ring10(spark, sf), RADIUS, 20, 20)
-_add("kde_grid_ring10", lambda spark, sf: _grid_of(spark, sf).select("region_id", "point_id", F.round(F.col("c") * 1e6, 3).alias("c")), o.with_(*_GRID, final="SELECT region_id, point_id, round(c*1e6, 3) AS c FROM kd"))
-_add("kde_eggyolk_ring10", lambda spark, sf: kde.eggyolk(_grid_of(spark, sf), 3e-6, 1e-5).select("region_id", "point_id", "class"), o.with_(*_GRID, final="SELECT region_id, point_id, CASE WHEN c>=1e-5 THEN 'yolk' WHEN c>=3e-6 THEN 'white' ELSE 'outside' END AS class FROM kd"))
-_add("kde_interp_ring10", lambda spark, sf: kde.interpolate(ring10(spark, sf).select("region_id", F.col("sample_id").alias("point_id"), "x", "y"), _grid_of(spark, sf)).select("region_id", "point_id", F.round(F.col("c") * 1e6, 3).alias("c")), o.with_(*_GRID, ("fr", "SELECT DISTINCT region_id, x0, y0, dx, dy FROM l"), ("uv", "SELECT s.region_id, s.sample_id AS point_id, (s.x-x0)/dx AS u, (s.y-y0)/dy AS v FROM s JOIN fr ON fr.region_id=s.region_id"), ("ij", "SELECT *, least(floor(u), 18) AS i, least(floor(v), 18) AS j FROM uv"), final="SELECT ij.region_id, ij.point_id, round(sum((CASE WHEN l.gx=i+1 THEN u-i ELSE 1-(u-i) END)*(CASE WHEN l.gy=j+1 THEN v-j ELSE 1-(v-j) END)*kd.c)*1e6, 3) AS c FROM ij JOIN l ON l.region_id=ij.region_id AND l.gx IN (i, i+1) AND l.gy IN (j, j+1) JOIN kd ON kd.region_id=l.region_id AND kd.point_id=l.point_id GROUP BY ij.region_id, ij.point_id"))
-_add("kde_contours_ring10", lambda spark, sf: kde.contours(_grid_of(spark, sf), 1e-5))
+_GRID = [o.samples("ring"), ("l", _NODES), ("kd", _DENS.format(r=RADIUS, l="l"))]
+_grid_of = lambda spark, sf: kde.grid(ring(spark, sf), RADIUS, 20, 20)
+_add("kde_grid_ring", lambda spark, sf: _grid_of(spark, sf).select("region_id", "point_id", F.round(F.col("c") * 1e6, 3).alias("c")), o.with_(*_GRID, final="SELECT region_id, point_id, round(c*1e6, 3) AS c FROM kd"))
+_add("kde_eggyolk_ring", lambda spark, sf: kde.eggyolk(_grid_of(spark, sf), 3e-6, 1e-5).select("region_id", "point_id", "class"), o.with_(*_GRID, final="SELECT region_id, point_id, CASE WHEN c>=1e-5 THEN 'yolk' WHEN c>=3e-6 THEN 'white' ELSE 'outside' END AS class FROM kd"))
+_add("kde_interp_ring", lambda spark, sf: kde.interpolate(ring(spark, sf).select("region_id", F.col("sample_id").alias("point_id"), "x", "y"), _grid_of(spark, sf)).select("region_id", "point_id", F.round(F.col("c") * 1e6, 3).alias("c")), o.with_(*_GRID, ("fr", "SELECT DISTINCT region_id, x0, y0, dx, dy FROM l"), ("uv", "SELECT s.region_id, s.sample_id AS point_id, (s.x-x0)/dx AS u, (s.y-y0)/dy AS v FROM s JOIN fr ON fr.region_id=s.region_id"), ("ij", "SELECT *, least(floor(u), 18) AS i, least(floor(v), 18) AS j FROM uv"), final="SELECT ij.region_id, ij.point_id, round(sum((CASE WHEN l.gx=i+1 THEN u-i ELSE 1-(u-i) END)*(CASE WHEN l.gy=j+1 THEN v-j ELSE 1-(v-j) END)*kd.c)*1e6, 3) AS c FROM ij JOIN l ON l.region_id=ij.region_id AND l.gx IN (i, i+1) AND l.gy IN (j, j+1) JOIN kd ON kd.region_id=l.region_id AND kd.point_id=l.point_id GROUP BY ij.region_id, ij.point_id"))
+_add("kde_contours_ring", lambda spark, sf: kde.contours(_grid_of(spark, sf), 1e-5))
 _add("kde_mesh_tiny", lambda spark, sf: kde.mesh(tiny(spark, sf), w.obstacles_chain(w.tiny(spark, sf)), 1000.0, 8, 8))
 
 
@@ -272,18 +258,18 @@ def _void(samples: DataFrame) -> DataFrame:
 _VOID = [(a, b * 3, c, d * 3) for a, b, c, d in o.diamond(12000)]
 _ACROSS = f"SELECT r.region_id, CAST(coalesce(n, 0) AS BIGINT) AS n FROM (SELECT DISTINCT region_id FROM {{e}}) r LEFT JOIN (SELECT e.region_id, count(DISTINCT (e.a, e.b)) AS n FROM {{e}} e JOIN s p ON p.region_id=e.region_id AND p.sample_id=e.a JOIN s q ON q.region_id=e.region_id AND q.sample_id=e.b JOIN o ON o.region_id=e.region_id WHERE {o.crosses('p.x;p.y', 'q.x;q.y')} GROUP BY e.region_id) c ON c.region_id=r.region_id"
 for _n, _fn, _e in (("spg", lambda s: spg.shortest_path_graph(s), "e"), ("gabriel", lambda s: proximity.graph(s, "gabriel"), "g")):
-    _add(f"measure_links_{_n}_lake3", lambda spark, sf, fn=_fn: measures.links_across(fn(lake3(spark, sf)), lake3(spark, sf), _void(lake3(spark, sf))), o.with_(*o.spg("lake", _LAKE3), ("o", o.fixed(_VOID)), final=_ACROSS.format(e=_e)))
+    _add(f"measure_links_{_n}_lake", lambda spark, sf, fn=_fn: measures.links_across(fn(lake(spark, sf)), lake(spark, sf), _void(lake(spark, sf))), o.with_(*o.spg("lake"), ("o", o.fixed(_VOID)), final=_ACROSS.format(e=_e)))
 
 
 def _outliers(spark: SparkSession, sf: str) -> DataFrame:
-    truth = _part(w.ring(spark, sf, outliers=True), _RING10)
-    kept = filters.dynamic_mean(spg.shortest_path_graph(ring_out10(spark, sf)), 2.0)
+    truth = w.ring(spark, sf, outliers=True)
+    kept = filters.dynamic_mean(spg.shortest_path_graph(ring_out(spark, sf)), 2.0)
     ends = kept.select("region_id", F.explode(F.array("a", "b")).alias("sample_id"))
     return measures.outlier_quality(truth, ends).select("region_id", "tp", "fp", "fn", *[F.round(c, 6).alias(c) for c in ("precision", "recall", "f1")])
 
 
 _ratio = lambda a, b: f"CASE WHEN {a}+{b}>0 THEN CAST({a} AS DOUBLE)/({a}+{b}) ELSE 1.0 END"
-_add("measure_outlier", _outliers, o.with_(*o.spg("ring_out", _RING10), *o.dynamic_mean("e", 2.0), ("k", "SELECT DISTINCT region_id, v FROM (SELECT region_id, a AS v FROM f UNION ALL SELECT region_id, b FROM f)"), ("c", f"SELECT r.region_id, CAST(sum(CASE WHEN k.v IS NULL AND is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS tp, CAST(sum(CASE WHEN k.v IS NULL AND NOT is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS fp, CAST(sum(CASE WHEN k.v IS NOT NULL AND is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS fn FROM ({o.POINTS['ring_out']}) r LEFT JOIN k ON k.region_id=r.region_id AND k.v=r.sample_id WHERE r.{_RING10} GROUP BY r.region_id"), ("pr", f"SELECT *, {_ratio('tp', 'fp')} AS pp, {_ratio('tp', 'fn')} AS rr FROM c"), final="SELECT region_id, tp, fp, fn, round(pp, 6) AS precision, round(rr, 6) AS recall, round(CASE WHEN pp+rr>0 THEN 2*pp*rr/(pp+rr) ELSE 0.0 END, 6) AS f1 FROM pr"))
+_add("measure_outlier", _outliers, o.with_(*o.spg("ring_out"), *o.dynamic_mean("e", 2.0), ("k", "SELECT DISTINCT region_id, v FROM (SELECT region_id, a AS v FROM f UNION ALL SELECT region_id, b FROM f)"), ("c", f"SELECT r.region_id, CAST(sum(CASE WHEN k.v IS NULL AND is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS tp, CAST(sum(CASE WHEN k.v IS NULL AND NOT is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS fp, CAST(sum(CASE WHEN k.v IS NOT NULL AND is_outlier THEN 1 ELSE 0 END) AS BIGINT) AS fn FROM ({o.POINTS['ring_out']}) r LEFT JOIN k ON k.region_id=r.region_id AND k.v=r.sample_id GROUP BY r.region_id"), ("pr", f"SELECT *, {_ratio('tp', 'fp')} AS pp, {_ratio('tp', 'fn')} AS rr FROM c"), final="SELECT region_id, tp, fp, fn, round(pp, 6) AS precision, round(rr, 6) AS recall, round(CASE WHEN pp+rr>0 THEN 2*pp*rr/(pp+rr) ELSE 0.0 END, 6) AS f1 FROM pr"))
 _add("measure_turn", lambda spark, sf: measures.roughness(regions.segments(_blob_rings(spark, sf))).select("region_id", "vertices", F.round("perimeter", 3).alias("perimeter"), F.round("area", 1).alias("area")), o.with_(*_RIM_BLOB, final="SELECT region_id, count(*) AS vertices, round(sum(sqrt(CAST((x1-x2)*(x1-x2)+(y1-y2)*(y1-y2) AS DOUBLE))), 3) AS perimeter, round(sum(x1*y2-x2*y1)/2, 1) AS area FROM bd GROUP BY region_id"))
 _add("measure_euler", lambda spark, sf: measures.euler(stored(_traced(blob)(spark, sf), "traced"), spg.shortest_path_graph(blob(spark, sf), ties="strict")), o.with_(*_FACES["blob"], final="SELECT x.region_id, v-en+f AS euler FROM (SELECT region_id, count(*) AS en FROM e GROUP BY region_id) x JOIN (SELECT region_id, count(*) AS f FROM fa GROUP BY region_id) y ON x.region_id=y.region_id JOIN (SELECT region_id, count(DISTINCT v) AS v FROM (SELECT region_id, a AS v FROM e UNION ALL SELECT region_id, b FROM e) GROUP BY region_id) z ON z.region_id=x.region_id"))
 _add("measure_iou", lambda spark, sf: facade.compare_panels(spark, sf, "ring"))
@@ -292,42 +278,42 @@ _TAUS = (1.2, 1.5, 2.0, 2.5, 3.0)
 _add("sweep_tau", lambda spark, sf: autoparam.sweep_tau(spg.shortest_path_graph(blob(spark, sf)), blob(spark, sf), _TAUS).select("region_id", "tau", "edges", F.round("kept_share", 6).alias("kept_share")), "\nUNION ALL\n".join(f"SELECT * FROM ({o.with_(*o.spg('blob'), *o.dynamic_mean('e', t), ('n', 'SELECT region_id, count(*) AS n FROM s GROUP BY region_id'), final=f'SELECT f.region_id, CAST({t} AS DOUBLE) AS tau, count(*)//2 AS edges, round(CAST(count(DISTINCT v) AS DOUBLE)/any_value(n), 6) AS kept_share FROM (SELECT region_id, a AS v FROM f UNION ALL SELECT region_id, b FROM f) f JOIN n ON n.region_id=f.region_id GROUP BY f.region_id')})" for t in _TAUS))
 _add("measure_kept", lambda spark, sf: measures.kept_share(blob(spark, sf), filters.dynamic_mean(spg.shortest_path_graph(blob(spark, sf)), 2.0)).select("region_id", F.round("kept_share", 6).alias("kept_share"), "collapsed"), o.with_(*o.spg("blob"), *o.dynamic_mean("e", 2.0), ("n", "SELECT region_id, count(*) AS n FROM s GROUP BY region_id"), ("m", "SELECT region_id, count(DISTINCT v) AS m FROM (SELECT region_id, a AS v FROM f UNION ALL SELECT region_id, b FROM f) GROUP BY region_id"), final="SELECT n.region_id, round(CAST(coalesce(m, 0) AS DOUBLE)/n, 6) AS kept_share, CAST(coalesce(m, 0) AS DOUBLE)/n<0.01 AS collapsed FROM n LEFT JOIN m ON m.region_id=n.region_id"))
 _add("measure_outline_ratio", lambda spark, sf: measures.outline_ratio(regions.segments(_blob_rings(spark, sf)), blob(spark, sf), w.obstacles_cross(w.blob(spark, sf))).select("region_id", F.round("ratio", 6).alias("ratio")), o.with_(*_RIM_BLOB, final="SELECT x.region_id, round(CAST(x.n AS DOUBLE)/(y.n+2), 6) AS ratio FROM (SELECT region_id, count(*) AS n FROM bd GROUP BY region_id) x JOIN (SELECT region_id, count(*) AS n FROM s GROUP BY region_id) y ON x.region_id=y.region_id"))
-_add("measure_areas_ring10", lambda spark, sf: measures.areas(regions.face_status(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="plain")), o.with_(*_HOLES, final="SELECT bf.region_id, CAST(sum(CASE WHEN kf.face IS NOT NULL THEN bf.area2 ELSE 0 END) AS DOUBLE)/2 AS yolk_area, CAST(sum(CASE WHEN kf.face IS NULL THEN bf.area2 ELSE 0 END) AS DOUBLE)/2 AS hole_area, CAST(sum(CASE WHEN kf.face IS NULL THEN 1 ELSE 0 END) AS BIGINT) AS holes FROM bf LEFT JOIN kf ON kf.region_id=bf.region_id AND kf.face=bf.face GROUP BY bf.region_id"))
+_add("measure_areas_ring", lambda spark, sf: measures.areas(regions.face_status(spg.shortest_path_graph(ring(spark, sf), ties="strict"), ring(spark, sf), TAU_H, adjacency="plain")), o.with_(*_HOLES, final="SELECT bf.region_id, CAST(sum(CASE WHEN kf.face IS NOT NULL THEN bf.area2 ELSE 0 END) AS DOUBLE)/2 AS yolk_area, CAST(sum(CASE WHEN kf.face IS NULL THEN bf.area2 ELSE 0 END) AS DOUBLE)/2 AS hole_area, CAST(sum(CASE WHEN kf.face IS NULL THEN 1 ELSE 0 END) AS BIGINT) AS holes FROM bf LEFT JOIN kf ON kf.region_id=bf.region_id AND kf.face=bf.face GROUP BY bf.region_id"))
 _add("measure_stretch_tiny", lambda spark, sf: measures.stretch(spg.closure_joined(spg.shortest_path_graph(tiny(spark, sf)).withColumn("w", F.sqrt(F.col("w").cast("double")))), tiny(spark, sf)).select("region_id", F.round("stretch", 6).alias("stretch")), o.with_(*o.spg("tiny", rounds=6), *o.closure("e", weight="sqrt(CAST(w AS DOUBLE))", rounds=6, name="z"), final="SELECT z.region_id, round(avg(z.d/sqrt(CAST((p.x-q.x)*(p.x-q.x)+(p.y-q.y)*(p.y-q.y) AS DOUBLE))), 6) AS stretch FROM z JOIN s p ON p.region_id=z.region_id AND p.sample_id=z.u JOIN s q ON q.region_id=z.region_id AND q.sample_id=z.v WHERE z.u<z.v GROUP BY z.region_id"))
-_add("measure_crisp_ring10", lambda spark, sf: measures.crispness(regions.segments(regions.polygons(spg.shortest_path_graph(ring10(spark, sf), ties="strict"), ring10(spark, sf), TAU_H, adjacency="plain")), w.obstacles_ring(ring10(spark, sf)), 2000.0))
+_add("measure_crisp_ring", lambda spark, sf: measures.crispness(regions.segments(regions.polygons(spg.shortest_path_graph(ring(spark, sf), ties="strict"), ring(spark, sf), TAU_H, adjacency="plain")), w.obstacles_ring(ring(spark, sf)), 2000.0))
 _add("eggyolk_context_tiny", lambda spark, sf: context.soft_region_distance(tiny(spark, sf).select("region_id", F.col("sample_id").alias("point_id"), (F.col("x") + 3000).alias("x"), "y"), regions.segments(regions.polygons(spg.shortest_path_graph(tiny(spark, sf), ties="strict"), tiny(spark, sf), None)), w.obstacles_cross(w.tiny(spark, sf)), KAPPA_LEN))
 
 _NO_COST = _CLASS  # without a cost, soft obstacles change nothing
-_add("eggyolk_context_free_ring10", lambda spark, sf: context.soft_region_distance(_asked(spark, sf), _ring_boundary(spark, sf), w.obstacles_ring(ring10(spark, sf)), 0.0).select("region_id", "point_id", F.round("dist", 4).alias("dist")), o.with_(*_NO_COST, final="SELECT region_id, point_id, round(dist, 4) AS dist FROM m"))
+_add("eggyolk_context_free_ring", lambda spark, sf: context.soft_region_distance(_asked(spark, sf), _ring_boundary(spark, sf), w.obstacles_ring(ring(spark, sf)), 0.0).select("region_id", "point_id", F.round("dist", 4).alias("dist")), o.with_(*_NO_COST, final="SELECT region_id, point_id, round(dist, 4) AS dist FROM m"))
 _add("context_paths_tiny", lambda spark, sf: context.shortest_path_graph(tiny(spark, sf), w.obstacles_chain(w.tiny(spark, sf)), 5e7, paths=True).select("region_id", "a", "b", "k", "w", F.size("path").alias("points")))
 _add("soft_distance_priced_tiny", lambda spark, sf: context.soft_distance(tiny(spark, sf), w.obstacles_cross(w.tiny(spark, sf)).withColumn("kappa", F.lit(3.0)), KAPPA / 3).select("region_id", "a", "b", F.round("cost", 2).alias("cost")), _SQL["soft_distance_tiny"])
-_add("represent_crisp_ring10", lambda spark, sf: eggyolk.represent(eggyolk.distance(_asked(spark, sf), _ring_boundary(spark, sf)), "crisp", DELTA).select("region_id", "point_id", "class"), o.with_(*_CLASS, final="SELECT region_id, point_id, CASE WHEN dist=0 THEN 'inside' ELSE 'outside' END AS class FROM m"))
-_add("region_contains_ring10", lambda spark, sf: eggyolk.contains(_asked(spark, sf).drop("region_id"), _ring_boundary(spark, sf), 3).select("point_id"), o.with_(*_HOLES, o.BOUNDARY, ("pt", f"SELECT CAST(3 AS BIGINT) AS region_id, point_id, x, y FROM ({_ASKED[1]})"), o.inside("pt", "bd"), final="SELECT point_id FROM m WHERE dist=0"))
+_add("represent_crisp_ring", lambda spark, sf: eggyolk.represent(eggyolk.distance(_asked(spark, sf), _ring_boundary(spark, sf)), "crisp", DELTA).select("region_id", "point_id", "class"), o.with_(*_CLASS, final="SELECT region_id, point_id, CASE WHEN dist=0 THEN 'inside' ELSE 'outside' END AS class FROM m"))
+_add("region_contains_ring", lambda spark, sf: eggyolk.contains(_asked(spark, sf).drop("region_id"), _ring_boundary(spark, sf), 3).select("point_id"), o.with_(*_HOLES, o.BOUNDARY, ("pt", f"SELECT CAST(3 AS BIGINT) AS region_id, point_id, x, y FROM ({_ASKED[1]})"), o.inside("pt", "bd"), final="SELECT point_id FROM m WHERE dist=0"))
 
 _add("hop_witness_blob", lambda spark, sf: spg.hop_witness(proximity.graph(blob(spark, sf), "gabriel")).select("region_id", "a", "b"))
 _add("graph_of_coast", lambda spark, sf: facade.delineate(w.coast(spark, sf), facade.RegionParams(tau_h=TAU_H)).status)
-_add("delta_by_density_ring10", lambda spark, sf: eggyolk.delta_by_density(ring10(spark, sf), _ring_boundary(spark, sf), 4, 1.0).select("region_id", "tail", "head", F.round("delta", 4).alias("delta")))
+_add("delta_by_density_ring", lambda spark, sf: eggyolk.delta_by_density(ring(spark, sf), _ring_boundary(spark, sf), 4, 1.0).select("region_id", "tail", "head", F.round("delta", 4).alias("delta")))
 
 
 def _faced(spark: SparkSession, sf: str) -> DataFrame:
-    traced = stored(_traced(ring10)(spark, sf), "traced")
+    traced = stored(_traced(ring)(spark, sf), "traced")
     kept = _plain(traced)
     return eggyolk.delta_by_face(traced, kept, faces.boundary(traced, kept), 0.5).select("region_id", "tail", "head", F.round("delta", 4).alias("delta"))
 
 
-_add("delta_by_face_ring10", _faced, o.with_(*_HOLES, o.BOUNDARY, final="SELECT b.region_id, b.tail, b.head, round(0.5*sqrt(abs(kf.area2)/2.0::DOUBLE), 4) AS delta FROM bd b JOIN t ON t.region_id=b.region_id AND t.tail=b.tail AND t.head=b.head JOIN kf ON kf.region_id=t.region_id AND kf.face=t.face"))
+_add("delta_by_face_ring", _faced, o.with_(*_HOLES, o.BOUNDARY, final="SELECT b.region_id, b.tail, b.head, round(0.5*sqrt(abs(kf.area2)/2.0::DOUBLE), 4) AS delta FROM bd b JOIN t ON t.region_id=b.region_id AND t.tail=b.tail AND t.head=b.head JOIN kf ON kf.region_id=t.region_id AND kf.face=t.face"))
 
 
 def _centre(spark: SparkSession, sf: str) -> DataFrame:
     """Nodes of the void in the middle of each ring, with their class."""
     step = F.sequence(F.lit(-10), F.lit(10))
-    nodes = ring10(spark, sf).select("region_id").distinct().withColumn("i", F.explode(step)).withColumn("j", F.explode(step)).filter("i*i + j*j <= 100")
+    nodes = ring(spark, sf).select("region_id").distinct().withColumn("i", F.explode(step)).withColumn("j", F.explode(step)).filter("i*i + j*j <= 100")
     nodes = nodes.select("region_id", ((F.col("i") + 10) * 21 + F.col("j") + 10).cast("bigint").alias("point_id"), (F.col("i") * 1000).cast("bigint").alias("x"), (F.col("j") * 1000).cast("bigint").alias("y"))
     return measures.hole_found(eggyolk.classify(eggyolk.distance(nodes, _ring_boundary(spark, sf)), DELTA)).select("region_id", F.round("yolk_share", 6).alias("yolk_share"), F.round("white_share", 6).alias("white_share"))
 
 
 _NODE = ("pt", "SELECT r.region_id, CAST((i+10)*21+j+10 AS BIGINT) AS point_id, CAST(i*1000 AS BIGINT) AS x, CAST(j*1000 AS BIGINT) AS y FROM (SELECT DISTINCT region_id FROM s) r, range(-10, 11) a(i), range(-10, 11) b(j) WHERE i*i+j*j<=100")
-_add("measure_centre_ring10", _centre, o.with_(*_HOLES, o.BOUNDARY, _NODE, o.inside("pt", "bd"), final=f"SELECT region_id, round(avg(CASE WHEN dist=0 THEN 1.0::DOUBLE ELSE 0.0 END), 6) AS yolk_share, round(avg(CASE WHEN dist>0 AND dist<={DELTA} THEN 1.0::DOUBLE ELSE 0.0 END), 6) AS white_share FROM m GROUP BY region_id"))
+_add("measure_centre_ring", _centre, o.with_(*_HOLES, o.BOUNDARY, _NODE, o.inside("pt", "bd"), final=f"SELECT region_id, round(avg(CASE WHEN dist=0 THEN 1.0::DOUBLE ELSE 0.0 END), 6) AS yolk_share, round(avg(CASE WHEN dist>0 AND dist<={DELTA} THEN 1.0::DOUBLE ELSE 0.0 END), 6) AS white_share FROM m GROUP BY region_id"))
 
 
 def _by_setting(spark: SparkSession, sf: str, settings: tuple[float, ...], run: Callable[[float], DataFrame]) -> DataFrame:
@@ -350,7 +336,7 @@ def _spg_in_sql(spark: SparkSession, sf: str) -> DataFrame:
 
 _add("sql_spg_blob", _spg_in_sql, _SQL["spg_blob"])
 _add("experiment_panels", facade.panels)
-_add("delineate_ring", lambda spark, sf: facade.delineate(ring10(spark, sf), facade.RegionParams(tau_h=TAU_H)).status)
+_add("delineate_ring", lambda spark, sf: facade.delineate(ring(spark, sf), facade.RegionParams(tau_h=TAU_H)).status)
 
 # operator samples
 _add("op_range_join", lambda spark, sf: proximity.threshold_graph(tiny(spark, sf), 2000.0), o.with_(o.samples("tiny"), o.COMPLETE, final=_EDGE_SQL + "g WHERE w<=4000000"))
@@ -372,32 +358,15 @@ _add("op_asof", _asof, "SELECT event_id, coalesce(click_id, -1) AS click_id FROM
 
 
 def _sessions(spark: SparkSession, sf: str) -> DataFrame:
-    e = _part(read_table(spark, sf, "events"), "user_id < 20").select("user_id", F.col("ts").cast("timestamp").alias("ts"))
+    e = read_table(spark, sf, "events").select("user_id", F.col("ts").cast("timestamp").alias("ts"))
     return e.groupBy("user_id", F.session_window("ts", "6 hours").alias("s")).agg(F.count("*").alias("n")).groupBy("user_id").agg(F.count("*").alias("sessions"), F.max("n").alias("longest"))
 
 
-_add("op_session", _sessions, "SELECT user_id, count(*) AS sessions, max(n) AS longest FROM (SELECT user_id, g, count(*) AS n FROM (SELECT user_id, ts, sum(CASE WHEN prev IS NULL OR ts>=prev+INTERVAL 6 HOURS THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS g FROM (SELECT user_id, ts, lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS prev FROM events WHERE user_id<20)) GROUP BY user_id, g) GROUP BY user_id")
+_add("op_session", _sessions, "SELECT user_id, count(*) AS sessions, max(n) AS longest FROM (SELECT user_id, g, count(*) AS n FROM (SELECT user_id, ts, sum(CASE WHEN prev IS NULL OR ts>=prev+INTERVAL 6 HOURS THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS g FROM (SELECT user_id, ts, lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS prev FROM events)) GROUP BY user_id, g) GROUP BY user_id")
 
 
-# whole tables: what the SQL above can only do for an id range is done for every region
-def _whole(query: Query) -> Query:
-    def run(spark: SparkSession, sf: str) -> DataFrame:
-        was = _WHOLE.set(True)
-        try:
-            return query(spark, sf)
-        finally:
-            _WHOLE.reset(was)
-
-    return run
-
-
-_RANGED = ("components_filtered", "coverage_rollup", "measure_outlier", "measure_parts", "delineate_ring", "op_session")
-#: Query over an id range -> the same over the whole table; without SQL the range has no use and only the latter stays.
-WHOLE = {n: n if n in _RANGED and n not in _SQL else x if (x := re.sub(r"(ring|lake|grid|scatter)(10|3|8)(?=_|$)", r"\1", n)) != n else f"{n}_all" for n in _Q if n in _RANGED or re.search(r"(ring10|lake3|grid8|scatter3)(_|$)", n)}
-for _n, _name in WHOLE.items():
-    _run = _whole(_Q[_n] if _n in _SQL else _Q.pop(_n))
-    # all pairs of the larger lakes and of the lattice are too many for the SQL; every ring is small
-    _add(_name, _run, re.sub(rf"(r\.)?{_RING10}|user_id<20", "TRUE", _SQL[_n]) if _n in _SQL and not re.search("lake3|grid8", _n) else None)
+#: All pairs of a lake or of the lattice are too many for SQL on whole tables: tests run these on a small fixture.
+FIXTURE_ONLY = tuple(n for n in _SQL if re.search(r"^(gabriel|spg|spg_strict|measure_links_spg|measure_links_gabriel)_(lake|grid)$", n))
 
 
 def queries() -> dict[str, Query]:
@@ -405,7 +374,12 @@ def queries() -> dict[str, Query]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(_SQL)
+    return {n: q for n, q in _SQL.items() if n not in FIXTURE_ONLY}
+
+
+def fixture_sql() -> dict[str, str]:
+    """Brute force in SQL of the queries in ``FIXTURE_ONLY``, for small tables."""
+    return {n: _SQL[n] for n in FIXTURE_ONLY}
 
 
 def entry(spark: SparkSession, sf: str) -> DataFrame:
