@@ -299,3 +299,49 @@ def test_graph_holes_of_a_thin_ring():
     assert sorted(subdivision.holes(f, 2.0, 1, "vertex")) != sorted(status)
     apart = subdivision.trace(x, y, e[:8])
     assert sorted(subdivision.graph_holes(apart, 9.0, 2)) == ["kept", "outer", "outer", "small_part"]
+
+
+def test_soft_distances_by_blocks_hold_no_square():
+    import tracemalloc
+
+    rng = np.random.default_rng(5)
+    n = 3000
+    x, y = rng.integers(0, 10_000, n), rng.integers(0, 10_000, n)
+    o = soft.Obstacles(*[np.array(v) for v in ([0, 5000], [5000, 0], [9000, 5000], [5000, 9000])])
+    tracemalloc.start()
+    rows = soft.Rows(x, y, o, 2e6)
+    pairs = 0
+    for lo, hi in [next(iter(rows.blocks(0, 1))), *list(rows.blocks(0, 1))[-2:]]:
+        cost, k = rows.costs(lo, hi, lo)
+        d = rows.lengths(lo, hi, lo)
+        pairs += cost[np.triu_indices(hi - lo, 1, cost.shape[1])].size
+        assert (d >= 0).all() and (k <= 2).all()
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < n * n * 8  # one square matrix of the region
+    small = slice(0, 60)
+    part = soft.Rows(x[small], y[small], o, 2e6)
+    part.BLOCK = 500
+    whole, used = soft.soft_distances(x[small], y[small], o, 2e6)
+    seen = [(lo, hi) for p in range(3) for lo, hi in part.blocks(p, 3)]
+    assert sorted(seen) == [(lo, min(lo + 8, 60)) for lo in range(0, 60, 8)]
+    for lo, hi in seen:
+        cost, k = part.costs(lo, hi, lo)
+        i, j = np.triu_indices(hi - lo, 1, cost.shape[1])
+        assert np.allclose(cost[i, j], whole[i + lo, j + lo]) and (k[i, j] == used[i + lo, j + lo]).all()
+
+
+def test_witnesses_leave_every_shortest_path_edge():
+    rng = np.random.default_rng(6)
+    for kappa in (0.0, 300.0, 1e5, np.inf):
+        at = np.unique(rng.integers(0, 200, (90, 2)), axis=0)
+        x, y = at[:, 0], at[:, 1]
+        bends = rng.integers(0, 200, (5, 2))
+        o = soft.Obstacles(bends[:-1, 0], bends[:-1, 1], bends[1:, 0], bends[1:, 1])
+        cost, _ = soft.soft_distances(x, y, o, kappa)
+        edges = planar.complete(len(x))
+        own = edges[planar.shortest_path_edges(len(x), edges, cost[edges[:, 0], edges[:, 1]], "keep", 1e-9)]
+        p, q = soft.Rows(x, y, o, kappa).unwitnessed(0, len(x))
+        left = set(zip(p.tolist(), q.tolist(), strict=True))
+        assert {(u, v) for u, v in own.tolist()} <= left and {(v, u) for u, v in own.tolist()} <= left
+        assert len(left) < len(x) * (len(x) - 1) / 2
