@@ -22,3 +22,37 @@ def test_complete_graph_has_no_bound(spark):
     samples = spark.range(10_010).select(F.lit(1).cast("long").alias("region_id"), F.col("id").alias("sample_id"), F.col("id").alias("x"), (F.col("id") % 7).alias("y"))
     got = proximity.complete_graph(samples).agg(F.count("*").alias("n"), F.sum((F.col("a") < F.col("b")).cast("int")).alias("up")).first()
     assert (got.n, got.up) == (10_010 * 10_009 // 2, 10_010 * 10_009 // 2)
+
+
+def test_closure_of_a_long_path_makes_one_row_a_pair(spark):
+    n = 700
+    path = spark.range(n - 1).select(F.lit(1).cast("long").alias("region_id"), F.col("id").alias("a"), (F.col("id") + 1).alias("b"), F.lit(2).cast("long").alias("w"))
+    plan = spg.closure_joined(path)
+    assert "Join" not in plan._jdf.queryExecution().optimizedPlan().toString()
+    d = plan.agg(F.count("*").alias("n"), F.max("d").alias("far"), F.sum((F.col("d") != 2 * F.abs(F.col("u") - F.col("v"))).cast("int")).alias("bad")).first()
+    assert (d.n, d.far, d.bad) == (n * (n - 1), 2 * (n - 1), 0)
+
+
+def test_closure_by_parts_decides_as_the_kernel(spark, monkeypatch):
+    monkeypatch.setattr(spg, "DISTANCES_A_TASK", 1000)
+    samples = cloud(spark, 150, 400, regions=2).cache()
+    gabriel = proximity.graph(samples, "gabriel").cache()
+    rows = lambda df: sorted(tuple(r) for r in df.select("region_id", "a", "b", "w").collect())
+    assert rows(spg.by_closure(gabriel)) == rows(spg.shortest_path_graph(samples))
+
+
+def test_stretch_exchanges_no_pairs(spark):
+    samples = cloud(spark, 40, 100)
+    edges = spg.shortest_path_graph(samples).withColumn("w", F.sqrt(F.col("w").cast("double")))
+    plan = measures.stretch(spg.closure_joined(edges), samples)._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" not in plan and plan.count("BroadcastHashJoin") == 2
+
+
+def test_roots_by_search_and_by_joins_agree(spark, monkeypatch):
+    samples = cloud(spark, 120, 300, regions=2).cache()
+    edges = proximity.graph(samples, "gabriel").cache()
+    roots = samples.groupBy("region_id").agg(F.min("sample_id").alias("node")).cache()
+    rows = lambda: sorted(tuple(r) for r in spg.rooted(edges, roots).collect())
+    searched = rows()
+    monkeypatch.setattr(spg, "MAX_EDGES", 1)
+    assert searched and searched == rows()
