@@ -56,3 +56,34 @@ def test_roots_by_search_and_by_joins_agree(spark, monkeypatch):
     searched = rows()
     monkeypatch.setattr(spg, "MAX_EDGES", 1)
     assert searched and searched == rows()
+
+
+def bars(spark, regions=1):
+    rows = [(r, k, *ends) for r in range(regions) for k, ends in enumerate([(0, 50, 80, 50), (80, 50, 80, 90), (30, 10, 30, 70)])]
+    return spark.createDataFrame(rows, "region_id long, obs_id long, x1 long, y1 long, x2 long, y2 long")
+
+
+def cut_up(monkeypatch):
+    """Many tasks a region."""
+    monkeypatch.setattr(context, "PAIRS_A_TASK", 200)
+
+
+def own(spark, samples, region):
+    at = sorted(tuple(r)[1:] for r in samples.filter(F.col("region_id") == region).collect())
+    ids, x, y = (np.array(v) for v in zip(*at, strict=True))
+    o = soft.Obstacles(*[np.array(v) for v in zip((0, 50, 80, 50), (80, 50, 80, 90), (30, 10, 30, 70), strict=True)])
+    return ids, x, y, o
+
+
+def test_additive_distances_by_tasks(spark, monkeypatch):
+    cut_up(monkeypatch)
+    samples = cloud(spark, 60, 100, regions=2).cache()
+    found = context.additive_distance(samples, bars(spark, 2), 40.0)
+    assert found.rdd.getNumPartitions() > 2
+    got = {(r.region_id, r.a, r.b): r.d for r in found.collect()}
+    for region in (0, 1):
+        ids, x, y, o = own(spark, samples, region)
+        want = soft.additive_distances(x, y, x, y, o, 40.0)
+        i, j = np.triu_indices(len(ids), 1)
+        assert np.allclose([got.pop((region, int(ids[a]), int(ids[b]))) for a, b in zip(i, j, strict=True)], want[i, j])
+    assert not got
