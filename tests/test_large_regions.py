@@ -87,3 +87,28 @@ def test_additive_distances_by_tasks(spark, monkeypatch):
         i, j = np.triu_indices(len(ids), 1)
         assert np.allclose([got.pop((region, int(ids[a]), int(ids[b]))) for a, b in zip(i, j, strict=True)], want[i, j])
     assert not got
+
+
+def test_crossings_of_all_pairs_exchange_no_pair(spark, monkeypatch):
+    cut_up(monkeypatch)
+    samples, obstacles = cloud(spark, 60, 100, regions=2).cache(), bars(spark, 2).filter("region_id = 1").cache()
+    rows = lambda df: sorted(tuple(r) for r in df.select("region_id", "a", "b", "k").collect())
+    want = rows(context.crossings(context.pairs_of(samples), obstacles))
+    assert want == rows(context.crossings_tiled(context.pairs_of(samples), obstacles, 15.0))
+    for size in (None, 15.0):
+        found = context.pair_crossings(samples, obstacles, size)
+        assert "SortMergeJoin" not in found._jdf.queryExecution().executedPlan().toString()
+        assert rows(found) == want
+
+
+def test_context_graph_by_tasks(spark, monkeypatch):
+    cut_up(monkeypatch)
+    samples = cloud(spark, 70, 100, regions=2).cache()
+    got = {tuple(r) for r in context.shortest_path_graph(samples, bars(spark, 2), 900.0).select("region_id", "a", "b").collect()}
+    want = set()
+    for region in (0, 1):
+        ids, x, y, o = own(spark, samples, region)
+        cost, _ = soft.soft_distances(x, y, o, 900.0)
+        e = planar.complete(len(ids))
+        want |= {(region, int(ids[p]), int(ids[q])) for p, q in e[planar.shortest_path_edges(len(ids), e, cost[e[:, 0], e[:, 1]], "keep", 1e-9)].tolist()}
+    assert got == want
