@@ -112,3 +112,12 @@ def test_context_graph_by_tasks(spark, monkeypatch):
         e = planar.complete(len(ids))
         want |= {(region, int(ids[p]), int(ids[q])) for p, q in e[planar.shortest_path_edges(len(ids), e, cost[e[:, 0], e[:, 1]], "keep", 1e-9)].tolist()}
     assert got == want
+
+
+def test_gabriel_of_regions_over_the_bound_goes_by_cells(spark, monkeypatch):
+    samples = cloud(spark, 90, 120, regions=2).unionByName(cloud(spark, 20, 60, seed=3).withColumn("region_id", F.lit(7).cast("long"))).cache()
+    rows = lambda: sorted(tuple(r) for r in proximity.graph(samples, "gabriel").collect())
+    want = rows()
+    monkeypatch.setattr(proximity, "MAX_REGION", 50)
+    monkeypatch.setattr(proximity.per_region, "__defaults__", (("sample_id", "x", "y"), 50))  # what one task refuses
+    assert rows() == want
