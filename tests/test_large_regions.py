@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import functions as F
 
-from vagueregion.kernels import planar, soft
+from vagueregion.kernels import planar, soft, witness
 from vagueregion.operators import context, measures, proximity, spg
 
 
@@ -121,3 +121,42 @@ def test_gabriel_of_regions_over_the_bound_goes_by_cells(spark, monkeypatch):
     monkeypatch.setattr(proximity, "MAX_REGION", 50)
     monkeypatch.setattr(proximity.per_region, "__defaults__", (("sample_id", "x", "y"), 50))  # what one task refuses
     assert rows() == want
+
+
+def edges_among(n, candidates, weight, slack):
+    return {tuple(e) for e in candidates[planar.shortest_path_edges(n, candidates, weight, "keep", slack)].tolist()}
+
+
+def test_few_pairs_stay_for_a_power_below_two():
+    rng = np.random.default_rng(5)
+    at = np.unique(rng.integers(0, 400, (300, 2)), axis=0)
+    x, y, every = at[:, 0], at[:, 1], planar.complete(len(at))
+    for t in (1.0, 1.5):
+        left = witness.unbeaten(x, y, t)
+        assert t == 1.0 or len(left) < len(every) / 10
+        assert edges_among(len(x), left, planar.weights(x, y, left, t), 1e-12) == edges_among(len(x), every, planar.weights(x, y, every, t), 1e-12)
+
+
+def test_large_region_takes_no_complete_graph_for_a_power_below_two(monkeypatch):
+    monkeypatch.setattr(planar, "complete", lambda n: 1 / 0)
+    at = np.unique(np.random.default_rng(6).integers(0, 5000, (planar.BRUTE + 200, 2)), axis=0)
+    assert len(planar.shortest_path_graph(at[:, 0], at[:, 1], 1.5)) >= len(at) - 1
+
+
+def test_boxes_leave_few_pairs_at_obstacles():
+    rng = np.random.default_rng(7)
+    at = np.unique(rng.integers(0, 400, (300, 2)), axis=0)
+    x, y, every = at[:, 0], at[:, 1], planar.complete(len(at))
+    bars = [(0, 200, 320, 200), (320, 200, 320, 360), (120, 40, 120, 280)]
+    for own in (None, np.array([1.0, 4.0, 0.5])):
+        o = soft.Obstacles(*np.array(bars).T, own)
+        for kappa in (0.0, 900.0, 40_000.0, np.inf):
+            rows = soft.Rows(x, y, o, kappa)
+            looked = []
+            rows._singly = lambda i, q, near, slack, rows=rows, looked=looked: (looked.append(len(i)), soft.Rows._singly(rows, i, q, near, slack))[1]
+            p, q = rows.unwitnessed(0, len(x))
+            assert kappa > 900 or sum(looked) < len(every)  # of twice as many directed pairs
+            found = set(zip(p.tolist(), q.tolist(), strict=True))
+            both = np.array(sorted(e for e in found if e[0] < e[1] and e[::-1] in found))
+            cost, _ = rows.costs(0, len(x), 0)
+            assert edges_among(len(x), both, cost[both[:, 0], both[:, 1]], 1e-9) == edges_among(len(x), every, cost[every[:, 0], every[:, 1]], 1e-9)
