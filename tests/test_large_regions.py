@@ -160,3 +160,13 @@ def test_boxes_leave_few_pairs_at_obstacles():
             both = np.array(sorted(e for e in found if e[0] < e[1] and e[::-1] in found))
             cost, _ = rows.costs(0, len(x), 0)
             assert edges_among(len(x), both, cost[both[:, 0], both[:, 1]], 1e-9) == edges_among(len(x), every, cost[every[:, 0], every[:, 1]], 1e-9)
+
+
+def test_boxes_that_meet_are_found_once_each():
+    rng = np.random.default_rng(8)
+    ends = rng.integers(0, 60, (150, 4)).astype(float)
+    low, high = np.minimum(ends[:, :2], ends[:, 2:]), np.maximum(ends[:, :2], ends[:, 2:])
+    want = [(i, j) for i in range(150) for j in range(i + 1, 150) if (low[i] <= high[j]).all() and (low[j] <= high[i]).all()]
+    for at_once in (1, 40, 10**6):
+        got = [(p, q) for i, j in soft._meeting_boxes(ends, at_once) for p, q in zip(i.tolist(), j.tolist(), strict=True)]
+        assert sorted(got) == want
