@@ -170,3 +170,12 @@ def test_boxes_that_meet_are_found_once_each():
     for at_once in (1, 40, 10**6):
         got = [(p, q) for i, j in soft._meeting_boxes(ends, at_once) for p, q in zip(i.tolist(), j.tolist(), strict=True)]
         assert sorted(got) == want
+
+
+def test_drawing_looks_only_at_edges_that_may_meet():
+    n = 14_000  # apart, so that no two boxes meet: triangles along a line
+    rows = [(1, 3 * k + v, 40 * k + dx, dy) for k in range(n // 3) for v, (dx, dy) in enumerate(((0, 0), (20, 0), (10, 20)))]
+    x, y = (np.array([r[c] for r in rows]) for c in (2, 3))
+    e = np.array([(3 * k + a, 3 * k + b) for k in range(n // 3) for a, b in ((0, 1), (1, 2), (0, 2))])
+    looked = sum(len(i) for i, _ in soft._meeting_boxes(np.stack([x[e[:, 0]], y[e[:, 0]], x[e[:, 1]], y[e[:, 1]]], axis=1).astype(float)))
+    assert looked == n // 3 * 3  # of 98 million pairs
