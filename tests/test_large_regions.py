@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
-from vagueregion.kernels import planar, soft, witness
+from vagueregion.kernels import outliers, planar, soft, tiles, witness
 from vagueregion.operators import context, measures, proximity, spg
 
 
@@ -179,3 +180,53 @@ def test_drawing_looks_only_at_edges_that_may_meet():
     e = np.array([(3 * k + a, 3 * k + b) for k in range(n // 3) for a, b in ((0, 1), (1, 2), (0, 2))])
     looked = sum(len(i) for i, _ in soft._meeting_boxes(np.stack([x[e[:, 0]], y[e[:, 0]], x[e[:, 1]], y[e[:, 1]]], axis=1).astype(float)))
     assert looked == n // 3 * 3  # of 98 million pairs
+
+
+def hollow(n):
+    """Distinct points of a ring around a void, dense on one side."""
+    rng = np.random.default_rng(4)
+    turn, far = rng.random(n) ** 2 * 2 * np.pi, 900 + rng.integers(0, 90, n)
+    x, y = (far * np.cos(turn)).astype(np.int64), (far * np.sin(turn)).astype(np.int64)
+    return np.unique(np.stack([x, y], axis=1), axis=0).T
+
+
+def test_graphs_of_large_regions_join_nothing(spark, monkeypatch):
+    monkeypatch.setattr(proximity, "SAMPLES_A_TASK", 60)
+    x, y = hollow(500)
+    rows = [(r, k + 10 * r, int(a) * (r + 1), int(b)) for r in (0, 1) for k, (a, b) in enumerate(zip(x, y, strict=True))]
+    samples = spark.createDataFrame(rows, "region_id long, sample_id long, x long, y long").cache()
+    all_of = lambda df: sorted(tuple(r) for r in df.select("region_id", "a", "b", "w").collect())
+    found = proximity.gabriel_tiled(samples)
+    assert "Join" not in found._jdf.queryExecution().executedPlan().toString() and found.rdd.getNumPartitions() > 2
+    assert all_of(found) == all_of(proximity.graph(samples, "gabriel"))
+    for ties in ("keep", "strict"):
+        graph = spg.shortest_path_graph(samples, ties=ties, strategy="tiled")
+        assert "Join" not in graph._jdf.queryExecution().executedPlan().toString()
+        assert all_of(graph) == all_of(spg.shortest_path_graph(samples, ties=ties, strategy="kernel"))
+
+
+@pytest.mark.parametrize("around", [40, 3000])
+def test_gabriel_by_shares_on_odd_points(monkeypatch, around):
+    monkeypatch.setattr(tiles, "AROUND", around)
+    rng = np.random.default_rng(5)
+    grid = np.arange(361)
+    for x, y in (hollow(380), (grid % 19, grid // 19), (grid, 0 * grid), (0 * grid[:60] + 7, 0 * grid[:60]), rng.integers(0, 12, (2, 150)), rng.integers(0, 1 << 28, (2, 300)), rng.integers(0, 9, (2, 2))):
+        got = np.concatenate([np.zeros((0, 2), np.int64), *(e for part in range(3) for e in tiles.Gabriel(x, y).edges(part, 3))])
+        assert sorted(map(tuple, got.tolist())) == sorted(map(tuple, planar.gabriel(x, y).tolist()))
+
+
+def test_held_bridges_are_not_asked_again_after_every_edge(monkeypatch):
+    # a chain of squares joined by long bridges, each square with a dear diagonal and some with a far leaf
+    n, edges, length = 60, [], []
+    for k in range(n):
+        for a, b, w in ((0, 1, 1.0), (1, 2, 1.0), (2, 3, 1.0), (3, 0, 1.0), (0, 2, 40.0 + k / 100)):
+            edges.append((4 * k + a, 4 * k + b))
+            length.append(w)
+        if k:
+            edges.append((4 * k - 3, 4 * k))
+            length.append(50.0)
+    asked, side = [], outliers.LiveGraph.side
+    monkeypatch.setattr(outliers.LiveGraph, "side", lambda self, a, b: asked.append((a, b)) or side(self, a, b))
+    keep, alive = outliers.connected_mean(4 * n, np.array(edges), np.array(length), np.ones(4 * n, np.int64), 1.2, 3)
+    assert alive.all() and keep.sum() == 5 * n - 1
+    assert len(asked) <= 2 * len(edges)
