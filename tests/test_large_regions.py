@@ -230,3 +230,12 @@ def test_held_bridges_are_not_asked_again_after_every_edge(monkeypatch):
     keep, alive = outliers.connected_mean(4 * n, np.array(edges), np.array(length), np.ones(4 * n, np.int64), 1.2, 3)
     assert alive.all() and keep.sum() == 5 * n - 1
     assert len(asked) <= 2 * len(edges)
+
+
+def test_tiled_graph_takes_no_rounds(spark, monkeypatch):
+    names, stored = [], spg.stored
+    for module in (spg, proximity):
+        monkeypatch.setattr(module, "stored", lambda df, name: names.append(name) or stored(df, name))
+    samples = cloud(spark, 80, 90)
+    found = spg.shortest_path_graph(samples, strategy="tiled")
+    assert names == ["gabriel-regions", "spg-shares", "spg-regions"] and found.count()
