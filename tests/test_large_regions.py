@@ -239,3 +239,36 @@ def test_tiled_graph_takes_no_rounds(spark, monkeypatch):
     samples = cloud(spark, 80, 90)
     found = spg.shortest_path_graph(samples, strategy="tiled")
     assert names == ["gabriel-regions", "spg-shares", "spg-regions"] and found.count()
+
+
+def test_edges_across_without_the_other_edges(monkeypatch):
+    void = [(40, 0, 0, 90), (0, 90, -40, 0), (-40, 0, 0, -90), (0, -90, 40, 0), (60, -400, 60, 400)]
+    o = soft.Obstacles(*[np.array(v) for v in zip(*void, strict=True)])
+    asked, shortest = [], tiles.shortest
+    monkeypatch.setattr(tiles, "shortest", lambda near, edges, w, ties: asked.append(len(edges)) or shortest(near, edges, w, ties))
+    seen = 0
+    for seed in range(12):
+        rng = np.random.default_rng(seed)
+        turn, far = rng.uniform(0, 2 * np.pi, n := 12 + 60 * seed), rng.uniform(90, 200, n)
+        at = np.unique(np.stack([np.cos(turn) * far, np.sin(turn) * far * 2], axis=1).astype(np.int64), axis=0)
+        x, y = np.ascontiguousarray(at.T)
+        for ties, every in ((None, planar.gabriel(x, y)), ("keep", planar.shortest_path_graph(x, y)), ("strict", planar.shortest_path_graph(x, y, 2.0, "strict"))):
+            hit = soft.crossings(x[every[:, 0]], y[every[:, 0]], x[every[:, 1]], y[every[:, 1]], o)[0] > 0
+            want = sorted(map(tuple, np.sort(every[hit], axis=1).tolist()))
+            assert sorted(map(tuple, tiles.edges_across(x, y, o, ties).tolist())) == want
+            seen += len(want)
+    assert seen > 100 and asked
+
+
+def test_links_across_make_no_graph(spark, monkeypatch):
+    samples = cloud(spark, 60, 100, regions=3).unionByName(cloud(spark, 1, 10).withColumn("region_id", F.lit(9).cast("long"))).cache()
+    hole = bars(spark, 2).unionByName(bars(spark, 1).withColumn("region_id", F.lit(9).cast("long"))).cache()
+    for kind, graph in (("spg", spg.shortest_path_graph(samples)), ("gabriel", proximity.graph(samples, "gabriel"))):
+        want = sorted(tuple(r) for r in measures.links_across(graph, samples, hole).collect())
+        with monkeypatch.context() as m:
+            m.setattr(tiles.Gabriel, "edges", None)
+            m.setattr(planar, "gabriel", None)
+            found = measures.graph_links_across(samples, hole, kind)
+            plan = found._jdf.queryExecution().executedPlan().toString()
+        assert plan.count("FlatMapCoGroups") == 1 and "Join" not in plan
+        assert sorted(tuple(r) for r in found.collect()) == want and len(want) == 3
