@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from vagueregion.kernels import outliers, planar, soft, tiles, witness
-from vagueregion.operators import context, measures, proximity, spg
+from vagueregion import catalog
+from vagueregion.kernels import outliers, planar, raster, soft, tiles, witness
+from vagueregion.operators import context, eggyolk, measures, points, proximity, spg
 
 
 def cloud(spark, n, side, seed=0, regions=1):
@@ -272,3 +275,42 @@ def test_links_across_make_no_graph(spark, monkeypatch):
             plan = found._jdf.queryExecution().executedPlan().toString()
         assert plan.count("FlatMapCoGroups") == 1 and "Join" not in plan
         assert sorted(tuple(r) for r in found.collect()) == want and len(want) == 3
+
+
+def test_parts_exchange_no_cells(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    rows = []
+    for r in range(6):
+        for middle in range(1 + r % 3):
+            turn, far = rng.uniform(0, 2 * np.pi, 45), rng.uniform(150, 260, 45)
+            rows += [(r, 100 * middle + k, int(2000 * middle + d * np.cos(t)), int(d * np.sin(t))) for k, (t, d) in enumerate(zip(turn, far, strict=True))]
+    rows += [(7, 0, 5, 5), (8, 0, 0, 0), (8, 1, 9, 0)]
+    samples = points.dedupe(spark.createDataFrame(rows, "region_id long, sample_id long, x long, y long")).drop("mult").cache()
+    rows_of = lambda df: sorted((r.region_id, r.yolk_parts, r.all_parts) for r in df.collect())
+    seen = set()
+    for tau_h, delta, size in ((6.0, 40.0, 20.0), (1.5, 5.0, 20.0), (6.0, 30.0, 300.0)):
+        found = measures.parts_of_outlines(samples, tau_h, delta, size)
+        plan = found._jdf.queryExecution().executedPlan().toString()
+        assert len(re.findall(r"Exchange hashpartitioning\(region_id#\d+L, \d+\)", plan)) == 1 and "Join" not in plan
+        want = rows_of(measures.parts(eggyolk.rasterize(catalog._boundary_of(samples), delta, size))) if size == 300.0 else None
+        got = rows_of(found)
+        assert got == (want or got)
+        seen |= set(got)
+    assert len({r[1] for r in seen}) > 2
+
+
+def test_raster_by_pieces(monkeypatch):
+    whole = raster.near_cells(*(np.array(v) for v in ((0, 900), (0, 50), (900, 0), (50, 700))), 35.0, 20.0)
+    monkeypatch.setattr(raster, "AT_ONCE", 50)
+    assert whole.tolist() == raster.near_cells(*(np.array(v) for v in ((0, 900), (0, 50), (900, 0), (50, 700))), 35.0, 20.0).tolist()
+    assert raster.parts(np.array([(0, 0), (0, 1), (1, 2), (2, 2), (0, -2)])) == 3
+
+
+def test_gabriel_of_few_points_at_once(monkeypatch):
+    rng = np.random.default_rng(8)
+    for x, y in (*rng.integers(0, 30, (6, 2, 100)), rng.integers(0, 1 << 28, (2, 90)), (np.arange(50), np.zeros(50, np.int64)), rng.integers(0, 3, (2, 40))):
+        at = np.unique(np.stack([x, y], axis=1), axis=0)
+        got = sorted(map(tuple, planar.gabriel(*at.T).tolist()))
+        with monkeypatch.context() as m:
+            m.setattr(planar, "FEW", 0)
+            assert got == sorted(map(tuple, planar.gabriel(*at.T).tolist()))
