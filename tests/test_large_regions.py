@@ -314,3 +314,21 @@ def test_gabriel_of_few_points_at_once(monkeypatch):
         with monkeypatch.context() as m:
             m.setattr(planar, "FEW", 0)
             assert got == sorted(map(tuple, planar.gabriel(*at.T).tolist()))
+
+
+def test_relational_gabriel_graph_broadcasts_no_cells_it_makes(spark, monkeypatch):
+    rng = np.random.default_rng(5)
+    x, y = rng.normal(0, 900, (2, 260)).astype(np.int64)
+    shapes = [(np.append(x, [90_000, -40_000, 70_000]), np.append(y, [80_000, 3, -50_000])), (np.arange(40) * 7, np.zeros(40, np.int64)), (np.arange(64) % 8, np.arange(64) // 8), (np.array([5, 900]), np.array([5, -7]))]
+    rows_ = sorted({(r, int(a), int(b)) for r, (u, v) in enumerate(shapes) for a, b in zip(u, v, strict=True)})
+    own_ = spark.createDataFrame([(r, k, a, b) for k, (r, a, b) in enumerate(rows_)], "region_id long, sample_id long, x long, y long")
+    plans = []
+    keep = proximity.stored
+    monkeypatch.setattr(proximity, "stored", lambda df, name: (plans.append((name, df._jdf.queryExecution().executedPlan().toString())), keep(df, name))[1])
+    got = proximity.gabriel_joined(own_)
+    plans.append(("edges", got._jdf.queryExecution().executedPlan().toString()))
+    assert len([n for n, _ in plans if n == "sector-ring"]) > 3
+    for name, plan in plans:
+        for part in plan.split("BroadcastExchange")[1:]:
+            assert "explode" not in part.split("Scan")[0], name
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, proximity._graph(own_, "gabriel", {}).collect()))
