@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from vagueregion import catalog
 from vagueregion.kernels import outliers, planar, raster, soft, tiles, witness
 from vagueregion.operators import context, eggyolk, measures, points, proximity, spg
+from vagueregion.plans import facade
 
 
 def cloud(spark, n, side, seed=0, regions=1):
@@ -332,3 +333,30 @@ def test_relational_gabriel_graph_broadcasts_no_cells_it_makes(spark, monkeypatc
         for part in plan.split("BroadcastExchange")[1:]:
             assert "explode" not in part.split("Scan")[0], name
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, proximity._graph(own_, "gabriel", {}).collect()))
+
+
+def test_many_small_regions_share_tasks_and_drawings_are_made_once(spark, monkeypatch):
+    samples = cloud(spark, 9, 400, 6, 150).cache()
+    obstacles = spark.createDataFrame([(r, 0, -10, 200, 500, 190) for r in range(150)], "region_id long, obs_id long, x1 long, y1 long, x2 long, y2 long")
+    dealt = context.pair_crossings(samples, obstacles)
+    assert dealt.rdd.getNumPartitions() <= 4 * spark.sparkContext.defaultParallelism
+    names, keep = [], context.stored
+    monkeypatch.setattr(context, "stored", lambda df, name: (names.append(name), keep(df, name))[1])
+    first = facade.delineate(samples.filter("region_id < 3"), facade.RegionParams(kappa_sq=9e3), obstacles.filter("region_id < 3"))
+    assert first.polygons.count() and names.count("planar") == 1
+
+
+def test_few_samples_are_all_tried_as_witnesses(monkeypatch):
+    rng = np.random.default_rng(8)
+    x, y = np.unique(rng.integers(0, 900, (70, 2)), axis=0).T
+    o = soft.Obstacles(*[np.array(v) for v in ([100, 500, 500], [80, 850, 20], [500, 500, 880], [850, 20, 400])])
+    for kappa in (0.0, 3e4, np.inf):
+        edges = []
+        for few in (0, 128):
+            monkeypatch.setattr(soft.Rows, "FEW", few)
+            rows = soft.Rows(x, y, o, kappa)
+            p, q = rows.unwitnessed(0, len(x))
+            both = set(zip(p.tolist(), q.tolist(), strict=True))
+            e = np.array(sorted((a, b) for a, b in both if a < b and (b, a) in both))
+            edges.append(e[planar.shortest_path_edges(len(x), e, rows.pair_costs(e[:, 0], e[:, 1])[0], "keep", 1e-9)].tolist())
+        assert edges[0] == edges[1]
